@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from . import ogg, packing, tokencounts, warc
+from . import minhash, ogg, packing, tokencounts, warc
 
 QUERIES = {
     "op1_warc": warc.op1_warc,
     "op2_packing": packing.op2_packing,
+    "op3_minhash": minhash.op3_minhash,
     "op5_token_counts": tokencounts.op5_token_counts,
     "op6_ogg": ogg.op6_ogg,
 }
