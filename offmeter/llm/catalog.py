@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import minhash, ogg, packing, tokencounts, warc
+from . import minhash, ogg, packing, tokencounts, toxicity, warc
 
 QUERIES = {
     "op1_warc": warc.op1_warc,
@@ -10,5 +10,6 @@ QUERIES = {
     "op3_minhash": minhash.op3_minhash,
     "op5_token_counts": tokencounts.op5_token_counts,
     "op6_ogg": ogg.op6_ogg,
+    "op9_toxicity": toxicity.op9_toxicity,
 }
 ORACLES = {"op1_warc": warc.OP1_SQL}
