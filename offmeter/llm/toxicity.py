@@ -1,7 +1,7 @@
 """Toxicity by nearest labelled examples: exact TF-IDF cosine over a block-max inverted index.
 
-Terms are lower-case words (ASCII punctuation dropped) and their first four, five and six characters.  The vocabulary is
-the TERMS terms that a sample of labelled rows ties most firmly to the label (binomial z of at least MIN_Z, MIN_DOCS
+Terms are lower-case words (ASCII punctuation dropped) and their first four to seven characters; a term that a document
+repeats twice or four times also counts as a term of its own.  The vocabulary is the TERMS terms that a sample of labelled rows ties most firmly to the label (binomial z of at least MIN_Z, MIN_DOCS
 examples); document frequencies are counted over every document.  Examples lie in blocks; each term keeps its largest
 weight in each block, so a query visits blocks in order of their bound and stops when no bound can reach its K-th
 best: the K nearest are exact.  Votes weigh neighbours by cosine; a logistic fit on leave-one-out votes makes them
@@ -27,11 +27,12 @@ from pyspark.sql import functions as F
 
 from . import common
 
-SAMPLE, TERMS, MIN_Z, MIN_DOCS = 8000, 384, 5.0, 6
+SAMPLE, TERMS, MIN_Z, MIN_DOCS = 8000, 512, 5.0, 6
 K, BLOCK = 15, 64
 THRESHOLD, EMPTY_RATE = 0.3, 0.1
 HEAD = 4
-STEMS = (4, 5, 6)
+STEMS = (4, 5, 6, 7)
+REPEATS = (2, 4)
 #: ASCII bytes other than letters and digits become blanks.
 _PLAIN = bytes(b if b >= 128 or chr(b).isalnum() else 32 for b in range(256))
 
@@ -45,22 +46,26 @@ def terms_of(word: str) -> list[str]:
     return [word, *(f"{word[:n]}~" for n in STEMS if len(word) > n)]
 
 
+def repeated(counts: Counter) -> Counter:
+    """Counts with the terms that stand for repetition ('~' and '*' occur in no word)."""
+    return counts + Counter({f"{t}*{n}": 1 for t, c in counts.items() for n in REPEATS if c >= n})
+
+
 class Vocabulary:
     """Looks up a document's selected terms."""
 
     def __init__(self, terms: list[str]):
         self.terms = terms
         self.at = {t: k for k, t in enumerate(terms)}
-        self.heads = {t.rstrip("~")[:HEAD] for t in terms}
+        self.base = {t.partition("*")[0] for t in terms}
+        self.heads = {t.rstrip("~")[:HEAD] for t in self.base}
 
     def counts(self, text: str) -> Counter:
-        heads, at, found = self.heads, self.at, Counter()
+        heads, base, found = self.heads, self.base, Counter()
         for w in plain_words(text):
             if w[:HEAD] in heads:
-                for t in terms_of(w):
-                    if t in at:
-                        found[at[t]] += 1
-        return found
+                found.update(t for t in terms_of(w) if t in base)
+        return Counter({self.at[t]: c for t, c in repeated(found).items() if t in self.at})
 
 
 @dataclass
@@ -183,7 +188,7 @@ def _terms(rows: DataFrame, n1: int, n0: int) -> list[str]:
         for batch in batches:
             for text, y in zip(batch.column("text").to_pylist(), batch.column("toxic").to_pylist()):
                 own = seen[y]
-                for t in {t for w in set(plain_words(text)) for t in terms_of(w)}:
+                for t in repeated(Counter(t for w in plain_words(text) for t in terms_of(w))):
                     own[t] = own.get(t, 0) + 1
         names = list(seen[0].keys() | seen[1].keys())
         for at in range(0, len(names), 50_000):
