@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import minhash, ogg, packing, tokencounts, toxicity, warc
+from . import minhash, ogg, packing, substring, tokencounts, toxicity, warc
 
 QUERIES = {
     "op1_warc": warc.op1_warc,
     "op2_packing": packing.op2_packing,
     "op3_minhash": minhash.op3_minhash,
+    "op4_substring": substring.op4_substring,
     "op5_token_counts": tokencounts.op5_token_counts,
     "op6_ogg": ogg.op6_ogg,
     "op9_toxicity": toxicity.op9_toxicity,
