@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import minhash, ogg, packing, substring, tokencounts, toxicity, warc
+from . import decontam, minhash, ogg, packing, substring, tokencounts, toxicity, warc
 
 QUERIES = {
     "op1_warc": warc.op1_warc,
@@ -11,6 +11,7 @@ QUERIES = {
     "op4_substring": substring.op4_substring,
     "op5_token_counts": tokencounts.op5_token_counts,
     "op6_ogg": ogg.op6_ogg,
+    "op7_decontamination": decontam.op7_decontamination,
     "op9_toxicity": toxicity.op9_toxicity,
 }
 ORACLES = {"op1_warc": warc.OP1_SQL}
