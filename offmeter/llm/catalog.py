@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontam, minhash, ogg, packing, substring, tokencounts, toxicity, warc
+from . import decontam, htmltext, minhash, ogg, packing, substring, tokencounts, toxicity, warc
 
 QUERIES = {
     "op1_warc": warc.op1_warc,
@@ -13,5 +13,6 @@ QUERIES = {
     "op6_ogg": ogg.op6_ogg,
     "op7_decontamination": decontam.op7_decontamination,
     "op9_toxicity": toxicity.op9_toxicity,
+    "op10_html_extraction": htmltext.op10_html_extraction,
 }
 ORACLES = {"op1_warc": warc.OP1_SQL}
