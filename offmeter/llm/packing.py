@@ -133,3 +133,8 @@ def pack(documents: DataFrame, size: int = SIZE, path: str | None = None) -> Dat
 
 def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(common.table(spark, sf_dir, "documents"))
+
+
+def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pipeline: what is left, packed."""
+    return pack(docs)
