@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from . import common
 
 WIDTH = 13
-CHUNK_BYTES = 16 << 20
+CHUNK_BYTES = 5 << 20
 BUCKET_BYTES = 4 << 20
 MIN_BUCKETS, MAX_BUCKETS = 16, 1 << 20
 RUN, LOCAL = 0, 1
@@ -79,15 +79,15 @@ def unpack_pairs(data: bytes) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(data, np.int64, n, 8), np.frombuffer(data, np.uint64, n, 8 + 8 * n)
 
 
-def windows(texts: list[bytes], width: int) -> tuple[list[list[bytes]], np.ndarray, np.ndarray, np.ndarray]:
-    """(words of each text, window hashes, their checks, each window's text)."""
-    parts = [common.words(t) for t in texts]
-    counts = np.array([len(p) for p in parts], np.int64)
-    hashes = common.word_hashes([w for p in parts for w in p])
-    first, second = common.window_hashes(hashes, width, 1), common.window_hashes(hashes, width, 2)
-    owner = np.repeat(np.arange(len(parts)), counts)
+def windows(texts: list[bytes], width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(window hashes, their checks, each window's text)."""
+    parts = [common.word_hashes(common.words(t)) for t in texts]
+    owner = np.repeat(np.arange(len(parts), dtype=np.int32), [len(p) for p in parts])
+    hashes = np.concatenate(parts) if parts else np.empty(0, np.uint64)
+    first = common.window_hashes(hashes, width, 1)
     inside = owner[: len(first)] == owner[width - 1 :] if len(first) else np.empty(0, bool)
-    return parts, first[inside], (second[inside] >> np.uint64(48)).astype(np.uint16), owner[: len(first)][inside]
+    checks = (common.window_hashes(hashes, width, 2) >> np.uint64(48)).astype(np.uint16)
+    return first[inside], checks[inside], owner[: len(first)][inside]
 
 
 def flush(documents: DataFrame, buckets: int, width: int) -> DataFrame:
@@ -98,7 +98,7 @@ def flush(documents: DataFrame, buckets: int, width: int) -> DataFrame:
         for batch in batches:
             ids, texts = batch.column("doc_id").to_pylist(), common.texts_of(batch, "text")
             for some, parts in common.chunks_by_bytes(ids, texts, CHUNK_BYTES):
-                _, hashes, checks, owner = windows(parts, width)
+                hashes, checks, owner = windows(parts, width)
                 if not len(hashes):
                     continue
                 docs = np.array(some, np.int64)[owner]
@@ -205,9 +205,9 @@ def _result(ids, texts: list[bytes], gone: dict, width: int, with_text: bool) ->
     out = ([], [], [], [], [])
     for doc, text in zip(ids, texts):
         if doc in gone:
-            parts, hashes, _, _ = windows([text], width)
-            drop = removal(parts[0], hashes, gone[doc], width)
-            kept, n, removed = [w for w, x in zip(parts[0], drop) if not x], len(parts[0]), int(drop.sum())
+            parts = common.words(text)
+            drop = removal(parts, windows([text], width)[0], gone[doc], width)
+            kept, n, removed = [w for w, x in zip(parts, drop) if not x], len(parts), int(drop.sum())
         else:
             kept = common.words(text)
             n, removed = len(kept), 0
