@@ -24,6 +24,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from . import common
 
@@ -198,6 +199,24 @@ def bucket_count(text: DataFrame) -> int:
     return min(MAX_BUCKETS, max(MIN_BUCKETS, 1 << max(0, (size // BUCKET_BYTES)).bit_length()))
 
 
+def _ids(batches):
+    for batch in batches:
+        for data in batch.column("data").to_pylist():
+            yield pa.RecordBatch.from_pydict({"gone_id": pa.array(np.unique(unpack_pairs(data)[0]))})
+
+
+def _gone(table: pa.Table) -> dict[int, np.ndarray]:
+    """The repeated hashes of each document of a shard."""
+    pairs = [unpack_pairs(d) for d in table.column("data").to_pylist()]
+    if not pairs:
+        return {}
+    docs, hashes = (np.concatenate([p[k] for p in pairs]) for k in range(2))
+    order = np.argsort(docs, kind="stable")
+    docs, hashes = docs[order], hashes[order]
+    cuts = np.flatnonzero(np.concatenate(([True], docs[1:] != docs[:-1])))
+    return {int(docs[a]): hashes[a:b] for a, b in zip(cuts, np.append(cuts[1:], len(docs)))}
+
+
 SCHEMA = "doc_id long, n_words long, n_removed long, kept_sha256 string, kept_text string"
 
 
@@ -221,12 +240,7 @@ def _result(ids, texts: list[bytes], gone: dict, width: int, with_text: bool) ->
 def apply(text: DataFrame, repeats: DataFrame, shards: int, width: int, with_text: bool = False) -> DataFrame:
     """The result of every row of text (doc_id, text), from materialised repeats (bucket, data)."""
 
-    def ids_of(batches):
-        for batch in batches:
-            for data in batch.column("data").to_pylist():
-                yield pa.RecordBatch.from_pydict({"gone_id": pa.array(np.unique(unpack_pairs(data)[0]))})
-
-    touched = common.cut(repeats.mapInArrow(ids_of, "gone_id long").distinct())
+    touched = common.cut(repeats.mapInArrow(_ids, "gone_id long").distinct())
     few = touched.count() <= common.BROADCAST_ROWS
 
     def plain(batches):
@@ -239,14 +253,7 @@ def apply(text: DataFrame, repeats: DataFrame, shards: int, width: int, with_tex
             yield pa.RecordBatch.from_arrays([pa.array(shard_of(docs, shards)), batch.column("doc_id"), batch.column("text")], names=["shard", "doc_id", "text"])
 
     def reduce(left: pa.Table, right: pa.Table) -> pa.Table:
-        gone: dict = {}
-        pairs = [unpack_pairs(d) for d in right.column("data").to_pylist()]
-        if pairs:
-            docs, hashes = (np.concatenate([p[k] for p in pairs]) for k in range(2))
-            order = np.argsort(docs, kind="stable")
-            docs, hashes = docs[order], hashes[order]
-            cuts = np.flatnonzero(np.diff(docs, prepend=docs[0] - 1)) if len(docs) else []
-            gone = {int(docs[a]): hashes[a:b] for a, b in zip(cuts, np.append(cuts[1:], len(docs)))}
+        gone = _gone(right)
         if not left.num_rows:
             return _result([], [], {}, width, with_text)
         batch = left.combine_chunks()
@@ -304,5 +311,55 @@ def remove_repeats(documents: DataFrame, width: int = WIDTH, with_text: bool = F
     return apply(text, repeats, buckets, width, with_text)
 
 
+def rewrite(documents: DataFrame, width: int = WIDTH) -> DataFrame:
+    """The documents, all columns, with repeated words taken out of text (kept words joined by one blank; n_chars follows).
+
+    Texts that lose nothing stay as they are, white space included; rows stay even if no word is left.
+    """
+    names = {c.lower(): c for c in reversed(documents.columns)}
+    doc, text_name, chars = names["doc_id"], names["text"], names.get("n_chars")
+    extra = next(c for c in ("shard", *(f"shard_{k}" for k in range(1000))) if c not in names)
+    text = _text(documents.select(F.col(doc).alias("doc_id"), F.col(text_name).alias("text")))
+    buckets = bucket_count(text)
+    repeats = common.cut(judge(flush(text, buckets, width), buckets).select("bucket", "data"))
+    touched = common.cut(repeats.mapInArrow(_ids, "gone_id long").distinct())
+    match = F.col(doc) == F.col("gone_id")
+    few = touched.count() <= common.BROADCAST_ROWS
+    rows = documents.join(F.broadcast(touched), match, "left_semi") if few else documents
+    schema = T.StructType([*documents.schema.fields, T.StructField(extra, T.LongType())])
+
+    def shard(batches):
+        for batch in batches:
+            ids = batch.column(batch.schema.get_field_index(doc)).cast(pa.int64()).fill_null(-1).to_numpy(zero_copy_only=False)
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(shard_of(ids, buckets))], names=[*batch.schema.names, extra])
+
+    def reduce(left: pa.Table, right: pa.Table) -> pa.Table:
+        left = left.drop_columns([extra])
+        gone = _gone(right)
+        ids, texts = left.column(doc).to_pylist(), left.column(text_name).to_pylist()
+        lengths = left.column(chars).to_pylist() if chars else []
+        for k, (d, t) in enumerate(zip(ids, texts)):
+            if d in gone and t is not None:
+                parts = common.words(t.encode())
+                drop = removal(parts, windows([t.encode()], width)[0], gone[d], width)
+                if drop.any():
+                    texts[k] = b" ".join(w for w, x in zip(parts, drop) if not x).decode()
+                    if chars:
+                        lengths[k] = len(texts[k])
+        for name, values in ((text_name, texts), *([(chars, lengths)] if chars else [])):
+            at = left.schema.get_field_index(name)
+            left = left.set_column(at, left.schema.field(at), pa.array(values, left.schema.field(at).type))
+        return left
+
+    sharded = rows.mapInArrow(shard, schema).groupBy(extra)
+    changed = sharded.cogroup(repeats.select(F.col("bucket").alias(extra), "data").groupBy(extra)).applyInArrow(reduce, documents.schema)
+    return documents.join(F.broadcast(touched), match, "left_anti").unionByName(changed) if few else changed
+
+
+def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pipeline: repeated words go, documents stay."""
+    return rewrite(docs)
+
+
 def op4_substring(spark: SparkSession, sf_dir: str) -> DataFrame:
     return remove_repeats(common.table(spark, sf_dir, "documents")).select("doc_id", "n_words", "n_removed", "kept_sha256")
