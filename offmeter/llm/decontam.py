@@ -22,6 +22,7 @@ from dataclasses import dataclass
 from itertools import combinations
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -223,16 +224,15 @@ def op7_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline: documents with a benchmark item go."""
-    column = next(c for c in docs.columns if c.lower() == "text")
+    text = F.col(next(c for c in docs.columns if c.lower() == "text")).cast("string")
     for items in _slices(common.table(spark, sf_dir, "benchmark")):
 
-        def clean(batches, items=items):
-            for batch in batches:
-                texts, bad, at = common.texts_of(batch, column), set(), 0
-                for _, parts in common.chunks_by_bytes(list(range(len(texts))), texts, CHUNK_BYTES):
-                    bad |= {at + k for k in hits(parts, items, SIMILARITY)}
-                    at += len(parts)
-                yield batch.filter(pa.array([k not in bad for k in range(batch.num_rows)], pa.bool_()))
+        def clean(texts: pd.Series, items=items) -> pd.Series:
+            data, bad, at = [(t or "").encode() for t in texts], set(), 0
+            for _, parts in common.chunks_by_bytes(list(range(len(data))), data, CHUNK_BYTES):
+                bad |= {at + k for k in hits(parts, items, SIMILARITY)}
+                at += len(parts)
+            return pd.Series([k not in bad for k in range(len(data))], dtype=bool)
 
-        docs = docs.mapInArrow(clean, docs.schema)
+        docs = docs.where(F.pandas_udf(lambda texts, clean=clean: clean(texts), "boolean")(text))
     return docs

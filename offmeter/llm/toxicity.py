@@ -21,6 +21,7 @@ from collections import Counter
 from dataclasses import dataclass, field
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -264,20 +265,19 @@ def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline: documents that score at or above the threshold go."""
     vocabulary, index = train(docs, common.table(spark, sf_dir, "labels"), ~held_out())
-    text = next(c for c in docs.columns if c.lower() == "text")
-
-    def clean(batches):
-        known: dict[tuple, bool] = {}
-        for batch in batches:
-            keep = []
-            for t in batch.column(batch.schema.get_field_index(text)).to_pylist():
-                counts = vocabulary.counts(t or "")
-                key = tuple(sorted(counts.items()))
-                if key not in known:
-                    if len(known) > 50_000:
-                        known.clear()
-                    known[key] = index.score(counts)[0] < THRESHOLD
-                keep.append(known[key])
-            yield batch.filter(pa.array(keep, pa.bool_()))
-
-    return docs.mapInArrow(clean, docs.schema)
+    known: dict[tuple, bool] = {}
+
+    def clean(texts: pd.Series) -> pd.Series:
+        keep = []
+        for t in texts:
+            counts = vocabulary.counts(t or "")
+            key = tuple(sorted(counts.items()))
+            if key not in known:
+                if len(known) > 50_000:
+                    known.clear()
+                known[key] = index.score(counts)[0] < THRESHOLD
+            keep.append(known[key])
+        return pd.Series(keep, dtype=bool)
+
+    # only texts travel to Python, only answers come back
+    return docs.where(F.pandas_udf(clean, "boolean")(F.col(next(c for c in docs.columns if c.lower() == "text")).cast("string")))
