@@ -70,14 +70,16 @@ def unpack_run(data: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
 
 
 def pack_pairs(docs: np.ndarray, hashes: np.ndarray) -> bytes:
-    """Pairs sorted by doc_id."""
+    """Pairs sorted by doc_id, the doc_ids deflated as steps."""
     order = np.argsort(docs, kind="stable")
-    return struct.pack("<q", len(docs)) + docs[order].tobytes() + hashes[order].tobytes()
+    steps = zlib.compress(np.diff(docs[order], prepend=0).astype(np.int64).view(np.uint8).reshape(-1, 8).T.tobytes(), 1)
+    return struct.pack("<qq", len(docs), len(steps)) + steps + hashes[order].tobytes()
 
 
 def unpack_pairs(data: bytes) -> tuple[np.ndarray, np.ndarray]:
-    (n,) = struct.unpack_from("<q", data)
-    return np.frombuffer(data, np.int64, n, 8), np.frombuffer(data, np.uint64, n, 8 + 8 * n)
+    n, size = struct.unpack_from("<qq", data)
+    steps = np.frombuffer(zlib.decompress(data[16 : 16 + size]), np.uint8).reshape(8, n).T.copy().view(np.int64).ravel()
+    return np.cumsum(steps), np.frombuffer(data[16 + size :], np.uint64)
 
 
 def windows(texts: list[bytes], width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -181,6 +183,17 @@ def judge(flushed: DataFrame, shards: int, keep_run: bool = False) -> DataFrame:
     return flushed.groupBy("bucket").applyInArrow(repeats, "bucket long, kind int, data binary")
 
 
+def by_shard(repeats: DataFrame) -> DataFrame:
+    """bucket (now a shard), data: all repeats of the shard's documents in one row, so each document is named once."""
+
+    def unite(group: pa.Table) -> pa.Table:
+        pairs = [unpack_pairs(d) for d in group.column("data").to_pylist()]
+        docs, hashes = (np.concatenate([p[k] for p in pairs]) for k in range(2))
+        return pa.table({"bucket": group.column("bucket")[:1], "data": pa.array([pack_pairs(docs, hashes)], pa.binary())})
+
+    return repeats.select("bucket", "data").groupBy("bucket").applyInArrow(unite, "bucket long, data binary")
+
+
 def removal(parts: list[bytes], hashes: np.ndarray, gone: np.ndarray, width: int) -> np.ndarray:
     """Which words go: those under a window whose hash is in `gone`."""
     covered = np.zeros(len(parts) + 1, np.int64)
@@ -289,7 +302,7 @@ class FingerprintIndex:
         judge(flushed if history is None else flushed.unionByName(history), self.buckets, keep_run=True).write.parquet(judged_path)
         judged = self.spark.read.parquet(judged_path)
         judged.where(F.col("kind") == RUN).select("bucket", "data").write.mode("append").parquet(self.path)
-        return apply(text, judged.where(F.col("kind") == LOCAL).select("bucket", "data"), self.buckets, self.width, with_text)
+        return apply(text, common.cut(by_shard(judged.where(F.col("kind") == LOCAL))), self.buckets, self.width, with_text)
 
     def compact(self) -> None:
         """Merge all runs of each bucket into one."""
@@ -307,7 +320,7 @@ def remove_repeats(documents: DataFrame, width: int = WIDTH, with_text: bool = F
     text = _text(documents)
     buckets = bucket_count(text)
     # the repeats are few bytes; a checkpoint goes when nothing refers to it
-    repeats = common.cut(judge(flush(text, buckets, width), buckets).select("bucket", "data"))
+    repeats = common.cut(by_shard(judge(flush(text, buckets, width), buckets)))
     return apply(text, repeats, buckets, width, with_text)
 
 
@@ -321,7 +334,7 @@ def rewrite(documents: DataFrame, width: int = WIDTH) -> DataFrame:
     extra = next(c for c in ("shard", *(f"shard_{k}" for k in range(1000))) if c not in names)
     text = _text(documents.select(F.col(doc).alias("doc_id"), F.col(text_name).alias("text")))
     buckets = bucket_count(text)
-    repeats = common.cut(judge(flush(text, buckets, width), buckets).select("bucket", "data"))
+    repeats = common.cut(by_shard(judge(flush(text, buckets, width), buckets)))
     touched = common.cut(repeats.mapInArrow(_ids, "gone_id long").distinct())
     match = F.col(doc) == F.col("gone_id")
     few = touched.count() <= common.BROADCAST_ROWS
