@@ -112,7 +112,7 @@ def flush(documents: DataFrame, buckets: int, width: int) -> DataFrame:
                 lead = np.maximum.accumulate(np.where(fresh, np.arange(len(hashes)), 0))
                 later = docs > docs[lead]
                 if later.any():
-                    yield _rows([int(hashes[0] >> shift)], [LOCAL], [pack_pairs(docs[later], hashes[later])])
+                    yield _rows([int(np.bitwise_xor.reduce(hashes[later]) >> shift)], [LOCAL], [pack_pairs(docs[later], hashes[later])])  # any bucket will do, but not one for all
                 hashes, checks, docs = hashes[fresh], checks[fresh], docs[fresh]
                 where = (hashes >> shift).astype(np.int64)
                 cuts = np.flatnonzero(np.diff(where, prepend=-1))
