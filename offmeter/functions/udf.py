@@ -3,11 +3,15 @@
 from __future__ import annotations
 
 import pandas as pd
-from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udtf
 
 
-@pandas_udf("double")
+def _longs(*names: str) -> T.StructType:
+    return T.StructType([T.StructField(n, T.LongType()) for n in names])
+
+
+@pandas_udf(T.DoubleType())
 def great_circle_arrow(lat1: pd.Series, lon1: pd.Series, lat2: pd.Series, lon2: pd.Series) -> pd.Series:
     import numpy as np
 
@@ -15,13 +19,13 @@ def great_circle_arrow(lat1: pd.Series, lon1: pd.Series, lat2: pd.Series, lon2:
     return 2 * 6371.0088 * np.arcsin(np.minimum(1.0, np.sqrt(a)))
 
 
-@pandas_udf("double")
+@pandas_udf(T.DoubleType())
 def weighted_ccdf(value: pd.Series, weight: pd.Series, x: pd.Series) -> float:
     """Share of weight at values of at least x (a constant column)."""
     return float(weight[value >= x].sum() / weight.sum()) if len(value) and weight.sum() else 0.0
 
 
-@udtf(returnType="s bigint, at_us bigint")
+@udtf(returnType=_longs("s", "at_us"))
 class ExpandDrive:
     """The record times of a drive: step s at start + s * pace."""
 
@@ -30,7 +34,7 @@ class ExpandDrive:
             yield s, start_us + s * pace_s * 1_000_000
 
 
-@udtf(returnType="pos bigint, edge bigint")
+@udtf(returnType=_longs("pos", "edge"))
 class ExplodePath:
     """The roads of a path written as 'a>b>c'."""
 
@@ -43,6 +47,3 @@ def register(spark) -> None:
     spark.udtf.register("expand_drive", ExpandDrive)
     spark.udtf.register("explode_path", ExplodePath)
     spark.udf.register("great_circle_arrow", great_circle_arrow)
-
-
-__all__ = ["ExpandDrive", "ExplodePath", "F", "great_circle_arrow", "register", "weighted_ccdf"]

@@ -8,8 +8,8 @@ from pyspark.sql import functions as F
 from offmeter.functions import geo, udf
 from offmeter.operators import metering
 from offmeter.operators import relational as R
-from offmeter.plans.method_queries import ORACLES, QUERIES, _c1, _standin, _traj, query
-from offmeter.plans.oracle import build, out, rides
+from offmeter.plans.method_queries import ORACLES, QUERIES, _c1, _standin, query
+from offmeter.plans.oracle import build, out
 from offmeter.operators import construct
 from offmeter.sources import carriers
 from offmeter.sources.tables import cut, read_table, round_trip, scratch, write_trace
@@ -75,23 +75,23 @@ def _ride_places(spark, sf_dir):
 
 
 _PLACES = "(select r_name, n_name, hour(t_from) as hour, n_units from rides join customer on taxi_id = c_custkey join nation on c_nationkey = n_nationkey join region on n_regionkey = r_regionkey)"
-_GSUM = (F.count("*").alias("n"), F.sum("n_units").alias("units"), F.grouping_id().alias("gid"))
+_GSUM = lambda: (F.count("*").alias("n"), F.sum("n_units").alias("units"), F.grouping_id().alias("gid"))
 for _g, _sql in {"rollup": "rollup (r_name, n_name, hour)", "cube": "cube (r_name, n_name, hour)", "sets": "grouping sets ((r_name, n_name), (hour), ())"}.items():
-    query(f"agg_{'grouping_sets' if _g == 'sets' else _g}", f"select r_name, n_name, cast(hour as bigint) as hour, count(*) as n, cast(sum(n_units) as bigint) as units, cast(grouping(r_name, n_name, hour) as bigint) as gid from {_PLACES} group by {_sql}")(lambda s, d, g=_g: R.grouped(_ride_places(s, d), g, ["r_name", "n_name", "hour"], *_GSUM, sets=[["r_name", "n_name"], ["hour"], []]))
+    query(f"agg_{'grouping_sets' if _g == 'sets' else _g}", f"select r_name, n_name, cast(hour as bigint) as hour, count(*) as n, cast(sum(n_units) as bigint) as units, cast(grouping(r_name, n_name, hour) as bigint) as gid from {_PLACES} group by {_sql}")(lambda s, d, g=_g: R.grouped(_ride_places(s, d), g, ["r_name", "n_name", "hour"], *_GSUM(), sets=[["r_name", "n_name"], ["hour"], []]))
 query("pivot_ppv", "select slot // 12 as quarter, count(*) filter (where label = 1) as occupied, count(*) filter (where label = 0) as vacant from labelled group by 1")(lambda s, d: _standin(s, d).groupBy(F.floor(F.col("slot") / 12).alias("quarter")).pivot("label", [1, 0]).agg(F.count("unit_seq")).withColumnsRenamed({"1": "occupied", "0": "vacant"}).na.fill(0))
 query("unpivot_features", "select taxi_id, traj_no, unit_seq, name, round(value, 6) as value from (unpivot (select taxi_id, traj_no, unit_seq, speed, arc_chord, curvature from feats) on speed, arc_chord, curvature into name name value value)")(lambda s, d: _standin(s, d).unpivot(["taxi_id", "traj_no", "unit_seq"], ["speed", "arc_chord", "curvature"], "name", "value").where("value is not null"))
 query("having_busy", "select user_id, count(*) as n from events group by user_id having count(*) > 66")(lambda s, d: events(s, d).groupBy("user_id").agg(F.count("*").alias("n")).where("n > 66"))
 
 # Windows.
-_w = Window.partitionBy("user_id").orderBy("ts", "event_id")
-_v = Window.partitionBy("user_id").orderBy("value", "event_id")
-query("win_rank", "select event_id, row_number() over w as rn, rank() over w as rk, dense_rank() over w as dr, round(percent_rank() over w, 6) as pr, round(cume_dist() over w, 6) as cd, ntile(4) over w as nt from events window w as (partition by user_id order by value, event_id)")(lambda s, d: events(s, d).select("event_id", F.row_number().over(_v).alias("rn"), F.rank().over(_v).alias("rk"), F.dense_rank().over(_v).alias("dr"), F.percent_rank().over(_v).alias("pr"), F.cume_dist().over(_v).alias("cd"), F.ntile(4).over(_v).alias("nt")))
-query("win_lag_lead", "select event_id, lag(event_type) over w as before, lead(event_type, 2) over w as after2 from events window w as (partition by user_id order by ts, event_id)")(lambda s, d: events(s, d).select("event_id", F.lag("event_type").over(_w).alias("before"), F.lead("event_type", 2).over(_w).alias("after2")))
-query("win_first_last_nulls", "select event_id, last_value(case when event_type = 'purchase' then event_id end ignore nulls) over (partition by user_id order by ts, event_id rows unbounded preceding) as last_purchase from events")(lambda s, d: events(s, d).select("event_id", F.last(F.when(F.col("event_type") == "purchase", F.col("event_id")), True).over(_w.rowsBetween(Window.unboundedPreceding, 0)).alias("last_purchase")))
-query("win_rows_frame", "select event_id, round(avg(value) over (partition by user_id order by ts, event_id rows between 4 preceding and current row), 6) as mean5 from events")(lambda s, d: events(s, d).select("event_id", F.avg("value").over(_w.rowsBetween(-4, 0)).alias("mean5")))
-_r = Window.partitionBy("user_id").orderBy("us").rangeBetween(-86_400_000_000, 0)
-query("win_range_frame", "select event_id, count(*) over (partition by user_id order by epoch_us(ts) range between 86400000000 preceding and current row) as last_day from events")(lambda s, d: events(s, d).withColumn("us", F.unix_micros("ts")).select("event_id", F.count("*").over(_r).alias("last_day")))
-query("win_running_islands", "select user_id, count(*) as runs, cast(max(n) as bigint) as longest from (select user_id, island, count(*) as n from (select *, sum((event_type not in ('purchase', 'signup'))::int) over (partition by user_id order by ts, event_id rows unbounded preceding) as island from events) where event_type in ('purchase', 'signup') group by all) group by user_id")(lambda s, d: events(s, d).withColumn("hot", F.col("event_type").isin("purchase", "signup")).withColumn("island", F.sum((~F.col("hot")).cast("long")).over(_w.rowsBetween(Window.unboundedPreceding, 0))).where("hot").groupBy("user_id", "island").agg(F.count("*").alias("n")).groupBy("user_id").agg(F.count("*").alias("runs"), F.max("n").alias("longest")))
+_w = lambda: Window.partitionBy("user_id").orderBy("ts", "event_id")
+_v = lambda: Window.partitionBy("user_id").orderBy("value", "event_id")
+query("win_rank", "select event_id, row_number() over w as rn, rank() over w as rk, dense_rank() over w as dr, round(percent_rank() over w, 6) as pr, round(cume_dist() over w, 6) as cd, ntile(4) over w as nt from events window w as (partition by user_id order by value, event_id)")(lambda s, d: events(s, d).select("event_id", F.row_number().over(_v()).alias("rn"), F.rank().over(_v()).alias("rk"), F.dense_rank().over(_v()).alias("dr"), F.percent_rank().over(_v()).alias("pr"), F.cume_dist().over(_v()).alias("cd"), F.ntile(4).over(_v()).alias("nt")))
+query("win_lag_lead", "select event_id, lag(event_type) over w as before, lead(event_type, 2) over w as after2 from events window w as (partition by user_id order by ts, event_id)")(lambda s, d: events(s, d).select("event_id", F.lag("event_type").over(_w()).alias("before"), F.lead("event_type", 2).over(_w()).alias("after2")))
+query("win_first_last_nulls", "select event_id, last_value(case when event_type = 'purchase' then event_id end ignore nulls) over (partition by user_id order by ts, event_id rows unbounded preceding) as last_purchase from events")(lambda s, d: events(s, d).select("event_id", F.last(F.when(F.col("event_type") == "purchase", F.col("event_id")), True).over(_w().rowsBetween(Window.unboundedPreceding, 0)).alias("last_purchase")))
+query("win_rows_frame", "select event_id, round(avg(value) over (partition by user_id order by ts, event_id rows between 4 preceding and current row), 6) as mean5 from events")(lambda s, d: events(s, d).select("event_id", F.avg("value").over(_w().rowsBetween(-4, 0)).alias("mean5")))
+_r = lambda: Window.partitionBy("user_id").orderBy("us").rangeBetween(-86_400_000_000, 0)
+query("win_range_frame", "select event_id, count(*) over (partition by user_id order by epoch_us(ts) range between 86400000000 preceding and current row) as last_day from events")(lambda s, d: events(s, d).withColumn("us", F.unix_micros("ts")).select("event_id", F.count("*").over(_r()).alias("last_day")))
+query("win_running_islands", "select user_id, count(*) as runs, cast(max(n) as bigint) as longest from (select user_id, island, count(*) as n from (select *, sum((event_type not in ('purchase', 'signup'))::int) over (partition by user_id order by ts, event_id rows unbounded preceding) as island from events) where event_type in ('purchase', 'signup') group by all) group by user_id")(lambda s, d: events(s, d).withColumn("hot", F.col("event_type").isin("purchase", "signup")).withColumn("island", F.sum((~F.col("hot")).cast("long")).over(_w().rowsBetween(Window.unboundedPreceding, 0))).where("hot").groupBy("user_id", "island").agg(F.count("*").alias("n")).groupBy("user_id").agg(F.count("*").alias("runs"), F.max("n").alias("longest")))
 
 # Order, limits, sets.
 query("sort_total", "select event_id, row_number() over (order by value desc, event_id) as pos from events")(lambda s, d: _positions(events(s, d)))
@@ -195,4 +195,3 @@ query("stream_meter")(lambda s, d: online.replay(online.metered_online(_on(s, d)
 query("stream_score", "select event_id, user_id as taxi_id, round(1 / (1 + exp(-((0.01 * (epoch_us(ts) // 1000000 % 86400 // 1800)) * value - 1.0))), 6) as likelihood from events")(lambda s, d: online.replay(online.scored_online(_on(s, d), s.range(48).select(F.col("id").alias("slot"), (F.col("id") * 0.01).alias("weight"), F.lit(1.0).alias("one"), F.lit(-1.0).alias("bias")))))
 query("stream_fragments", "select user_id as taxi_id, (rn - 1) // 4 as piece, epoch_us(min(ts)) as t_from, epoch_us(max(ts)) as t_to, count(*) as n from (select *, row_number() over (partition by user_id order by ts, event_id) as rn from events) group by 1, 2 having count(*) = 4")(lambda s, d: online.replay(online.fragments_online(_on(s, d))))
 
-__all__ = ["rides", "_traj"]
