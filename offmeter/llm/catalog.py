@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontam, htmltext, minhash, ogg, packing, substring, tokencounts, toxicity, warc
+from . import decontam, htmltext, minhash, ogg, packing, substring, suffixdedup, tokencounts, toxicity, warc
 
 QUERIES = {
     "op1_warc": warc.op1_warc,
@@ -12,6 +12,7 @@ QUERIES = {
     "op5_token_counts": tokencounts.op5_token_counts,
     "op6_ogg": ogg.op6_ogg,
     "op7_decontamination": decontam.op7_decontamination,
+    "op8_suffix_array": suffixdedup.op8_suffix_array,
     "op9_toxicity": toxicity.op9_toxicity,
     "op10_html_extraction": htmltext.op10_html_extraction,
 }
