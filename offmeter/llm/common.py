@@ -112,3 +112,9 @@ def chunks_by_bytes(ids: list, texts: list[bytes], most: int):
             start, size = i + 1, 0
     if start < len(texts):
         yield ids[start:], texts[start:]
+
+
+def unused(df: DataFrame, name: str) -> str:
+    """The name, or one like it, that no column of df has (in any case)."""
+    taken = {c.lower() for c in df.columns}
+    return next(n for n in (name, *(f"{name}_{k}" for k in range(len(taken) + 1))) if n.lower() not in taken)

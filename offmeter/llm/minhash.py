@@ -206,11 +206,12 @@ def op3_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline: one document of each group stays; of rows that share a doc_id too, one stays (null doc_ids all stay)."""
     found = common.cut(near_duplicates(docs, percent=80).select("doc_id", "kept"))
+    gone_id, again_id = common.unused(docs, "gone_id"), common.unused(docs, "again_id")
     doc = next(c for c in docs.columns if c.lower() == "doc_id")
-    gone = common.cut(found.where("not kept and doc_id is not null").select(F.col("doc_id").alias("gone_id")).distinct())
-    docs = docs.join(common.keyed(gone), F.col(doc) == F.col("gone_id"), "left_anti")
-    again = common.cut(found.where("kept and doc_id is not null").groupBy(F.col("doc_id").alias("again_id")).agg(F.count("*").alias("n")).where("n > 1").select("again_id"))
+    gone = common.cut(found.where("not kept and doc_id is not null").select(F.col("doc_id").alias(gone_id)).distinct())
+    docs = docs.join(common.keyed(gone), F.col(doc) == F.col(gone_id), "left_anti")
+    again = common.cut(found.where("kept and doc_id is not null").groupBy(F.col("doc_id").alias(again_id)).agg(F.count("*").alias("n")).where("n > 1").select(again_id))
     if again.isEmpty():
         return docs
-    match = F.col(doc) == F.col("again_id")
+    match = F.col(doc) == F.col(again_id)
     return docs.join(common.keyed(again), match, "left_anti").unionByName(docs.join(common.keyed(again), match, "left_semi").dropDuplicates([doc]))

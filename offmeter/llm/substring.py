@@ -331,12 +331,12 @@ def rewrite(documents: DataFrame, width: int = WIDTH) -> DataFrame:
     """
     names = {c.lower(): c for c in reversed(documents.columns)}
     doc, text_name, chars = names["doc_id"], names["text"], names.get("n_chars")
-    extra = next(c for c in ("shard", *(f"shard_{k}" for k in range(1000))) if c not in names)
+    extra, gone_id = common.unused(documents, "shard"), common.unused(documents, "gone_id")
     text = _text(documents.select(F.col(doc).alias("doc_id"), F.col(text_name).alias("text")))
     buckets = bucket_count(text)
     repeats = common.cut(by_shard(judge(flush(text, buckets, width), buckets)))
-    touched = common.cut(repeats.mapInArrow(_ids, "gone_id long").distinct())
-    match = F.col(doc) == F.col("gone_id")
+    touched = common.cut(repeats.mapInArrow(_ids, "gone_id long").distinct()).withColumnRenamed("gone_id", gone_id)
+    match = F.col(doc) == F.col(gone_id)
     few = touched.count() <= common.BROADCAST_ROWS
     rows = documents.join(F.broadcast(touched), match, "left_semi") if few else documents
     schema = T.StructType([*documents.schema.fields, T.StructField(extra, T.LongType())])

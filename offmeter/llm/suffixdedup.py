@@ -34,7 +34,7 @@ WIDTH = CAP
 SPAN = WIDTH // 2  # substrings to a window
 GRAM = WIDTH - SPAN + 1
 CHUNK_BYTES = 2 << 20
-BUCKET_BYTES = 4 << 20
+BUCKET_BYTES, PIECE_BYTES = 4 << 20, 1 << 20
 MIN_BUCKETS, MAX_BUCKETS = 16, 1 << 20
 _BASE = np.uint64(0x9E3779B97F4A7C15 | 1)
 _BACK = np.uint64(pow(0x9E3779B97F4A7C15 | 1, -1, 1 << 64))
@@ -191,7 +191,7 @@ def _spans(first: int, last: int) -> int:
 
 
 def pieces(rows: DataFrame, pairs: DataFrame, buckets: int, shards: int) -> DataFrame:
-    """bucket, kind, data: distinct pieces for the shards of anchors (RUN), and known repeats by shard of rows (LOCAL)."""
+    """bucket, kind, data: distinct pieces for the shards of anchors (RUN), and (row, stretch) pairs that repeat for certain (LOCAL)."""
     shift = np.uint64(64 - (buckets.bit_length() - 1))
 
     def cut(left: pa.Table, right: pa.Table) -> pa.Table:
@@ -218,8 +218,10 @@ def pieces(rows: DataFrame, pairs: DataFrame, buckets: int, shards: int) -> Data
             by_bucket[bucket].append((piece, len(piece) - WIDTH + 1, count, row, a))
         out_b, out_k, out_d = list(by_bucket), [RUN] * len(by_bucket), [pack_pieces(v) for v in by_bucket.values()]
         if known:
-            where, data = _to_shards(np.array([r for r, _ in known], np.int64), np.array([s for _, s in known], np.uint64), shards)
-            out_b, out_k, out_d = out_b + where, out_k + [LOCAL] * len(where), out_d + data
+            told, spans = np.array([r for r, _ in known], np.int64), np.array([s for _, s in known], np.uint64)
+            out_b.append(int(np.bitwise_xor.reduce(common.mixed(told.view(np.uint64))) >> shift))  # any bucket, but not one for all
+            out_k.append(LOCAL)
+            out_d.append(pack_pairs(told, spans))
         return pa.table({"bucket": pa.array(out_b, pa.int64()), "kind": pa.array(out_k, pa.int32()), "data": pa.array(out_d, pa.binary())})
 
     return _sharded(rows, shards).cogroup(pairs.select(F.col("bucket").alias("shard"), "data").groupBy("shard")).applyInArrow(cut, "bucket long, kind int, data binary")
@@ -258,30 +260,32 @@ def judge_pieces(cut: DataFrame, shards: int) -> DataFrame:
 
     def judge(group: pa.Table) -> pa.Table:
         distinct: dict[bytes, list] = {}
-        for data in group.column("data").to_pylist():
+        rows, spans = [np.empty(0, np.int64)], [np.empty(0, np.uint64)]
+        for kind, data in zip(group.column("kind").to_pylist(), group.column("data").to_pylist()):
+            if kind == LOCAL:
+                told = unpack_pairs(data)
+                rows.append(told[0])
+                spans.append(told[1])
+                continue
             for piece, windows, count, row, first in unpack_pieces(data):
                 held = distinct.setdefault(piece, [0, windows, []])
                 held[0] += count
                 if count == 1:  # counts of 2 were told where they were found
                     held[2].append((row, first))
         names = list(distinct)
-        marks = repeats_of(names, [distinct[p][0] for p in names], [distinct[p][1] for p in names])
-        rows, spans = [], []
-        for p, mark in zip(names, marks):
+        more_rows, more_spans = [], []
+        for p, mark in zip(names, repeats_of(names, [distinct[p][0] for p in names], [distinct[p][1] for p in names]) if names else []):
             if distinct[p][2] and mark.any():
                 edge = np.flatnonzero(np.diff(np.concatenate(([0], mark.view(np.int8), [0]))))
                 for row, first in distinct[p][2]:
                     for a, b in zip(edge[::2].tolist(), edge[1::2].tolist()):
-                        rows.append(row)
-                        spans.append(_spans(first + a, first + b - 1))
-            elif not distinct[p][2] and not mark.all():
-                raise AssertionError("an interval of the suffix array was torn")
-        if not rows:
-            return pa.table({"bucket": pa.array([], pa.int64()), "data": pa.array([], pa.binary())})
-        where, data = _to_shards(np.array(rows, np.int64), np.array(spans, np.uint64), shards)
+                        more_rows.append(row)
+                        more_spans.append(_spans(first + a, first + b - 1))
+        rows, spans = np.concatenate([*rows, np.array(more_rows, np.int64)]), np.concatenate([*spans, np.array(more_spans, np.uint64)])
+        where, data = _to_shards(rows, spans, shards) if len(rows) else ([], [])
         return pa.table({"bucket": pa.array(where, pa.int64()), "data": pa.array(data, pa.binary())})
 
-    return cut.where(F.col("kind") == RUN).select("bucket", "data").groupBy("bucket").applyInArrow(judge, "bucket long, data binary").unionByName(cut.where(F.col("kind") == LOCAL).select("bucket", "data"))
+    return cut.groupBy("bucket").applyInArrow(judge, "bucket long, data binary")
 
 
 SCHEMA = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary, spans array<struct<first:long,last:long>>"
@@ -310,13 +314,13 @@ def remove_repeats(documents: DataFrame, full: bool = False) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 of every row; with full also the kept bytes and removed spans."""
     rows = _keyed(documents)
     size = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    buckets = min(MAX_BUCKETS, max(MIN_BUCKETS, 1 << max(0, size // BUCKET_BYTES).bit_length()))
+    buckets, sorters = (min(MAX_BUCKETS, max(MIN_BUCKETS, 1 << (size // b).bit_length())) for b in (BUCKET_BYTES, PIECE_BYTES))
     anchored = common.cut(by_shard(repeated_anchors(flush(rows, buckets), buckets)))
     touched = common.cut(anchored.mapInArrow(_ids, "gone_id long").distinct())
     few = touched.count() <= common.BROADCAST_ROWS
     match = F.col("row") == F.col("gone_id")
     some = rows.join(F.broadcast(touched), match, "left_semi") if few else rows
-    spans = common.cut(judge_pieces(pieces(some, anchored, buckets, buckets), buckets))
+    spans = common.cut(judge_pieces(pieces(some, anchored, sorters, buckets), buckets))
 
     def plain(batches):
         for batch in batches:
