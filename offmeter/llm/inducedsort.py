@@ -282,7 +282,8 @@ def sort_pieces(pieces: list[bytes], budget: int = 1 << 22, mapped_bytes: int =
             text[at : at + len(p)] += 2
             text[at + len(p)] = 1
         text[n - 1] = 0
+        owner = np.repeat(np.arange(len(pieces) + 1, dtype=np.int32), [*(lengths + 1).tolist(), 1])
         for positions, lcps in Sorter(text, folder, budget).suffixes():
-            piece = np.searchsorted(starts, positions, "right") - 1
+            piece = owner[positions].astype(np.int64)
             yield piece, positions - starts[np.minimum(piece, len(pieces))], lcps
         del text

@@ -19,7 +19,7 @@ from __future__ import annotations
 
 import hashlib
 import struct
-from collections import defaultdict
+from collections import Counter, defaultdict
 
 import numpy as np
 import pyarrow as pa
@@ -70,7 +70,7 @@ def anchors(data: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     place = (np.minimum(behind[:windows], ahead[SPAN - 1 : SPAN - 1 + windows]) & low).astype(np.int64)
     first = np.flatnonzero(np.diff(place, prepend=-1))
     last = np.append(first[1:], windows) - 1
-    return hashes[place[first]], first, last
+    return common.mixed(hashes[place[first]]), first, last  # least hashes lie low: mixed again, they spread over shards
 
 
 def stretches(data: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -169,19 +169,19 @@ def _by_row(table: pa.Table) -> dict[int, np.ndarray]:
     return {int(rows[a]): values[a:b] for a, b in zip(cuts, np.append(cuts[1:], len(rows)))}
 
 
-_PIECE = struct.Struct("<iiBqq")  # bytes, windows, count cut at 2, row, first window
+_PIECE = struct.Struct("<iQBqq")  # bytes, anchor, count cut at 2, row, first window
 
 
 def pack_pieces(pieces: list[tuple[bytes, int, int, int, int]]) -> bytes:
-    heads = b"".join(_PIECE.pack(len(p), w, c, r, a) for p, w, c, r, a in pieces)
+    heads = b"".join(_PIECE.pack(len(p), h, c, r, a) for p, h, c, r, a in pieces)
     return struct.pack("<i", len(pieces)) + heads + b"".join(p for p, *_ in pieces)
 
 
 def unpack_pieces(data: bytes):
     (n,) = struct.unpack_from("<i", data)
     at = 4 + n * _PIECE.size
-    for size, windows, count, row, first in _PIECE.iter_unpack(data[4:at]):
-        yield data[at : at + size], windows, count, row, first
+    for size, anchor, count, row, first in _PIECE.iter_unpack(data[4:at]):
+        yield data[at : at + size], anchor, count, row, first
         at += size
 
 
@@ -207,15 +207,15 @@ def pieces(rows: DataFrame, pairs: DataFrame, buckets: int, shards: int) -> Data
                 a, b = int(first[k]), int(last[k])
                 piece = data[a : b + WIDTH]
                 if piece not in seen:
-                    seen[piece] = [int(hashes[k] >> shift), row, a, 1]
+                    seen[piece] = [int(hashes[k]), row, a, 1]
                 else:
                     known.append((row, _spans(a, b)))
                     if seen[piece][3] == 1:
                         known.append((seen[piece][1], _spans(seen[piece][2], seen[piece][2] + b - a)))
                     seen[piece][3] = 2
         by_bucket = defaultdict(list)
-        for piece, (bucket, row, a, count) in seen.items():
-            by_bucket[bucket].append((piece, len(piece) - WIDTH + 1, count, row, a))
+        for piece, (anchor, row, a, count) in seen.items():
+            by_bucket[anchor >> int(shift)].append((piece, anchor, count, row, a))
         out_b, out_k, out_d = list(by_bucket), [RUN] * len(by_bucket), [pack_pieces(v) for v in by_bucket.values()]
         if known:
             told, spans = np.array([r for r, _ in known], np.int64), np.array([s for _, s in known], np.uint64)
@@ -236,10 +236,9 @@ def _sharded(rows: DataFrame, shards: int):
     return rows.mapInArrow(shard, "shard long, doc_id long, text string, row long").groupBy("shard")
 
 
-def repeats_of(found: list[bytes], counts: list[int], windows: list[int]) -> list[np.ndarray]:
+def repeats_of(found: list[bytes], counts: list[int]) -> list[np.ndarray]:
     """For each distinct piece which of its windows occur twice or more, by the suffix order of all pieces."""
-    marks = [np.zeros(w, bool) for w in windows]
-    size, times = np.array(windows, np.int64), np.array(counts, np.int64)
+    size, times = np.array([len(p) - WIDTH + 1 for p in found], np.int64), np.array(counts, np.int64)
     starts = np.concatenate(([0], np.cumsum(size)))
     flat = np.zeros(int(starts[-1]), bool)
     for piece, offset, lcp in sort_pieces(found):
@@ -250,9 +249,7 @@ def repeats_of(found: list[bytes], counts: list[int], windows: list[int]) -> lis
         if len(g):
             total = np.bincount(g, weights=times[p])
             flat[starts[p] + o] = total[g] > 1
-    for k in range(len(marks)):
-        marks[k] = flat[starts[k] : starts[k + 1]]
-    return marks
+    return [flat[a:b] for a, b in zip(starts[:-1], starts[1:])]
 
 
 def judge_pieces(cut: DataFrame, shards: int) -> DataFrame:
@@ -267,14 +264,18 @@ def judge_pieces(cut: DataFrame, shards: int) -> DataFrame:
                 rows.append(told[0])
                 spans.append(told[1])
                 continue
-            for piece, windows, count, row, first in unpack_pieces(data):
-                held = distinct.setdefault(piece, [0, windows, []])
+            for piece, anchor, count, row, first in unpack_pieces(data):
+                held = distinct.setdefault(piece, [0, anchor, []])
                 held[0] += count
                 if count == 1:  # counts of 2 were told where they were found
                     held[2].append((row, first))
-        names = list(distinct)
+        variants = Counter(h for _, h, _ in distinct.values())
+        names = [p for p, (_, h, _) in distinct.items() if variants[h] > 1]
+        marks = repeats_of(names, [distinct[p][0] for p in names]) if names else []
+        # the only piece of its anchor meets no other: it repeats as a whole or not at all
+        alone = [p for p, (_, h, _) in distinct.items() if variants[h] == 1]
         more_rows, more_spans = [], []
-        for p, mark in zip(names, repeats_of(names, [distinct[p][0] for p in names], [distinct[p][1] for p in names]) if names else []):
+        for p, mark in [*zip(names, marks), *((p, np.full(len(p) - WIDTH + 1, distinct[p][0] > 1)) for p in alone)]:
             if distinct[p][2] and mark.any():
                 edge = np.flatnonzero(np.diff(np.concatenate(([0], mark.view(np.int8), [0]))))
                 for row, first in distinct[p][2]:
