@@ -53,8 +53,20 @@ class Fitted:
         return construct.construct_rides(self.score(pieces), c.eps, c.gamma, **options)
 
 
+#: Speed and curvature have heavy tails (pieces of a second, chords of a metre): quartiles scale them, and the rest is cut.
+CLIP = 3.0
+
+
+def robust_stats(rows: DataFrame, names: list[str]) -> dict[str, tuple[float, float]]:
+    """Median and spread (quartile range over 1.349) of each feature from one aggregate."""
+    row = rows.agg(F.count("*").alias("rows"), *[F.percentile_approx(f, [0.25, 0.5, 0.75], 10_000).alias(f) for f in names]).first()
+    return {f: (float(q[1]), float(q[2] - q[0]) / 1.349 or 1.0) if (q := row[f]) else (0.0, 1.0) for f in names}
+
+
 def _scaled(units: DataFrame, stats: dict[str, tuple[float, float]]) -> DataFrame:
-    return units.withColumns({f: (F.col(f) - F.lit(a)) / F.lit(b) for f, (a, b) in stats.items()})
+    """Standardised features, cut at CLIP deviations; null stays null."""
+    z = {f: (F.col(f) - F.lit(a)) / F.lit(b) for f, (a, b) in stats.items()}
+    return units.withColumns({f: F.when(F.col(f).isNotNull(), F.greatest(F.lit(-CLIP), F.least(F.lit(CLIP), x))) for f, x in z.items()})
 
 
 def _inputs(units: DataFrame, frequency: DataFrame, stats: dict, config: Config) -> DataFrame:
@@ -83,8 +95,7 @@ class OffMeterDetector:
         table = cut(features.transition_frequency_by_label(pairs, labelled))
         frequency = cut(features.cheating_frequency(labelled))
         base = [f for f in c.features if f != "frequency"]
-        row = labelled.agg(F.count("*").alias("n"), *[x for f in base for x in (F.avg(f).alias(f"{f}_a"), F.stddev_pop(f).alias(f"{f}_b"))]).first()
-        stats = {f: (float(row[f"{f}_a"] or 0.0), float(row[f"{f}_b"] or 1.0)) for f in base}
+        stats = robust_stats(labelled, base)
         models, validation = integrate.fit_integrated(_inputs(labelled, frequency, stats, c), labelled.sparkSession, c)
         return Fitted(c, models, frequency, table, stats, validation)
 

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from offmeter.model import Config
 from offmeter.operators import baselines, construct, features, integrate, labels, metrics, sgd
-from offmeter.plans.detector import Fitted, OffMeterDetector, Pieces, _inputs, pieces_of
+from offmeter.plans.detector import Fitted, OffMeterDetector, Pieces, _inputs, pieces_of, robust_stats
 from offmeter.sources import carriers
 from offmeter.sources.tables import cut
 
@@ -58,7 +58,7 @@ def unbalanced(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Raw features without piles: how far one model on all pieces collapses to vacant."""
     config = Config(transformed=False)
     w = Workload(spark, sf_dir, config)
-    stats = {f: (float(r["a"] or 0), float(r["b"] or 1)) for f in config.features for r in [w.train.agg(F.avg(f).alias("a"), F.stddev_pop(f).alias("b")).first()]}
+    stats = robust_stats(w.train, list(config.features))
     train, test = (_inputs(x, w.train.select("taxi_id"), stats, config) for x in (w.train, w.test))
     return metrics.confusion(integrate.predict(test, integrate.fit_unbalanced(train, config), config))
 
@@ -68,7 +68,7 @@ def _baseline(w: Workload, kind: str, config: Config, balance: bool) -> DataFram
     train, test = w.at(config)
     frequency = features.cheating_frequency(train)
     c = replace(config, features=(*config.features, "frequency"), transformed=False)
-    stats = {f: (float(r["a"] or 0), float(r["b"] or 1)) for f in config.features for r in [train.agg(F.avg(f).alias("a"), F.stddev_pop(f).alias("b")).first()]}
+    stats = robust_stats(train, list(config.features))
     return baselines.baseline(kind, _inputs(train, frequency, stats, c), _inputs(test, frequency, stats, c), c, balance)
 
 
