@@ -7,8 +7,9 @@ weight in each block, so a query visits blocks in order of their bound and stops
 best: the K nearest are exact.  Votes weigh neighbours by cosine; a logistic fit on leave-one-out votes makes them
 probabilities.  A document without vocabulary terms scores the smoothed rate of such examples.
 
-SAMPLE bounds the labelled rows used (the smallest hashes of doc_id); copies among them count once.  Labels are taken
-only from rows that `learn` admits; lang, source and doc_id never enter a score.
+SAMPLE bounds the labelled rows used (the smallest hashes of doc_id); of those with the same plain words in the same
+order and the same label one counts, so copies with differing labels both stay.  Labels are taken only from rows that
+`learn` admits; lang, source and doc_id never enter a score.
 
 Nulls: a null text is empty, a null label or doc_id is no example, a null doc_id is scored like any other row.  Of
 several labels of one doc_id the largest counts.  Without examples every score is EMPTY_RATE.
@@ -16,6 +17,7 @@ several labels of one doc_id the largest counts.  Without examples every score i
 
 from __future__ import annotations
 
+import hashlib
 import math
 from collections import Counter
 from dataclasses import dataclass, field
@@ -163,21 +165,22 @@ def _text(documents: DataFrame) -> DataFrame:
     return documents.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
 
 
+def copy_key(text: str) -> bytes:
+    """Equal for texts of the same plain words in the same order, and for no others."""
+    return hashlib.blake2b(" ".join(plain_words(text)).encode(), digest_size=16).digest()
+
+
 def _examples(documents: DataFrame, labels: DataFrame, learn: Column, sample: int) -> list:
-    """Up to `sample` (doc_id, toxic), one of each group of copies (equal least word hashes)."""
+    """Up to `sample` (doc_id, toxic), one of each group of copies (equal copy_key) with one label."""
     chosen = labels.where(learn & F.col("doc_id").isNotNull() & F.col("toxic").isNotNull()).groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max(F.col("toxic").cast("int")).alias("toxic"))
     chosen = chosen.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
 
     def key(batches):
         for batch in batches:
-            keys = []
-            for t in common.texts_of(batch, "text"):
-                h = common.word_hashes(list(set(common.words(t, lower=True))))
-                keys.append([int((h * np.uint64(s)).min().view(np.int64)) for s in (0x9E3779B97F4A7C15, 0xBF58476D1CE4E5B9)] if len(h) else [0, 0])
-            yield pa.RecordBatch.from_pydict({"doc_id": batch.column("doc_id"), "toxic": batch.column("toxic"), "k1": pa.array([k[0] for k in keys], pa.int64()), "k2": pa.array([k[1] for k in keys], pa.int64())})
-
-    rows = _text(documents).join(F.broadcast(chosen), "doc_id").select("doc_id", "text", "toxic").mapInArrow(key, "doc_id long, toxic int, k1 long, k2 long")
-    kept = rows.groupBy("k1", "k2").agg(F.min_by(F.struct("doc_id", "toxic"), "doc_id").alias("e")).select("e.*")
+            yield pa.RecordBatch.from_pydict({"doc_id": batch.column("doc_id"), "toxic": batch.column("toxic"), "copy": pa.array([copy_key(t) for t in batch.column("text").to_pylist()], pa.binary())})
+
+    rows = _text(documents).join(F.broadcast(chosen), "doc_id").select("doc_id", "text", "toxic").mapInArrow(key, "doc_id long, toxic int, copy binary")
+    kept = rows.groupBy("copy", "toxic").agg(F.min("doc_id").alias("doc_id")).select("doc_id", "toxic")
     return [(r["doc_id"], r["toxic"]) for r in kept.collect()]  # at most `sample` rows
 
 

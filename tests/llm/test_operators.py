@@ -416,6 +416,17 @@ def test_toxicity_edges(spark, docs, no_docs):
     assert rows(toxicity.score(no_docs, *toxicity.train(no_docs, odd))) == []
 
 
+def test_toxicity_copies(spark):
+    """Only rows of the same words in the same order are copies, and only with the same label."""
+    shared = words(300, 70, 5000)
+    texts = {k: " ".join([*shared, *words(60, 71 + k, 9000)]) for k in range(1, 9)}  # common least word hashes, word sets far from equal
+    texts |= {9: "Some text, here", 10: "some TEXT here", 11: "some text here", 12: "here some text", 13: "", 14: "!"}
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    labels = spark.createDataFrame([(k, int(k in (2, 3, 11))) for k in texts], "doc_id long, toxic int")
+    got = toxicity._examples(docs, labels, F.lit(True), 100)
+    assert sorted(got) == sorted([*((k, int(k in (2, 3))) for k in range(1, 9)), (9, 0), (11, 1), (12, 0), (13, 0)])
+
+
 # Main text.
 def test_html_learned():
     model, exact = htmltext.default_model(), 0
