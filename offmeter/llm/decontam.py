@@ -9,7 +9,9 @@ distinct shingles, at least 0.8; a shingle weighs 1 + ln(items / items that hold
 distance is 10 bits with deviation 3, so one of 2e5 such windows lies beyond the radius; neighbouring windows are tested
 as well.
 
-Items go out in slices of at most SLICE; the table of one slice is bounded and the union over slices is whole.
+Items go out in slices of about SLICE, so that the tables of one slice are bounded.  Weights are of the whole benchmark:
+items are counted, and the shingles that two or more items hold, with their holders, go whole to every slice; a shingle
+of one item weighs what an unknown one does.  The union over slices is thus what one slice would give.
 An item with fewer than five words matches only a document that has just its words.
 
 Nulls: a null text or item is empty and matches nothing; a null doc_id or item_id is carried.  Items with equal
@@ -65,9 +67,12 @@ class Group:
 
 
 class Benchmark:
-    """Shingles, weights and fingerprint tables of a slice of items."""
+    """Shingles, weights and fingerprint tables of a slice of items.
 
-    def __init__(self, ids: list, texts: list[bytes]):
+    total: (items, shingles of two or more items in order, their holders) of the whole benchmark, where this is a part.
+    """
+
+    def __init__(self, ids: list, texts: list[bytes], total: tuple[int, np.ndarray, np.ndarray] | None = None):
         self.ids = ids
         parts = [item_words(t) for t in texts]
         self.short = {}
@@ -79,8 +84,9 @@ class Benchmark:
                 self.short.setdefault(b" ".join(p), []).append(k)
         self.distinct = {k: np.unique(s) for k, s in sets.items()}
         self.shingles, counts = np.unique(np.concatenate([*self.distinct.values(), np.empty(0, np.uint64)]), return_counts=True)
-        self.top = 1 + np.log(max(1, len(ids)))
-        self.weights = 1 + np.log(max(1, len(ids)) / np.maximum(counts, 1))
+        size, self.common, held = total or (len(ids), self.shingles[counts > 1], counts[counts > 1])
+        self.top = 1 + np.log(max(1, size))
+        self.weights = 1 + np.log(max(1, size) / held)
         self.gate = np.zeros(1 << 20, bool)
         self.gate[(self.shingles >> np.uint64(44)).astype(np.int64)] = True
         holders: dict[int, set[int]] = {}
@@ -113,8 +119,10 @@ class Benchmark:
 
     def weight(self, shingles: np.ndarray) -> np.ndarray:
         out = np.full(len(shingles), self.top)
-        at, where = self.find(shingles)
-        out[at] = self.weights[where]
+        if len(self.common):
+            where = np.minimum(np.searchsorted(self.common, shingles), len(self.common) - 1)
+            known = self.common[where] == shingles
+            out[known] = self.weights[where[known]]
         return out
 
     def similarity(self, window: np.ndarray, item: int) -> float:
@@ -162,13 +170,29 @@ class Benchmark:
                 found[item] = (value, start)
 
 
+def _shared_shingles(items: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+    """Shingles that two or more items hold, in order, and how many hold each."""
+
+    def distinct(batches):
+        for batch in batches:
+            found = [np.unique(common.window_hashes(common.word_hashes(item_words(t)), SHINGLE)) for t in common.texts_of(batch, "text")]
+            yield pa.RecordBatch.from_pydict({"shingle": pa.array(np.concatenate([*found, np.empty(0, np.uint64)]).view(np.int64))})
+
+    found = items.select("text").mapInArrow(distinct, "shingle long").groupBy("shingle").count().where("count > 1").toArrow()
+    shingles, counts = (found.column(c).to_numpy().astype(np.int64) for c in ("shingle", "count"))
+    order = np.argsort(shingles.view(np.uint64))
+    return shingles.view(np.uint64)[order], counts[order]
+
+
 def _slices(benchmark: DataFrame):
     items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    slices = -(-items.count() // SLICE)
+    size = items.count()
+    slices = -(-size // SLICE)
+    total = (size, *_shared_shingles(items)) if slices > 1 else None
     for k in range(slices):
         part = items if slices == 1 else items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(2 * slices)).isin(2 * k, 2 * k + 1))
         rows = part.collect()
-        yield Benchmark([r["item_id"] for r in rows], [r["text"].encode() for r in rows])
+        yield Benchmark([r["item_id"] for r in rows], [r["text"].encode() for r in rows], total)
 
 
 def hits(texts: list[bytes], items: Benchmark, least: float) -> dict[int, dict[int, tuple[float, int]]]:

@@ -329,6 +329,31 @@ def test_decontamination(spark, monkeypatch, size):
         assert {(1, 1), (1, 6), (3, 1), (6, 3)} <= got and not {d for d, _ in got} & {4, 7, 8, 9}
 
 
+def kindred():
+    """Items that share stretches of words, and documents with copies of them edited to similarities about 0.8."""
+    import random
+
+    r = random.Random(5)
+    shared = [words(12, 80 + k) for k in range(3)]
+    items = [(k, " ".join(r.choice(shared) + words(r.randrange(14, 22), 90 + k) + r.choice(shared))) for k in range(24)]
+    docs = []
+    for d in range(120):
+        w = items[d % 24][1].split()
+        at = r.choice([1, 2, 3, len(w) - 2, len(w) - 3, len(w) - 4])
+        docs.append((d, " ".join(words(20, 200 + d) + w[:at] + ["edited"] + w[at + 1 :] + words(20, 400 + d))))
+    return docs, items
+
+
+@pytest.mark.parametrize("size", [4096, 5])
+def test_decontamination_slices(spark, monkeypatch, size):
+    """Weights are of the whole benchmark, whatever the slices."""
+    monkeypatch.setattr(decontam, "SLICE", size)
+    docs, items = kindred()
+    for d, i in ((docs, items), (leaks(), ITEMS)):
+        got = [tuple(r[:2]) for r in rows(decontam.contaminated(frame(spark, d), spark.createDataFrame(i, "item_id long, text string")))]
+        assert sorted(got, key=str) == sorted(leaks_by_hand(d, i), key=str) and got
+
+
 def test_decontamination_empty(spark, no_docs):
     items, none = spark.createDataFrame(ITEMS, "item_id long, text string"), spark.createDataFrame([], "item_id long, text string")
     assert rows(decontam.contaminated(no_docs, items)) == [] and rows(decontam.contaminated(frame(spark, leaks()), none)) == []
