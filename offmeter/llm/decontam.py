@@ -1,7 +1,7 @@
 """Benchmark decontamination: SimHash of item-sized windows, multi-index Hamming blocks, exact weighted shingles.
 
 Words are lower-cased (A-Z), ASCII punctuation parts them.  An item of L words meets the windows of L words of each
-whole document.  A window that shares no five-word shingle with any item has similarity 0 to all, so fingerprints
+whole document; a shorter document is one window.  A window that shares no five-word shingle with any item has similarity 0 to all, so fingerprints
 are made only where shingles of the benchmark occur; there every window that holds one is fingerprinted.  Fingerprints
 have 64 bits in 8 blocks; within RADIUS = 23 two of them agree in some block but for 2 bits, so tables with all block
 values at 2 errors find every item within the radius.  Candidates then need exact weighted Jaccard similarity of their
@@ -141,6 +141,7 @@ class Benchmark:
             group = self.groups[g]
             span = group.length - SHINGLE + 1
             if len(shingles) < span:
+                self._runs(shingles, np.zeros(1, np.int64), len(shingles), group, least, found)
                 continue
             mark = np.zeros(len(shingles) + 1, np.int64)
             hits = np.array(hits)

@@ -354,6 +354,14 @@ def test_decontamination_slices(spark, monkeypatch, size):
         assert sorted(got, key=str) == sorted(leaks_by_hand(d, i), key=str) and got
 
 
+def test_decontamination_shorter_document(spark):
+    """A document that is an item without its last words is compared as a whole."""
+    w = words(50, 50, 4000)
+    docs = [(1, " ".join(w[:49])), (2, " ".join(w[:48])), (3, " ".join(w[:30])), (4, " ".join(w[:4]))]
+    got = rows(decontam.contaminated(frame(spark, docs), spark.createDataFrame([(7, " ".join(w)), (8, " ".join(words(50, 51, 4000)))], "item_id long, text string")))
+    assert sorted(got) == [(1, 7, pytest.approx(45 / 46), 0), (2, 7, pytest.approx(44 / 46), 0)]
+
+
 def test_decontamination_empty(spark, no_docs):
     items, none = spark.createDataFrame(ITEMS, "item_id long, text string"), spark.createDataFrame([], "item_id long, text string")
     assert rows(decontam.contaminated(no_docs, items)) == [] and rows(decontam.contaminated(frame(spark, leaks()), none)) == []
