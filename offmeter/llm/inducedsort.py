@@ -1,4 +1,6 @@
-"""External induced sorting of suffixes, with common-prefix values, in bounded memory.
+"""Induced sorting of suffixes, with common-prefix values; only waiting tuples and a large text go to disk.
+
+Places, types, all L tuples and the minima stay in memory, which thus grows with the text.
 
 Suffix tuples (position, common prefix with the tuple inserted before it) wait in priority queues: a queue for each
 first character, ordered by insertion, its tail on disk once the queues together exceed their memory.  Taking tuples in
