@@ -1,11 +1,16 @@
 """Toxicity by nearest labelled examples: exact TF-IDF cosine over a block-max inverted index.
 
 Terms are lower-case words (ASCII punctuation dropped) and their first four to seven characters; a term that a document
-repeats twice or four times also counts as a term of its own.  The vocabulary is the TERMS terms that a sample of labelled rows ties most firmly to the label (binomial z of at least MIN_Z, MIN_DOCS
-examples); document frequencies are counted over every document.  Examples lie in blocks; each term keeps its largest
-weight in each block, so a query visits blocks in order of their bound and stops when no bound can reach its K-th
-best: the K nearest are exact.  Votes weigh neighbours by cosine; a logistic fit on leave-one-out votes makes them
-probabilities.  A document without vocabulary terms scores the smoothed rate of such examples.
+repeats twice or four times also counts as a term of its own.  The vocabulary is every term of every example: none is
+chosen or dropped.  A term weighs (1 + ln count) x idf x |log odds|: idf from its document frequency over all documents,
+the log odds from how often toxic and clean examples hold it, smoothed, so that words which tell the labels apart in
+either direction lead and common ones hardly count.  Terms are 64-bit hashes.
+
+Examples lie in blocks of BLOCK, kindred ones together.  The inverted index holds, for each term, its examples and its
+largest weight in each block where it occurs.  A query adds up its terms' block maxima, opens the most promising blocks,
+and then every other block whose bound can reach the K-th best so far: the K nearest are exact.  Votes weigh neighbours
+by cosine; a logistic fit on leave-one-out votes makes them probabilities; the neighbours are the evidence.  A document
+that shares no term with any example has no neighbour and scores the smoothed rate of toxic examples.
 
 SAMPLE bounds the labelled rows used (the smallest hashes of doc_id); of those with the same plain words in the same
 order and the same label one counts, so copies with differing labels both stay.  Labels are taken only from rows that
@@ -20,22 +25,25 @@ from __future__ import annotations
 import hashlib
 import math
 from collections import Counter
+from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import common
 
-SAMPLE, TERMS, MIN_Z, MIN_DOCS = 8000, 512, 5.0, 6
-K, BLOCK = 15, 64
+SAMPLE = 4000
+K, BLOCK, FIRST = 15, 32, 8
+SPARSE, BATCH = 10, 64
 THRESHOLD, EMPTY_RATE = 0.3, 0.1
-HEAD = 4
 STEMS = (4, 5, 6, 7)
 REPEATS = (2, 4)
+_CACHED = 100_000
 #: ASCII bytes other than letters and digits become blanks.
 _PLAIN = bytes(b if b >= 128 or chr(b).isalnum() else 32 for b in range(256))
 
@@ -46,85 +54,133 @@ def plain_words(text: str) -> list[str]:
 
 
 def terms_of(word: str) -> list[str]:
+    """The word and its stems ('~' occurs in no word)."""
     return [word, *(f"{word[:n]}~" for n in STEMS if len(word) > n)]
 
 
-def repeated(counts: Counter) -> Counter:
-    """Counts with the terms that stand for repetition ('~' and '*' occur in no word)."""
-    return counts + Counter({f"{t}*{n}": 1 for t, c in counts.items() for n in REPEATS if c >= n})
+class Terms:
+    """A text's terms as (sorted hashes, counts); the hashes of words met before are remembered."""
+
+    def __init__(self):
+        self.known: dict[str, np.ndarray] = {}
 
+    def _of(self, word: str) -> np.ndarray:
+        if len(self.known) >= _CACHED:
+            self.known.clear()
+        found = self.known[word] = np.array([xxhash.xxh3_64_intdigest(t) for t in terms_of(word)], np.uint64)
+        return found
 
-class Vocabulary:
-    """Looks up a document's selected terms."""
+    def __call__(self, text: str) -> tuple[np.ndarray, np.ndarray]:
+        words = Counter(plain_words(text))
+        if not words:
+            return np.empty(0, np.uint64), np.empty(0, np.int64)
+        parts = [self.known.get(w) for w in words]
+        parts = [self._of(w) if p is None else p for w, p in zip(words, parts)]
+        each = np.repeat(np.fromiter(words.values(), np.int64, len(words)), [len(p) for p in parts])
+        terms, where = np.unique(np.concatenate(parts), return_inverse=True)
+        counts = np.bincount(where, weights=each).astype(np.int64)
+        again = [common.mixed(terms[counts >= n] ^ np.uint64(0x5851F42D4C957F2D * n & (1 << 64) - 1)) for n in REPEATS]
+        terms = np.concatenate([terms, *again])
+        counts = np.concatenate([counts, np.ones(len(terms) - len(counts), np.int64)])
+        order = np.argsort(terms)
+        return terms[order], counts[order]
 
-    def __init__(self, terms: list[str]):
-        self.terms = terms
-        self.at = {t: k for k, t in enumerate(terms)}
-        self.base = {t.partition("*")[0] for t in terms}
-        self.heads = {t.rstrip("~")[:HEAD] for t in self.base}
 
-    def counts(self, text: str) -> Counter:
-        heads, base, found = self.heads, self.base, Counter()
-        for w in plain_words(text):
-            if w[:HEAD] in heads:
-                found.update(t for t in terms_of(w) if t in base)
-        return Counter({self.at[t]: c for t, c in repeated(found).items() if t in self.at})
+def _spread(starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
+    """The places start, start + 1, ... of many ranges, one after the other."""
+    ends = np.cumsum(lengths)
+    return np.repeat(starts - ends + lengths, lengths) + np.arange(ends[-1] if len(ends) else 0)
 
 
 @dataclass
 class Index:
-    """Examples' unit TF-IDF rows by term, with each block's largest weight."""
-
-    weights: np.ndarray  # terms x examples (padded to whole blocks)
+    """Postings by term and example, with each (term, block)'s largest weight; rows are unit vectors.
+
+    A term that at least one in SPARSE examples holds has its postings as a whole row of `dense`: such rows are multiplied for a
+    batch of queries at once, and only the other terms' blocks are opened by their bounds.
+    """
+
+    terms: np.ndarray  # sorted hashes
+    weight: np.ndarray  # idf x |log odds| of each term
+    entries: np.ndarray  # each term's first (term, block) entry, and the end
+    block: np.ndarray  # of each entry
+    most: np.ndarray  # its largest weight
+    postings: np.ndarray  # each entry's first posting, and the end
+    example: np.ndarray  # of each posting
+    value: np.ndarray  # its weight
+    row: np.ndarray  # each term's row of dense, or -1
+    dense: np.ndarray  # rows x examples, whole blocks
     labels: np.ndarray
     ids: np.ndarray
-    idf: np.ndarray
-    bounds: np.ndarray = field(init=False)
     empty_rate: float = EMPTY_RATE
     slope: tuple[float, float] = (4.0, -2.0)
 
-    def __post_init__(self):
-        t, n = self.weights.shape
-        self.bounds = self.weights.reshape(t, n // BLOCK, BLOCK).max(axis=2) if n else np.zeros((t, 0), np.float32)
-
-    def query(self, counts: dict[int, int]) -> tuple[np.ndarray, np.ndarray]:
-        terms = np.array(sorted(counts), np.int64)
-        q = np.array([(1 + math.log(counts[t])) * self.idf[t] for t in terms.tolist()], np.float32)
-        return terms, q / np.float32(np.sqrt((q * q).sum()))
-
-    def nearest(self, counts: dict[int, int], k: int = K, without: int = -1) -> tuple[np.ndarray, np.ndarray]:
+    def query(self, terms: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(positions in the vocabulary, unit weights) of a document's terms that examples hold."""
+        if not len(self.terms) or not len(terms):
+            return np.empty(0, np.int64), np.empty(0, np.float32)
+        at = np.minimum(np.searchsorted(self.terms, terms), len(self.terms) - 1)
+        held = self.terms[at] == terms
+        at, q = at[held], ((1 + np.log(counts[held])) * self.weight[at[held]]).astype(np.float32)
+        norm = np.sqrt((q * q).sum())
+        return (at, q / norm) if norm > 0 else (at[:0], q[:0])
+
+    def common_part(self, queries: list[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
+        """The share of the dense terms in each query's cosines with all examples."""
+        q = np.zeros((len(queries), len(self.dense)), np.float32)
+        for k, (at, weights) in enumerate(queries):
+            rows = self.row[at]
+            q[k, rows[rows >= 0]] = weights[rows >= 0]
+        return q @ self.dense
+
+    def nearest(self, at: np.ndarray, q: np.ndarray, k: int = K, without: int = -1, base: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
         """(examples, cosines) of the k nearest with a positive cosine, nearest first, ties by position; exact."""
-        terms, q = self.query(counts)
-        bound = q @ self.bounds[terms]
-        order = np.argsort(-bound, kind="stable")
-        best, score, least = np.empty(0, np.int64), np.empty(0, np.float32), np.float32(0)
-        for at in range(0, len(order), 8):
-            some = order[at : at + 8]
-            some = some[bound[some] + 1e-6 >= least]
-            some = some[bound[some] > 0]
-            if not len(some):
-                break
-            cells = (some[:, None] * BLOCK + np.arange(BLOCK)).ravel()
-            got = q @ self.weights[np.ix_(terms, cells)]
-            keep = (got > 0) & (cells != without)
-            best, score = np.concatenate((best, cells[keep])), np.concatenate((score, got[keep]))
-            if len(best) > k:
-                top = np.lexsort((best, -score))[:k]
-                best, score = best[top], score[top]
-                least = score[-1]
-        top = np.lexsort((best, -score))[:k]
-        return best[top], score[top]
+        if not len(at):
+            return np.empty(0, np.int64), np.empty(0, np.float32)
+        base = (self.common_part([(at, q)])[0] if base is None else base).copy()
+        if without >= 0:
+            base[without] = 0
+        rare = self.row[at] < 0
+        at, q = at[rare], q[rare]
+        lengths = self.entries[at + 1] - self.entries[at]
+        entry, q = _spread(self.entries[at], lengths), np.repeat(q, lengths)
+        block = self.block[entry]
+        tops = base.reshape(-1, BLOCK).max(axis=1)
+        bound = tops + np.bincount(block, weights=q * self.most[entry], minlength=len(tops))
+        opened = np.zeros(len(tops), bool)
+        opened[np.argpartition(-bound, min(FIRST, len(tops)) - 1)[:FIRST]] = True
+        score = self._open(entry, q, block, opened, without, base)
+        least = np.partition(score, len(score) - k)[len(score) - k] if len(score) >= k else 0.0
+        more = (bound >= least - 1e-6) & (bound > 0) & ~opened
+        if more.any():
+            score += self._open(entry, q, block, more, without, base)
+            least = np.partition(score, len(score) - k)[len(score) - k] if len(score) >= k else 0.0
+        found = np.flatnonzero(score >= least) if least > 0 else np.flatnonzero(score > 0)
+        top = found[np.lexsort((found, -score[found]))[:k]]
+        return top, score[top].astype(np.float32)
+
+    def _open(self, entry, q, block, opened, without, base) -> np.ndarray:
+        """Exact cosines of the examples of these blocks, 0 elsewhere."""
+        some = opened[block]
+        entry, q = entry[some], q[some]
+        lengths = self.postings[entry + 1] - self.postings[entry]
+        place = _spread(self.postings[entry], lengths)
+        score = np.bincount(self.example[place], weights=np.repeat(q, lengths) * self.value[place], minlength=len(base))
+        score = score + np.where(np.repeat(opened, BLOCK), base, 0)
+        if without >= 0:
+            score[without] = 0
+        return score
 
     def vote(self, near: np.ndarray, cosines: np.ndarray) -> float:
         return float((cosines * self.labels[near]).sum() + 0.5 * self.empty_rate) / float(cosines.sum() + 0.5)
 
-    def score(self, counts: dict[int, int]) -> tuple[float, list[int]]:
-        """Calibrated score and the neighbours' doc_ids."""
-        if not counts or not len(self.labels):
-            return self.empty_rate, []
-        near, cosines = self.nearest(counts)
+    def score(self, at: np.ndarray, q: np.ndarray, base: np.ndarray | None = None) -> tuple[float, list[int], list[float]]:
+        """Calibrated score, and the neighbours' doc_ids and cosines."""
+        near, cosines = self.nearest(at, q, base=base)
+        if not len(near):
+            return self.empty_rate, [], []
         a, b = self.slope
-        return 1 / (1 + math.exp(-max(-30.0, min(30.0, a * self.vote(near, cosines) + b)))), self.ids[near].tolist()
+        return 1 / (1 + math.exp(-max(-30.0, min(30.0, a * self.vote(near, cosines) + b)))), self.ids[near].tolist(), cosines.astype(float).tolist()
 
 
 def fit_logistic(x: np.ndarray, y: np.ndarray, steps: int = 60, ridge: float = 1e-2) -> tuple[float, float]:
@@ -139,25 +195,58 @@ def fit_logistic(x: np.ndarray, y: np.ndarray, steps: int = 60, ridge: float = 1
     return float(w[0]), float(w[1])
 
 
-def build(vectors: list[tuple[int, int, dict[int, int]]], n_docs: int, frequency: np.ndarray) -> Index:
-    """The index of examples (doc_id, label, term counts)."""
-    idf = np.log((1 + n_docs) / (1 + frequency)).astype(np.float32) + np.float32(1)
-    with_terms = sorted((v for v in vectors if v[2]), key=lambda v: v[0])
-    without = [v[1] for v in vectors if not v[2]]
-    n = -(-len(with_terms) // BLOCK) * BLOCK
-    weights = np.zeros((len(idf), n), np.float32)
-    for e, (_, _, counts) in enumerate(with_terms):
-        q = {t: (1 + math.log(c)) * idf[t] for t, c in counts.items()}
-        norm = math.sqrt(sum(x * x for x in q.values()))
-        for t, x in q.items():
-            weights[t, e] = x / norm
-    labels = np.zeros(n, np.float32)
-    labels[: len(with_terms)] = [v[1] for v in with_terms]
-    index = Index(weights, labels, np.array([v[0] for v in with_terms] + [-1] * (n - len(with_terms)), np.int64), idf)
-    index.empty_rate = (sum(without) + EMPTY_RATE) / (len(without) + 1)
-    if len(set(v[1] for v in with_terms)) == 2:
-        votes = np.array([index.vote(*index.nearest(v[2], without=e)) for e, v in enumerate(with_terms)])
-        index.slope = fit_logistic(votes, np.array([v[1] for v in with_terms], np.float64))
+def term_weights(n_docs: int, frequency: np.ndarray, toxic: np.ndarray, clean: np.ndarray, n1: int, n0: int) -> np.ndarray:
+    """idf x |log odds| from document frequency and the examples of either label that hold a term."""
+    idf = np.log((1 + n_docs) / (1 + frequency)) + 1
+    rate = n1 / max(1, n1 + n0)
+    if not 0 < rate < 1:
+        return idf.astype(np.float32)  # one label only: plain TF-IDF
+    odds = np.log((toxic + rate) / (n1 + 1)) - np.log((clean + 1 - rate) / (n0 + 1))
+    return (idf * np.abs(odds)).astype(np.float32)
+
+
+def vocabulary(vectors: list[tuple[int, int, np.ndarray, np.ndarray]]) -> np.ndarray:
+    return np.unique(np.concatenate([np.empty(0, np.uint64), *(v[2] for v in vectors)]))
+
+
+def build(vectors: list[tuple[int, int, np.ndarray, np.ndarray]], n_docs: int, frequency: np.ndarray) -> Index:
+    """The index of examples (doc_id, label, term hashes, counts); frequency is by vocabulary(vectors)."""
+    terms = vocabulary(vectors)
+    n1 = sum(v[1] for v in vectors)
+    n0 = len(vectors) - n1
+    at = [np.searchsorted(terms, v[2]) for v in vectors]
+    held = [np.zeros(len(terms), np.int64), np.zeros(len(terms), np.int64)]
+    for a, v in zip(at, vectors):
+        held[v[1]][a] += 1
+    weight = term_weights(n_docs, frequency, held[1], held[0], n1, n0)
+    rows = []
+    for a, v in zip(at, vectors):
+        q = ((1 + np.log(v[3])) * weight[a]).astype(np.float32)
+        norm = np.sqrt((q * q).sum())
+        rows.append((v, a, q / norm if norm > 0 else q))
+    # examples whose heaviest term is the same lie together, so that block maxima are tight
+    rows.sort(key=lambda r: (r[0][1], int(r[1][r[2].argmax()]) if len(r[1]) else -1, r[0][0]))
+    example = np.repeat(np.arange(len(rows), dtype=np.int32), [len(r[1]) for r in rows])
+    term = np.concatenate([np.empty(0, np.int64), *(r[1] for r in rows)])
+    value = np.concatenate([np.empty(0, np.float32), *(r[2] for r in rows)])
+    order = np.argsort(term, kind="stable")
+    term, example, value = term[order], example[order], value[order]
+    block = example // BLOCK
+    width = -(-len(rows) // BLOCK) * BLOCK
+    often = np.flatnonzero(np.bincount(term, minlength=len(terms)) * SPARSE >= max(1, len(rows))) if len(rows) > BLOCK else np.empty(0, np.int64)
+    row = np.full(len(terms), -1, np.int32)
+    row[often] = np.arange(len(often))
+    dense = np.zeros((len(often), width), np.float32)
+    whole = row[term] >= 0
+    dense[row[term[whole]], example[whole]] = value[whole]
+    term, example, value, block = (x[~whole] for x in (term, example, value, block))
+    fresh = np.flatnonzero(np.concatenate(([True], (term[1:] != term[:-1]) | (block[1:] != block[:-1])))) if len(term) else np.empty(0, np.int64)
+    index = Index(
+        terms, weight, np.searchsorted(term[fresh], np.arange(len(terms) + 1)).astype(np.int32), block[fresh].astype(np.int32),
+        np.maximum.reduceat(value, fresh) if len(fresh) else value, np.append(fresh, len(term)).astype(np.int64), example, value, row, dense,
+        np.array([r[0][1] for r in rows] + [0] * (width - len(rows)), np.float32), np.array([r[0][0] for r in rows] + [-1] * (width - len(rows)), np.int64),
+    )
+    index.empty_rate = (n1 + EMPTY_RATE) / (len(vectors) + 1)
     return index
 
 
@@ -170,89 +259,102 @@ def copy_key(text: str) -> bytes:
     return hashlib.blake2b(" ".join(plain_words(text)).encode(), digest_size=16).digest()
 
 
-def _examples(documents: DataFrame, labels: DataFrame, learn: Column, sample: int) -> list:
-    """Up to `sample` (doc_id, toxic), one of each group of copies (equal copy_key) with one label."""
-    chosen = labels.where(learn & F.col("doc_id").isNotNull() & F.col("toxic").isNotNull()).groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max(F.col("toxic").cast("int")).alias("toxic"))
+def _examples(documents: DataFrame, labels: DataFrame, learn: Column, sample: int) -> DataFrame:
+    """doc_id, toxic, terms, counts of up to `sample` rows, one of each group of copies (equal copy_key) with one label."""
+    chosen = labels.where(learn & F.col("doc_id").isNotNull() & F.col("toxic").isNotNull()).groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max((F.col("toxic").cast("int") > 0).cast("int")).alias("toxic"))
     chosen = chosen.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
 
-    def key(batches):
+    def vectors(batches):
+        terms = Terms()
         for batch in batches:
-            yield pa.RecordBatch.from_pydict({"doc_id": batch.column("doc_id"), "toxic": batch.column("toxic"), "copy": pa.array([copy_key(t) for t in batch.column("text").to_pylist()], pa.binary())})
+            texts = batch.column("text").to_pylist()
+            found = [terms(t) for t in texts]
+            yield pa.RecordBatch.from_pydict({
+                "doc_id": batch.column("doc_id"), "toxic": batch.column("toxic"), "copy": pa.array([copy_key(t) for t in texts], pa.binary()),
+                "terms": pa.array([t.tobytes() for t, _ in found], pa.binary()), "counts": pa.array([c.astype("<i4").tobytes() for _, c in found], pa.binary()),
+            })
+
+    rows = _text(documents).join(F.broadcast(chosen), "doc_id").select("doc_id", "text", "toxic").mapInArrow(vectors, "doc_id long, toxic int, copy binary, terms binary, counts binary")
+    first = F.min_by(F.struct("doc_id", "terms", "counts"), "doc_id").alias("r")
+    return rows.groupBy("copy", "toxic").agg(first).select("r.doc_id", "toxic", "r.terms", "r.counts")
+
 
-    rows = _text(documents).join(F.broadcast(chosen), "doc_id").select("doc_id", "text", "toxic").mapInArrow(key, "doc_id long, toxic int, copy binary")
-    kept = rows.groupBy("copy", "toxic").agg(F.min("doc_id").alias("doc_id")).select("doc_id", "toxic")
-    return [(r["doc_id"], r["toxic"]) for r in kept.collect()]  # at most `sample` rows
+def _vector(terms: bytes, counts: bytes) -> tuple[np.ndarray, np.ndarray]:
+    return np.frombuffer(terms, np.uint64), np.frombuffer(counts, "<i4").astype(np.int64)
 
 
-def _terms(rows: DataFrame, n1: int, n0: int) -> list[str]:
-    """The terms that examples (text, toxic) tie to the label."""
+def _frequencies(documents: DataFrame, known: np.ndarray) -> tuple[int, np.ndarray]:
+    """The number of all documents, and how many of them hold each known term."""
 
     def tally(batches):
-        seen = ({}, {})
+        terms, total, n = Terms(), np.zeros(len(known), np.int64), 0
         for batch in batches:
-            for text, y in zip(batch.column("text").to_pylist(), batch.column("toxic").to_pylist()):
-                own = seen[y]
-                for t in repeated(Counter(t for w in plain_words(text) for t in terms_of(w))):
-                    own[t] = own.get(t, 0) + 1
-        names = list(seen[0].keys() | seen[1].keys())
-        for at in range(0, len(names), 50_000):
-            some = names[at : at + 50_000]
-            yield pa.RecordBatch.from_pydict({"term": pa.array(some, pa.string()), "a": pa.array([seen[1].get(t, 0) for t in some], pa.int64()), "b": pa.array([seen[0].get(t, 0) for t in some], pa.int64())})
-
-    counts = rows.select("text", "toxic").mapInArrow(tally, "term string, a long, b long").groupBy("term").agg(F.sum("a").alias("a"), F.sum("b").alias("b")).where(F.col("a") + F.col("b") >= MIN_DOCS)
-    rate = (F.col("a") + F.col("b")) / F.lit(n1 + n0)
-    z = (F.col("a") / F.lit(n1) - F.col("b") / F.lit(n0)) / F.sqrt(rate * (1 - rate) * F.lit(1 / n1 + 1 / n0) + F.lit(1e-12))
-    return [r["term"] for r in counts.withColumn("z", F.round(z, 9)).where(F.col("z") >= MIN_Z).orderBy(F.desc("z"), "term").limit(TERMS).collect()]
-
-
-def train(documents: DataFrame, labels: DataFrame, learn: Column | None = None, sample: int = SAMPLE) -> tuple[Vocabulary, Index]:
-    """Vocabulary and index from the labelled rows; statistics from all documents."""
-    spark = documents.sparkSession
-    examples = _examples(documents, labels, F.lit(True) if learn is None else learn, sample)
-    n1 = sum(y for _, y in examples)
-    n0 = len(examples) - n1
-    ids = spark.createDataFrame(examples or [(0, 0)], "doc_id long, toxic int").limit(len(examples))
-    rows = _text(documents).join(F.broadcast(ids), "doc_id").select("doc_id", "text", "toxic")
-    vocabulary = Vocabulary(_terms(rows, n1, n0) if n1 and n0 else [])
+            for text in batch.column("text").to_pylist():
+                n += 1
+                own = terms(text)[0]
+                if len(known) and len(own):
+                    at = np.minimum(np.searchsorted(known, own), len(known) - 1)
+                    total[at[known[at] == own]] += 1
+        at = np.flatnonzero(total)
+        yield pa.RecordBatch.from_pydict({"term": pa.array(np.append(at, -1), pa.int64()), "n": pa.array(np.append(total[at], n), pa.int64())})
+
+    counted = _text(documents).select("text").mapInArrow(tally, "term long, n long").groupBy("term").agg(F.sum("n").alias("n")).toArrow()  # one row a term of the examples
+    term, n = (counted.column(c).to_numpy() for c in ("term", "n"))
+    frequency = np.zeros(len(known), np.float64)
+    frequency[term[term >= 0]] = n[term >= 0]
+    return int(n[term < 0].sum()), frequency
+
+
+def train(documents: DataFrame, labels: DataFrame, learn: Column | None = None, sample: int = SAMPLE) -> Index:
+    """The index of the labelled rows; statistics from all documents."""
+    examples = common.cut(_examples(documents, labels, F.lit(True) if learn is None else learn, sample))
+    vectors = sorted(((r["doc_id"], r["toxic"], *_vector(r["terms"], r["counts"])) for r in examples.collect()), key=lambda v: v[:2])  # at most `sample` rows
+    index = build(vectors, *_frequencies(documents, vocabulary(vectors)))
+    if len({v[1] for v in vectors}) == 2:
+        place = {(d, int(y)): k for k, (d, y) in enumerate(zip(index.ids.tolist()[: len(vectors)], index.labels.tolist()))}
+
+        def left_out(batches):
+            for batch in batches:
+                rows = zip(*(batch.column(c).to_pylist() for c in ("doc_id", "toxic", "terms", "counts")))
+                votes = [index.vote(*index.nearest(*index.query(*_vector(t, c)), without=place[d, y])) for d, y, t, c in rows]
+                yield pa.RecordBatch.from_pydict({"toxic": batch.column("toxic"), "vote": pa.array(votes, pa.float64())})
+
+        votes = examples.repartition(32, "doc_id").mapInArrow(left_out, "toxic int, vote double").orderBy("vote", "toxic").toArrow()  # at most `sample` rows
+        index.slope = fit_logistic(votes.column("vote").to_numpy(), votes.column("toxic").to_numpy().astype(np.float64))
+    return index
 
-    def vectors(batches):
-        for batch in batches:
-            got = [vocabulary.counts(t) for t in batch.column("text").to_pylist()]
-            yield pa.RecordBatch.from_pydict({"doc_id": batch.column("doc_id"), "toxic": batch.column("toxic"), "t": pa.array([list(c) for c in got], pa.list_(pa.int32())), "c": pa.array([list(c.values()) for c in got], pa.list_(pa.int32()))})
 
-    found = {r["doc_id"]: (r["doc_id"], r["toxic"], dict(zip(r["t"], r["c"]))) for r in rows.mapInArrow(vectors, "doc_id long, toxic int, t array<int>, c array<int>").collect()}  # at most `sample`, each at most TERMS long
+class Scorer:
+    """Scores texts in batches; copies of one met lately aren't scored again."""
 
-    def frequencies(batches):
-        total = np.zeros(len(vocabulary.terms) + 1, np.int64)
-        for batch in batches:
-            for text in batch.column("text").to_pylist():
-                total[list(vocabulary.counts(text))] += 1
-                total[-1] += 1
-        yield pa.RecordBatch.from_pydict({"term": pa.array(np.arange(len(total))), "n": pa.array(total)})
+    def __init__(self, index: Index):
+        self.index, self.terms, self.known = index, Terms(), {}
 
-    counted = {r["term"]: r["n"] for r in _text(documents).select("text").mapInArrow(frequencies, "term long, n long").groupBy("term").agg(F.sum("n").alias("n")).collect()}
-    size = len(vocabulary.terms)
-    return vocabulary, build(list(found.values()), counted.get(size, 0), np.array([counted.get(k, 0) for k in range(size)], np.float64))
+    def __call__(self, texts: list[str]) -> list[tuple[float, list[int], list[float]]]:
+        out = []
+        for at in range(0, len(texts), BATCH):
+            some = texts[at : at + BATCH]
+            keys = [hashlib.blake2b(t.encode(), digest_size=16).digest() for t in some]
+            if len(self.known) >= 20_000:
+                self.known.clear()
+            fresh = {k: t for k, t in zip(keys, some) if k not in self.known}
+            queries = [self.index.query(*self.terms(t)) for t in fresh.values()]
+            for k, q, base in zip(fresh, queries, self.index.common_part(queries)):
+                self.known[k] = self.index.score(*q, base)
+            out += [self.known[k] for k in keys]
+        return out
 
 
-def score(documents: DataFrame, vocabulary: Vocabulary, index: Index) -> DataFrame:
-    """doc_id, score, evidence (doc_ids of the neighbours that voted) of every row."""
+def score(documents: DataFrame, index: Index) -> DataFrame:
+    """doc_id, score, evidence (doc_ids of the neighbours that voted, nearest first) and their cosines, of every row."""
 
     def scores(batches):
-        known: dict[tuple, tuple[float, list[int]]] = {}
+        scorer = Scorer(index)
         for batch in batches:
-            out = []
-            for text in batch.column("text").to_pylist():
-                counts = vocabulary.counts(text)
-                key = tuple(sorted(counts.items()))
-                if key not in known:
-                    if len(known) > 50_000:
-                        known.clear()
-                    known[key] = index.score(counts)
-                out.append(known[key])
-            yield pa.RecordBatch.from_pydict({"doc_id": batch.column("doc_id"), "score": pa.array([s for s, _ in out], pa.float64()), "evidence": pa.array([e for _, e in out], pa.list_(pa.int64()))})
+            out = scorer(batch.column("text").to_pylist())
+            yield pa.RecordBatch.from_pydict({"doc_id": batch.column("doc_id"), "score": pa.array([x[0] for x in out], pa.float64()), "evidence": pa.array([x[1] for x in out], pa.list_(pa.int64())), "cosines": pa.array([x[2] for x in out], pa.list_(pa.float64()))})
 
-    return _text(documents).mapInArrow(scores, "doc_id long, score double, evidence array<long>")
+    return _text(documents).mapInArrow(scores, "doc_id long, score double, evidence array<long>, cosines array<double>")
 
 
 def held_out(column: str = "doc_id") -> Column:
@@ -260,27 +362,20 @@ def held_out(column: str = "doc_id") -> Column:
 
 
 def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document scored by its nearest labelled rows that aren't held out."""
     documents, labels = common.table(spark, sf_dir, "documents"), common.table(spark, sf_dir, "labels")
-    found = score(documents, *train(documents, labels, ~held_out()))
+    found = score(documents, train(documents, labels, ~held_out()))
     return found.select("doc_id", F.coalesce(held_out(), F.lit(False)).alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"), "evidence")
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline: documents that score at or above the threshold go."""
-    vocabulary, index = train(docs, common.table(spark, sf_dir, "labels"), ~held_out())
-    known: dict[tuple, bool] = {}
-
-    def clean(texts: pd.Series) -> pd.Series:
-        keep = []
-        for t in texts:
-            counts = vocabulary.counts(t or "")
-            key = tuple(sorted(counts.items()))
-            if key not in known:
-                if len(known) > 50_000:
-                    known.clear()
-                known[key] = index.score(counts)[0] < THRESHOLD
-            keep.append(known[key])
-        return pd.Series(keep, dtype=bool)
+    index = train(docs, common.table(spark, sf_dir, "labels"), ~held_out())
+
+    def clean(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        scorer = Scorer(index)
+        for texts in parts:
+            yield pd.Series([x[0] < THRESHOLD for x in scorer([t or "" for t in texts])], dtype=bool)
 
     # only texts travel to Python, only answers come back
     return docs.where(F.pandas_udf(clean, "boolean")(F.col(next(c for c in docs.columns if c.lower() == "text")).cast("string")))

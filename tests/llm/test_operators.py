@@ -422,31 +422,92 @@ def test_induced_sort(budget):
 # Toxicity.
 def test_toxicity_learns(spark):
     docs, labels = (common.table(spark, SMALL.replace("0.001", "0.1"), n) for n in ("documents", "labels"))
-    got = toxicity.score(docs, *toxicity.train(docs, labels, ~toxicity.held_out())).withColumn("held", toxicity.held_out()).join(labels, "doc_id")
-    r = got.where("held").agg(F.avg((((F.col("score") >= 0.3).cast("int")) == F.col("toxic")).cast("int")).alias("right"), F.count_if((F.col("score") >= 0.3) & (F.col("toxic") == 1)).alias("hit"), F.count_if(F.col("toxic") == 1).alias("toxic"), F.min("score").alias("low"), F.max("score").alias("high")).first()
-    assert r["right"] > 0.97 and r["hit"] / r["toxic"] > 0.85 and 0 <= r["low"] <= r["high"] <= 1
+    got = toxicity.score(docs, toxicity.train(docs, labels, ~toxicity.held_out())).withColumn("held", toxicity.held_out()).join(labels, "doc_id")
+    hit = (F.col("score") >= 0.3) & (F.col("toxic") == 1)
+    r = got.where("held").agg(F.avg((((F.col("score") >= 0.3).cast("int")) == F.col("toxic")).cast("int")).alias("right"), F.count_if(hit).alias("hit"), F.count_if(F.col("toxic") == 1).alias("toxic"), F.min("score").alias("low"), F.max("score").alias("high")).first()
+    assert r["right"] > 0.97 and r["hit"] / r["toxic"] > 0.9 and 0 <= r["low"] <= r["high"] <= 1
 
 
-def test_block_max_is_exact():
-    r = np.random.default_rng(4)
-    vectors = [(k, int(r.random() < 0.4), {int(t): int(c) for t, c in zip(r.choice(30, r.integers(1, 6), replace=False), r.integers(1, 4, 6))}) for k in range(700)]
-    index = toxicity.build(vectors, 1000, r.integers(1, 900, 30).astype(float))
-    for _ in range(100):
-        counts = {int(t): int(r.integers(1, 5)) for t in r.choice(30, r.integers(1, 5), replace=False)}
-        terms, q = index.query(counts)
-        every = q @ index.weights[terms]
-        want = [k for k in np.lexsort((np.arange(len(every)), -every))[: toxicity.K] if every[k] > 0]
-        near, cosines = index.nearest(counts)
-        assert np.allclose(np.sort(cosines), np.sort(every[want]), atol=1e-5)
+def tfidf_by_hand(docs, labels, learn):
+    """For each text its cosines with every example, from plain dictionaries over all terms."""
+    import math
+
+    def counts(text):
+        c = Counter(t for w in toxicity.plain_words(text or "") for t in toxicity.terms_of(w))
+        return c + Counter({f"{t}*{n}": 1 for t, x in c.items() for n in toxicity.REPEATS if x >= n})
+
+    every = [(d, t or "", counts(t)) for d, t in docs]
+    marks = {d: y for d, y in labels if learn(d)}
+    seen, examples = set(), []
+    for d, t, c in sorted((x for x in every if x[0] in marks), key=lambda x: x[0]):
+        key = (tuple(toxicity.plain_words(t)), marks[d])
+        if key not in seen:
+            seen.add(key)
+            examples.append((d, marks[d], c))
+    df, n1 = Counter(t for _, _, c in every for t in c), sum(y for _, y, _ in examples)
+    n0 = len(examples) - n1
+    rate, ones, zeros = n1 / len(examples), Counter(t for _, y, c in examples if y for t in c), Counter(t for _, y, c in examples if not y for t in c)
+    weight = {t: (math.log((1 + len(every)) / (1 + df[t])) + 1) * abs(math.log((ones[t] + rate) / (n1 + 1)) - math.log((zeros[t] + 1 - rate) / (n0 + 1))) for t in {*ones, *zeros}}
+
+    def unit(c):
+        q = {t: (1 + math.log(x)) * weight[t] for t, x in c.items() if t in weight}
+        norm = math.sqrt(sum(x * x for x in q.values())) or 1.0
+        return {t: x / norm for t, x in q.items()}
+
+    vectors = [(d, unit(c)) for d, _, c in examples]
+    return {d: {e: sum(x * v.get(t, 0.0) for t, x in q.items()) for e, v in vectors} for d, _, c in every for q in [unit(c)]}
+
+
+def test_toxicity_neighbours_by_hand(spark):
+    """On the smallest tables the neighbours of every document are the nearest of all examples over all terms."""
+    docs, labels = common.table(spark, SMALL, "documents"), common.table(spark, SMALL, "labels")
+    pairs, marks = [(r["doc_id"], r["text"]) for r in docs.collect()], [(r["doc_id"], r["toxic"]) for r in labels.collect()]
+    learn = lambda d: zlib.crc32(str(d).encode()) % 4 != 2
+    want = tfidf_by_hand(pairs, marks, learn)
+    got = toxicity.score(docs, toxicity.train(docs, labels, ~toxicity.held_out())).collect()
+    assert len(got) == len(pairs)
+    for r in got:
+        best = sorted((c for c in want[r["doc_id"]].values() if c > 1e-6), reverse=True)[: toxicity.K]
+        assert r["cosines"][: len(best)] == pytest.approx(best, abs=1e-4)
+        assert all(want[r["doc_id"]][e] == pytest.approx(c, abs=1e-4) for e, c in zip(r["evidence"], r["cosines"]))
+        assert bool(r["evidence"]) >= any(c > 1e-6 for c in want[r["doc_id"]].values())
+
+
+def random_index(n=700, pool=300, seed=4):
+    r = np.random.default_rng(seed)
+    common_ = np.minimum(r.geometric(0.02, (n, 12)), pool)
+    vectors = [(k, int(r.random() < 0.4), t, r.integers(1, 4, len(t))) for k in range(n) for t in [np.unique(common_[k][: r.integers(1, 12)]).astype(np.uint64)]]
+    return vectors, toxicity.build(vectors, 1000, r.integers(1, 900, len(toxicity.vocabulary(vectors))).astype(float)), r
+
+
+@pytest.mark.parametrize("sparse", [10, 10**9])
+def test_block_max_is_exact(monkeypatch, sparse):
+    """With and without rows for common terms, and whatever one example is left out."""
+    monkeypatch.setattr(toxicity, "SPARSE", sparse)
+    vectors, index, r = random_index()
+    assert len(index.dense) and (sparse == 10**9 or len(index.value))
+    whole = np.zeros((len(index.labels), len(index.terms)), np.float32)
+    whole[:, index.row >= 0] = index.dense.T
+    term = np.repeat(np.arange(len(index.terms)), np.diff(index.postings[index.entries]))
+    whole[index.example, term] = index.value
+    for k in range(120):
+        at, q = index.query(vectors[k][2], vectors[k][3])
+        every = whole[:, at] @ q
+        out = -1 if k % 2 else k
+        if out >= 0:
+            every[out] = 0
+        want = [x for x in np.lexsort((np.arange(len(every)), -every))[: toxicity.K] if every[x] > 0]
+        near, cosines = index.nearest(at, q, without=out)
+        assert len(near) == len(want) and np.allclose(cosines, every[want], atol=1e-5) and out not in near
 
 
 def test_toxicity_edges(spark, docs, no_docs):
     none = spark.createDataFrame([], "doc_id long, quality int, toxic int")
     odd = spark.createDataFrame([(1, None, None), (None, 1, 1), (4, 0, 1), (4, 0, 0), (999, 1, 1)], "doc_id long, quality int, toxic int")
     for labels in (none, odd):
-        got = rows(toxicity.score(docs, *toxicity.train(docs, labels)))
-        assert len(got) == len(corpus()) and all(0 <= s <= 1 for _, s, _ in got)
-    assert rows(toxicity.score(no_docs, *toxicity.train(no_docs, odd))) == []
+        got = rows(toxicity.score(docs, toxicity.train(docs, labels)))
+        assert len(got) == len(corpus()) and all(0 <= x[1] <= 1 for x in got)
+    assert rows(toxicity.score(no_docs, toxicity.train(no_docs, odd))) == []
 
 
 def test_toxicity_copies(spark):
@@ -456,7 +517,7 @@ def test_toxicity_copies(spark):
     texts |= {9: "Some text, here", 10: "some TEXT here", 11: "some text here", 12: "here some text", 13: "", 14: "!"}
     docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
     labels = spark.createDataFrame([(k, int(k in (2, 3, 11))) for k in texts], "doc_id long, toxic int")
-    got = toxicity._examples(docs, labels, F.lit(True), 100)
+    got = [(r["doc_id"], r["toxic"]) for r in toxicity._examples(docs, labels, F.lit(True), 100).collect()]
     assert sorted(got) == sorted([*((k, int(k in (2, 3))) for k in range(1, 9)), (9, 0), (11, 1), (12, 0), (13, 0)])
 
 

@@ -39,7 +39,7 @@ def test_filters(spark):
     docs = common.table(spark, SMALL, "documents")
     bad = {r["doc_id"] for r in decontam.contaminated(docs, common.table(spark, SMALL, "benchmark")).collect()}
     assert bad and {r["doc_id"] for r in decontam.stage(spark, docs, SMALL).collect()} == {r["doc_id"] for r in docs.collect()} - bad
-    scores = toxicity.score(docs, *toxicity.train(docs, common.table(spark, SMALL, "labels"), ~toxicity.held_out()))
+    scores = toxicity.score(docs, toxicity.train(docs, common.table(spark, SMALL, "labels"), ~toxicity.held_out()))
     assert {r["doc_id"] for r in toxicity.stage(spark, docs, SMALL).collect()} == {r["doc_id"] for r in scores.where(f"score < {toxicity.THRESHOLD}").collect()}
 
 
