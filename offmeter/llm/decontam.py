@@ -3,16 +3,18 @@
 Words are lower-cased (A-Z), ASCII punctuation parts them.  An item of L words meets the windows of L words of each
 whole document; a shorter document is one window.  A window that shares no five-word shingle with any item has similarity 0 to all, so fingerprints
 are made only where shingles of the benchmark occur; there every window that holds one is fingerprinted.  Fingerprints
-have 64 bits in 8 blocks; within RADIUS = 23 two of them agree in some block but for 2 bits, so tables with all block
-values at 2 errors find every item within the radius.  Candidates then need exact weighted Jaccard similarity of their
-distinct shingles, at least 0.8; a shingle weighs 1 + ln(items / items that hold it).  At similarity 0.8 the expected
-distance is 10 bits with deviation 3, so one of 2e5 such windows lies beyond the radius; neighbouring windows are tested
-as well.
+have 256 bits in 16 blocks.  The index holds each item under its 16 block values and all values at one error, a window
+looks up its block values and all at one error, so the two meet wherever a block differs in at most two bits: by the
+pigeonhole principle all pairs within RADIUS = 47 meet, and of pairs farther apart all but a few.  Candidates within FAR
+bits then need exact weighted Jaccard similarity of their distinct shingles, at least 0.8; a shingle weighs
+1 + ln(items / items that hold it).  At similarity 0.8 the expected distance is 39 bits with deviation 6: FAR lies six
+deviations off, and all 16 blocks differ in three bits or more for 2 pairs in a million.  Of random pairs 3 % meet.
+
+An item of one to four words has no shingle; it matches wherever exactly its words follow one another.
 
 Items go out in slices of about SLICE, so that the tables of one slice are bounded.  Weights are of the whole benchmark:
 items are counted, and the shingles that two or more items hold, with their holders, go whole to every slice; a shingle
 of one item weighs what an unknown one does.  The union over slices is thus what one slice would give.
-An item with fewer than five words matches only a document that has just its words.
 
 Nulls: a null text or item is empty and matches nothing; a null doc_id or item_id is carried.  Items with equal
 texts all match.  Empty tables give no rows.
@@ -20,8 +22,6 @@ texts all match.  Empty tables give no rows.
 
 from __future__ import annotations
 
-from dataclasses import dataclass
-from itertools import combinations
 
 import numpy as np
 import pandas as pd
@@ -31,14 +31,19 @@ from pyspark.sql import functions as F
 
 from . import common
 
-SHINGLE, BITS, BLOCKS, ERRORS = 5, 64, 8, 2
-RADIUS = BLOCKS * (ERRORS + 1) - 1
+SHINGLE, BLOCKS, WIDTH = 5, 16, 16
+BITS = BLOCKS * WIDTH
+#: Errors allowed in a block by the index and by the query.
+ERRORS = 1 + 1
+RADIUS, FAR = BLOCKS * (ERRORS + 1) - 1, 73
 SIMILARITY = 0.8
-SLICE = 4096
+SLICE, PART = 32_768, 512
 CHUNK_BYTES = 8 << 20
 #: A-Z to a-z, ASCII punctuation and control bytes to blanks.
 _PLAIN = bytes(b if b >= 128 or 48 <= b <= 57 or 97 <= b <= 122 else b + 32 if 65 <= b <= 90 else 32 for b in range(256))
 _POPCOUNT = np.array([bin(b).count("1") for b in range(256)], np.uint8)
+#: No error, or one in any bit.
+_FLIPS = np.array([0, *(1 << b for b in range(WIDTH))], np.uint16)
 
 
 def item_words(text: bytes) -> list[bytes]:
@@ -47,27 +52,27 @@ def item_words(text: bytes) -> list[bytes]:
 
 def signs(shingles: np.ndarray) -> np.ndarray:
     """+1 and -1 for each bit of each shingle hash."""
-    bits = np.unpackbits(common.mixed(shingles ^ np.uint64(0xA0761D6478BD642F)).view(np.uint8).reshape(-1, 8), axis=1)
+    parts = [common.mixed(shingles ^ np.uint64(0xA0761D6478BD642F * (2 * k + 1) & (1 << 64) - 1)) for k in range(BITS // 64)]
+    bits = np.unpackbits(np.stack(parts, axis=1).view(np.uint8).reshape(len(shingles), -1), axis=1)
     return bits.astype(np.float32) * 2 - 1
 
 
 def fingerprint(sums: np.ndarray) -> np.ndarray:
-    """Rows of 8 bytes from rows of 64 weighted sums."""
-    return np.packbits(sums > 0, axis=1)
+    """Rows of 16-bit blocks from rows of weighted sums."""
+    return np.packbits(sums > 1e-9, axis=1).view(np.uint16)
+
 
+def near_values(prints: np.ndarray) -> np.ndarray:
+    """rows x flips x blocks: the table places of a fingerprint's block values and of all values at one error."""
+    return (prints[:, None, :] ^ _FLIPS[None, :, None]).astype(np.int64) + np.arange(BLOCKS) * (1 << WIDTH)
 
-@dataclass
-class Group:
-    """Items of one length."""
 
-    length: int
-    items: np.ndarray  # positions in Benchmark.ids
-    prints: np.ndarray
-    tables: np.ndarray  # blocks x 256 x items: within ERRORS of the item's block
+def distance(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    return _POPCOUNT[np.ascontiguousarray(a ^ b).view(np.uint8)].sum(axis=1, dtype=np.int64)
 
 
 class Benchmark:
-    """Shingles, weights and fingerprint tables of a slice of items.
+    """Shingles, weights and the fingerprint index of a slice of items.
 
     total: (items, shingles of two or more items in order, their holders) of the whole benchmark, where this is a part.
     """
@@ -75,13 +80,14 @@ class Benchmark:
     def __init__(self, ids: list, texts: list[bytes], total: tuple[int, np.ndarray, np.ndarray] | None = None):
         self.ids = ids
         parts = [item_words(t) for t in texts]
-        self.short = {}
+        self.short: dict[bytes, list[int]] = {}
         sets = {}
         for k, p in enumerate(parts):
             if len(p) >= SHINGLE:
                 sets[k] = common.window_hashes(common.word_hashes(p), SHINGLE)
             elif p:
                 self.short.setdefault(b" ".join(p), []).append(k)
+        self.short_hashes = {n: np.unique([common.window_hashes(common.word_hashes(x.split()), n)[0] for x in self.short if x.count(b" ") == n - 1]) for n in {x.count(b" ") + 1 for x in self.short}}
         self.distinct = {k: np.unique(s) for k, s in sets.items()}
         self.shingles, counts = np.unique(np.concatenate([*self.distinct.values(), np.empty(0, np.uint64)]), return_counts=True)
         size, self.common, held = total or (len(ids), self.shingles[counts > 1], counts[counts > 1])
@@ -89,23 +95,19 @@ class Benchmark:
         self.weights = 1 + np.log(max(1, size) / held)
         self.gate = np.zeros(1 << 20, bool)
         self.gate[(self.shingles >> np.uint64(44)).astype(np.int64)] = True
+        self.items = np.array(sorted(sets), np.int64)
+        self.lengths = np.array([len(parts[k]) for k in self.items], np.int64)
+        self.prints = np.empty((0, BLOCKS), np.uint16)
+        if len(self.items):
+            self.prints = fingerprint(np.stack([(signs(sets[k]) * self.weight(sets[k])[:, None]).sum(axis=0) for k in self.items.tolist()]))
+        places = near_values(self.prints).ravel()
+        order = np.argsort(places, kind="stable")
+        self.first = np.concatenate(([0], np.cumsum(np.bincount(places, minlength=BLOCKS << WIDTH)))).astype(np.int32)
+        self.held = np.repeat(np.arange(len(self.items), dtype=np.int32), len(_FLIPS) * BLOCKS)[order]
         holders: dict[int, set[int]] = {}
-        self.groups = []
-        lengths = {k: len(parts[k]) for k in sets}
-        for length in sorted(set(lengths.values())):
-            own = np.array([k for k in sets if lengths[k] == length])
-            sums = np.stack([(signs(sets[k]) * self.weight(sets[k])[:, None]).sum(axis=0) for k in own])
-            prints = fingerprint(sums)
-            tables = np.zeros((BLOCKS, 256, len(own)), bool)
-            flips = [sum(1 << b for b in c) for n in range(ERRORS + 1) for c in combinations(range(8), n)]
-            for b in range(BLOCKS):
-                for f in flips:
-                    tables[b, prints[:, b] ^ f, np.arange(len(own))] = True
-            g = len(self.groups)
-            self.groups.append(Group(length, own, prints, tables))
-            for k in own:
-                for s in np.searchsorted(self.shingles, self.distinct[k]).tolist():
-                    holders.setdefault(s, set()).add(g)
+        for k, length in zip(self.items.tolist(), self.lengths.tolist()):
+            for s in np.searchsorted(self.shingles, self.distinct[k]).tolist():
+                holders.setdefault(s, set()).add(length)
         self.holders = [sorted(holders[s]) for s in range(len(self.shingles))]
 
     def find(self, shingles: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -134,14 +136,13 @@ class Benchmark:
         """Items that some window of a document matches: similarity and first word of the best window."""
         starts: dict[int, list] = {}
         for i, s in zip(at.tolist(), which.tolist()):
-            for g in self.holders[s]:
-                starts.setdefault(g, []).append(i)
+            for length in self.holders[s]:
+                starts.setdefault(length, []).append(i)
         found: dict[int, tuple[float, int]] = {}
-        for g, hits in starts.items():
-            group = self.groups[g]
-            span = group.length - SHINGLE + 1
+        for length, hits in starts.items():
+            span = length - SHINGLE + 1
             if len(shingles) < span:
-                self._runs(shingles, np.zeros(1, np.int64), len(shingles), group, least, found)
+                self._runs(shingles, np.zeros(1, np.int64), len(shingles), length, least, found)
                 continue
             mark = np.zeros(len(shingles) + 1, np.int64)
             hits = np.array(hits)
@@ -149,23 +150,31 @@ class Benchmark:
             np.add.at(mark, hits + 1, -1)
             begin = np.flatnonzero((np.cumsum(mark[:-1]) > 0)[: len(shingles) - span + 1])
             for run in np.split(begin, np.flatnonzero(np.diff(begin) > span) + 1):
-                for part in np.array_split(run, max(1, len(run) // 4096)):
-                    if len(part):
-                        self._runs(shingles, part, span, group, least, found)
+                for at_ in range(0, len(run), PART):
+                    self._runs(shingles, run[at_ : at_ + PART], span, length, least, found)
         return found
 
-    def _runs(self, shingles, begin, span, group, least, found) -> None:
+    def meeting(self, prints: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
+        """(rows of prints, positions in self.items) of the pairs of this length that meet in a block and lie within FAR."""
+        places = near_values(prints).reshape(len(prints), -1)
+        lengths = self.first[places + 1] - self.first[places]
+        each = lengths.sum(axis=1)
+        ends = np.cumsum(lengths.ravel())
+        spread = np.repeat(self.first[places].ravel() - ends + lengths.ravel(), lengths.ravel()) + np.arange(ends[-1])
+        item, row = self.held[spread], np.repeat(np.arange(len(prints)), each)
+        own = self.lengths[item] == length
+        pairs = np.unique(row[own] * len(self.items) + item[own])
+        row, item = np.divmod(pairs, max(1, len(self.items)))
+        close = distance(prints[row], self.prints[item]) <= FAR
+        return row[close], item[close]
+
+    def _runs(self, shingles, begin, span, length, least, found) -> None:
         low, high = begin[0], begin[-1] + span
         area = shingles[low:high]
         sums = np.cumsum(np.concatenate((np.zeros((1, BITS)), signs(area) * self.weight(area)[:, None])), axis=0)
-        prints = fingerprint(sums[begin - low + span] - sums[begin - low] > 1e-9)
-        near = np.zeros((len(begin), len(group.items)), bool)
-        for b in range(BLOCKS):
-            near |= group.tables[b, prints[:, b]]
-        w, k = np.nonzero(near)
-        within = _POPCOUNT[prints[w] ^ group.prints[k]].sum(axis=1) <= RADIUS
-        for x, y in zip(w[within].tolist(), k[within].tolist()):
-            item, start = int(group.items[y]), int(begin[x])
+        rows, items = self.meeting(fingerprint(sums[begin - low + span] - sums[begin - low]), length)
+        for x, y in zip(rows.tolist(), items.tolist()):
+            item, start = int(self.items[y]), int(begin[x])
             value = self.similarity(shingles[start : start + span], item)
             if value >= least and value > found.get(item, (0, 0))[0]:
                 found[item] = (value, start)
@@ -215,11 +224,14 @@ def hits(texts: list[bytes], items: Benchmark, least: float) -> dict[int, dict[i
         found = items.match(shingles[first : ends[k] - SHINGLE + 1], at[a:b] - first, which[a:b], least)
         if found:
             out[k] = found
-    if items.short:
-        for k, p in enumerate(parts):
-            if 0 < len(p) < SHINGLE:
-                for item in items.short.get(b" ".join(p), ()):
-                    out.setdefault(k, {})[item] = (1.0, 0)
+    for n, short in items.short_hashes.items():
+        windows = common.window_hashes(hashes, n)
+        for i in np.flatnonzero(np.isin(windows, short)).tolist():
+            k = int(owner[i])
+            start = i - int(ends[k] - counts[k])
+            for item in items.short.get(b" ".join(parts[k][start : start + n]), ()):  # a window over a document's end has too few words
+                if start + n <= counts[k]:
+                    out.setdefault(k, {}).setdefault(item, (1.0, start))
     return out
 
 
@@ -244,6 +256,7 @@ def contaminated(documents: DataFrame, benchmark: DataFrame, least: float = SIMI
 
 
 def op7_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every match of a document and a benchmark item."""
     return contaminated(common.table(spark, sf_dir, "documents"), common.table(spark, sf_dir, "benchmark"))
 
 

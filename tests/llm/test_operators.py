@@ -289,7 +289,7 @@ def test_ogg(docs):
 
 
 # Benchmark items.
-ITEMS = [(1, " ".join(words(25, 50))), (2, " ".join(words(12, 51))), (3, "four words, are here"), (4, None), (5, ""), (None, " ".join(words(30, 52))), (6, " ".join(words(25, 50)))]
+ITEMS = [(1, " ".join(words(25, 50))), (9, "solo"), (2, " ".join(words(12, 51))), (3, "four words, are here"), (4, None), (5, ""), (None, " ".join(words(30, 52))), (6, " ".join(words(25, 50)))]
 
 
 def leaks():
@@ -297,7 +297,7 @@ def leaks():
     edited = [*item]
     edited[1] = "edited"
     broken = item[:12] + ["odd", "words", "between"] + item[12:]
-    return [(1, " ".join(words(80, 60) + item + words(90, 61))), (2, " ".join(words(50, 62) + edited)), (3, " ".join(w.upper() + "," for w in item)), (4, " ".join(words(300, 63))), (5, " ".join(broken)), (6, "Four words are HERE!"), (7, "and four words are here too"), (8, None), (9, ""), (None, " ".join(words(30, 52)))]
+    return [(1, " ".join(words(80, 60) + item + words(90, 61))), (2, " ".join(words(50, 62) + edited)), (3, " ".join(w.upper() + "," for w in item)), (4, " ".join(words(300, 63))), (5, " ".join(broken)), (6, "Four words are HERE!"), (7, "and four words are here too"), (10, " ".join(words(40, 64)) + " Solo, end"), (11, "solo"), (12, "so lo"), (8, None), (9, ""), (None, " ".join(words(30, 52)))]
 
 
 def leaks_by_hand(docs, items):
@@ -308,7 +308,7 @@ def leaks_by_hand(docs, items):
     for d, t in docs:
         w = decontam.item_words((t or "").encode())
         for i, p in parts:
-            if 0 < len(p) < 5 and w == p:
+            if 0 < len(p) < 5 and any(w[k : k + len(p)] == p for k in range(len(w))):
                 out.add((d, i))
             b, s = set(sh(p)), sh(w)
             for k in range(len(s) - (len(p) - 4) + 1) if b else ():
@@ -323,10 +323,21 @@ def test_decontamination(spark, monkeypatch, size):
     monkeypatch.setattr(decontam, "SLICE", size)
     items = spark.createDataFrame(ITEMS, "item_id long, text string")
     got = {tuple(r[:2]) for r in rows(decontam.contaminated(frame(spark, leaks()), items))}
-    if size == 4096:
-        assert got == leaks_by_hand(leaks(), ITEMS) and {(1, 1), (1, 6), (2, 1), (3, 1), (6, 3), (None, None)} <= got and not {d for d, _ in got} & {4, 7, 8, 9}
-    else:  # weights come from slices, so only what is clear is compared
-        assert {(1, 1), (1, 6), (3, 1), (6, 3)} <= got and not {d for d, _ in got} & {4, 7, 8, 9}
+    assert got == leaks_by_hand(leaks(), ITEMS) and {(1, 1), (1, 6), (2, 1), (3, 1), (6, 3), (7, 3), (10, 9), (11, 9), (None, None)} <= got and not {d for d, _ in got} & {4, 8, 9}
+
+
+def test_fingerprints_within_the_radius_meet():
+    """Whatever bits differ, as many as promised; and of random pairs few meet."""
+    r = np.random.default_rng(3)
+    texts = [" ".join(words(20, 700 + k, 100_000)).encode() for k in range(300)]
+    items = decontam.Benchmark(list(range(300)), texts)
+    items.lengths[:] = 20
+    for _ in range(100):
+        k = int(r.integers(300))
+        bits = np.unpackbits(items.prints[k : k + 1].view(np.uint8))
+        bits[r.choice(decontam.BITS, decontam.RADIUS, replace=False)] ^= 1
+        rows_, found = items.meeting(np.packbits(bits).view(np.uint16)[None], 20)
+        assert k in found.tolist() and len(found) < 30
 
 
 def kindred():
