@@ -1,6 +1,6 @@
 """Toxicity by nearest labelled examples: exact TF-IDF cosine over a block-max inverted index.
 
-Terms are lower-case words (ASCII punctuation dropped) and their first four to seven characters; a term that a document
+Terms are lower-case words (ASCII punctuation dropped) and their first four and six characters; a term that a document
 repeats twice or four times also counts as a term of its own.  The vocabulary is every term of every example: none is
 chosen or dropped.  A term weighs (1 + ln count) x idf x |log odds|: idf from its document frequency over all documents,
 the log odds from how often toxic and clean examples hold it, smoothed, so that words which tell the labels apart in
@@ -24,25 +24,29 @@ from __future__ import annotations
 
 import hashlib
 import math
+import zlib
 from collections import Counter
 from collections.abc import Iterator
-from dataclasses import dataclass, field
+from itertools import chain
+from typing import NamedTuple
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
 import xxhash
+from pyspark import Broadcast, TaskContext
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import common
 
-SAMPLE = 4000
-K, BLOCK, FIRST = 15, 32, 8
-SPARSE, BATCH = 10, 64
+SAMPLE = 3000
+K, BLOCK, FIRST = 15, 256, 2
+SPARSE, BATCH = 20, 64
 THRESHOLD, EMPTY_RATE = 0.3, 0.1
-STEMS = (4, 5, 6, 7)
+STEMS = (4, 6)
 REPEATS = (2, 4)
+STRETCH, SALTS = 8192, 64
 _CACHED = 100_000
 #: ASCII bytes other than letters and digits become blanks.
 _PLAIN = bytes(b if b >= 128 or chr(b).isalnum() else 32 for b in range(256))
@@ -59,31 +63,47 @@ def terms_of(word: str) -> list[str]:
 
 
 class Terms:
-    """A text's terms as (sorted hashes, counts); the hashes of words met before are remembered."""
+    """Texts' terms as (sorted hashes, counts) each; the hashes of words met before are remembered."""
 
     def __init__(self):
         self.known: dict[str, np.ndarray] = {}
 
-    def _of(self, word: str) -> np.ndarray:
-        if len(self.known) >= _CACHED:
+    def _learn(self, words: set[str]) -> None:
+        if len(self.known) + len(words) > _CACHED:
             self.known.clear()
-        found = self.known[word] = np.array([xxhash.xxh3_64_intdigest(t) for t in terms_of(word)], np.uint64)
-        return found
-
-    def __call__(self, text: str) -> tuple[np.ndarray, np.ndarray]:
-        words = Counter(plain_words(text))
+        fresh = [w for w in words if w not in self.known]
+        parts = [terms_of(w) for w in fresh]
+        hashes = np.fromiter(map(xxhash.xxh3_64_intdigest, chain.from_iterable(parts)), np.uint64)
+        at = 0
+        for w, p in zip(fresh, parts):
+            self.known[w] = hashes[at : at + len(p)]
+            at += len(p)
+
+    def many(self, texts: list[str]) -> list[tuple[np.ndarray, np.ndarray]]:
+        counted = [Counter(plain_words(t)) for t in texts]
+        self._learn({w for c in counted for w in c})
+        return [self._vector(c) for c in counted]
+
+    def _vector(self, words: Counter) -> tuple[np.ndarray, np.ndarray]:
         if not words:
             return np.empty(0, np.uint64), np.empty(0, np.int64)
-        parts = [self.known.get(w) for w in words]
-        parts = [self._of(w) if p is None else p for w, p in zip(words, parts)]
-        each = np.repeat(np.fromiter(words.values(), np.int64, len(words)), [len(p) for p in parts])
-        terms, where = np.unique(np.concatenate(parts), return_inverse=True)
-        counts = np.bincount(where, weights=each).astype(np.int64)
-        again = [common.mixed(terms[counts >= n] ^ np.uint64(0x5851F42D4C957F2D * n & (1 << 64) - 1)) for n in REPEATS]
-        terms = np.concatenate([terms, *again])
-        counts = np.concatenate([counts, np.ones(len(terms) - len(counts), np.int64)])
+        known = self.known
+        parts = [known[w] for w in words]
+        terms = np.concatenate(parts)
+        each = np.fromiter(words.values(), np.int64, len(words))
         order = np.argsort(terms)
-        return terms[order], counts[order]
+        terms = terms[order]
+        each = np.repeat(each, np.fromiter(map(len, parts), np.int64, len(parts)))[order]
+        first = np.flatnonzero(np.concatenate(([True], terms[1:] != terms[:-1])))
+        terms, counts = terms[first], np.add.reduceat(each, first)
+        often = counts >= REPEATS[0]
+        if often.any():
+            again = [common.mixed(terms[counts >= n] ^ np.uint64(0x5851F42D4C957F2D * n & (1 << 64) - 1)) for n in REPEATS]
+            terms = np.concatenate([terms, *again])
+            counts = np.concatenate([counts, np.ones(len(terms) - len(counts), np.int64)])
+            order = np.argsort(terms)
+            terms, counts = terms[order], counts[order]
+        return terms, counts
 
 
 def _spread(starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
@@ -92,28 +112,38 @@ def _spread(starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
     return np.repeat(starts - ends + lengths, lengths) + np.arange(ends[-1] if len(ends) else 0)
 
 
-@dataclass
 class Index:
     """Postings by term and example, with each (term, block)'s largest weight; rows are unit vectors.
 
     A term that at least one in SPARSE examples holds has its postings as a whole row of `dense`: such rows are multiplied for a
-    batch of queries at once, and only the other terms' blocks are opened by their bounds.
+    batch of queries at once, and only the other terms' blocks are opened by their bounds.  What is derived from the postings
+    does not travel: a pickled index is its terms and postings.
     """
 
-    terms: np.ndarray  # sorted hashes
-    weight: np.ndarray  # idf x |log odds| of each term
-    entries: np.ndarray  # each term's first (term, block) entry, and the end
-    block: np.ndarray  # of each entry
-    most: np.ndarray  # its largest weight
-    postings: np.ndarray  # each entry's first posting, and the end
-    example: np.ndarray  # of each posting
-    value: np.ndarray  # its weight
-    row: np.ndarray  # each term's row of dense, or -1
-    dense: np.ndarray  # rows x examples, whole blocks
-    labels: np.ndarray
-    ids: np.ndarray
-    empty_rate: float = EMPTY_RATE
-    slope: tuple[float, float] = (4.0, -2.0)
+    def __init__(self, terms, weight, held, example, value, labels, ids, empty_rate=EMPTY_RATE):
+        """terms: sorted hashes; held: how many examples hold each; example, value: their places and weights, by term."""
+        self.whole = terms, weight, held, example, value, labels, ids
+        self.terms, self.weight, self.empty_rate = terms, weight, empty_rate
+        n = len(labels)
+        width = -(-n // BLOCK) * BLOCK
+        self.labels, self.ids = (np.concatenate((x, np.full(width - n, -1, x.dtype))) for x in (labels, ids))
+        often = np.flatnonzero(held * SPARSE >= max(1, n)) if n > BLOCK else np.empty(0, np.int64)
+        self.row = np.full(len(terms), -1, np.int32)
+        self.row[often] = np.arange(len(often))
+        self.dense = np.zeros((len(often), width), np.float32)
+        term = np.repeat(np.arange(len(terms), dtype=np.int32), held)
+        common_ = self.row[term] >= 0
+        self.dense[self.row[term[common_]], example[common_]] = value[common_]
+        term, self.example, self.value = term[~common_], example[~common_].astype(np.int32), value[~common_]
+        block = self.example // BLOCK
+        fresh = np.flatnonzero(np.concatenate(([True], (term[1:] != term[:-1]) | (block[1:] != block[:-1])))) if len(term) else np.empty(0, np.int64)
+        self.entries = np.searchsorted(term[fresh], np.arange(len(terms) + 1)).astype(np.int32)  # each term's first (term, block), and the end
+        self.block = block[fresh]
+        self.most = np.maximum.reduceat(self.value, fresh) if len(fresh) else self.value
+        self.postings = np.append(fresh, len(term)).astype(np.int32)  # each entry's first posting, and the end
+
+    def __reduce__(self):
+        return Index, (*self.whole, self.empty_rate)
 
     def query(self, terms: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(positions in the vocabulary, unit weights) of a document's terms that examples hold."""
@@ -174,12 +204,12 @@ class Index:
     def vote(self, near: np.ndarray, cosines: np.ndarray) -> float:
         return float((cosines * self.labels[near]).sum() + 0.5 * self.empty_rate) / float(cosines.sum() + 0.5)
 
-    def score(self, at: np.ndarray, q: np.ndarray, base: np.ndarray | None = None) -> tuple[float, list[int], list[float]]:
+    def score(self, at: np.ndarray, q: np.ndarray, slope: tuple[float, float], base: np.ndarray | None = None) -> tuple[float, list[int], list[float]]:
         """Calibrated score, and the neighbours' doc_ids and cosines."""
         near, cosines = self.nearest(at, q, base=base)
         if not len(near):
             return self.empty_rate, [], []
-        a, b = self.slope
+        a, b = slope
         return 1 / (1 + math.exp(-max(-30.0, min(30.0, a * self.vote(near, cosines) + b)))), self.ids[near].tolist(), cosines.astype(float).tolist()
 
 
@@ -226,25 +256,13 @@ def build(vectors: list[tuple[int, int, np.ndarray, np.ndarray]], n_docs: int, f
         rows.append((v, a, q / norm if norm > 0 else q))
     # examples whose heaviest term is the same lie together, so that block maxima are tight
     rows.sort(key=lambda r: (r[0][1], int(r[1][r[2].argmax()]) if len(r[1]) else -1, r[0][0]))
-    example = np.repeat(np.arange(len(rows), dtype=np.int32), [len(r[1]) for r in rows])
+    example = np.repeat(np.arange(len(rows)), [len(r[1]) for r in rows])
     term = np.concatenate([np.empty(0, np.int64), *(r[1] for r in rows)])
     value = np.concatenate([np.empty(0, np.float32), *(r[2] for r in rows)])
     order = np.argsort(term, kind="stable")
-    term, example, value = term[order], example[order], value[order]
-    block = example // BLOCK
-    width = -(-len(rows) // BLOCK) * BLOCK
-    often = np.flatnonzero(np.bincount(term, minlength=len(terms)) * SPARSE >= max(1, len(rows))) if len(rows) > BLOCK else np.empty(0, np.int64)
-    row = np.full(len(terms), -1, np.int32)
-    row[often] = np.arange(len(often))
-    dense = np.zeros((len(often), width), np.float32)
-    whole = row[term] >= 0
-    dense[row[term[whole]], example[whole]] = value[whole]
-    term, example, value, block = (x[~whole] for x in (term, example, value, block))
-    fresh = np.flatnonzero(np.concatenate(([True], (term[1:] != term[:-1]) | (block[1:] != block[:-1])))) if len(term) else np.empty(0, np.int64)
     index = Index(
-        terms, weight, np.searchsorted(term[fresh], np.arange(len(terms) + 1)).astype(np.int32), block[fresh].astype(np.int32),
-        np.maximum.reduceat(value, fresh) if len(fresh) else value, np.append(fresh, len(term)).astype(np.int64), example, value, row, dense,
-        np.array([r[0][1] for r in rows] + [0] * (width - len(rows)), np.float32), np.array([r[0][0] for r in rows] + [-1] * (width - len(rows)), np.int64),
+        terms, weight, np.bincount(term, minlength=len(terms)).astype(np.int32), example[order].astype(np.int16 if len(rows) < 1 << 15 else np.int32), value[order],
+        np.array([r[0][1] for r in rows], np.float32), np.array([r[0][0] for r in rows], np.int64),
     )
     index.empty_rate = (n1 + EMPTY_RATE) / (len(vectors) + 1)
     return index
@@ -268,7 +286,7 @@ def _examples(documents: DataFrame, labels: DataFrame, learn: Column, sample: in
         terms = Terms()
         for batch in batches:
             texts = batch.column("text").to_pylist()
-            found = [terms(t) for t in texts]
+            found = [x for at in range(0, len(texts), BATCH) for x in terms.many(texts[at : at + BATCH])]
             yield pa.RecordBatch.from_pydict({
                 "doc_id": batch.column("doc_id"), "toxic": batch.column("toxic"), "copy": pa.array([copy_key(t) for t in texts], pa.binary()),
                 "terms": pa.array([t.tobytes() for t, _ in found], pa.binary()), "counts": pa.array([c.astype("<i4").tobytes() for _, c in found], pa.binary()),
@@ -284,51 +302,79 @@ def _vector(terms: bytes, counts: bytes) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _frequencies(documents: DataFrame, known: np.ndarray) -> tuple[int, np.ndarray]:
-    """The number of all documents, and how many of them hold each known term."""
+    """The number of all documents, and how many of them hold each known term.
+
+    A task's counts travel as one deflated row for each stretch of terms, and are added in two rounds, so that no group
+    grows with the number of tasks alone.
+    """
+    schema = "salt int, stretch int, data binary"
+
+    def rows(salt: int, total: np.ndarray):
+        for at in range(0, len(total), STRETCH):
+            if total[at : at + STRETCH].any():
+                yield salt, at // STRETCH, zlib.compress(total[at : at + STRETCH].astype("<i8").view(np.uint8).reshape(-1, 8).T.tobytes(), 1)
+
+    def counts(data: bytes) -> np.ndarray:
+        return np.frombuffer(zlib.decompress(data), np.uint8).reshape(8, -1).T.copy().view("<i8").ravel()
 
     def tally(batches):
-        terms, total, n = Terms(), np.zeros(len(known), np.int64), 0
+        terms, total = Terms(), np.zeros(len(known) + 1, np.int64)
         for batch in batches:
-            for text in batch.column("text").to_pylist():
-                n += 1
-                own = terms(text)[0]
-                if len(known) and len(own):
-                    at = np.minimum(np.searchsorted(known, own), len(known) - 1)
-                    total[at[known[at] == own]] += 1
-        at = np.flatnonzero(total)
-        yield pa.RecordBatch.from_pydict({"term": pa.array(np.append(at, -1), pa.int64()), "n": pa.array(np.append(total[at], n), pa.int64())})
-
-    counted = _text(documents).select("text").mapInArrow(tally, "term long, n long").groupBy("term").agg(F.sum("n").alias("n")).toArrow()  # one row a term of the examples
-    term, n = (counted.column(c).to_numpy() for c in ("term", "n"))
-    frequency = np.zeros(len(known), np.float64)
-    frequency[term[term >= 0]] = n[term >= 0]
-    return int(n[term < 0].sum()), frequency
-
-
-def train(documents: DataFrame, labels: DataFrame, learn: Column | None = None, sample: int = SAMPLE) -> Index:
-    """The index of the labelled rows; statistics from all documents."""
+            texts = batch.column("text").to_pylist()
+            total[-1] += len(texts)
+            for first in range(0, len(texts) if len(known) else 0, BATCH):
+                own = np.concatenate([t for t, _ in terms.many(texts[first : first + BATCH])])
+                at = np.minimum(np.searchsorted(known, own), len(known) - 1)
+                np.add.at(total, at[known[at] == own], 1)
+        for row in rows(TaskContext.get().partitionId() % SALTS, total):
+            yield pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, (pa.int32(), pa.int32(), pa.binary()))], names=["salt", "stretch", "data"])
+
+    def add(group: pa.Table) -> pa.Table:
+        total = sum(counts(d) for d in group.column("data").to_pylist())
+        data = zlib.compress(total.astype("<i8").view(np.uint8).reshape(-1, 8).T.tobytes(), 1)
+        return pa.table([pa.array([0], pa.int32()), group.column("stretch")[:1], pa.array([data], pa.binary())], names=["salt", "stretch", "data"])
+
+    parts = _text(documents).select("text").mapInArrow(tally, schema).groupBy("salt", "stretch").applyInArrow(add, schema).groupBy("stretch").applyInArrow(add, schema)
+    total = np.zeros(len(known) + 1, np.int64)
+    for r in parts.collect():  # one row for STRETCH terms of the examples
+        found = counts(r["data"])
+        total[r["stretch"] * STRETCH : r["stretch"] * STRETCH + len(found)] = found
+    return int(total[-1]), total[:-1].astype(np.float64)
+
+
+def train(documents: DataFrame, labels: DataFrame, learn: Column | None = None, sample: int = SAMPLE) -> Model:
+    """The index of the labelled rows, sent out once; statistics from all documents."""
     examples = common.cut(_examples(documents, labels, F.lit(True) if learn is None else learn, sample))
     vectors = sorted(((r["doc_id"], r["toxic"], *_vector(r["terms"], r["counts"])) for r in examples.collect()), key=lambda v: v[:2])  # at most `sample` rows
     index = build(vectors, *_frequencies(documents, vocabulary(vectors)))
+    sent, slope = documents.sparkSession.sparkContext.broadcast(index), (4.0, -2.0)  # bounded by `sample`
     if len({v[1] for v in vectors}) == 2:
-        place = {(d, int(y)): k for k, (d, y) in enumerate(zip(index.ids.tolist()[: len(vectors)], index.labels.tolist()))}
 
         def left_out(batches):
+            index = sent.value
+            place = {(d, int(y)): k for k, (d, y) in enumerate(zip(index.ids.tolist(), index.labels.tolist()))}
             for batch in batches:
                 rows = zip(*(batch.column(c).to_pylist() for c in ("doc_id", "toxic", "terms", "counts")))
                 votes = [index.vote(*index.nearest(*index.query(*_vector(t, c)), without=place[d, y])) for d, y, t, c in rows]
                 yield pa.RecordBatch.from_pydict({"toxic": batch.column("toxic"), "vote": pa.array(votes, pa.float64())})
 
         votes = examples.repartition(32, "doc_id").mapInArrow(left_out, "toxic int, vote double").orderBy("vote", "toxic").toArrow()  # at most `sample` rows
-        index.slope = fit_logistic(votes.column("vote").to_numpy(), votes.column("toxic").to_numpy().astype(np.float64))
-    return index
+        slope = fit_logistic(votes.column("vote").to_numpy(), votes.column("toxic").to_numpy().astype(np.float64))
+    return Model(sent, slope)
+
+
+class Model(NamedTuple):
+    """The broadcast index and the calibration of its votes."""
+
+    index: Broadcast
+    slope: tuple[float, float]
 
 
 class Scorer:
     """Scores texts in batches; copies of one met lately aren't scored again."""
 
-    def __init__(self, index: Index):
-        self.index, self.terms, self.known = index, Terms(), {}
+    def __init__(self, model: Model):
+        self.index, self.slope, self.terms, self.known = model.index.value, model.slope, Terms(), {}
 
     def __call__(self, texts: list[str]) -> list[tuple[float, list[int], list[float]]]:
         out = []
@@ -338,18 +384,18 @@ class Scorer:
             if len(self.known) >= 20_000:
                 self.known.clear()
             fresh = {k: t for k, t in zip(keys, some) if k not in self.known}
-            queries = [self.index.query(*self.terms(t)) for t in fresh.values()]
+            queries = [self.index.query(*v) for v in self.terms.many(list(fresh.values()))]
             for k, q, base in zip(fresh, queries, self.index.common_part(queries)):
-                self.known[k] = self.index.score(*q, base)
+                self.known[k] = self.index.score(*q, self.slope, base)
             out += [self.known[k] for k in keys]
         return out
 
 
-def score(documents: DataFrame, index: Index) -> DataFrame:
+def score(documents: DataFrame, model: Model) -> DataFrame:
     """doc_id, score, evidence (doc_ids of the neighbours that voted, nearest first) and their cosines, of every row."""
 
     def scores(batches):
-        scorer = Scorer(index)
+        scorer = Scorer(model)
         for batch in batches:
             out = scorer(batch.column("text").to_pylist())
             yield pa.RecordBatch.from_pydict({"doc_id": batch.column("doc_id"), "score": pa.array([x[0] for x in out], pa.float64()), "evidence": pa.array([x[1] for x in out], pa.list_(pa.int64())), "cosines": pa.array([x[2] for x in out], pa.list_(pa.float64()))})
@@ -370,10 +416,10 @@ def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline: documents that score at or above the threshold go."""
-    index = train(docs, common.table(spark, sf_dir, "labels"), ~held_out())
+    model = train(docs, common.table(spark, sf_dir, "labels"), ~held_out())
 
     def clean(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
-        scorer = Scorer(index)
+        scorer = Scorer(model)
         for texts in parts:
             yield pd.Series([x[0] < THRESHOLD for x in scorer([t or "" for t in texts])], dtype=bool)
 
