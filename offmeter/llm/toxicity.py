@@ -1,14 +1,14 @@
 """Toxicity by nearest labelled examples: exact TF-IDF cosine over a block-max inverted index.
 
-Terms are lower-case words (ASCII punctuation dropped) and their first four and six characters; a term that a document
+Terms are lower-case words (ASCII punctuation dropped) and their first four and six bytes; a term that a document
 repeats twice or four times also counts as a term of its own.  The vocabulary is every term of every example: none is
 chosen or dropped.  A term weighs (1 + ln count) x idf x |log odds|: idf from its document frequency over all documents,
 the log odds from how often toxic and clean examples hold it, smoothed, so that words which tell the labels apart in
 either direction lead and common ones hardly count.  Terms are 64-bit hashes.
 
 Examples lie in blocks of BLOCK, kindred ones together.  The inverted index holds, for each term, its examples and its
-largest weight in each block where it occurs.  A query adds up its terms' block maxima, opens the most promising blocks,
-and then every other block whose bound can reach the K-th best so far: the K nearest are exact.  Votes weigh neighbours
+largest weight in each block where it occurs.  A query adds up its terms' block maxima and opens every
+block whose bound can reach the K-th best of what is known exactly: the K nearest are exact.  Votes weigh neighbours
 by cosine; a logistic fit on leave-one-out votes makes them probabilities; the neighbours are the evidence.  A document
 that shares no term with any example has no neighbour and scores the smoothed rate of toxic examples.
 
@@ -25,15 +25,12 @@ from __future__ import annotations
 import hashlib
 import math
 import zlib
-from collections import Counter
 from collections.abc import Iterator
-from itertools import chain
 from typing import NamedTuple
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-import xxhash
 from pyspark import Broadcast, TaskContext
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -41,69 +38,69 @@ from pyspark.sql import functions as F
 from . import common
 
 SAMPLE = 3000
-K, BLOCK, FIRST = 15, 256, 2
+K, BLOCK = 15, 128
 SPARSE, BATCH = 20, 64
 THRESHOLD, EMPTY_RATE = 0.3, 0.1
 STEMS = (4, 6)
 REPEATS = (2, 4)
 STRETCH, SALTS = 8192, 64
-_CACHED = 100_000
+_PART = 1 << 20
+_UP = np.cumprod(np.full(_PART, 0x9E3779B97F4A7C15, np.uint64))
+_BACK = np.cumprod(np.full(_PART, pow(0x9E3779B97F4A7C15, -1, 1 << 64), np.uint64))
 #: ASCII bytes other than letters and digits become blanks.
 _PLAIN = bytes(b if b >= 128 or chr(b).isalnum() else 32 for b in range(256))
 
 
-def plain_words(text: str) -> list[str]:
+def plain(text: str) -> bytes:
+    """Lower-case UTF-8 with blanks for ASCII punctuation."""
+    return text.lower().encode().translate(_PLAIN)
+
+
+def plain_words(text: str) -> list[bytes]:
     """Lower-case words without ASCII punctuation."""
-    return text.lower().encode().translate(_PLAIN).decode().split()
+    return plain(text).split()
 
 
-def terms_of(word: str) -> list[str]:
+def terms_of(word: bytes) -> list[bytes]:
     """The word and its stems ('~' occurs in no word)."""
-    return [word, *(f"{word[:n]}~" for n in STEMS if len(word) > n)]
-
-
-class Terms:
-    """Texts' terms as (sorted hashes, counts) each; the hashes of words met before are remembered."""
-
-    def __init__(self):
-        self.known: dict[str, np.ndarray] = {}
-
-    def _learn(self, words: set[str]) -> None:
-        if len(self.known) + len(words) > _CACHED:
-            self.known.clear()
-        fresh = [w for w in words if w not in self.known]
-        parts = [terms_of(w) for w in fresh]
-        hashes = np.fromiter(map(xxhash.xxh3_64_intdigest, chain.from_iterable(parts)), np.uint64)
-        at = 0
-        for w, p in zip(fresh, parts):
-            self.known[w] = hashes[at : at + len(p)]
-            at += len(p)
-
-    def many(self, texts: list[str]) -> list[tuple[np.ndarray, np.ndarray]]:
-        counted = [Counter(plain_words(t)) for t in texts]
-        self._learn({w for c in counted for w in c})
-        return [self._vector(c) for c in counted]
-
-    def _vector(self, words: Counter) -> tuple[np.ndarray, np.ndarray]:
-        if not words:
-            return np.empty(0, np.uint64), np.empty(0, np.int64)
-        known = self.known
-        parts = [known[w] for w in words]
-        terms = np.concatenate(parts)
-        each = np.fromiter(words.values(), np.int64, len(words))
+    return [word, *(word[:n] + b"~" for n in STEMS if len(word) > n)]
+
+
+def _word_terms(data: bytes) -> np.ndarray:
+    """The hashes of all words and stems in plain text, repeats included: polynomials in the bytes, by differences of running sums."""
+    codes = np.frombuffer(data, np.uint8)
+    inside = codes != 32
+    edge = np.flatnonzero(np.diff(inside.view(np.int8), prepend=0, append=0))
+    first, size = edge[::2], edge[1::2] - edge[::2]
+    sums = np.zeros(len(codes) + 1, np.uint64)
+    np.cumsum((codes.astype(np.uint64) + np.uint64(1)) * _UP[: len(codes)], out=sums[1:])
+    out = [common.mixed((sums[first + size] - sums[first]) * _BACK[first])]
+    for n in STEMS:
+        some = first[size > n]
+        out.append(common.mixed(((sums[some + n] - sums[some]) * _BACK[some]) ^ np.uint64(0xD6E8FEB86659FD93 * n & (1 << 64) - 1)))
+    return np.concatenate(out)
+
+
+def terms_and_counts(text: str) -> tuple[np.ndarray, np.ndarray]:
+    """A text's terms as (sorted hashes, counts)."""
+    data, parts, at = plain(text), [], 0
+    while at < len(data):  # long texts in parts that end between words
+        stop = data.rfind(b" ", at, at + _PART) if len(data) - at > _PART else len(data)
+        stop = stop if stop > at else min(len(data), at + _PART)
+        parts.append(_word_terms(data[at:stop]))
+        at = stop
+    terms = np.sort(np.concatenate([np.empty(0, np.uint64), *parts]))
+    if not len(terms):
+        return terms, np.empty(0, np.int64)
+    first = np.flatnonzero(np.concatenate(([True], terms[1:] != terms[:-1])))
+    terms, counts = terms[first], np.diff(first, append=len(terms))
+    if (counts >= REPEATS[0]).any():
+        again = [common.mixed(terms[counts >= n] ^ np.uint64(0x5851F42D4C957F2D * n & (1 << 64) - 1)) for n in REPEATS]
+        terms = np.concatenate([terms, *again])
+        counts = np.concatenate([counts, np.ones(len(terms) - len(counts), np.int64)])
         order = np.argsort(terms)
-        terms = terms[order]
-        each = np.repeat(each, np.fromiter(map(len, parts), np.int64, len(parts)))[order]
-        first = np.flatnonzero(np.concatenate(([True], terms[1:] != terms[:-1])))
-        terms, counts = terms[first], np.add.reduceat(each, first)
-        often = counts >= REPEATS[0]
-        if often.any():
-            again = [common.mixed(terms[counts >= n] ^ np.uint64(0x5851F42D4C957F2D * n & (1 << 64) - 1)) for n in REPEATS]
-            terms = np.concatenate([terms, *again])
-            counts = np.concatenate([counts, np.ones(len(terms) - len(counts), np.int64)])
-            order = np.argsort(terms)
-            terms, counts = terms[order], counts[order]
-        return terms, counts
+        terms, counts = terms[order], counts[order]
+    return terms, counts
 
 
 def _spread(starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
@@ -134,13 +131,13 @@ class Index:
         term = np.repeat(np.arange(len(terms), dtype=np.int32), held)
         common_ = self.row[term] >= 0
         self.dense[self.row[term[common_]], example[common_]] = value[common_]
-        term, self.example, self.value = term[~common_], example[~common_].astype(np.int32), value[~common_]
+        term, self.example, self.value = term[~common_], example[~common_].astype(np.int64), value[~common_].astype(np.float64)
         block = self.example // BLOCK
         fresh = np.flatnonzero(np.concatenate(([True], (term[1:] != term[:-1]) | (block[1:] != block[:-1])))) if len(term) else np.empty(0, np.int64)
-        self.entries = np.searchsorted(term[fresh], np.arange(len(terms) + 1)).astype(np.int32)  # each term's first (term, block), and the end
+        self.entries = np.searchsorted(term[fresh], np.arange(len(terms) + 1)).astype(np.int64)  # each term's first (term, block), and the end
         self.block = block[fresh]
         self.most = np.maximum.reduceat(self.value, fresh) if len(fresh) else self.value
-        self.postings = np.append(fresh, len(term)).astype(np.int32)  # each entry's first posting, and the end
+        self.postings = np.append(fresh, len(term)).astype(np.int64)  # each entry's first posting, and the end
 
     def __reduce__(self):
         return Index, (*self.whole, self.empty_rate)
@@ -173,33 +170,26 @@ class Index:
         rare = self.row[at] < 0
         at, q = at[rare], q[rare]
         lengths = self.entries[at + 1] - self.entries[at]
-        entry, q = _spread(self.entries[at], lengths), np.repeat(q, lengths)
+        entry, q = _spread(self.entries[at], lengths), np.repeat(q.astype(np.float64), lengths)
         block = self.block[entry]
         tops = base.reshape(-1, BLOCK).max(axis=1)
         bound = tops + np.bincount(block, weights=q * self.most[entry], minlength=len(tops))
-        opened = np.zeros(len(tops), bool)
-        opened[np.argpartition(-bound, min(FIRST, len(tops)) - 1)[:FIRST]] = True
-        score = self._open(entry, q, block, opened, without, base)
-        least = np.partition(score, len(score) - k)[len(score) - k] if len(score) >= k else 0.0
-        more = (bound >= least - 1e-6) & (bound > 0) & ~opened
-        if more.any():
-            score += self._open(entry, q, block, more, without, base)
-            least = np.partition(score, len(score) - k)[len(score) - k] if len(score) >= k else 0.0
-        found = np.flatnonzero(score >= least) if least > 0 else np.flatnonzero(score > 0)
-        top = found[np.lexsort((found, -score[found]))[:k]]
-        return top, score[top].astype(np.float32)
-
-    def _open(self, entry, q, block, opened, without, base) -> np.ndarray:
-        """Exact cosines of the examples of these blocks, 0 elsewhere."""
-        some = opened[block]
-        entry, q = entry[some], q[some]
+        # weights aren't negative: the K-th best of the dense part is a floor for the K-th best of all
+        floor = np.partition(base, len(base) - k)[len(base) - k] if len(base) >= k else 0.0
+        opened = (bound >= floor - 1e-6) & (bound > 0)
+        if not opened.all():
+            base = np.where(np.repeat(opened, BLOCK), base, 0)
+            some = opened[block]
+            entry, q = entry[some], q[some]
         lengths = self.postings[entry + 1] - self.postings[entry]
         place = _spread(self.postings[entry], lengths)
-        score = np.bincount(self.example[place], weights=np.repeat(q, lengths) * self.value[place], minlength=len(base))
-        score = score + np.where(np.repeat(opened, BLOCK), base, 0)
+        score = base + np.bincount(self.example[place], weights=np.repeat(q, lengths) * self.value[place], minlength=len(base))
         if without >= 0:
             score[without] = 0
-        return score
+        least = np.partition(score, len(score) - k)[len(score) - k] if len(score) >= k else 0.0
+        found = np.flatnonzero(score >= least) if least > 0 else np.flatnonzero(score > 0)
+        top = found[np.lexsort((found, -score[found]))[:k]]
+        return top, score[top].astype(np.float32)
 
     def vote(self, near: np.ndarray, cosines: np.ndarray) -> float:
         return float((cosines * self.labels[near]).sum() + 0.5 * self.empty_rate) / float(cosines.sum() + 0.5)
@@ -274,7 +264,7 @@ def _text(documents: DataFrame) -> DataFrame:
 
 def copy_key(text: str) -> bytes:
     """Equal for texts of the same plain words in the same order, and for no others."""
-    return hashlib.blake2b(" ".join(plain_words(text)).encode(), digest_size=16).digest()
+    return hashlib.blake2b(b" ".join(plain_words(text)), digest_size=16).digest()
 
 
 def _examples(documents: DataFrame, labels: DataFrame, learn: Column, sample: int) -> DataFrame:
@@ -283,10 +273,9 @@ def _examples(documents: DataFrame, labels: DataFrame, learn: Column, sample: in
     chosen = chosen.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
 
     def vectors(batches):
-        terms = Terms()
         for batch in batches:
             texts = batch.column("text").to_pylist()
-            found = [x for at in range(0, len(texts), BATCH) for x in terms.many(texts[at : at + BATCH])]
+            found = [terms_and_counts(t) for t in texts]
             yield pa.RecordBatch.from_pydict({
                 "doc_id": batch.column("doc_id"), "toxic": batch.column("toxic"), "copy": pa.array([copy_key(t) for t in texts], pa.binary()),
                 "terms": pa.array([t.tobytes() for t, _ in found], pa.binary()), "counts": pa.array([c.astype("<i4").tobytes() for _, c in found], pa.binary()),
@@ -318,14 +307,15 @@ def _frequencies(documents: DataFrame, known: np.ndarray) -> tuple[int, np.ndarr
         return np.frombuffer(zlib.decompress(data), np.uint8).reshape(8, -1).T.copy().view("<i8").ravel()
 
     def tally(batches):
-        terms, total = Terms(), np.zeros(len(known) + 1, np.int64)
+        total = np.zeros(len(known) + 1, np.int64)
         for batch in batches:
             texts = batch.column("text").to_pylist()
             total[-1] += len(texts)
-            for first in range(0, len(texts) if len(known) else 0, BATCH):
-                own = np.concatenate([t for t, _ in terms.many(texts[first : first + BATCH])])
-                at = np.minimum(np.searchsorted(known, own), len(known) - 1)
-                np.add.at(total, at[known[at] == own], 1)
+            for text in texts if len(known) else ():
+                own = terms_and_counts(text)[0]
+                at = np.searchsorted(known, own)
+                at[at == len(known)] = 0
+                total[at[known[at] == own]] += 1
         for row in rows(TaskContext.get().partitionId() % SALTS, total):
             yield pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, (pa.int32(), pa.int32(), pa.binary()))], names=["salt", "stretch", "data"])
 
@@ -374,7 +364,7 @@ class Scorer:
     """Scores texts in batches; copies of one met lately aren't scored again."""
 
     def __init__(self, model: Model):
-        self.index, self.slope, self.terms, self.known = model.index.value, model.slope, Terms(), {}
+        self.index, self.slope, self.known = model.index.value, model.slope, {}
 
     def __call__(self, texts: list[str]) -> list[tuple[float, list[int], list[float]]]:
         out = []
@@ -384,7 +374,7 @@ class Scorer:
             if len(self.known) >= 20_000:
                 self.known.clear()
             fresh = {k: t for k, t in zip(keys, some) if k not in self.known}
-            queries = [self.index.query(*v) for v in self.terms.many(list(fresh.values()))]
+            queries = [self.index.query(*terms_and_counts(t)) for t in fresh.values()]
             for k, q, base in zip(fresh, queries, self.index.common_part(queries)):
                 self.known[k] = self.index.score(*q, self.slope, base)
             out += [self.known[k] for k in keys]

@@ -445,7 +445,7 @@ def tfidf_by_hand(docs, labels, learn):
 
     def counts(text):
         c = Counter(t for w in toxicity.plain_words(text or "") for t in toxicity.terms_of(w))
-        return c + Counter({f"{t}*{n}": 1 for t, x in c.items() for n in toxicity.REPEATS if x >= n})
+        return c + Counter({t + b"*%d" % n: 1 for t, x in c.items() for n in toxicity.REPEATS if x >= n})
 
     every = [(d, t or "", counts(t)) for d, t in docs]
     marks = {d: y for d, y in labels if learn(d)}
@@ -484,6 +484,17 @@ def test_toxicity_neighbours_by_hand(spark):
         assert bool(r["evidence"]) >= any(c > 1e-6 for c in want[r["doc_id"]].values())
 
 
+def test_terms_by_hand(monkeypatch):
+    """Hashed terms and counts against strings, in one part and in many."""
+    for part in (1 << 20, 64):
+        monkeypatch.setattr(toxicity, "_PART", part)
+        for t in ["", "!", "one", "Straße, straße! ein Straßenbahn", " ".join(words(900, 5, 60)), "x" * 50 + " " + "y" * 63 + " end", *(t or "" for _, t in corpus()[:6])]:
+            c = Counter(x for w in toxicity.plain_words(t) for x in toxicity.terms_of(w))
+            want = sorted(c.values()) + [1] * sum(x >= n for x in c.values() for n in toxicity.REPEATS)
+            terms, counts = toxicity.terms_and_counts(t)
+            assert sorted(counts.tolist()) == sorted(want) and (np.diff(terms.astype(object)) > 0).all()
+
+
 def random_index(n=700, pool=300, seed=4):
     r = np.random.default_rng(seed)
     common_ = np.minimum(r.geometric(0.02, (n, 12)), pool)
