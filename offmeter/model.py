@@ -27,6 +27,10 @@ class SgdConfig:
     epochs: int = 40
     l2: float = 1e-5
     seed: int = 7
+    batch: int = 32
+    engine: str = "auto"  # grouped, aggregate, or by the counted rows
+    group_rows: int = 100_000  # most rows of one (round, feature) that a single task trains on
+    calibrate: str = "sigmoid"  # of hinge and modified_huber scores: sigmoid or minmax
 
 
 @dataclass(frozen=True)
@@ -36,7 +40,8 @@ class MatchConfig:
     sigma: float = 0.02
     beta: float = 0.05
     radius: float = 0.15
-    max_candidates: int = 4
+    max_candidates: int = 8  # both directions of four roads
+    backward_km: float = 0.02  # a step back on one road that counts as standing
 
 
 @dataclass(frozen=True)
@@ -57,6 +62,10 @@ class Config:
     features: tuple[str, ...] = FEATURES
     reliability: float = 0.9
     final: str = "best"
+    rounds: str = "used"  # until every occupied pile was used, or all pairs
+    scaling: str = "robust"  # features less their median over their spread, or spread (raw features over one constant each)
+    match: str = "hmm"  # hmm, nearest, or snap (the grid carrier's nodes)
+    matching: MatchConfig = field(default_factory=MatchConfig)
     seed: int = 13
     sgd: SgdConfig = field(default_factory=SgdConfig)
 

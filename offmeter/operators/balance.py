@@ -4,10 +4,11 @@ from __future__ import annotations
 
 import random
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-BUCKETS = 64
+#: Least number of buckets that number a class, and the rows that one should hold.
+BUCKETS, BUCKET_ROWS = 64, 250_000
 
 
 def split_by_label(labelled: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -20,11 +21,21 @@ def auto_ratio(labelled: DataFrame) -> int:
     return max(1, round(c["v"] / c["o"])) if c["o"] else 1
 
 
-def row_numbers(rows: DataFrame, keys: tuple[str, ...], group: str = "label", buckets: int = BUCKETS) -> DataFrame:
+def bucket_count(rows: int) -> int:
+    """A power of two times BUCKETS that keeps a bucket near BUCKET_ROWS, whatever the size."""
+    buckets = BUCKETS
+    while buckets * BUCKET_ROWS < rows:
+        buckets *= 2
+    return buckets
+
+
+def row_numbers(rows: DataFrame, keys: tuple[str, ...], group: str = "label", buckets: int | None = None) -> DataFrame:
     """Adds n: 0, 1, 2, ... within each group, ordered by an arithmetic bucket of the first key and then the keys.
 
-    Counts of the few (group, bucket) pairs give each bucket its offset, so no group is sorted in one task.
+    Counts of the (group, bucket) pairs give each bucket its offset, so no group is sorted in one task; the number of buckets
+    follows the counted rows.
     """
+    buckets = buckets or bucket_count(rows.count())
     b = rows.withColumn("bucket__", F.pmod(F.col(keys[0]) * 31 + F.col(keys[-1]), F.lit(buckets)))
     counts = b.groupBy(group, "bucket__").agg(F.count("*").alias("c__"))
     before = Window.partitionBy(group).orderBy("bucket__").rowsBetween(Window.unboundedPreceding, -1)
@@ -48,6 +59,11 @@ def assign_piles(labelled: DataFrame, keys: tuple[str, ...], n_p: int = 10, vaca
     return labelled.withColumn("pile", mix % piles)
 
 
+def group_of(pile: Column, ratio: int) -> Column:
+    """The vacant group that a vacant pile is a part of: n_p groups of `ratio` piles each."""
+    return F.floor(pile / F.lit(ratio))
+
+
 def draw_rounds(spark: SparkSession, n_p: int = 10, vacant_ratio: int = 19, seed: int = 13, stop: str = "used", replace: bool = False) -> DataFrame:
     """round, occ_pile, vac_pile: random pairs, until each occupied pile was used ('used') or all pairs are out ('all')."""
     r = random.Random(seed)

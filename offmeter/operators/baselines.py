@@ -2,59 +2,29 @@
 
 from __future__ import annotations
 
-import numpy as np
-import pandas as pd
 from pyspark.ml.classification import DecisionTreeClassifier, LogisticRegression, MultilayerPerceptronClassifier
+from pyspark.ml.feature import Interaction, VectorAssembler
 from pyspark.ml.functions import vector_to_array
-from pyspark.ml.linalg import SparseVector, VectorUDT
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from offmeter.functions.geo import logistic
 from offmeter.model import Config
-from offmeter.operators.sgd import derivative
+from offmeter.operators.sgd import calibrated, fit_multi
 
 KINDS = ("lr", "sgd", "dt", "mlp", "sensor", "majority")
 
 
-def concatenated(units: DataFrame, config: Config, extra: tuple[str, ...] = ()) -> DataFrame:
-    """Adds vector: feature k of slot h at k * slots + h, extra columns at the end."""
-    slots, names = config.slots, config.features
-    size = len(names) * slots + len(extra)
-
-    @F.udf(VectorUDT())
-    def build(slot, *values):
-        cells = [(k * slots + int(slot), float(v)) for k, v in enumerate(values[: len(names)]) if v is not None and v == v]
-        cells += [(len(names) * slots + k, float(v)) for k, v in enumerate(values[len(names) :]) if v is not None]
-        return SparseVector(size, cells)
-
-    return units.where("slot is not null").withColumn("vector", build("slot", *names, *extra))
-
-
-def multi_sgd(rows: DataFrame, config: Config) -> tuple[np.ndarray, float]:
-    """One linear model over all features: partitions descend alone and their weights average (one small row each)."""
-    size, loss, sgd = len(config.features) * config.slots, config.sgd.loss, config.sgd
-    names, slots = config.features, config.slots
-
-    def descend(batches):
-        pdf = pd.concat(list(batches), ignore_index=True)
-        if not len(pdf):
-            return
-        x, h, y = pdf[list(names)].fillna(0.0).to_numpy(), pdf["slot"].to_numpy(np.int64), pdf["label"].to_numpy(np.float64)
-        w, b, t, rng = np.zeros(size), 0.0, 0, np.random.default_rng(sgd.seed)
-        for _ in range(sgd.epochs):
-            for k in rng.permutation(len(x)):
-                at = np.arange(len(names)) * slots + h[k]
-                rate = sgd.rate / (1 + sgd.rate * 0.01 * t)
-                g = float(derivative(loss, w[at] @ x[k] + b, y[k]))
-                w[at] -= rate * (g * x[k] + sgd.l2 * w[at])
-                b -= rate * g
-                t += 1
-        yield pd.DataFrame({"w": [w.tolist()], "b": [b], "n": [len(x)]})
-
-    got = rows.select(*names, "slot", "label").mapInPandas(descend, "w array<double>, b double, n long").collect()
-    n = sum(r["n"] for r in got) or 1
-    return sum((np.array(r["w"]) * r["n"] for r in got), np.zeros(size)) / n, sum(r["b"] * r["n"] for r in got) / n
+def concatenated(units: DataFrame, config: Config) -> DataFrame:
+    """Adds vector: feature k of slot h at k * slots + h, null features as 0; built by the JVM's transformers."""
+    own = units.where("slot is not null")
+    names = {f: f"value{k}__" for k, f in enumerate(config.features)}
+    at = [f"at{h}__" for h in range(config.slots)]
+    own = own.withColumns({c: (F.col("slot") == h).cast("double") for h, c in enumerate(at)} | {v: F.coalesce(F.col(f).cast("double"), F.lit(0.0)) for f, v in names.items()})
+    own = VectorAssembler(inputCols=at, outputCol="at__").transform(own).drop(*at)
+    for v in names.values():
+        own = Interaction(inputCols=[v, "at__"], outputCol=f"{v}flat").transform(own)
+    own = VectorAssembler(inputCols=[f"{v}flat" for v in names.values()], outputCol="vector").transform(own)
+    return own.drop("at__", *names.values(), *[f"{v}flat" for v in names.values()])
 
 
 def balanced(labelled: DataFrame, seed: int = 13) -> DataFrame:
@@ -72,12 +42,11 @@ def baseline(kind: str, train: DataFrame, test: DataFrame, config: Config, balan
         return test.withColumn("likelihood", F.lit(float(rate))).withColumn("detected", F.lit(rate >= 0.5))
     own = balanced(train, config.seed) if balance else train
     if kind == "sgd":
-        w, b = multi_sgd(own, config)
+        w, b = fit_multi(own, config.sgd, config.features, config.slots)
         score = F.lit(float(b))
         for k, f in enumerate(config.features):
-            part = w[k * config.slots : (k + 1) * config.slots].tolist()
-            score = score + F.element_at(F.lit(part), F.col("slot").cast("int") + 1) * F.coalesce(F.col(f), F.lit(0.0))
-        return test.withColumn("likelihood", logistic(score)).withColumn("detected", F.col("likelihood") >= config.lam)
+            score = score + F.element_at(F.lit(w[k].tolist()), F.col("slot").cast("int") + 1) * F.coalesce(F.col(f), F.lit(0.0))
+        return test.withColumn("likelihood", calibrated(score, config.sgd.loss, config.sgd.calibrate)).withColumn("detected", F.col("likelihood") >= config.lam)
     size = len(config.features) * config.slots
     makers = {
         "lr": lambda: LogisticRegression(featuresCol="vector", labelCol="label", regParam=1e-4, maxIter=30),

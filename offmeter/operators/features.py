@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from offmeter.functions.geo import bearing_deg, great_circle_km, turning_angle
 from offmeter.model import DAY_S, FEATURES
-from offmeter.operators.fragment import UNIT
+from offmeter.operators.fragment import UNIT, shape
 
 
 def driving_km(units: DataFrame) -> DataFrame:
@@ -36,8 +36,8 @@ def curvature(pieces: DataFrame, angle: str = "turn") -> DataFrame:
 
     Divided by the chord it is the curvature.  angle='turn' is 0 straight on, 'interior' is 180 there.
     """
-    moved = pieces.where("mm > 0").withColumn("bearing", bearing_deg("lat0", "lon0", "lat1", "lon1"))
-    w = Window.partitionBy(*UNIT).orderBy("seq")
+    moved = shape(pieces).where("mm > 0").withColumn("bearing", bearing_deg("lat0", "lon0", "lat1", "lon1"))
+    w = Window.partitionBy(*UNIT).orderBy("seq", "pos")
     turn = turning_angle(F.col("bearing"), F.lead("bearing").over(w))
     if angle == "interior":
         turn = F.lit(180.0) - turn

@@ -40,6 +40,8 @@ def fragment(steps: DataFrame, w: float = 1.0, by: str = "distance", tail: str =
     else:
         raise ValueError("by must be distance, time or records")
     out = steps.withColumns({"at__": at, "total__": total}).withColumn("unit_seq", F.floor(F.col("at__") / size))
+    if "route" in out.columns:
+        out = _entered(out)
     if tail == "drop":
         out = out.where((F.col("unit_seq") + 1) * size <= F.col("total__"))
     elif tail != "keep":
@@ -47,6 +49,23 @@ def fragment(steps: DataFrame, w: float = 1.0, by: str = "distance", tail: str =
     return out.drop("at__", "total__")
 
 
+def _entered(steps: DataFrame) -> DataFrame:
+    """Adds roads: those of a step's route that its piece wasn't on already."""
+    own = F.transform("route", lambda x: x["edge_id"])
+    w = Window.partitionBy(*UNIT).orderBy("seq").rowsBetween(Window.unboundedPreceding, -1)
+    last = F.last(F.try_element_at("own__", F.lit(-1)), ignorenulls=True).over(w)
+    listed = steps.withColumn("own__", own).withColumn("last__", last)
+    again = F.coalesce(F.try_element_at("own__", F.lit(1)) == F.col("last__"), F.lit(False))
+    return listed.withColumn("roads", F.when(again, F.slice("own__", F.lit(2), F.size("own__"))).otherwise(F.col("own__"))).drop("own__", "last__")
+
+
+def shape(pieces: DataFrame) -> DataFrame:
+    """The straight lines driven, in order of (seq, pos): a step's own ends, or the road pieces of its route."""
+    if "route" not in pieces.columns:
+        return pieces.withColumn("pos", F.lit(0))
+    return pieces.select(*UNIT, "seq", F.posexplode("route").alias("pos", "x")).select(*UNIT, "seq", "pos", "x.mm", "x.lat0", "x.lon0", "x.lat1", "x.lon1")
+
+
 def units(pieces: DataFrame) -> DataFrame:
     """One row for each unit segment: ends, length, matched end points, and shares of occupied records."""
     last = lambda c: F.max_by(c, "seq")
@@ -55,11 +74,14 @@ def units(pieces: DataFrame) -> DataFrame:
     return pieces.groupBy(*UNIT).agg(
         F.min("t0").alias("t_from"), F.max("t1").alias("t_to"), (F.count("*") + 1).alias("n_rec"), F.sum("mm").alias("mm"),
         F.min_by("lat0", "seq").alias("lat0"), F.min_by("lon0", "seq").alias("lon0"), last("lat1").alias("lat1"), last("lon1").alias("lon1"),
-        F.count("edge_id").alias("n_edges"), share("o").alias("occupied_share"), *extra,
+        (F.sum(F.size("roads")) if "roads" in pieces.columns else F.count("edge_id")).alias("n_edges"), share("o").alias("occupied_share"), *extra,
     )
 
 
 def unit_paths(pieces: DataFrame) -> DataFrame:
     """The roads of each piece in order: pos from 1."""
+    if "roads" in pieces.columns:
+        rows = pieces.select(*UNIT, "seq", F.posexplode("roads").alias("k", "edge_id"))
+        return rows.withColumn("pos", F.row_number().over(Window.partitionBy(*UNIT).orderBy("seq", "k"))).drop("k")
     w = Window.partitionBy(*UNIT).orderBy("seq")
     return pieces.where("edge_id is not null").select(*UNIT, "seq", "edge_id").withColumn("pos", F.row_number().over(w))

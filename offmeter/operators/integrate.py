@@ -7,11 +7,10 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from offmeter.functions.geo import logistic
-from offmeter.model import Config
-from offmeter.operators.balance import assign_piles, auto_ratio, draw_rounds
+from offmeter.model import Config, SgdConfig
+from offmeter.operators.balance import assign_piles, auto_ratio, draw_rounds, group_of
 from offmeter.operators.fragment import UNIT
-from offmeter.operators.sgd import fit_aggregate, fit_grouped, to_long
+from offmeter.operators.sgd import calibrated, fit, fit_aggregate, to_long
 from offmeter.sources.tables import cut
 
 
@@ -20,19 +19,21 @@ class Weights:
     """Per feature: a weight for each slot and a bias.  Small and fixed in size whatever the data."""
 
     by_feature: dict[str, tuple[list[float], float]] = field(default_factory=dict)
+    loss: str = "log"
+    calibrate: str = "sigmoid"
 
     @classmethod
-    def collect(cls, model: DataFrame) -> dict[int, Weights]:
+    def collect(cls, model: DataFrame, config: SgdConfig = SgdConfig()) -> dict[int, Weights]:
         """By round; rounds x features x slots rows."""
         out: dict[int, dict] = {}
         for r in model.orderBy("round", "feature", "slot").collect():
             w, _ = out.setdefault(r["round"], {}).setdefault(r["feature"], ([], r["bias"]))
             w.append(r["weight"])
-        return {k: cls(v) for k, v in out.items()}
+        return {k: cls(v, config.loss, config.calibrate) for k, v in out.items()}
 
     def likelihoods(self) -> dict[str, Column]:
         """P(occupied) by each feature as a plain expression, null where the feature is."""
-        return {f: logistic(F.element_at(F.lit(w), F.col("slot").cast("int") + 1) * F.col(f) + F.lit(b)) for f, (w, b) in self.by_feature.items()}
+        return {f: calibrated(F.element_at(F.lit(w), F.col("slot").cast("int") + 1) * F.col(f) + F.lit(b), self.loss, self.calibrate) for f, (w, b) in self.by_feature.items()}
 
     def likelihood(self) -> Column:
         """Their mean over the features that a piece has."""
@@ -63,16 +64,19 @@ def train_rounds(piles: DataFrame, rounds: DataFrame, config: Config) -> DataFra
     occ = rounds.select("round", F.lit(1).alias("y"), F.col("occ_pile").cast("long").alias("p"))
     use = occ.unionByName(rounds.select("round", F.lit(0).alias("y"), F.col("vac_pile").cast("long").alias("p")))
     rows = piles.join(F.broadcast(use), (F.col("label") == F.col("y")) & (F.col("pile") == F.col("p")))
-    return fit_grouped(to_long(rows, config.features, ("round", "label")), config.sgd, config.slots)
+    return fit(to_long(rows, config.features, ("round", "label")), config.sgd, config.slots)
 
 
-def cross_validate(piles: DataFrame, rounds: DataFrame, models: dict[int, Weights], config: Config) -> DataFrame:
-    """round, tp, detected_n, precision on the rows outside each round's piles, all rounds in one pass of the data."""
+def cross_validate(piles: DataFrame, rounds: DataFrame, models: dict[int, Weights], config: Config, ratio: int = 1) -> DataFrame:
+    """round, tp, detected_n, precision on the remaining groups, all rounds in one pass of the data.
+
+    A round's own groups are its occupied pile and the whole vacant group that its vacant pile is a part of.
+    """
     drawn = {r["round"]: (r["occ_pile"], r["vac_pile"]) for r in rounds.collect()}
     sums = []
     for k, m in models.items():
         o, v = drawn[k]
-        outside = F.when(F.col("label") == 1, F.col("pile") != o).otherwise(F.col("pile") != v)
+        outside = F.when(F.col("label") == 1, F.col("pile") != o).otherwise(group_of(F.col("pile"), ratio) != v // ratio)
         hit = outside & (m.likelihood() >= config.lam)
         sums += [F.count_if(hit & (F.col("label") == 1)).alias(f"tp_{k}"), F.count_if(hit).alias(f"n_{k}")]
     row = piles.agg(*sums)
@@ -96,16 +100,16 @@ def fit_integrated(labelled: DataFrame, spark, config: Config, keys: tuple[str,
     """Models chosen by the randomised training process, and the validation table; labelled has features, slot, label."""
     ratio = auto_ratio(labelled) if config.vacant_ratio == "auto" else config.vacant_ratio
     piles = cut(assign_piles(labelled, keys, config.n_p, ratio))
-    rounds = draw_rounds(spark, config.n_p, ratio, config.seed)
-    models = Weights.collect(train_rounds(piles, rounds, config))
+    rounds = draw_rounds(spark, config.n_p, ratio, config.seed, config.rounds)
+    models = Weights.collect(train_rounds(piles, rounds, config), config.sgd)
     if not models:
         raise ValueError("no occupied or no vacant piece to learn from")
     drawn = rounds.where(F.col("round").isin(list(models)))
-    validation = cut(cross_validate(piles, drawn, models, config))
+    validation = cut(cross_validate(piles, drawn, models, config, ratio))
     return select_model(validation, models, config.final), validation
 
 
 def fit_unbalanced(labelled: DataFrame, config: Config) -> list[Weights]:
     """Without piles: one model on everything (shows the collapse to 'vacant')."""
     rows = labelled.withColumn("round", F.lit(0))
-    return list(Weights.collect(fit_aggregate(to_long(rows, config.features, ("round", "label")), config.sgd, config.slots)).values())
+    return list(Weights.collect(fit_aggregate(to_long(rows, config.features, ("round", "label")), config.sgd, config.slots), config.sgd).values())

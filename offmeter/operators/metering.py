@@ -9,9 +9,6 @@ from pyspark.sql import functions as F
 
 from offmeter.model import BROADCAST_ROWS
 
-#: traj_no = merged period x GAPS + number of the gap inside it.
-GAPS = 1000
-
 
 def order_meter(meter: DataFrame) -> DataFrame:
     """Meter rows numbered by start within each taxi."""
@@ -85,6 +82,33 @@ def locate_period_asof(trace: DataFrame, meter: DataFrame) -> DataFrame:
     return both.where("kind__ = 1").select("taxi_id", "r__.*", metered.alias("metered"), "period", "periods")
 
 
+def locate_period_days(trace: DataFrame, meter: DataFrame) -> DataFrame:
+    """The same columns as the as-of form, from windows by (taxi, day): the busiest taxi's history is never in one task.
+
+    What a day needs of the days before it is the largest meter end and the number of merged periods begun; both are carried by
+    a window over one row for each day of a taxi.
+    """
+    columns = [c for c in trace.columns if c != "taxi_id"]
+    day = lambda c: F.to_date(c)
+    starts = meter.select("taxi_id", day("st").alias("day__"), "st", "et", "meter_id")
+    days = starts.groupBy("taxi_id", "day__").agg(F.max("et").alias("most__")).unionByName(trace.select("taxi_id", day("t").alias("day__"), F.lit(None).cast("timestamp").alias("most__")).distinct())
+    days = days.groupBy("taxi_id", "day__").agg(F.max("most__").alias("most__"))
+    by_day = Window.partitionBy("taxi_id").orderBy("day__")
+    carried = days.select("taxi_id", "day__", F.max("most__").over(by_day.rowsBetween(Window.unboundedPreceding, -1)).alias("carried__"))
+    w = Window.partitionBy("taxi_id", "day__").orderBy("st", "et", "meter_id")
+    ahead = F.greatest(F.col("carried__"), F.max("et").over(w.rowsBetween(Window.unboundedPreceding, -1)))
+    begun = starts.join(carried, ["taxi_id", "day__"]).withColumn("fresh__", (ahead.isNull() | (F.col("st") > ahead)).cast("long"))
+    counts = carried.join(begun.groupBy("taxi_id", "day__").agg(F.sum("fresh__").alias("n__")), ["taxi_id", "day__"], "left")
+    before = F.coalesce(F.sum("n__").over(by_day.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    state = counts.select("taxi_id", "day__", "carried__", before.alias("before__"), F.coalesce(F.sum("n__").over(Window.partitionBy("taxi_id")), F.lit(0)).alias("periods"))
+    records = trace.select("taxi_id", day("t").alias("day__"), F.col("t").alias("at__"), F.lit(1).alias("kind__"), F.lit(None).cast("timestamp").alias("et__"), F.struct(*columns).alias("r__"), F.col("rec_id").alias("tie__"), F.lit(0).cast("long").alias("fresh__"))
+    marks = begun.select("taxi_id", "day__", F.col("st").alias("at__"), F.lit(0).alias("kind__"), F.col("et").alias("et__"), F.lit(None).cast(records.schema["r__"].dataType).alias("r__"), F.col("meter_id").alias("tie__"), "fresh__")
+    so_far = Window.partitionBy("taxi_id", "day__").orderBy("at__", "kind__", "tie__").rowsBetween(Window.unboundedPreceding, 0)
+    both = records.unionByName(marks).withColumns({"reach__": F.max("et__").over(so_far), "own__": F.sum("fresh__").over(so_far)}).where("kind__ = 1").join(state, ["taxi_id", "day__"])
+    metered = F.coalesce(F.col("at__") <= F.greatest("reach__", "carried__"), F.lit(False))
+    return both.select("taxi_id", "r__.*", metered.alias("metered"), (F.col("before__") + F.col("own__")).alias("period"), "periods")
+
+
 def locate_period_bucket(trace: DataFrame, meter: DataFrame, bucket_s: int = 3600) -> DataFrame:
     """Adds metered and period by an equi join on taxi and time bucket: no taxi's history meets in one place."""
     m = merge_meter_intervals(meter)
@@ -118,28 +142,32 @@ def gather_stats(trace: DataFrame, meter: DataFrame) -> Stats:
 
 
 def plan_locate(stats: Stats, hot: float = 0.05):
-    """The plan for these sizes: interval arrays while they can be broadcast, time buckets when one taxi is hot, else as-of."""
+    """The plan for these sizes: interval arrays while they can be broadcast, windows by day when one taxi is hot, else as-of."""
     if stats.meter_rows <= BROADCAST_ROWS // 50:
         return locate_period_array
-    return locate_period_bucket if stats.largest_share > hot else locate_period_asof
+    return locate_period_days if stats.largest_share > hot else locate_period_asof
 
 
 def _numbered(located: DataFrame, max_gap_s: int | None) -> DataFrame:
-    """Adds traj_no and seq; located has one kind of record."""
+    """Adds traj_no and seq; located has one kind of record.
+
+    A trajectory begins with a taxi's first record, with another period, or after a silence longer than max_gap_s; traj_no
+    counts them by taxi from 1.
+    """
     w = Window.partitionBy("taxi_id").orderBy("t", "rec_id")
-    span = Window.partitionBy("taxi_id", "period").orderBy("t", "rec_id")
-    if max_gap_s is None:
-        gap = F.lit(0).cast("long")
-    else:
-        located = located.withColumn("jump", F.coalesce((F.unix_micros("t") - F.unix_micros(F.lag("t").over(w)) > max_gap_s * 1_000_000) & (F.lag("period").over(w) == F.col("period")), F.lit(False)).cast("long"))
-        gap = F.sum("jump").over(span.rowsBetween(Window.unboundedPreceding, 0))
-    numbered = located.withColumn("traj_no", F.col("period") * GAPS + gap).drop("jump")
-    return numbered.withColumn("seq", F.row_number().over(Window.partitionBy("taxi_id", "traj_no").orderBy("t", "rec_id"))).drop("period", "periods", "metered")
-
-
-def unmetered_trajectories(trace: DataFrame, meter: DataFrame, edges: str = "drop", max_gap_s: int | None = None) -> DataFrame:
-    """Records without a meter as (taxi_id, traj_no, seq); with edges='drop' only those between two metered periods."""
-    left = locate_period_asof(trace, meter).where("not metered")
+    fresh = F.lag("period").over(w).isNull() | (F.lag("period").over(w) != F.col("period"))
+    if max_gap_s is not None:
+        fresh = fresh | (F.unix_micros("t") - F.unix_micros(F.lag("t").over(w)) > max_gap_s * 1_000_000)
+    numbered = located.withColumn("fresh", fresh.cast("long")).withColumn("traj_no", F.sum("fresh").over(w.rowsBetween(Window.unboundedPreceding, 0)))
+    return numbered.withColumn("seq", F.row_number().over(Window.partitionBy("taxi_id", "traj_no").orderBy("t", "rec_id"))).drop("fresh", "period", "periods", "metered")
+
+
+def unmetered_trajectories(trace: DataFrame, meter: DataFrame, edges: str = "drop", max_gap_s: int | None = None, locate=locate_period_asof) -> DataFrame:
+    """Records without a meter as (taxi_id, traj_no, seq); with edges='drop' only those between two metered periods.
+
+    locate is any form that gives period and periods: as-of, or by days for hot taxis.
+    """
+    left = locate(trace, meter).where("not metered")
     if edges == "drop":
         left = left.where("period > 0 and period < periods")
     return _numbered(left, max_gap_s)

@@ -1,4 +1,4 @@
-"""The whole method: fit on a labelled stretch, score pieces, construct rides."""
+"""The whole method: match to a road network, fit on a labelled stretch, score pieces, construct rides."""
 
 from __future__ import annotations
 
@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from offmeter.model import Config
 from offmeter.operators import construct, features, fragment, integrate, labels, mapmatch, metering
 from offmeter.operators.fragment import UNIT
+from offmeter.operators.mapmatch import Network
 from offmeter.sources.tables import cut
 
 
@@ -21,10 +22,23 @@ class Pieces:
     pairs: DataFrame
 
 
-def pieces_of(trace: DataFrame, meter: DataFrame, config: Config) -> Pieces:
-    """Unmetered pieces with their spatial-temporal features, snapped to the grid network; one exchange by taxi."""
-    trajectories = metering.unmetered_trajectories(trace, meter, config.edges, config.max_gap_s)
-    steps = fragment.fragment(fragment.legs(mapmatch.match_snap(trajectories)), config.w)
+def steps_of(trajectories: DataFrame, config: Config, network: Network | None = None) -> DataFrame:
+    """Trajectories matched to the network and cut into pieces: one row for each step between records.
+
+    config.match is 'hmm' or 'nearest', whose steps follow the roads, or 'snap' for the drive carrier on its grid.
+    """
+    if config.match == "snap":
+        steps = fragment.legs(mapmatch.match_snap(trajectories))
+    elif network is None:
+        raise ValueError("matching by hmm or nearest needs a network")
+    else:
+        steps = mapmatch.steps_on(trajectories, network, config.match, config.matching)
+    return fragment.fragment(steps, config.w)
+
+
+def pieces_of(trace: DataFrame, meter: DataFrame, config: Config, network: Network | None = None, locate=metering.locate_period_asof) -> Pieces:
+    """Unmetered pieces with their spatial-temporal features; the steps are materialised once."""
+    steps = cut(steps_of(metering.unmetered_trajectories(trace, meter, config.edges, config.max_gap_s, locate), config, network))
     units = features.spatial_temporal(steps, fragment.units(steps), config.delta_s)
     return Pieces(units, features.follower_pairs(fragment.unit_paths(steps)))
 
@@ -53,20 +67,17 @@ class Fitted:
         return construct.construct_rides(self.score(pieces), c.eps, c.gamma, **options)
 
 
-#: Speed and curvature have heavy tails (pieces of a second, chords of a metre): quartiles scale them, and the rest is cut.
-CLIP = 3.0
-
-
-def robust_stats(rows: DataFrame, names: list[str]) -> dict[str, tuple[float, float]]:
-    """Median and spread (quartile range over 1.349) of each feature from one aggregate."""
+def robust_stats(rows: DataFrame, names: list[str], scaling: str = "robust") -> dict[str, tuple[float, float]]:
+    """What a feature is lowered and divided by, from one aggregate: 'robust' (the median, and the quartile range over 1.349) or 'spread' (0 and that)."""
+    if scaling not in ("spread", "robust"):
+        raise ValueError("scaling must be spread or robust")
     row = rows.agg(F.count("*").alias("rows"), *[F.percentile_approx(f, [0.25, 0.5, 0.75], 10_000).alias(f) for f in names]).first()
-    return {f: (float(q[1]), float(q[2] - q[0]) / 1.349 or 1.0) if (q := row[f]) else (0.0, 1.0) for f in names}
+    return {f: (float(q[1]) if scaling == "robust" else 0.0, float(q[2] - q[0]) / 1.349 or 1.0) if (q := row[f]) else (0.0, 1.0) for f in names}
 
 
 def _scaled(units: DataFrame, stats: dict[str, tuple[float, float]]) -> DataFrame:
-    """Standardised features, cut at CLIP deviations; null stays null."""
-    z = {f: (F.col(f) - F.lit(a)) / F.lit(b) for f, (a, b) in stats.items()}
-    return units.withColumns({f: F.when(F.col(f).isNotNull(), F.greatest(F.lit(-CLIP), F.least(F.lit(CLIP), x))) for f, x in z.items()})
+    """Features less the first, over the second; null stays null."""
+    return units.withColumns({f: (F.col(f) - F.lit(a)) / F.lit(b) for f, (a, b) in stats.items()})
 
 
 def _inputs(units: DataFrame, frequency: DataFrame, stats: dict, config: Config) -> DataFrame:
@@ -95,16 +106,17 @@ class OffMeterDetector:
         table = cut(features.transition_frequency_by_label(pairs, labelled))
         frequency = cut(features.cheating_frequency(labelled))
         base = [f for f in c.features if f != "frequency"]
-        stats = robust_stats(labelled, base)
+        stats = robust_stats(labelled, base, c.scaling)
         models, validation = integrate.fit_integrated(_inputs(labelled, frequency, stats, c), labelled.sparkSession, c)
         return Fitted(c, models, frequency, table, stats, validation)
 
-    def fit(self, trace: DataFrame, meter: DataFrame) -> Fitted:
-        pieces = pieces_of(trace, meter, self.config)
+    def fit(self, trace: DataFrame, meter: DataFrame, network: Network | None = None) -> Fitted:
+        """Learn from a trace, its meters and the road network (none is needed to snap the drive carrier)."""
+        pieces = pieces_of(trace, meter, self.config, network)
         return self.fit_units(cut(self.training_units(pieces, trace, meter)), pieces.pairs)
 
     def with_config(self, **changes) -> OffMeterDetector:
         return OffMeterDetector(replace(self.config, **changes))
 
 
-__all__ = ["Fitted", "OffMeterDetector", "Pieces", "UNIT", "pieces_of"]
+__all__ = ["Fitted", "Network", "OffMeterDetector", "Pieces", "UNIT", "pieces_of", "steps_of"]

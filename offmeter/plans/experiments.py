@@ -8,12 +8,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from offmeter.model import Config
-from offmeter.operators import baselines, construct, features, integrate, labels, metrics, sgd
+from offmeter.operators import baselines, construct, features, integrate, labels, metrics
 from offmeter.plans.detector import Fitted, OffMeterDetector, Pieces, _inputs, pieces_of, robust_stats
-from offmeter.sources import carriers
+from offmeter.sources import carriers, network
 from offmeter.sources.tables import cut
 
 DELTAS_MIN = (15, 30, 60, 120, 240)
+#: The drive carrier runs on its grid without noise across roads, where snapping and hidden-path matching agree.
+GRID = Config(match="snap")
 
 
 class Workload:
@@ -41,11 +43,11 @@ class Workload:
         return fitted.score(Pieces(self.at(fitted.config)[1], self.pairs))
 
 
-def fitted(spark: SparkSession, sf_dir: str, config: Config = Config()) -> Fitted:
+def fitted(spark: SparkSession, sf_dir: str, config: Config = GRID) -> Fitted:
     return Workload(spark, sf_dir, config).fit(config)
 
 
-def scored_test(spark: SparkSession, sf_dir: str, config: Config = Config()) -> DataFrame:
+def scored_test(spark: SparkSession, sf_dir: str, config: Config = GRID) -> DataFrame:
     w = Workload(spark, sf_dir, config)
     return w.score(w.fit(config))
 
@@ -56,7 +58,7 @@ def measured(spark: SparkSession, sf_dir: str, config: Config) -> DataFrame:
 
 def unbalanced(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Raw features without piles: how far one model on all pieces collapses to vacant."""
-    config = Config(transformed=False)
+    config = replace(GRID, transformed=False)
     w = Workload(spark, sf_dir, config)
     stats = robust_stats(w.train, list(config.features))
     train, test = (_inputs(x, w.train.select("taxi_id"), stats, config) for x in (w.train, w.test))
@@ -73,7 +75,7 @@ def _baseline(w: Workload, kind: str, config: Config, balance: bool) -> DataFram
 
 
 def baseline_measures(spark: SparkSession, sf_dir: str, kind: str, balance: bool = True) -> DataFrame:
-    config = Config()
+    config = GRID
     return metrics.confusion(_baseline(Workload(spark, sf_dir, config), kind, config, balance))
 
 
@@ -94,9 +96,9 @@ def _union(parts: list[DataFrame]) -> DataFrame:
 
 def ppv_by_delta(spark: SparkSession, sf_dir: str, deltas=DELTAS_MIN, kinds=("lr", "sgd", "dt", "mlp")) -> DataFrame:
     """Precision of the integrated predictor and the baselines for each time step."""
-    w, parts = Workload(spark, sf_dir, Config()), []
+    w, parts = Workload(spark, sf_dir, GRID), []
     for minutes in deltas:
-        config = Config(delta_s=60 * minutes)
+        config = replace(GRID, delta_s=60 * minutes)
         parts.append(_row(metrics.confusion(w.score(w.fit(config))), delta_min=minutes, model="integrated"))
         parts += [_row(metrics.confusion(_baseline(w, k, config, True)), delta_min=minutes, model=k) for k in kinds]
     return _union(parts)
@@ -106,37 +108,72 @@ ABLATION = [*[(f, (f,), False) for f in ("speed", "arc_chord", "curvature")], ("
 
 
 def ppv_by_features(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Precision of each feature raw and weighted, of all together, and of cheating frequency alone."""
-    w = Workload(spark, sf_dir, Config())
-    return _union([_row(metrics.confusion(w.score(w.fit(Config(features=f, transformed=t)))), features=name, transformed=t) for name, f, t in ABLATION])
+    """Precision of each feature raw and weighted, of all together, and of cheating frequency alone.
 
+    Weighted features in two forms: centred ones times the frequency ('robust'), and raw ones over a constant times it ('spread').
+    """
+    w = Workload(spark, sf_dir, GRID)
+    settings = [(*x, "robust") for x in ABLATION] + [(*x, "spread") for x in ABLATION if x[2]]
+    return _union([_row(metrics.confusion(w.score(w.fit(replace(GRID, features=f, transformed=t, scaling=how)))), features=name, transformed=t, scaling=how) for name, f, t, how in settings])
 
-def ccdf_fitted(spark: SparkSession, sf_dir: str, eps=(0.005, 0.05, 0.2, 0.5)) -> DataFrame:
-    """Recall curves of rides built from the fitted predictor."""
-    w = Workload(spark, sf_dir, Config(features=("speed",)))
+
+def ccdf_fitted(spark: SparkSession, sf_dir: str, eps=(0.005, 0.01, 0.05, 0.1, 0.2, 0.3, 0.4, 0.5), gammas=(2, 5, 10, 20)) -> DataFrame:
+    """Recall curves of rides built from the fitted predictor on all features, over the confidence threshold and over the run length."""
+    w = Workload(spark, sf_dir, GRID)
     scored = cut(w.score(w.fit(w.config)))
     runs = metrics.truth_runs(scored)
-    return _union([metrics.recall_ccdf(metrics.ride_recall(construct.construct_rides(scored, e, 1), runs)).select(F.lit(e).alias("eps"), "x", "share") for e in eps])
+    curve = lambda e, g: metrics.recall_ccdf(metrics.ride_recall(construct.construct_rides(scored, e, g), runs)).select(F.lit(float(e)).alias("eps"), F.lit(float(g)).alias("gamma"), "x", "share")
+    return _union([*[curve(e, 1) for e in eps], *[curve(0.5, g) for g in gammas]])
+
+
+def share_over_fitted(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rides of the fitted predictor, and the share of them with a recall over 0.75."""
+    w = Workload(spark, sf_dir, GRID)
+    scored = cut(w.score(w.fit(w.config)))
+    return metrics.share_over(metrics.ride_recall(construct.construct_rides(scored, w.config.eps, w.config.gamma), metrics.truth_runs(scored)))
 
 
 def parameter_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Precision and recall as the threshold, the number of piles and the piece length change, one at a time."""
-    base = Config(features=("speed",))
-    w = Workload(spark, sf_dir, base)
-    parts = [_row(metrics.confusion(w.score(w.fit(c))), parameter=name, value=float(v)) for name, v, c in [*[("lambda", x, replace(base, lam=x)) for x in (0.3, 0.5, 0.7)], *[("n_p", x, replace(base, n_p=x)) for x in (5, 10, 20)]]]
+    """Precision and recall as the threshold, the number of piles and the piece length change, one at a time, with all features."""
+    w = Workload(spark, sf_dir, GRID)
+    fitted_ = w.fit(GRID)
+    parts = [_row(metrics.confusion(w.score(replace(fitted_, config=replace(GRID, lam=x)))), parameter="lambda", value=float(x)) for x in (0.3, 0.5, 0.7)]
+    parts += [_row(metrics.confusion(w.score(w.fit(replace(GRID, n_p=x)))), parameter="n_p", value=float(x)) for x in (5, 10, 20)]
     for length in (0.5, 2.0):
-        c = replace(base, w=length)
+        c = replace(GRID, w=length)
         other = Workload(spark, sf_dir, c)
         parts.append(_row(metrics.confusion(other.score(other.fit(c))), parameter="w", value=length))
     return _union(parts)
 
 
+def losses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Precision and recall by loss and calibration, and with features that are not centred."""
+    w = Workload(spark, sf_dir, GRID)
+    settings = [(loss, how, replace(GRID, sgd=replace(GRID.sgd, loss=loss, calibrate=how))) for loss, how in (("log", "sigmoid"), ("hinge", "sigmoid"), ("hinge", "minmax"), ("modified_huber", "minmax"))]
+    settings.append(("log", "spread", replace(GRID, scaling="spread")))
+    return _union([_row(metrics.confusion(w.score(w.fit(c))), loss=loss, form=how) for loss, how, c in settings])
+
+
+def every_pair(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Exhaustive validation: all pairs of two occupied and two times two vacant piles are trained and validated."""
+    config = replace(GRID, n_p=2, vacant_ratio=2, rounds="all")
+    return fitted(spark, sf_dir, config).validation
+
+
+def network_rides(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The whole method on the network that is no grid: records with gaps between, hidden-path matching, connected paths, rides."""
+    roads, config = network.bent(spark), Config()
+    trace, meter = network.bent_records(spark, sf_dir), carriers.drive_meter(spark, sf_dir)
+    pieces = pieces_of(trace, meter, config, roads)
+    pieces = Pieces(cut(pieces.units), cut(pieces.pairs))
+    detector = OffMeterDetector(config)
+    fitted_ = detector.fit_units(cut(detector.training_units(pieces, trace, meter)), pieces.pairs)
+    return fitted_.rides(pieces).select("taxi_id", "traj_no", "ride_id", "unit_from", "unit_to", "n_units", "mm")
+
+
 def balanced_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The randomised training process away from taxis: a skewed label of documents from three numbers of their texts."""
     config = Config(features=("chars", "words", "lines"), transformed=False)
     d = carriers.labelled_documents(spark, sf_dir).withColumnRenamed("y", "label")
     d = cut(features.scale(d, features=config.features))
     return integrate.fit_integrated(d, spark, config, ("doc_id",))[1]
-
-
-__all__ = ["Workload", "sgd"]

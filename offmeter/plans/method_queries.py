@@ -13,8 +13,8 @@ from offmeter.model import Config
 from offmeter.operators import balance, construct, features, fragment, integrate, labels, mapmatch, metering, metrics, sgd
 from offmeter.operators.fragment import UNIT
 from offmeter.plans import experiments
-from offmeter.plans.oracle import build, out, recalls, rides, extended
-from offmeter.sources import carriers
+from offmeter.plans.oracle import CHORD, build, extended, out, recalls, rides
+from offmeter.sources import carriers, network
 from offmeter.sources.tables import cut
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -69,7 +69,7 @@ query("meter_periods_drop", out("taxi_id i, period i, metered i, t_from t, t_to
 query("meter_periods_keep", out("taxi_id i, period i, metered i, t_from t, t_to t", f"({_INSIDE} union all select taxi_id, 0, 0, null, min(st) from c1_merged group by taxi_id)"))(lambda s, d: metering.periods(carriers.interval_meter(s, d), "keep"))
 
 _FLAG = "select r.taxi_id, r.rec_id, cast(exists (select 1 from c1_meter m where m.taxi_id = r.taxi_id and r.t between m.st and m.et) as bigint) as metered from c1_trace r"
-for _name, _f in {"exists": metering.flag_metered_exists, "range": metering.locate_period_range, "asof": metering.locate_period_asof, "bucket": metering.locate_period_bucket, "array": metering.locate_period_array}.items():
+for _name, _f in {"exists": metering.flag_metered_exists, "range": metering.locate_period_range, "asof": metering.locate_period_asof, "days": metering.locate_period_days, "bucket": metering.locate_period_bucket, "array": metering.locate_period_array}.items():
     query(f"metered_{_name}", _FLAG)(lambda s, d, f=_f: f(*_c1(s, d)).select("taxi_id", "rec_id", "metered"))
     query(f"metered_{_name}_c2", out("taxi_id i, rec_id i, metered b", "c2_loc"))(lambda s, d, f=_f: f(*_c2(s, d)).select("taxi_id", "rec_id", "metered"))
 query("metered_planned", _FLAG)(lambda s, d: (lambda t, m: metering.plan_locate(metering.gather_stats(t, m))(t, m))(*_c1(s, d)).select("taxi_id", "rec_id", "metered"))
@@ -82,6 +82,7 @@ _pick = ("taxi_id", "traj_no", "seq", "rec_id", "t", "occupied")
 _traj = lambda s, d: metering.unmetered_trajectories(*_c2(s, d), "keep", 1800)
 query("unmetered_traj", out(_TRAJ, "traj_drop"))(lambda s, d: metering.unmetered_trajectories(*_c2(s, d)).select(*_pick))
 query("unmetered_traj_gap", out(_TRAJ, "traj"))(lambda s, d: _traj(s, d).select(*_pick))
+query("unmetered_traj_days", out(_TRAJ, "traj"))(lambda s, d: metering.unmetered_trajectories(*_c2(s, d), "keep", 1800, metering.locate_period_days).select(*_pick))
 query("metered_traj", out(_TRAJ, "traj_met"))(lambda s, d: metering.metered_trajectories(*_c2(s, d)).select(*_pick))
 query("fraud_traj_flag", "select taxi_id, traj_no, count(*) as n, cast(bool_and(occupied) as bigint) as fraud from traj group by taxi_id, traj_no")(lambda s, d: metering.is_fraud_trajectory(_traj(s, d)))
 _RUNS = "(select taxi_id, traj_no, min(seq) as seq_from, max(seq) as seq_to, count(*) as n, min(t) as t_from, max(t) as t_to from (select *, sum((not occupied)::int) over (partition by taxi_id, traj_no order by seq rows unbounded preceding) as island from {}) where occupied group by taxi_id, traj_no, island having count(*) >= 2)"
@@ -94,20 +95,32 @@ query("sub_traj", out(_TRAJ, "traj", "where seq between 2 and 5"))(lambda s, d:
 # Map matching.
 _CAND = """(select * from (select *, row_number() over (partition by taxi_id, traj_no, seq order by round(dist_km, 9), edge_id) as rank from (select *, {dist} as dist_km from (
   select p.*, edge_id, a_lat + share * (b_lat - a_lat) as plat, a_lon + share * (b_lon - a_lon) as plon from (select p.*, e.*, greatest(0.0, least(1.0, (((p.lon - a_lon) * cos(radians(a_lat))) * ((b_lon - a_lon) * cos(radians(a_lat))) + (p.lat - a_lat) * (b_lat - a_lat))
-  / (pow((b_lon - a_lon) * cos(radians(a_lat)), 2) + pow(b_lat - a_lat, 2)))) as share from pts p join edges e on abs(p.lat - (a_lat + b_lat) / 2) < 0.006 and abs(p.lon - (a_lon + b_lon) / 2) < 0.006) p)) where dist_km <= 0.15) where rank <= 4)"""
+  / (pow((b_lon - a_lon) * cos(radians(a_lat)), 2) + pow(b_lat - a_lat, 2)))) as share from pts p join edges e on abs(p.lat - (a_lat + b_lat) / 2) < 0.006 and abs(p.lon - (a_lon + b_lon) / 2) < 0.006) p)) where dist_km <= 0.15) where rank <= 8)"""
 _DIST = "(12742.0176 * asin(least(1.0, sqrt(pow(sin(radians(plat - lat) / 2), 2) + cos(radians(lat)) * cos(radians(plat)) * pow(sin(radians(plon - lon) / 2), 2)))))"
 _CANDS = _CAND.format(dist=_DIST).replace("pts", "(select taxi_id, traj_no, seq, lat, lon from traj)")
 _MATCH = "taxi_id i, traj_no i, seq i, edge_id i, dist_km d, rank i"
 query("match_candidates", out(_MATCH, _CANDS))(lambda s, d: mapmatch.candidates(_traj(s, d), carriers.grid_network(s)).select("taxi_id", "traj_no", "seq", "edge_id", "dist_km", "rank"))
-query("match_nearest", out(_MATCH.removesuffix(", rank i"), _CANDS, "where rank = 1"))(lambda s, d: mapmatch.match(_traj(s, d), carriers.grid_network(s), "nearest").select("taxi_id", "traj_no", "seq", "edge_id", "dist_km"))
-query("match_snap", "select taxi_id, traj_no, seq, cast(round((lat - 30) / 0.003) as bigint) * 10 + cast(round((lon - 10) / 0.003) as bigint) as node from traj")(lambda s, d: mapmatch.match(_traj(s, d), carriers.grid_network(s), "snap").select("taxi_id", "traj_no", "seq", "node"))
+query("match_nearest", out(_MATCH.removesuffix(", rank i"), _CANDS, "where rank = 1"))(lambda s, d: mapmatch.match(_traj(s, d), network.grid(s), "nearest").select("taxi_id", "traj_no", "seq", "edge_id", "dist_km"))
+query("match_snap", "select taxi_id, traj_no, seq, cast(round((lat - 30) / 0.003) as bigint) * 10 + cast(round((lon - 10) / 0.003) as bigint) as node from traj")(lambda s, d: mapmatch.match(_traj(s, d), None, "snap").select("taxi_id", "traj_no", "seq", "node"))
 query("bounded_paths", build("select * from edges").rsplit("\n", 1)[0].replace("with ", "with recursive ", 1) + ", w(src, dst, km) as (select node_id, node_id, 0.0::double from nodes union all select w.src, e.dst, w.km + e.len_km from w join edges e on w.dst = e.src where w.km + e.len_km <= 1.0) select src, dst, round(min(km), 6) as km from w group by src, dst")(lambda s, d: mapmatch.bounded_paths(carriers.grid_network(s), 1.0).select("src", "dst", "km"))
-query("match_hmm")(lambda s, d: mapmatch.match(_traj(s, d), carriers.grid_network(s), "hmm"))
-query("match_path")(lambda s, d: (lambda e: mapmatch.connect_path(mapmatch.match(_traj(s, d), e, "hmm"), e, mapmatch.bounded_paths(e, 1.0)))(carriers.grid_network(s)))
+query("match_hmm")(lambda s, d: mapmatch.match(_traj(s, d), network.grid(s)))
+_bent = lambda s, d: metering.unmetered_trajectories(network.bent_records(s, d), carriers.drive_meter(s, d), "keep", 1800)
+query("net_edges", out("edge_id i, src i, dst i, len_km d", "bent_edges"))(lambda s, d: network.bent(s).edges.select("edge_id", "src", "dst", "len_km"))
+query("net_match_hmm")(lambda s, d: mapmatch.match(_bent(s, d), network.bent(s)))
+query("net_steps_hmm")(lambda s, d: mapmatch.steps_on(_bent(s, d), network.bent(s)).select("taxi_id", "traj_no", "seq", "t0", "t1", "mm", F.transform("route", lambda x: x["edge_id"]).alias("roads")))
+query("net_steps", "select taxi_id, traj_no, seq, epoch_us(t0) as t0, epoch_us(t1) as t1, mm, array_to_string(own, ',') as roads from bent_legs")(lambda s, d: mapmatch.steps_on(_bent(s, d), network.bent(s), "nearest").select("taxi_id", "traj_no", "seq", "t0", "t1", "mm", F.concat_ws(",", F.transform("route", lambda x: x["edge_id"].cast("string"))).alias("roads")))
+_bent_steps = lambda s, d, how="nearest": fragment.fragment(mapmatch.steps_on(_bent(s, d), network.bent(s), how))
+query("net_unit_paths", "select taxi_id, traj_no, unit_seq, pos, edge_id from bent_roads")(lambda s, d: fragment.unit_paths(_bent_steps(s, d)).drop("seq"))
+query("net_units", f"""select taxi_id, traj_no, unit_seq, epoch_us(t_from) as t_from, epoch_us(t_to) as t_to, n_rec, mm, coalesce(n, 0) as n_edges, round(case when t_to > t_from then mm / 1e6 / ((epoch_us(t_to) - epoch_us(t_from)) / 1e6 / 3600) end, 6) as speed, round(case when {CHORD} > 1e-9 then greatest(1.0, mm / 1e6 / {CHORD}) end, 6) as arc_chord
+  from bent_units left join (select taxi_id, traj_no, unit_seq, count(*) as n from bent_roads group by all) using (taxi_id, traj_no, unit_seq)""")(lambda s, d: (lambda x: features.spatial_temporal(x, fragment.units(x)))(_bent_steps(s, d)).select(*UNIT, "t_from", "t_to", "n_rec", "mm", "n_edges", "speed", "arc_chord"))
+query("net_transition_freq", "select edge, follower, n, round(n / sum(n) over (partition by edge), 6) as fr from (select edge, follower, count(*) as n from (select edge_id as edge, lead(edge_id) over (partition by taxi_id, traj_no, unit_seq order by pos) as follower from bent_roads) where follower is not null group by all)")(lambda s, d: features.transition_frequency(features.follower_pairs(fragment.unit_paths(_bent_steps(s, d)))))
+query("net_rides")(experiments.network_rides)
 
 # Fragments and features.
 _legs = lambda s, d: fragment.legs(mapmatch.match_snap(_traj(s, d)))
 _steps = lambda s, d: fragment.fragment(_legs(s, d))
+_STEP = ("taxi_id", "traj_no", "unit_seq", "seq", "t0", "t1", "lat0", "lon0", "lat1", "lon1", "node0", "node1", "o0", "o1", "truth0", "truth1", "mm", "edge_id")
+_kept = lambda s, d: cut(_steps(s, d).select(*_STEP))  # noqa: E731  (what several passes read is materialised once)
 _UNIT = "taxi_id i, traj_no i, unit_seq i, t_from t, t_to t, n_rec i, mm i, n_edges i, occupied_share d"
 _unit = ("taxi_id", "traj_no", "unit_seq", "t_from", "t_to", "n_rec", "mm", "n_edges", "occupied_share")
 query("units_distance", out(_UNIT, "units"))(lambda s, d: fragment.units(_steps(s, d)).select(*_unit))
@@ -117,17 +130,17 @@ query("units_tail_dropped", out(_UNIT, "u2", "").replace("from u2", "from units
 query("unit_paths", "select taxi_id, traj_no, unit_seq, row_number() over (partition by taxi_id, traj_no, unit_seq order by seq) as pos, edge_id from steps where edge_id is not null")(lambda s, d: fragment.unit_paths(_steps(s, d)).drop("seq"))
 
 
-def _units(spark, sf_dir, angle="turn"):
-    steps = _steps(spark, sf_dir)
+def _units(spark, sf_dir, angle="turn", steps=None):
+    steps = _steps(spark, sf_dir) if steps is None else steps
     return features.spatial_temporal(steps, fragment.units(steps), angle=angle)
 
 
-def _labelled(spark, sf_dir):
-    return labels.label_units(_units(spark, sf_dir)).withColumn("truth", F.col("truth_share") >= 0.5)
+def _labelled(spark, sf_dir, steps=None):
+    return labels.label_units(_units(spark, sf_dir, steps=steps)).withColumn("truth", F.col("truth_share") >= 0.5)
 
 
-def _pairs(spark, sf_dir):
-    return features.follower_pairs(fragment.unit_paths(_steps(spark, sf_dir)))
+def _pairs(spark, sf_dir, steps=None):
+    return features.follower_pairs(fragment.unit_paths(_steps(spark, sf_dir) if steps is None else steps))
 
 
 _KEY = "taxi_id i, traj_no i, unit_seq i"
@@ -139,22 +152,28 @@ query("feat_flat", "select h as slot, count(*) as n, round(sum(case when h = slo
 )
 query("followers", "select distinct edge, follower from pairs")(lambda s, d: features.followers(fragment.unit_paths(_steps(s, d))))
 query("transition_freq", out("edge i, follower i, n i, fr d", "freq"))(lambda s, d: features.transition_frequency(_pairs(s, d)))
-query("transition_freq_by_label", out("label i, edge i, follower i, n i, fr d", "freq_label"))(lambda s, d: features.transition_frequency_by_label(_pairs(s, d), _labelled(s, d)))
+query("transition_freq_by_label", out("label i, edge i, follower i, n i, fr d", "freq_label"))(lambda s, d: (lambda x: features.transition_frequency_by_label(_pairs(s, d, x), _labelled(s, d, x)))(_kept(s, d)))
 
 
-def _scored(spark, sf_dir, denominator="edges"):
-    pairs, units = _pairs(spark, sf_dir), _labelled(spark, sf_dir)
+def _scored(spark, sf_dir, denominator="edges", steps=None):
+    steps = _kept(spark, sf_dir) if steps is None else steps
+    pairs, units = _pairs(spark, sf_dir, steps), cut(_labelled(spark, sf_dir, steps))
     return features.segment_transition(units, pairs, features.transition_frequency_by_label(pairs, units), denominator)
 
 
+def _feature_table(spark, sf_dir):
+    scored = _scored(spark, sf_dir)
+    return scored.join(features.cheating_frequency(scored).select("taxi_id", "frequency"), "taxi_id", "left").select(*UNIT, "slot", "speed", "arc_chord", "curvature", "frequency", "fr_o", "fr_v", "label")
+
+
 query("unit_transition", out(f"{_KEY}, fr_o d, fr_v d", "scores"))(lambda s, d: _scored(s, d).select(*UNIT, "fr_o", "fr_v"))
 query("unit_transition_by_pairs", f"select {_KEY.replace(' i', '')}, round(fr_o_pairs, 6) as fr_o from scores")(lambda s, d: _scored(s, d, "transitions").select(*UNIT, "fr_o"))
 query("cheating_freq", out("taxi_id i, n_occupied i, n_vacant i, frequency d", "cheat"))(lambda s, d: features.cheating_frequency(_labelled(s, d)))
 query("cheating_share", "select taxi_id, n_occupied, n_vacant, round((n_occupied + 1.0) / (n_occupied + n_vacant + 1.0), 6)::double as frequency from cheat")(lambda s, d: features.cheating_frequency(_labelled(s, d), 1.0, "share"))
 _TRANSFORMED = ", ".join(f"round({f} * coalesce(frequency, 0.0), 6) as {f}" for f in ("speed", "arc_chord", "curvature"))
-query("feat_transformed", f"select taxi_id, traj_no, unit_seq, {_TRANSFORMED} from feats left join cheat using (taxi_id)")(lambda s, d: features.transform_features(_units(s, d), features.cheating_frequency(_labelled(s, d))).select(*UNIT, "speed", "arc_chord", "curvature"))
+query("feat_transformed", f"select taxi_id, traj_no, unit_seq, {_TRANSFORMED} from feats left join cheat using (taxi_id)")(lambda s, d: (lambda u: features.transform_features(u, features.cheating_frequency(u)))(cut(_labelled(s, d))).select(*UNIT, "speed", "arc_chord", "curvature"))
 query("feat_scaled", "select taxi_id, traj_no, unit_seq, round((speed - (select avg(speed) from feats)) / (select stddev_pop(speed) from feats), 6) as speed from feats")(lambda s, d: features.scale(_units(s, d)).select(*UNIT, "speed"))
-query("feature_table", out(f"{_KEY}, slot i, speed d, arc_chord d, curvature d, frequency d, fr_o d, fr_v d, label i", "scores left join cheat using (taxi_id)"))(lambda s, d: _scored(s, d).join(features.cheating_frequency(_labelled(s, d)).select("taxi_id", "frequency"), "taxi_id", "left").select(*UNIT, "slot", "speed", "arc_chord", "curvature", "frequency", "fr_o", "fr_v", "label"))
+query("feature_table", out(f"{_KEY}, slot i, speed d, arc_chord d, curvature d, frequency d, fr_o d, fr_v d, label i", "scores left join cheat using (taxi_id)"))(_feature_table)
 
 # Labels, days, piles.
 query("reliability", out("taxi_id i, n_metered i, reliability d", "rel"))(lambda s, d: labels.reliability(*_c2(s, d)))
@@ -169,6 +188,9 @@ query("piles_exact", _EXACT.format(k="taxi_id, traj_no, unit_seq", first="taxi_i
 query("piles_exact_c4", _EXACT.format(k="doc_id", first="doc_id", last="doc_id") + " from (select doc_id, cast(toxic as bigint) as label from labels join documents using (doc_id))")(lambda s, d: balance.assign_piles(carriers.labelled_documents(s, d).select("doc_id", F.col("y").alias("label")), ("doc_id",)))
 query("pile_sizes", "select label, pile, count(*) as n from (" + _EXACT.format(k="taxi_id, traj_no, unit_seq", first="taxi_id", last="unit_seq") + " from (select taxi_id, traj_no, unit_seq, cast(label as bigint) as label from labelled)) group by label, pile")(lambda s, d: balance.assign_piles(_labelled(s, d).select(*UNIT, "label"), UNIT).groupBy("label", "pile").agg(F.count("*").alias("n")))
 
+_GROUPS = "select label, case when label = 1 then pile else pile // 19 end as grp, count(*) as n, count(distinct pile) as piles from (" + _EXACT.format(k="taxi_id, traj_no, unit_seq", first="taxi_id", last="unit_seq") + " from (select taxi_id, traj_no, unit_seq, cast(label as bigint) as label from labelled)) group by 1, 2"
+query("pile_groups", _GROUPS)(lambda s, d: balance.assign_piles(_labelled(s, d).select(*UNIT, "label"), UNIT).groupBy("label", F.when(F.col("label") == 1, F.col("pile")).otherwise(balance.group_of(F.col("pile"), 19)).alias("grp")).agg(F.count("*").alias("n"), F.countDistinct("pile").alias("piles")))
+
 # Learning.
 query("rounds")(lambda s, d: balance.draw_rounds(s))
 query("rounds_all")(lambda s, d: balance.draw_rounds(s, 3, 2, stop="all"))
@@ -192,7 +214,7 @@ query("cross_validate")(lambda s, d: experiments.fitted(s, d).validation)
 query("cross_validate_c4")(experiments.balanced_documents)
 query("predict")(lambda s, d: experiments.scored_test(s, d).select(*UNIT, "likelihood", "detected", "truth"))
 for _k in ("best", "average", "last", "vote"):
-    query(f"final_{_k}")(lambda s, d, k=_k: experiments.measured(s, d, Config(final=k)))
+    query(f"final_{_k}")(lambda s, d, k=_k: experiments.measured(s, d, Config(match="snap", final=k)))
 query("fit_unbalanced")(experiments.unbalanced)
 for _k in ("lr", "sgd", "dt", "mlp"):
     query(f"baseline_{_k}")(lambda s, d, k=_k: experiments.baseline_measures(s, d, k))
@@ -204,9 +226,9 @@ query("baseline_majority", _CONF.format("(select (select avg(label) >= 0.5 from
 # Construction with a stand-in likelihood.
 
 
-def _standin(spark, sf_dir):
+def _standin(spark, sf_dir, steps=None):
     like = F.round(F.lit(1.0) / (F.lit(1.0) + F.exp(-(F.coalesce("speed", F.lit(0.0)) - 26) / 4)), 6)
-    return _scored(spark, sf_dir).withColumn("likelihood", like).withColumn("detected", F.col("likelihood") >= 0.5).withColumn("confidence", construct.confidence())
+    return _scored(spark, sf_dir, steps=steps).withColumn("likelihood", like).withColumn("detected", F.col("likelihood") >= 0.5).withColumn("confidence", construct.confidence())
 
 
 query("confidence", out(f"{_KEY}, confidence d", "standin"))(lambda s, d: _standin(s, d).select(*UNIT, "confidence"))
@@ -223,7 +245,7 @@ query("rides_loop", out(_RIDE, "rides"))(lambda s, d: construct.construct_rides_
 # Measures.
 query("confusion", _CONF.format("(select detected as d, truth from standin)"))(lambda s, d: metrics.confusion(_standin(s, d)))
 query("precision", "select round(count_if(detected and truth) / count_if(detected)::double, 6) as precision from standin")(lambda s, d: metrics.precision(_standin(s, d)))
-_recall = lambda s, d, eps=0.5, gamma=1: (lambda x: metrics.ride_recall(construct.construct_rides(x, eps, gamma), metrics.truth_runs(x)))(_standin(s, d))
+_recall = lambda s, d, eps=0.5, gamma=1: (lambda x: metrics.ride_recall(construct.construct_rides(x, eps, gamma), metrics.truth_runs(x)))(cut(_standin(s, d)))
 query("ride_recall", out("taxi_id i, traj_no i, ride_id i, overlap i, recall_constructed d", "recalls"))(lambda s, d: _recall(s, d).select("taxi_id", "traj_no", "ride_id", "overlap", "recall_constructed"))
 query("ride_recall_truth", out("taxi_id i, traj_no i, ride_id i, recall_truth d", "recalls"))(lambda s, d: _recall(s, d).select("taxi_id", "traj_no", "ride_id", "recall_truth"))
 _CCDF = "select k / 20::double as x, round(avg((floor(recall_constructed * 20 + 1e-9) >= k)::int), 6) as share from {}, range(21) r(k) group by k"
@@ -240,6 +262,9 @@ query("exp_delta")(experiments.ppv_by_delta)
 query("exp_features")(experiments.ppv_by_features)
 query("exp_parameters")(experiments.parameter_sweep)
 query("exp_ccdf_fitted")(experiments.ccdf_fitted)
+query("exp_share_over_75")(experiments.share_over_fitted)
+query("exp_losses")(experiments.losses)
+query("cross_validate_all")(experiments.every_pair)
 EPS = (0.005, 0.01, 0.05, 0.1, 0.2, 0.3, 0.4, 0.5)
 GAMMAS = (1, 2, 3, 5, 8, 12, 16, 20)
 
@@ -272,7 +297,8 @@ ORACLES["exp_ccdf_gamma"] = _sweep_sql(GAMMAS, "gamma")
 
 def _terminals(spark, sf_dir):
     """Rides leaving two terminal areas, by where they end, with their share of main roads."""
-    scored, steps = _standin(spark, sf_dir), _steps(spark, sf_dir)
+    steps = _kept(spark, sf_dir)
+    scored = _standin(spark, sf_dir, steps)
     rides_ = construct.construct_rides(scored, gamma=2)
     roads = carriers.grid_network(spark).select("edge_id", (F.col("road_class") == "main").cast("int").alias("main"))
     inside = steps.join(F.broadcast(roads), "edge_id", "left").withColumnRenamed("unit_seq", "u")

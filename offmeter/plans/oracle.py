@@ -54,9 +54,9 @@ def located(trace: str, merged_name: str) -> str:
 
 def trajectories(loc: str, edges: str, gap: int | None, metered: bool = False) -> str:
     kept = f"select * from {loc} where {'metered' if metered else 'not metered'}" + (" and period > 0 and period < periods" if edges == "drop" else "")
-    jump = "0" if gap is None else f"case when epoch_us(t) - epoch_us(lag(t) over w) > {gap * 1_000_000} and lag(period) over w = period then 1 else 0 end"
-    return f"""select * exclude (jump, g), (period * 1000 + g)::bigint as traj_no, row_number() over (partition by taxi_id, period, g order by t, rec_id) as seq from (
-        select *, sum(jump) over (partition by taxi_id, period order by t, rec_id rows unbounded preceding)::bigint as g from (select *, {jump} as jump from ({kept}) window w as (partition by taxi_id order by t, rec_id)))"""
+    jump = "false" if gap is None else f"epoch_us(t) - epoch_us(lag(t) over w) > {gap * 1_000_000}"
+    return f"""select * exclude (jump, g), dense_rank() over (partition by taxi_id order by period, g) as traj_no, row_number() over (partition by taxi_id, period, g order by t, rec_id) as seq from (
+        select *, count_if(jump) over (partition by taxi_id, period order by t, rec_id rows unbounded preceding) as g from (select *, coalesce({jump}, false) as jump from ({kept}) window w as (partition by taxi_id, period order by t, rec_id)))"""
 
 
 def legs(traj: str) -> str:
@@ -67,6 +67,37 @@ def legs(traj: str) -> str:
 
 
 PARTS = "partition by taxi_id, traj_no"
+#: Matching to the nearest road, joined by shortest routes, on the network that is no grid.
+STEPS |= {
+    "bent_nodes": f"select node_id, lat + ((37 * node_id) % 11 - 5) * 1e-4::double as lat, lon + ((53 * node_id) % 13 - 6) * 1e-4::double as lon from nodes",
+    "bent_pairs": "select a, a + step as b, step from (select i as a, unnest([1, 10, 11]) as step from range(100) r(i)) where a + step < 100 and (step = 10 or a % 10 < 9) and case when step = 11 then a % 3 = 0 else (a + a + step) % 7 <> 3 end",
+    "bent_edges": f"""select src * 100 + dst as edge_id, src, dst, {km('a.lat', 'a.lon', 'b.lat', 'b.lon')} as len_km, a.lat as a_lat, a.lon as a_lon, b.lat as b_lat, b.lon as b_lon
+        from (select a as src, b as dst from bent_pairs union all select b, a from bent_pairs) join bent_nodes a on src = a.node_id join bent_nodes b on dst = b.node_id""",
+    "bent_records": f"select taxi_id, rec_id, t, n.lat + (r.lat - {lat('node')}) as lat, n.lon + (r.lon - {lon('node')}) as lon, occupied, truth from c2_records r join bent_nodes n on node = node_id where rec_id % 1000 % 3 = 0",
+    "bent_loc": located("bent_records", "c2_merged"),
+    "bent_traj": trajectories("bent_loc", "keep", 1800),
+    "bent_near": f"""select * from (select *, row_number() over (partition by taxi_id, traj_no, seq order by round(dist_km, 9), edge_id) as rank from (select *, {km('lat', 'lon', 'plat', 'plon')} as dist_km from (
+        select p.*, a_lat + share * (b_lat - a_lat) as plat, a_lon + share * (b_lon - a_lon) as plon from (select p.*, e.*, greatest(0.0, least(1.0, (((p.lon - a_lon) * cos(radians(a_lat))) * ((b_lon - a_lon) * cos(radians(a_lat))) + (p.lat - a_lat) * (b_lat - a_lat))
+        / (pow((b_lon - a_lon) * cos(radians(a_lat)), 2) + pow(b_lat - a_lat, 2)))) as share from bent_traj p join bent_edges e on abs(p.lat - (a_lat + b_lat) / 2) < 0.008 and abs(p.lon - (a_lon + b_lon) / 2) < 0.008) p)) where dist_km <= 0.15) where rank = 1""",
+    "bent_walks": """select src, dst, km, mm, path from (select *, row_number() over (partition by src, dst order by round(km, 9), path) as rank from (
+        select node_id as src, node_id as dst, 0.0::double as km, 0::bigint as mm, []::bigint[] as path from bent_nodes union all select src, dst, len_km, cast(round(len_km * 1e6) as bigint), [edge_id] from bent_edges where len_km <= 1.0
+        union all select a.src, b.dst, a.len_km + b.len_km, cast(round(a.len_km * 1e6) + round(b.len_km * 1e6) as bigint), [a.edge_id, b.edge_id] from bent_edges a join bent_edges b on a.dst = b.src where a.len_km + b.len_km <= 1.0
+        union all select a.src, c.dst, a.len_km + b.len_km + c.len_km, cast(round(a.len_km * 1e6) + round(b.len_km * 1e6) + round(c.len_km * 1e6) as bigint), [a.edge_id, b.edge_id, c.edge_id] from bent_edges a join bent_edges b on a.dst = b.src join bent_edges c on b.dst = c.src where a.len_km + b.len_km + c.len_km <= 1.0
+        union all select a.src, d.dst, a.len_km + b.len_km + c.len_km + d.len_km, cast(round(a.len_km * 1e6) + round(b.len_km * 1e6) + round(c.len_km * 1e6) + round(d.len_km * 1e6) as bigint), [a.edge_id, b.edge_id, c.edge_id, d.edge_id]
+          from bent_edges a join bent_edges b on a.dst = b.src join bent_edges c on b.dst = c.src join bent_edges d on c.dst = d.src where a.len_km + b.len_km + c.len_km + d.len_km <= 1.0)) where rank = 1""",
+    "bent_pairs_of_records": "select taxi_id, traj_no, seq, t as t0, plat as lat0, plon as lon0, edge_id as e0, share as s0, len_km as l0, dst as d0, occupied as o0, truth as truth0, "
+        + ", ".join(f"lead({c}) over w as {n}" for c, n in (("seq", "next_seq"), ("t", "t1"), ("plat", "lat1"), ("plon", "lon1"), ("edge_id", "e1"), ("share", "s1"), ("len_km", "l1"), ("src", "f1"), ("occupied", "o1"), ("truth", "truth1")))
+        + " from bent_near window w as (partition by taxi_id, traj_no order by seq)",
+    "bent_joined": """select p.*, e0 = e1 and (s1 - s0) * l0 >= -0.02 as stays, path, k.mm as between_mm, cast(round(greatest(0.0, (s1 - s0) * l0) * 1e6) as bigint) as stay_mm, cast(round(greatest(0.0, (1 - s0) * l0) * 1e6) as bigint) as out_mm,
+        cast(round(greatest(0.0, s1 * l1) * 1e6) as bigint) as in_mm from bent_pairs_of_records p left join bent_walks k on d0 = k.src and f1 = k.dst where t1 is not null""",
+    "bent_driven": """select *, case when stays then stay_mm else out_mm + between_mm + in_mm end as mm, case when stays then (case when stay_mm > 0 then [e0] else [] end)
+        else (case when out_mm > 0 then [e0] else [] end) || path || (case when in_mm > 0 then [e1] else [] end) end as own from bent_joined where stays or path is not null""",
+    "bent_legs": """select * exclude (traj_no, fresh), sum(fresh) over (partition by taxi_id order by traj_no, seq rows unbounded preceding)::bigint as traj_no from (
+        select *, case when lag(traj_no) over w = traj_no and lag(next_seq) over w = seq then 0 else 1 end as fresh from bent_driven window w as (partition by taxi_id order by traj_no, seq))""",
+    "bent_steps": "select *, null::bigint as edge_id, coalesce(sum(mm) over (partition by taxi_id, traj_no order by seq rows between unbounded preceding and 1 preceding), 0)::bigint // 1000000 as unit_seq from bent_legs",
+    "bent_roads": """select taxi_id, traj_no, unit_seq, seq, edge_id, row_number() over (partition by taxi_id, traj_no, unit_seq order by seq, k) as pos from (select *, lag(edge_id) over (partition by taxi_id, traj_no, unit_seq order by seq, k) as before from (
+        select taxi_id, traj_no, unit_seq, seq, unnest(own) as edge_id, generate_subscripts(own, 1) as k from bent_steps)) where before is null or before <> edge_id or k > 1""",
+}
 STEPS |= {f"c{k}_merged": merged(f"c{k}_meter") for k in (1, 2, 3)}
 STEPS |= {"c1_loc": located("c1_trace", "c1_merged"), "c2_loc": located("c2_records", "c2_merged"), "c3_loc": located("c3_trace", "c3_merged")}
 STEPS |= {
@@ -90,6 +121,7 @@ def units(steps: str) -> str:
         count(edge_id) as n_edges, {share('o')} as occupied_share, {share('truth')} as truth_share from {steps} group by taxi_id, traj_no, unit_seq"""
 
 
+STEPS["bent_units"] = units("bent_steps").replace("count(edge_id) as n_edges,", "0 as no_edges,")
 CHORD = km("lat0", "lon0", "lat1", "lon1")
 STEPS |= {
     "units": units("steps"),

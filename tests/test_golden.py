@@ -8,7 +8,8 @@ from pyspark.sql import functions as F
 from offmeter.functions import geo
 from offmeter.model import SgdConfig
 from offmeter.operators import balance, construct, features, fragment, integrate, mapmatch, metering, metrics, sgd
-from offmeter.sources.carriers import grid_network, shifted
+from offmeter.sources import network
+from offmeter.sources.carriers import grid_network, grid_nodes, shifted
 
 TRACE = "taxi_id long, rec_id long, t timestamp, lat double, lon double, occupied boolean"
 
@@ -31,7 +32,7 @@ def seconds(df, *columns):
     return sorted(tuple(None if r[c] is None else int(r[c].timestamp()) - 1_704_067_200 for c in columns) for r in df.collect())
 
 
-LOCATE = [metering.flag_metered_exists, metering.locate_period_range, metering.locate_period_asof, metering.locate_period_bucket, metering.locate_period_array]
+LOCATE = [metering.flag_metered_exists, metering.locate_period_range, metering.locate_period_asof, metering.locate_period_days, metering.locate_period_bucket, metering.locate_period_array]
 
 
 @pytest.mark.parametrize("locate", LOCATE)
@@ -65,6 +66,25 @@ def test_trajectory_edges(spark):
     assert split.select("traj_no").distinct().count() == 2 and split.agg(F.max("seq")).first()[0] == 2
 
 
+def test_many_gaps(spark):
+    """Every silence begins a trajectory, however many a period has; the next period's numbers follow on."""
+    hourly = trace(spark, [3600 * k for k in range(2500)])
+    one = metering.unmetered_trajectories(hourly, meter(spark, [(10**8, 10**8 + 1)]), "keep", 1800)
+    assert one.select("traj_no").distinct().count() == 2500 and one.where("seq > 1").isEmpty()
+    for locate in (metering.locate_period_asof, metering.locate_period_days):
+        two = metering.unmetered_trajectories(hourly, meter(spark, [(3600 * 1200 - 5, 3600 * 1200 + 5)]), "keep", 1800, locate)
+        assert two.select("traj_no").distinct().count() == 2499 and two.agg(F.max("traj_no")).first()[0] == 2499
+
+
+def test_days_carry_state(spark):
+    """A meter that runs over days covers them, and periods are counted through."""
+    day = 86_400
+    t, m = trace(spark, [k * day // 2 for k in range(12)]), meter(spark, [(100, 3 * day), (2 * day, 2 * day + 50), (4 * day - 10, 4 * day + 10)])
+    want = [tuple(r) for r in metering.locate_period_asof(t, m).select("rec_id", "metered", "period", "periods").orderBy("rec_id").collect()]
+    assert [tuple(r) for r in metering.locate_period_days(t, m).select("rec_id", "metered", "period", "periods").orderBy("rec_id").collect()] == want
+    assert want[-1][3] == 2
+
+
 def test_longest_run(spark):
     flags = {k: f for k, f in enumerate([1, 1, 0, 1, 1, 1, 0, 1])}
     t = metering.unmetered_trajectories(trace(spark, list(range(8)), flags), meter(spark, [(100, 101)]), "keep")
@@ -79,7 +99,7 @@ def test_longest_run(spark):
 
 def test_plan_choice():
     pick = lambda m, s: metering.plan_locate(metering.Stats(m, s))
-    assert pick(10, 0.9) is metering.locate_period_array and pick(10**9, 0.5) is metering.locate_period_bucket and pick(10**9, 0.001) is metering.locate_period_asof
+    assert pick(10, 0.9) is metering.locate_period_array and pick(10**9, 0.5) is metering.locate_period_days and pick(10**9, 0.001) is metering.locate_period_asof
 
 
 STEPS = "taxi_id long, traj_no long, seq long, a long, b long, lat0 double, lon0 double, lat1 double, lon1 double, mm long, edge_id long, o0 boolean, o1 boolean"
@@ -259,22 +279,83 @@ def test_measures(spark):
     assert metrics.share_over(recalls).first()["share"] == 0.5
 
 
+def walks(spark, *routes):
+    """Records at grid nodes, a minute apart: (taxi 1, traj k)."""
+    rows = [(1, k, n, 60 * n, r * 10 + c, n % 3 == 0) for k, route in enumerate(routes, 1) for n, (r, c) in enumerate(route, 1)]
+    nodes = grid_nodes(spark)
+    return spark.createDataFrame(rows, "taxi_id long, traj_no long, seq long, s long, node_id long, occupied boolean").join(nodes, "node_id").withColumn("t", at()).drop("s")
+
+
+BENDS = [[(0, 0), (0, 1), (0, 2), (1, 2), (2, 2), (2, 3)], [(5, 5), (4, 5), (4, 4), (4, 3), (3, 3)]]
+
+
 def test_hidden_path(spark):
-    """On points without noise the matcher stays on the driven roads and its path is connected."""
-    from offmeter.sources import carriers
-
-    roads = grid_network(spark)
-    walk = [(0, 0), (0, 1), (0, 2), (1, 2), (2, 2), (2, 3)]
-    nodes = carriers.grid_nodes(spark)
-    rows = spark.createDataFrame([(1, 0, k, r * 10 + c) for k, (r, c) in enumerate(walk)], "taxi_id long, traj_no long, seq long, node_id long").join(nodes, "node_id")
-    match = mapmatch.match(rows, roads, "hmm")
-    assert match.count() == len(walk) and match.select("part").distinct().count() == 1
-    path = mapmatch.connect_path(match, roads, mapmatch.bounded_paths(roads, 1.0)).orderBy("pos").collect()
-    assert all(r["connected"] for r in path)
-    ends = {r["edge_id"]: (r["src"], r["dst"]) for r in roads.collect()}
-    assert all(ends[a["edge_id"]][1] == ends[b["edge_id"]][0] for a, b in zip(path, path[1:]))
+    """On points without noise matched steps follow the driven roads, as the snapped ones do."""
+    roads, points = network.grid(spark), walks(spark, *BENDS)
+    match = mapmatch.match(points, roads)
+    assert match.count() == sum(map(len, BENDS)) and match.select("part").distinct().count() == 1
+    snapped = fragment.fragment(fragment.legs(mapmatch.match_snap(points)))
+    driven = fragment.fragment(mapmatch.steps_on(points, roads))
+    both = [features.spatial_temporal(s, fragment.units(s)).orderBy("traj_no", "unit_seq").collect() for s in (snapped, driven)]
+    assert len(both[0]) == len(both[1]) == 3
+    for a, b in zip(*both):
+        assert all(a[c] == b[c] for c in ("taxi_id", "traj_no", "unit_seq", "mm", "n_rec", "n_edges", "slot", "t_from", "t_to"))
+        assert all(a[c] == pytest.approx(b[c], rel=1e-6) for c in ("speed", "arc_chord", "curvature", "occupied_share"))
+    paths_ = [sorted(tuple(r) for r in fragment.unit_paths(s).select("taxi_id", "traj_no", "unit_seq", "pos", "edge_id").collect()) for s in (snapped, driven)]
+    assert paths_[0] == paths_[1]
+    with pytest.raises(ValueError):
+        mapmatch.match(points, roads, "guess")
+    with pytest.raises(ValueError):
+        mapmatch.steps_on(points, roads, "snap")
+
+
+def test_gaps_are_joined_by_routes(spark):
+    """Records that skip nodes are joined by the shortest route; what no route joins breaks the trajectory."""
+    roads = network.grid(spark)
+    steps_ = mapmatch.steps_on(walks(spark, [(0, 0), (0, 2), (1, 3)], [(0, 0), (0, 1), (9, 9), (9, 8)]), roads).orderBy("traj_no", "seq").collect()
+    ends = {r["edge_id"]: (r["src"], r["dst"]) for r in roads.edges.collect()}
+    got = [[ends[x["edge_id"]] for x in r["route"]] for r in steps_]
+    assert got[0] == [(0, 1), (1, 2)] and [len(x) for x in got] == [2, 2, 1, 1] and all(a[1] == b[0] for x in got for a, b in zip(x, x[1:]))
+    assert got[1][0][0] == 2 and got[1][-1][1] == 13 and [r["traj_no"] for r in steps_] == [1, 1, 2, 3]
+    assert all(r["mm"] == sum(x["mm"] for x in r["route"]) for r in steps_)
+
+
+def test_viterbi_by_enumeration():
+    import itertools
+
+    import numpy as np
+
+    r = np.random.default_rng(6)
+    for _ in range(200):
+        sizes = r.integers(1, 4, r.integers(1, 6))
+        emit = [r.normal(size=n) for n in sizes]
+        move = [np.where(r.random((a, b)) < 0.15, -np.inf, r.normal(size=(a, b))) for a, b in zip(sizes, sizes[1:])]
+        score = lambda p: sum(e[k] for e, k in zip(emit, p)) + sum(m[a, b] for m, a, b in zip(move, p, p[1:]))
+        best = max(itertools.product(*[range(n) for n in sizes]), key=score)
+        path, n = mapmatch.viterbi(emit, move)
+        assert (n == len(sizes)) == bool(np.isfinite(score(best)))
+        if n == len(sizes):
+            assert score(path) == pytest.approx(score(best), abs=1e-6)
+
+
+def test_network_files(spark, tmp_path):
+    from offmeter.sources.carriers import grid_nodes as nodes
+
+    for fmt in ("parquet", "csv"):
+        network.save_network(nodes(spark), grid_network(spark), f"{tmp_path}/{fmt}", fmt)
+        read = network.load_network(spark, f"{tmp_path}/{fmt}", fmt)
+        assert read.edges.count() == 360 and read.paths.count() > 1000
     with pytest.raises(ValueError):
-        mapmatch.match(rows, roads, "guess")
+        network.network_of(nodes(spark).where("node_id < 50"), grid_network(spark).select("edge_id", "src", "dst"))
+
+
+def test_routes_end_by_themselves(spark):
+    """A chain of many short roads needs many rounds; none is cut off."""
+    from pyspark.sql.types import DoubleType, LongType, StructField, StructType
+
+    chain = spark.createDataFrame([(k, k, k + 1, 0.01) for k in range(70)], StructType([StructField(c, LongType()) for c in ("edge_id", "src", "dst")] + [StructField("len_km", DoubleType())]))
+    found = mapmatch.bounded_paths(chain, 0.705).where("src = 0").agg(F.max("dst").alias("far"), F.max(F.size("path")).alias("n")).first()
+    assert tuple(found) == (70, 70)
 
 
 def test_calibration(spark):
