@@ -54,6 +54,18 @@ def exists(spark: SparkSession, path: str) -> bool:
     return bool(fs.exists(hadoop))
 
 
+def names(spark: SparkSession, path: str) -> list[str]:
+    """What a folder holds; nothing if there is none."""
+    fs, hadoop = _file_system(spark, path)
+    return sorted(f.getPath().getName() for f in fs.listStatus(hadoop)) if fs.exists(hadoop) else []
+
+
+def mark(spark: SparkSession, path: str) -> None:
+    """An empty file."""
+    fs, hadoop = _file_system(spark, path)
+    fs.create(hadoop, True).close()
+
+
 def cut(df: DataFrame) -> DataFrame:
     """Materialise small rows in the shared folder, so that a lost executor costs no recomputation of what came before."""
     shared_folder(df.sparkSession)

@@ -197,23 +197,96 @@ def test_substring_beyond_broadcast(docs, monkeypatch):
     assert Counter(rows(got)) == repeats_by_hand(corpus())
 
 
-def test_fingerprint_index(spark):
-    """Batches of rising ids, compacted between, give what one batch gives."""
+def folders(spark):
+    return [n for n in common.names(spark, common.shared_folder(spark)) if n.startswith("offmeter-")]
+
+
+def test_substring_leaves_no_folder(spark, docs):
+    before = folders(spark)
+    substring.remove_repeats(docs).count()
+    substring.rewrite(docs).count()
+    assert folders(spark) == before
+
+
+@pytest.mark.parametrize("own_texts", [True, False])
+def test_fingerprint_index(spark, own_texts):
+    """Batches of rising ids, merged by levels and compacted between, give what one batch gives."""
     pairs = sorted((p for p in corpus() if p[0] is not None), key=lambda p: p[0])
-    index, got = substring.FingerprintIndex(spark, common.scratch(spark, "index"), buckets=16), Counter()
-    for k, batch in enumerate((pairs[:4], pairs[4:9], pairs[9:])):
+    index, got = substring.FingerprintIndex(spark, common.scratch(spark, "index"), buckets=16, store=None if own_texts else frame(spark, pairs)), Counter()
+    runs = []
+    for k, batch in enumerate((pairs[:5], pairs[5:9], pairs[9:15], pairs[15:])):
         got += Counter(rows(index.ingest(frame(spark, batch)).select("doc_id", "n_words", "n_removed", "kept_sha256")))
-        if k == 1:
+        runs.append(index.runs())
+        if k == 2:
             index.compact()
     assert got == repeats_by_hand(pairs)
+    assert runs == [[(0, 0)], [(0, 1)], [(0, 1), (2, 2)], [(0, 2), (3, 3)]]
+    assert set(common.names(spark, index.path)) == {"run-000000-000002", "run-000003-000003"} | ({"texts"} if own_texts else set())
+    common.delete(spark, index.path)
+
+
+def test_index_grows_with_what_is_new(spark, monkeypatch):
+    """A batch adds its own run: entries are linear in the batches, and a batch seen before adds none."""
+    monkeypatch.setattr(substring, "FAN", 99)
+    index = substring.FingerprintIndex(spark, common.scratch(spark, "index"), buckets=16)
+    for k in range(4):
+        index.find(frame(spark, [(100 * k + d, " ".join(words(300, 1000 + 100 * k + d, 50_000))) for d in range(5)]))
+    index.find(frame(spark, [(900 + d, " ".join(words(300, 1000 + d, 50_000))) for d in range(5)]))
+    index.find(frame(spark, [(950 + d, " ".join(words(300, 1000 + d, 50_000))) for d in range(5)]))
+
+    def entries(kind, unpack):
+        return [sum(len(unpack(bytes(r["data"]))[0]) for r in spark.read.parquet(f"{index._folder(k, k)}/{kind}").collect()) for k in range(6)]
+
+    anchors, verified = entries("anchors", substring.unpack_run), entries("windows", substring.unpack_digests)
+    assert len(index.runs()) == 6 and max(anchors[:4]) < 1.2 * min(anchors[:4]) and max(anchors[:4]) < 0.35 * 5 * 288
+    assert anchors[4] == anchors[0] and anchors[5] == 0  # now held by several, then known
+    assert verified[:4] == [0] * 4 and verified[4] == 5 * 288 and verified[5] == 0
+    common.delete(spark, index.path)
+
+
+def test_later_batches_with_smaller_ids(spark):
+    """An earlier batch comes first whatever its doc_ids, and an unfinished run does not count."""
+    one, two = [(10, " ".join(words(40, 1))), (11, " ".join(words(40, 2)))], [(1, " ".join(words(40, 1))), (11, " ".join(words(40, 3)))]
+    index = substring.FingerprintIndex(spark, common.scratch(spark, "index"), buckets=16)
+    first = {r["doc_id"]: r["n_removed"] for r in index.ingest(frame(spark, one)).collect()}
+    frame(spark, []).select("doc_id").write.parquet(f"{index._folder(7, 7)}/anchors")
+    second = {r["doc_id"]: r["n_removed"] for r in index.ingest(frame(spark, two)).collect()}
+    assert first == {10: 0, 11: 0} and second == {1: 40, 11: 0} and index.runs() == [(0, 1)]
+    common.delete(spark, index.path)
+
+
+def test_batches_split_by_doc_id(spark, docs):
+    found = [[r["doc_id"] for r in b.collect()] for b in substring.batches_of(substring._text(docs))]
+    assert len(found) == substring.BATCHES and all(found) and sum(map(len, found)) == sum(d is not None for d, _ in corpus())
+    assert all(max(a) < min(b) for a, b in zip(found, found[1:]))
+
+
+def test_equal_hash_of_words_is_not_enough(spark, monkeypatch):
+    """Words whose first hashes collide do not make windows equal: the second hash tells them apart."""
+    real = common.word_hashes
+    monkeypatch.setattr(common, "word_hashes", lambda parts, seed=0: real([p.replace(b"odd", b"even") for p in parts] if not seed else parts, seed))
+    w = substring.Words([b" ".join([b"odd", *(b"w%d" % k for k in range(14))]), b" ".join([b"even", *(b"w%d" % k for k in range(14))])], 13)
+    first, second = w.digests()
+    assert first[0] == first[3] and second[0] != second[3] and second[1] == second[4]
+
+
+def test_runs_stay_small_at_scale():
+    """A run of three anchors, as chunks have them at a terabyte, takes no more than plain rows would."""
+    r = np.random.default_rng(2)
+    for n, most in ((100, 11), (3, 30)):
+        data = substring.pack_run(np.sort(r.integers(0, 2**40, n, np.uint64)), np.ones(n, int), r.integers(10**9, 10**9 + 3000, n))
+        assert len(data) <= most * n
 
 
 def test_runs_round_trip():
     r = np.random.default_rng(2)
     h = np.sort(r.integers(0, 2**64, 1000, np.uint64))
-    c, d = r.integers(0, 2**16, 1000).astype(np.uint16), r.integers(-(2**40), 2**50, 1000)
+    c, d, g = r.integers(1, 3, 1000), r.integers(-(2**40), 2**50, 1000), r.integers(0, 2**64, 1000, np.uint64)
     for a, b in zip(substring.unpack_run(substring.pack_run(h, c, d)), (h, c, d)):
         assert (a == b).all()
+    for docs in (d, None):
+        back = substring.unpack_digests(substring.pack_digests(h, g, docs))
+        assert (back[0] == h).all() and (back[1] == g).all() and (back[2] is None if docs is None else (back[2] == d).all())
 
 
 def test_substring_empty(no_docs):
