@@ -3,13 +3,16 @@
 A document's set holds its distinct five-word shingles (A-Z lowered); a document with fewer words has its whole word
 sequence as one shingle, one without words has an empty set and no links.  Equal sets are one class from the start.
 A signature has CHUNKS x SLOTS slots of 16 bits.  By the pigeonhole principle, signatures that differ in at most
-CHUNKS x (ERRORS + 1) - 1 slots agree in some chunk but for ERRORS slots, so a class is indexed under each chunk with
-each choice of ERRORS slots blanked, and such pairs always meet.  At similarity 0.85 a pair of sets fails to meet
-with probability 6e-6; nothing that meets is capped.
+RADIUS = CHUNKS x (ERRORS + 1) - 1 slots agree in some chunk but for ERRORS slots, so a class is indexed under each chunk
+with each choice of ERRORS slots blanked, and all pairs within the radius meet under some key.  Pairs that meet beyond
+it are kept up to FAR slots.  At similarity 0.85 a pair of sets fails to meet with probability 6e-6, at 0.8 it lies beyond
+FAR with 1e-6; nothing that meets within FAR is capped.
 
-Classes that meet under any key form candidate groups (components of the key graph).  Within a group links are
-confirmed on full sets by exact intersection counts; a group beyond one tile is cut into blocks and every pair of
-blocks is one task.  Components of the confirmed links are the answer.
+Pairs that meet are filtered by signature distance and then confirmed on full sets, in two rounds that never list all
+pairs of a group.  First each class meets the smallest one of each of its keys, and the confirmed links are closed to
+components.  Then, only under keys whose classes lie in several components, pairs across components are compared; pairs
+inside one would add nothing.  A key with many classes is cut into blocks of TILE classes, and every pair of blocks is one
+task of signature distances.  Ids that many pairs name are salted before their sets are joined.
 
 Nulls: a null text has no words.  Rows with a null doc_id have no component and are kept.  Rows that share a doc_id
 share its links.  Empty tables give empty results.
@@ -29,7 +32,9 @@ from .components import components
 
 SHINGLE = 5
 CHUNKS, SLOTS, ERRORS = 8, 6, 1
-TILE_ROWS, TILE_SHINGLES = 2000, 2_000_000
+#: Slots that may differ: promised to meet, and at most looked at.
+RADIUS, FAR = CHUNKS * (ERRORS + 1) - 1, 24
+TILE, SALT_ROWS = 400, 400
 CHUNK_BYTES = 8 << 20
 
 _rng = np.random.default_rng(20240101)
@@ -112,69 +117,89 @@ def indexed(classes: DataFrame) -> DataFrame:
     return classes.select("id", "slots").mapInArrow(expand, "key long, id long")
 
 
-def spanning(sizes: np.ndarray, flat: np.ndarray, ids: np.ndarray, side: np.ndarray, cross: bool, percent: int) -> list[tuple[int, int]]:
-    """Edges that span the links of a tile: 100 * intersection >= percent * union."""
-    n = len(sizes)
-    _, tokens = np.unique(flat, return_inverse=True)
-    owner = np.repeat(np.arange(n), sizes)
-    order = np.argsort(tokens, kind="stable")
-    postings, ends = owner[order], np.cumsum(np.bincount(tokens))
-    begins = np.concatenate(([0], ends[:-1]))
-    shared = np.flatnonzero(ends - begins > 1)  # tokens of one document link nothing
-    keep = np.isin(tokens, shared)
-    root = np.arange(n)
-
-    def find(x):
-        while root[x] != x:
-            root[x] = root[root[x]]
-            x = root[x]
-        return x
-
-    edges, stops = [], np.cumsum(sizes)
-    for x in range(n):
-        own = tokens[stops[x] - sizes[x] : stops[x]][keep[stops[x] - sizes[x] : stops[x]]]
-        if 100 * len(own) < percent * sizes[x] or not len(own):
+def with_sides(pairs: DataFrame, table: DataFrame, value: str) -> DataFrame:
+    """pairs (a, b) with the value of table (id, value) for each end: a_value, b_value.  An end that many pairs name is salted."""
+    often = {end: common.cut(pairs.groupBy(end).agg(F.count("*").alias("n")).where(F.col("n") > SALT_ROWS).select(F.col(end).alias("hot"), F.ceil(F.col("n") / SALT_ROWS).cast("int").alias("salts"))) for end in "ab"}
+    for end, other in (("a", "b"), ("b", "a")):
+        many = often[end]
+        side = table.select(F.col("id").alias(f"{end}_id"), F.col(value).alias(f"{end}_value"))
+        if many.isEmpty():
+            pairs = pairs.join(side, F.col(end) == F.col(f"{end}_id")).drop(f"{end}_id")
             continue
-        common_ = np.bincount(np.concatenate([postings[begins[t] : ends[t]] for t in own]), minlength=n)
-        linked = 100 * common_ >= percent * (sizes + sizes[x] - common_)
-        linked[: x + 1] = False
-        if cross:
-            linked &= side != side[x]
-        for y in np.flatnonzero(linked):
-            a, b = find(x), find(y)
-            if a != b:
-                root[max(a, b)] = min(a, b)
-                edges.append((int(ids[x]), int(ids[y])))
-    return edges
-
-
-def confirmed(documents: DataFrame, groups: DataFrame, percent: int) -> DataFrame:
-    """Edges (a, b) spanning the confirmed links of each candidate group (id, component, n, shingles)."""
-    counted = groups.withColumn("blocks", F.greatest(F.ceil(F.col("n") / TILE_ROWS), F.ceil(F.col("shingles") / TILE_SHINGLES)).cast("int"))
-    wanted = counted.select("id", "component", "blocks", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int").alias("block"))
-    wanted = common.cut(wanted)
-    rows = documents.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string").alias("text")).join(common.keyed(wanted), "id")
-    schema = "id long, component long, blocks int, block int, hashes binary"
+        salted = pairs.join(common.keyed(many), F.col(end) == F.col("hot"), "left").withColumn("salt", F.pmod(F.xxhash64(other), F.coalesce("salts", F.lit(1))).cast("int")).drop("hot", "salts")
+        spread = side.join(common.keyed(many), F.col(f"{end}_id") == F.col("hot"), "left").withColumn("of", F.explode(F.sequence(F.lit(0), F.coalesce("salts", F.lit(1)) - 1))).drop("hot", "salts")
+        pairs = salted.join(spread, (F.col(end) == F.col(f"{end}_id")) & (F.col("salt") == F.col("of"))).drop(f"{end}_id", "salt", "of")
+    return pairs
+
+
+def within(pairs: DataFrame, classes: DataFrame) -> DataFrame:
+    """The pairs (a, b) of classes whose signatures differ in at most FAR slots."""
+
+    def near(batches):
+        for batch in batches:
+            a, b = (np.frombuffer(b"".join(batch.column(f"{x}_value").to_pylist()), np.uint16).reshape(batch.num_rows, -1) for x in "ab")
+            keep = pa.array((a != b).sum(axis=1) <= FAR)
+            yield pa.RecordBatch.from_arrays([batch.column("a").filter(keep), batch.column("b").filter(keep)], names=["a", "b"])
+
+    return with_sides(pairs, classes, "slots").select("a", "b", "a_value", "b_value").mapInArrow(near, "a long, b long")
+
+
+def sets_of(documents: DataFrame, pairs: DataFrame) -> DataFrame:
+    """id, hashes: the full sets of the documents that pairs name."""
+    ids = common.cut(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct())
+    rows = documents.select(F.col("doc_id").cast("long").alias("doc"), F.col("text").cast("string").alias("text")).join(common.keyed(ids), F.col("doc") == F.col("id"))
 
     def sets(batches):
         for batch in batches:
             texts = common.texts_of(batch, "text")
-            for at in range(0, len(texts), 500):
-                some = batch.slice(at, 500)
-                found = [s.tobytes() for s in shingle_sets(texts[at : at + 500])]
-                yield pa.RecordBatch.from_arrays([*(some.column(c) for c in ("id", "component", "blocks", "block")), pa.array(found, pa.binary())], names=["id", "component", "blocks", "block", "hashes"])
+            for ids_, parts in common.chunks_by_bytes(batch.column("id").to_pylist(), texts, CHUNK_BYTES):
+                found = [s.tobytes() for s in shingle_sets(parts)]
+                yield pa.RecordBatch.from_arrays([pa.array(ids_, pa.int64()), pa.array(found, pa.binary())], names=["id", "hashes"])
+
+    # rows that share a doc_id are classes of their own with one id: all their sets are tried
+    return rows.select("id", "text").distinct().mapInArrow(sets, "id long, hashes binary")
+
 
+def confirmed(documents: DataFrame, pairs: DataFrame, percent: int) -> DataFrame:
+    """The pairs whose full sets have 100 * intersection >= percent * union."""
+
+    def verify(batches):
+        for batch in batches:
+            keep = []
+            for x, y in zip(batch.column("a_value").to_pylist(), batch.column("b_value").to_pylist()):
+                a, b = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
+                if 100 * min(len(a), len(b)) < percent * max(len(a), len(b)):
+                    keep.append(False)
+                    continue
+                both = np.sort(np.concatenate((a, b)))
+                shared = int((both[1:] == both[:-1]).sum())
+                keep.append(100 * shared >= percent * (len(both) - shared))
+            keep = pa.array(keep, pa.bool_())
+            yield pa.RecordBatch.from_arrays([batch.column("a").filter(keep), batch.column("b").filter(keep)], names=["a", "b"])
+
+    return with_sides(pairs, common.cut(sets_of(documents, pairs)), "hashes").select("a", "b", "a_value", "b_value").mapInArrow(verify, "a long, b long").distinct()
+
+
+def across(members: DataFrame, classes: DataFrame) -> DataFrame:
+    """a, b: pairs of classes under one key (key, id, component) that lie in different components and within FAR slots."""
+    sized = common.cut(members.groupBy("key").agg(F.count("*").alias("n"), F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select(F.col("key").alias("k"), F.ceil(F.col("n") / TILE).cast("int").alias("blocks")))
+    rows = members.join(common.keyed(sized), F.col("key") == F.col("k")).withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
+    rows = rows.join(classes.select(F.col("id").alias("c_id"), "slots"), F.col("id") == F.col("c_id"))
     other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other")
-    tiles = rows.mapInArrow(sets, schema).select("id", "component", "block", "hashes", other).withColumns({"i": F.least("block", "other"), "j": F.greatest("block", "other")}).drop("other")
+    tiles = rows.select("key", "id", "component", "slots", "block", other).select("key", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "id", "component", "slots")
 
-    def verify(tile: pa.Table) -> pa.Table:
-        cross = tile.column("i")[0].as_py() != tile.column("j")[0].as_py()
-        held = [np.frombuffer(x, np.uint64) for x in tile.column("hashes").to_pylist()]
-        sizes = np.array([len(x) for x in held], np.int64)
-        found = spanning(sizes, np.concatenate(held), tile.column("id").to_numpy(), tile.column("block").to_numpy(), cross, percent)
-        return pa.table({"a": pa.array([x for x, _ in found], pa.int64()), "b": pa.array([y for _, y in found], pa.int64())})
+    def compare(tile: pa.Table) -> pa.Table:
+        ids, component = tile.column("id").to_numpy(), tile.column("component").to_numpy()
+        slots = np.frombuffer(b"".join(tile.column("slots").to_pylist()), np.uint16).reshape(len(ids), -1)
+        found = [(np.empty(0, np.int64), np.empty(0, np.int64))]
+        for k in range(len(ids) - 1):
+            rest = np.flatnonzero(component[k + 1 :] != component[k]) + k + 1
+            close = rest[(slots[rest] != slots[k]).sum(axis=1) <= FAR]
+            found.append((np.maximum(ids[close], ids[k]), np.minimum(ids[close], ids[k])))
+        a, b = (np.concatenate([f[x] for f in found]) for x in (0, 1))
+        return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
 
-    return tiles.groupBy("component", "i", "j").applyInArrow(verify, "a long, b long")
+    return tiles.groupBy("key", "i", "j").applyInArrow(compare, "a long, b long").where("a <> b").distinct()
 
 
 def near_duplicates(documents: DataFrame, percent: int = 80) -> DataFrame:
@@ -185,21 +210,27 @@ def near_duplicates(documents: DataFrame, percent: int = 80) -> DataFrame:
     )
     keys = indexed(classes)
     met = common.cut(keys.groupBy("key").agg(F.min("id").alias("pivot"), F.max("id").alias("last")).where("pivot <> last").select(F.col("key").alias("k"), "pivot"))
-    meetings = keys.join(common.keyed(met), F.col("key") == F.col("k")).where("id <> pivot").select(F.col("id").alias("a"), F.col("pivot").alias("b")).distinct()
-    groups = components(meetings)
-    sizes = groups.join(classes.groupBy("id").agg(F.sum("n_shingles").alias("n_shingles")), "id")
-    sized = common.cut(sizes.groupBy("component").agg(F.count("*").alias("n"), F.sum("n_shingles").alias("shingles")))
-    linked = components(confirmed(documents, groups.join(common.keyed(sized), "component"), percent))
+    members = common.cut(keys.join(common.keyed(met), F.col("key") == F.col("k")).select("key", "id", "pivot"))
+    stars = common.cut(within(members.where("id <> pivot").select(F.col("id").alias("a"), F.col("pivot").alias("b")).distinct(), classes).distinct())
+    links = common.cut(confirmed(documents, stars, percent))
+    linked = common.cut(components(links))
+    tagged = members.select("key", "id").join(common.keyed(linked.withColumnRenamed("id", "l_id")), F.col("id") == F.col("l_id"), "left").select("key", "id", F.coalesce("component", "id").alias("component"))
+    rest = common.cut(across(tagged, classes).join(stars, ["a", "b"], "left_anti"))
+    if not rest.isEmpty():
+        more = common.cut(confirmed(documents, rest, percent))
+        if not more.isEmpty():
+            linked = common.cut(components(links.unionByName(more)))
     repeated = common.cut(classes.where("copies > 1").select(F.col("p1").alias("q1"), F.col("p2").alias("q2"), F.col("n_shingles").alias("qn"), F.col("id").alias("first_id")))
     own = rows.join(common.keyed(repeated), (F.col("p1") == F.col("q1")) & (F.col("p2") == F.col("q2")) & (F.col("n_shingles") == F.col("qn")), "left")
     own = own.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce("first_id", "doc_id")).alias("first_id"))
-    linked = common.cut(linked.select(F.col("id").alias("member"), "component"))
+    linked = linked.select(F.col("id").alias("member"), "component")
     found = own.join(common.keyed(linked), F.col("first_id") == F.col("member"), "left")
     component = F.coalesce("component", "first_id")
     return found.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
 
 
 def op3_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document with the smallest doc_id that links of similarity 0.85 reach."""
     return near_duplicates(common.table(spark, sf_dir, "documents"), percent=85)
 
 

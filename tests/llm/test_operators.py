@@ -133,25 +133,58 @@ def test_minhash(docs, percent):
             assert (n, component, kept) == (*want[d], want[d][1] == d)
 
 
-def test_minhash_chain_and_tiles(spark, monkeypatch):
-    """A chain of near copies whose ends are far apart, in tiles of 7 rows."""
-    monkeypatch.setattr(minhash, "TILE_ROWS", 7)
-    base, chain = words(200, 9), []
-    for k in range(40):
+def chain_of(n, seed=9, step=13):
+    """Near copies of near copies, whose ends are far apart."""
+    base, out = words(200, seed), []
+    for k in range(n):
         base = [*base]
-        base[(k * 13) % 200] = f"n{k}"
-        chain.append((k, " ".join(base)))
+        base[(k * step) % 200] = f"n{seed}x{k}"
+        out.append(" ".join(base))
+    return out
+
+
+def test_minhash_chain_and_tiles(spark, monkeypatch):
+    """Chains whose ends are far apart, in tiles of 7 classes and with hot ids salted."""
+    monkeypatch.setattr(minhash, "TILE", 7)
+    monkeypatch.setattr(minhash, "SALT_ROWS", 3)
+    chain = [*enumerate(chain_of(40)), *enumerate(chain_of(25, 11, 7), 100)]
     want = near_by_hand(chain, 85)
     assert {d: (n, c) for d, n, c, _ in rows(minhash.near_duplicates(frame(spark, chain), 85))} == want
 
 
+def test_minhash_across_components(spark):
+    """Pairs under one key that the first round leaves in different components are compared; those inside one are not."""
+    chain = chain_of(30)
+    docs = frame(spark, list(enumerate(chain)))
+    classes = minhash.sketches(docs).withColumnsRenamed({"doc_id": "id"})
+    slots = {r["id"]: np.frombuffer(bytes(r["slots"]), np.uint16) for r in classes.collect()}
+    members = spark.createDataFrame([(1, d, d // 10) for d in range(30)] + [(2, d, 7) for d in range(30)], "key long, id long, component long")
+    got = {tuple(r) for r in minhash.across(members, classes).collect()}
+    assert got == {(a, b) for a in range(30) for b in range(a) if a // 10 != b // 10 and (slots[a] != slots[b]).sum() <= minhash.FAR} and got
+
+
+def test_minhash_recall_on_planted_pairs(spark):
+    """Of many pairs just over the threshold none is lost, and none under it is linked."""
+    import random
+
+    r, docs = random.Random(4), []
+    for k in range(120):
+        w = words(150, 3000 + k, 50_000)
+        other = [*w]
+        for at in r.sample(range(0, 150, 7), r.choice([1, 2, 3, 4])):
+            other[at] = f"e{k}"
+        docs += [(2 * k, " ".join(w)), (2 * k + 1, " ".join(other))]
+    want = near_by_hand(docs, 85)
+    assert {d: (n, c) for d, n, c, _ in rows(minhash.near_duplicates(frame(spark, docs), 85))} == want and len({c for _, c in want.values()}) < 240
+
+
 def test_minhash_guarantee():
     """Signatures that differ in as many slots as promised share a key."""
     r = np.random.default_rng(1)
     slots = r.integers(0, 1 << 16, (1, minhash.CHUNKS * minhash.SLOTS)).astype(np.uint16)
     for _ in range(200):
         other = slots.copy()
-        at = r.choice(slots.shape[1], minhash.CHUNKS * (minhash.ERRORS + 1) - 1, replace=False)
+        at = r.choice(slots.shape[1], minhash.RADIUS, replace=False)
         other[0, at] ^= 1
         a, b = minhash.index_keys(slots)[0], minhash.index_keys(other)[0]
         assert set(a.tolist()) & set(b.tolist())
