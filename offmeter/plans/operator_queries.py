@@ -191,7 +191,7 @@ query("stream_sliding", "select epoch_us(b) - k * 7200000000 as t_from, epoch_us
 _SESS = "select user_id as taxi_id, epoch_us(min(ts)) as t_from, epoch_us(max(ts)) + 14400000000 as t_to, count(*) as n from (select *, sum(fresh) over (partition by user_id order by ts, event_id rows unbounded preceding) as sid from (select *, case when epoch_us(ts) - epoch_us(lag(ts) over (partition by user_id order by ts, event_id)) < 14400000000 then 0 else 1 end as fresh from events)) group by user_id, sid"
 query("stream_sessions", _SESS)(lambda s, d: online.replay(online.sessions(_on(s, d)), "complete"))
 query("batch_sessions", _SESS)(lambda s, d: online.sessions(events(s, d).select(F.col("user_id").alias("taxi_id"), F.col("ts").alias("t"))))
-query("stream_meter")(lambda s, d: online.replay(online.metered_online(_on(s, d), online.meter_stream(_on(s, d)))))
+query("stream_meter", "select r.taxi_id, r.rec_id as event_id, cast(exists (select 1 from (select user_id as taxi_id, ts as st, ts + to_microseconds(cast(round(value * 600000000.0) as bigint)) as et from events where event_type = 'purchase') m where m.taxi_id = r.taxi_id and r.t between m.st and m.et) as bigint) as metered from (select user_id as taxi_id, event_id as rec_id, ts as t from events) r")(lambda s, d: (lambda e: online.replay(online.metered_online(e, online.meter_stream(e))))(online.closed(_on(s, d), d)))
 query("stream_score", "select event_id, user_id as taxi_id, round(1 / (1 + exp(-((0.01 * (epoch_us(ts) // 1000000 % 86400 // 1800)) * value - 1.0))), 6) as likelihood from events")(lambda s, d: online.replay(online.scored_online(_on(s, d), s.range(48).select(F.col("id").alias("slot"), (F.col("id") * 0.01).alias("weight"), F.lit(1.0).alias("one"), F.lit(-1.0).alias("bias")))))
 query("stream_fragments", "select user_id as taxi_id, (rn - 1) // 4 as piece, epoch_us(min(ts)) as t_from, epoch_us(max(ts)) as t_to, count(*) as n from (select *, row_number() over (partition by user_id order by ts, event_id) as rn from events) group by 1, 2 having count(*) = 4")(lambda s, d: online.replay(online.fragments_online(_on(s, d))))
 

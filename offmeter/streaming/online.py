@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Iterator
 
 import pandas as pd
@@ -57,11 +56,60 @@ def meter_stream(stream: DataFrame) -> DataFrame:
     return stream.where("kind = 'purchase'").select(F.col("taxi_id").alias("m_taxi"), "event_id", "t", F.timestamp_micros(F.unix_micros("t") + F.round(F.col("value") * 600_000_000.0).cast("long")).alias("et")).withColumnsRenamed({"event_id": "meter_id", "t": "st"})
 
 
-def metered_online(records: DataFrame, meters: DataFrame, late: str = "2 hours", longest: str = "5 days") -> DataFrame:
-    """record, meter pairs; a record without a meter comes out with nulls once no meter that began `longest` before can still end."""
+#: What ends a replay: a row far in the future, which moves the watermark past everything that waits.  It never comes out.
+CLOSING_ID = -1
+
+
+def closed(stream: DataFrame, sf_dir: str, ahead_days: int = 400) -> DataFrame:
+    """The event stream followed by a closing row, so that a replay to the end lets go of all its state."""
+    spark = stream.sparkSession
+    path = scratch(spark, "closing")
+    last = spark.read.schema(EVENTS).option("pathGlobFilter", "events.parquet").parquet(sf_dir).agg(F.max(F.col("ts").cast("timestamp")).alias("t"))
+    row = last.select(F.lit(CLOSING_ID).cast("long").alias("event_id"), F.lit(CLOSING_ID).cast("long").alias("taxi_id"), F.timestamp_micros(F.unix_micros("t") + ahead_days * 86_400_000_000).alias("t"), F.lit("purchase").alias("kind"), F.lit(0.0).alias("value"), F.lit(False).alias("occupied"))
+    row.where("t is not null").coalesce(1).write.parquet(path)
+    return stream.unionByName(spark.readStream.schema(stream.schema).parquet(path))
+
+
+def metered_online(records: DataFrame, meters: DataFrame, late: str = "2 hours", longest: str = "60 days") -> DataFrame:
+    """taxi_id, event_id, metered: one row for each record.
+
+    A record under a meter comes out when the meter is known, whatever number of meters cover it; one without comes out
+    once no meter that began `longest` before it can still come.  `longest` must not be shorter than the longest trip.
+    """
     r, m = records.withWatermark("t", late), meters.withWatermark("st", late)
     cond = F.expr(f"taxi_id = m_taxi and t >= st and t <= et and st >= t - interval {longest} and st <= t")
-    return r.join(m, cond, "leftOuter").select("taxi_id", "event_id", "t", "meter_id")
+    pairs = r.join(m, cond, "leftOuter").select("taxi_id", "event_id", "t", F.col("meter_id").isNotNull().alias("metered"))
+    return pairs.dropDuplicates(["taxi_id", "event_id", "t"]).where(F.col("event_id") != CLOSING_ID).select("taxi_id", "event_id", "metered")
+
+
+def split_late(batch: DataFrame, newest: int | None, late_s: int) -> tuple[DataFrame, DataFrame]:
+    """(records in time, records older than `late_s` before the newest time seen in micros)."""
+    if newest is None:
+        return batch, batch.limit(0)
+    late = F.unix_micros("t") < newest - late_s * 1_000_000
+    return batch.where(~late), batch.where(late)
+
+
+def with_late_table(stream: DataFrame, path: str, late_s: int = 7200, query_name: str | None = None):
+    """Run a stream to its end into `path`/in_time; records that come too late go to `path`/late instead of being lost.
+
+    A batch is judged by the newest time of the batches before it; both tables are written by batch number, so a batch that is
+    run again after a failure writes the same rows once.
+    """
+    spark = stream.sparkSession
+
+    def put(batch: DataFrame, n: int) -> None:
+        seen = spark.read.schema("newest long").parquet(f"{path}/seen") if n else None
+        newest = seen.where(F.col("newest").isNotNull()).agg(F.max("newest")).first()[0] if seen is not None else None
+        good, late = split_late(batch, newest, late_s)
+        good.write.mode("overwrite").parquet(f"{path}/in_time/batch={n}")
+        late.write.mode("overwrite").parquet(f"{path}/late/batch={n}")
+        batch.agg(F.max(F.unix_micros("t")).alias("newest")).write.mode("overwrite").parquet(f"{path}/seen/batch={n + 1}")
+
+    writer = stream.writeStream.foreachBatch(put).option("checkpointLocation", f"{path}/state").trigger(availableNow=True)
+    query = (writer.queryName(query_name) if query_name else writer).start()
+    query.awaitTermination()
+    return tuple(spark.read.schema(stream.schema).parquet(f"{path}/{k}/batch=*") for k in ("in_time", "late"))
 
 
 def scored_online(stream: DataFrame, weights: DataFrame) -> DataFrame:
@@ -92,5 +140,56 @@ def fragments_online(stream: DataFrame, every: int = 4, late: str = "2 hours") -
     return stream.withWatermark("t", late).groupBy("taxi_id").applyInPandasWithState(step, out, state, "append", GroupStateTimeout.NoTimeout)
 
 
-def name() -> str:
-    return f"q{uuid.uuid4().hex[:8]}"
+def rides_online(stream: DataFrame, eps: float = 0.5, late: str = "2 hours") -> DataFrame:
+    """Rides as pieces come: taxi_id, traj_no, unit_from, unit_to, n_units.  The stream has scored pieces in order of unit_seq.
+
+    State is the open run and the pieces after it that may still join: pieces from the last detected one on are taken while
+    they pass, and the passing pieces just before a detected one are taken back to it.  What is open goes out with the piece of
+    unit_seq null that ends a trajectory.
+    """
+    out = "taxi_id long, traj_no long, unit_from long, unit_to long, n_units long"
+    # run: from, to, n; tail: passing pieces in a row at the end of a broken gap
+    state = "run_from long, run_to long, n long, reaching boolean, tail_from long, tail_to long, tail_n long"
+
+    def step(key: tuple, batches: Iterator[pd.DataFrame], held: GroupState) -> Iterator[pd.DataFrame]:
+        run, reaching, tail = (None, False, None) if not held.exists else _opened(held.get)
+        rows = []
+        pdf = pd.concat(list(batches)).sort_values("unit_seq", na_position="last")
+        for u, detected, confidence in zip(pdf["unit_seq"], pdf["detected"], pdf["confidence"]):
+            if pd.isna(u):  # the trajectory is over
+                if run:
+                    rows.append((*key, *run))
+                run, reaching, tail = None, False, None
+                continue
+            u, passes = int(u), confidence is not None and confidence == confidence and confidence >= eps
+            if detected:
+                if run and reaching:
+                    run = (run[0], u, run[2] + 1)
+                else:
+                    first = tail or (u, u, 0)
+                    if run and tail and run[1] + 1 == tail[0]:
+                        run = (run[0], u, run[2] + tail[2] + 1)
+                    else:
+                        if run:
+                            rows.append((*key, *run))
+                        run = (first[0], u, first[2] + 1)
+                reaching, tail = True, None
+            elif passes and run and reaching:
+                run = (run[0], u, run[2] + 1)
+            elif passes:
+                tail = (tail[0], u, tail[2] + 1) if tail else (u, u, 1)
+            else:
+                reaching, tail = False, None
+        held.update(_packed(run, reaching, tail))
+        yield pd.DataFrame(rows, columns=["taxi_id", "traj_no", "unit_from", "unit_to", "n_units"])
+
+    return stream.withWatermark("t", late).groupBy("taxi_id", "traj_no").applyInPandasWithState(step, out, state, "append", GroupStateTimeout.NoTimeout)
+
+
+def _packed(run, reaching: bool, tail) -> tuple:
+    return (*(run or (-1, -1, 0)), reaching, *(tail or (-1, -1, 0)))
+
+
+def _opened(state: tuple) -> tuple:
+    a, b, n, reaching, c, d, m = state
+    return ((a, b, n) if n else None), reaching, ((c, d, m) if m else None)
