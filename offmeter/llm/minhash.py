@@ -5,14 +5,15 @@ sequence as one shingle, one without words has an empty set and no links.  Equal
 A signature has CHUNKS x SLOTS slots of 16 bits.  By the pigeonhole principle, signatures that differ in at most
 RADIUS = CHUNKS x (ERRORS + 1) - 1 slots agree in some chunk but for ERRORS slots, so a class is indexed under each chunk
 with each choice of ERRORS slots blanked, and all pairs within the radius meet under some key.  Pairs that meet beyond
-it are kept up to FAR slots.  At similarity 0.85 a pair of sets fails to meet with probability 6e-6, at 0.8 it lies beyond
-FAR with 1e-6; nothing that meets within FAR is capped.
+it are kept as far as five deviations of what sets of the wanted similarity differ in.  At similarity 0.85 a pair of sets
+fails to meet with probability 6e-6; nothing that meets within that distance is capped.
 
-Pairs that meet are filtered by signature distance and then confirmed on full sets, in two rounds that never list all
-pairs of a group.  First each class meets the smallest one of each of its keys, and the confirmed links are closed to
-components.  Then, only under keys whose classes lie in several components, pairs across components are compared; pairs
-inside one would add nothing.  A key with many classes is cut into blocks of TILE classes, and every pair of blocks is one
-task of signature distances.  Ids that many pairs name are salted before their sets are joined.
+Pairs that meet are filtered by signature distance and then confirmed on full sets, in two rounds, and never listed for a
+whole group.  First each class meets one class of each of its keys, the one whose own keys are the most crowded (in a group
+of edited copies that is the text they were made from), and the confirmed links are closed to components.  Then, only
+under keys whose classes still lie in several components, pairs across components are compared; pairs inside one would add
+nothing.  A key with many classes is cut into blocks of TILE classes, every pair of blocks is one task, and a task returns
+links that span what it found, fewer than its classes.  Ids that many pairs name are salted before their sets are joined.
 
 Nulls: a null text has no words.  Rows with a null doc_id have no component and are kept.  Rows that share a doc_id
 share its links.  Empty tables give empty results.
@@ -32,9 +33,9 @@ from .components import components
 
 SHINGLE = 5
 CHUNKS, SLOTS, ERRORS = 8, 6, 1
-#: Slots that may differ: promised to meet, and at most looked at.
-RADIUS, FAR = CHUNKS * (ERRORS + 1) - 1, 24
-TILE, SALT_ROWS = 400, 400
+#: Slots that may differ in pairs that are sure to meet.
+RADIUS = CHUNKS * (ERRORS + 1) - 1
+TILE, SALT_ROWS = 250, 400
 CHUNK_BYTES = 8 << 20
 
 _rng = np.random.default_rng(20240101)
@@ -132,21 +133,27 @@ def with_sides(pairs: DataFrame, table: DataFrame, value: str) -> DataFrame:
     return pairs
 
 
-def within(pairs: DataFrame, classes: DataFrame) -> DataFrame:
-    """The pairs (a, b) of classes whose signatures differ in at most FAR slots."""
+def far(percent: int) -> int:
+    """Slots in which sets of this similarity differ at most, but for one pair in a million or so."""
+    n, p = CHUNKS * SLOTS, percent / 100
+    return max(RADIUS, round(n * (1 - p) + 5.2 * (n * p * (1 - p)) ** 0.5))
+
+
+def within(pairs: DataFrame, classes: DataFrame, most: int) -> DataFrame:
+    """The pairs (a, b) of classes whose signatures differ in at most `most` slots."""
 
     def near(batches):
         for batch in batches:
             a, b = (np.frombuffer(b"".join(batch.column(f"{x}_value").to_pylist()), np.uint16).reshape(batch.num_rows, -1) for x in "ab")
-            keep = pa.array((a != b).sum(axis=1) <= FAR)
+            keep = pa.array((a != b).sum(axis=1) <= most)
             yield pa.RecordBatch.from_arrays([batch.column("a").filter(keep), batch.column("b").filter(keep)], names=["a", "b"])
 
     return with_sides(pairs, classes, "slots").select("a", "b", "a_value", "b_value").mapInArrow(near, "a long, b long")
 
 
-def sets_of(documents: DataFrame, pairs: DataFrame) -> DataFrame:
-    """id, hashes: the full sets of the documents that pairs name."""
-    ids = common.cut(pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct())
+def sets_of(documents: DataFrame, ids: DataFrame) -> DataFrame:
+    """id, hashes: the full sets of the documents of these ids."""
+    ids = common.cut(ids.select("id").distinct())
     rows = documents.select(F.col("doc_id").cast("long").alias("doc"), F.col("text").cast("string").alias("text")).join(common.keyed(ids), F.col("doc") == F.col("id"))
 
     def sets(batches):
@@ -177,27 +184,58 @@ def confirmed(documents: DataFrame, pairs: DataFrame, percent: int) -> DataFrame
             keep = pa.array(keep, pa.bool_())
             yield pa.RecordBatch.from_arrays([batch.column("a").filter(keep), batch.column("b").filter(keep)], names=["a", "b"])
 
-    return with_sides(pairs, common.cut(sets_of(documents, pairs)), "hashes").select("a", "b", "a_value", "b_value").mapInArrow(verify, "a long, b long").distinct()
+    return with_sides(pairs, common.cut(sets_of(documents, pairs.select(F.explode(F.array("a", "b")).alias("id")))), "hashes").select("a", "b", "a_value", "b_value").mapInArrow(verify, "a long, b long").distinct()
 
 
-def across(members: DataFrame, classes: DataFrame) -> DataFrame:
-    """a, b: pairs of classes under one key (key, id, component) that lie in different components and within FAR slots."""
-    sized = common.cut(members.groupBy("key").agg(F.count("*").alias("n"), F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select(F.col("key").alias("k"), F.ceil(F.col("n") / TILE).cast("int").alias("blocks")))
-    rows = members.join(common.keyed(sized), F.col("key") == F.col("k")).withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
-    rows = rows.join(classes.select(F.col("id").alias("c_id"), "slots"), F.col("id") == F.col("c_id"))
+def spanning(ids: np.ndarray, component: np.ndarray, slots: np.ndarray, sets: list[np.ndarray], side: np.ndarray, cross: bool, percent: int) -> list[tuple[int, int]]:
+    """Links that span those of a tile: between components, within the signature distance, 100 * intersection >= percent * union."""
+    n, sizes, most = len(ids), np.array([len(s) for s in sets], np.int64), far(percent)
+    label, edges, postings = component.copy(), [], None
+    for x in range(n):
+        near = np.flatnonzero(label[x + 1 :] != label[x]) + x + 1
+        if cross:
+            near = near[side[near] != side[x]]
+        near = near[(slots[near] != slots[x]).sum(axis=1) <= most]
+        if not len(near):
+            continue
+        if postings is None:
+            _, tokens = np.unique(np.concatenate(sets), return_inverse=True)
+            starts = np.concatenate(([0], np.cumsum(sizes)))
+            order = np.argsort(tokens, kind="stable")
+            postings, ends = np.repeat(np.arange(n), sizes)[order], np.cumsum(np.bincount(tokens))
+            begins = np.concatenate(([0], ends[:-1]))
+        own = tokens[starts[x] : starts[x + 1]]
+        lengths = ends[own] - begins[own]
+        place = np.repeat(begins[own] - np.cumsum(lengths) + lengths, lengths) + np.arange(lengths.sum())
+        shared = np.bincount(postings[place], minlength=n)[near]
+        for y in near[100 * shared >= percent * (sizes[near] + sizes[x] - shared)].tolist():
+            if label[y] != label[x]:
+                edges.append((int(ids[x]), int(ids[y])))
+                label[label == label[y]] = label[x]
+    return edges
+
+
+def across(documents: DataFrame, members: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
+    """a, b: links between classes under one key (key, id, component) that lie in different components.
+
+    Keys with the same classes are looked at once.
+    """
+    sized = members.groupBy("key").agg(F.count("*").alias("n"), F.min("component").alias("low"), F.max("component").alias("high"), F.sum(F.xxhash64("id").cast("decimal(38,0)")).alias("s1"), F.bit_xor(F.xxhash64("id", F.lit(1))).alias("s2")).where("low <> high")
+    sized = common.cut(sized.groupBy("n", "s1", "s2").agg(F.min("key").alias("k")).select("k", F.ceil(F.col("n") / TILE).cast("int").alias("blocks")))
+    if sized.isEmpty():
+        return documents.sparkSession.createDataFrame([], "a long, b long")
+    rows = common.cut(members.join(common.keyed(sized), F.col("key") == F.col("k")).withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")).drop("k"))
+    known = classes.select(F.col("id").alias("c_id"), "slots").join(sets_of(documents, rows).select(F.col("id").alias("s_id"), "hashes"), F.col("c_id") == F.col("s_id"))
     other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other")
-    tiles = rows.select("key", "id", "component", "slots", "block", other).select("key", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "id", "component", "slots")
+    tiles = rows.join(known, F.col("id") == F.col("c_id")).select("key", "id", "component", "slots", "hashes", "block", other)
+    tiles = tiles.select("key", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "block", "id", "component", "slots", "hashes")
 
     def compare(tile: pa.Table) -> pa.Table:
-        ids, component = tile.column("id").to_numpy(), tile.column("component").to_numpy()
-        slots = np.frombuffer(b"".join(tile.column("slots").to_pylist()), np.uint16).reshape(len(ids), -1)
-        found = [(np.empty(0, np.int64), np.empty(0, np.int64))]
-        for k in range(len(ids) - 1):
-            rest = np.flatnonzero(component[k + 1 :] != component[k]) + k + 1
-            close = rest[(slots[rest] != slots[k]).sum(axis=1) <= FAR]
-            found.append((np.maximum(ids[close], ids[k]), np.minimum(ids[close], ids[k])))
-        a, b = (np.concatenate([f[x] for f in found]) for x in (0, 1))
-        return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
+        cross = tile.column("i")[0].as_py() != tile.column("j")[0].as_py()
+        slots = np.frombuffer(b"".join(tile.column("slots").to_pylist()), np.uint16).reshape(tile.num_rows, -1)
+        sets = [np.frombuffer(x, np.uint64) for x in tile.column("hashes").to_pylist()]
+        found = spanning(tile.column("id").to_numpy(), tile.column("component").to_numpy(), slots, sets, tile.column("block").to_numpy(), cross, percent)
+        return pa.table({"a": pa.array([x for x, _ in found], pa.int64()), "b": pa.array([y for _, y in found], pa.int64())})
 
     return tiles.groupBy("key", "i", "j").applyInArrow(compare, "a long, b long").where("a <> b").distinct()
 
@@ -209,17 +247,18 @@ def near_duplicates(documents: DataFrame, percent: int = 80) -> DataFrame:
         rows.where("n_shingles > 0 and doc_id is not null").groupBy("p1", "p2", "n_shingles").agg(F.min("doc_id").alias("id"), F.count("*").alias("copies"), F.first("slots").alias("slots"))
     )
     keys = indexed(classes)
-    met = common.cut(keys.groupBy("key").agg(F.min("id").alias("pivot"), F.max("id").alias("last")).where("pivot <> last").select(F.col("key").alias("k"), "pivot"))
-    members = common.cut(keys.join(common.keyed(met), F.col("key") == F.col("k")).select("key", "id", "pivot"))
-    stars = common.cut(within(members.where("id <> pivot").select(F.col("id").alias("a"), F.col("pivot").alias("b")).distinct(), classes).distinct())
-    links = common.cut(confirmed(documents, stars, percent))
+    met = common.cut(keys.groupBy("key").agg(F.count("*").alias("n"), F.min("id").alias("low"), F.max("id").alias("high")).where("low <> high").select(F.col("key").alias("k"), "n"))
+    members = common.cut(keys.join(common.keyed(met), F.col("key") == F.col("k")).select("key", "id", "n"))
+    crowd = members.groupBy("id").agg(F.sum("n").alias("crowd")).withColumnRenamed("id", "c_id")
+    ranked = members.join(crowd, F.col("id") == F.col("c_id")).groupBy("key").agg(F.max(F.struct("crowd", (-F.col("id")).alias("first"))).alias("top"))
+    pivots = common.cut(ranked.select(F.col("key").alias("k"), (-F.col("top.first")).alias("pivot")))
+    pairs = members.join(common.keyed(pivots), F.col("key") == F.col("k")).where("id <> pivot").select(F.col("id").alias("a"), F.col("pivot").alias("b")).distinct()
+    links = common.cut(confirmed(documents, common.cut(within(common.cut(pairs), classes, far(percent))), percent))
     linked = common.cut(components(links))
-    tagged = members.select("key", "id").join(common.keyed(linked.withColumnRenamed("id", "l_id")), F.col("id") == F.col("l_id"), "left").select("key", "id", F.coalesce("component", "id").alias("component"))
-    rest = common.cut(across(tagged, classes).join(stars, ["a", "b"], "left_anti"))
-    if not rest.isEmpty():
-        more = common.cut(confirmed(documents, rest, percent))
-        if not more.isEmpty():
-            linked = common.cut(components(links.unionByName(more)))
+    tagged = common.cut(members.select("key", "id").join(common.keyed(linked.withColumnRenamed("id", "l_id")), F.col("id") == F.col("l_id"), "left").select("key", "id", F.coalesce("component", "id").alias("component")))
+    more = common.cut(across(documents, tagged, classes, percent))
+    if not more.isEmpty():
+        linked = common.cut(components(links.unionByName(more)))
     repeated = common.cut(classes.where("copies > 1").select(F.col("p1").alias("q1"), F.col("p2").alias("q2"), F.col("n_shingles").alias("qn"), F.col("id").alias("first_id")))
     own = rows.join(common.keyed(repeated), (F.col("p1") == F.col("q1")) & (F.col("p2") == F.col("q2")) & (F.col("n_shingles") == F.col("qn")), "left")
     own = own.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce("first_id", "doc_id")).alias("first_id"))

@@ -153,14 +153,29 @@ def test_minhash_chain_and_tiles(spark, monkeypatch):
 
 
 def test_minhash_across_components(spark):
-    """Pairs under one key that the first round leaves in different components are compared; those inside one are not."""
+    """Links between components under one key are found, those inside one are not, and a tile returns no more than span them."""
     chain = chain_of(30)
     docs = frame(spark, list(enumerate(chain)))
     classes = minhash.sketches(docs).withColumnsRenamed({"doc_id": "id"})
-    slots = {r["id"]: np.frombuffer(bytes(r["slots"]), np.uint16) for r in classes.collect()}
-    members = spark.createDataFrame([(1, d, d // 10) for d in range(30)] + [(2, d, 7) for d in range(30)], "key long, id long, component long")
-    got = {tuple(r) for r in minhash.across(members, classes).collect()}
-    assert got == {(a, b) for a in range(30) for b in range(a) if a // 10 != b // 10 and (slots[a] != slots[b]).sum() <= minhash.FAR} and got
+    members = spark.createDataFrame([(1, d, d // 10) for d in range(30)] + [(2, d, 7) for d in range(30)] + [(3, d, d // 10) for d in range(30)], "key long, id long, component long")
+    got = [tuple(r) for r in minhash.across(docs, members, classes, 85).collect()]
+    assert sorted(sorted((a // 10, b // 10)) for a, b in got) == [[0, 1], [1, 2]]
+
+
+def test_minhash_finds_the_source_of_edited_copies(spark):
+    """Copies that are like their source but not like one another, whatever its doc_id."""
+    import random
+
+    r, source, docs = random.Random(8), words(300, 77, 50_000), []
+    for k in range(40):
+        w = [*source]
+        for at in r.sample(range(0, 300, 6), 4):
+            w[at] = f"e{k}x{at}"
+        docs.append((k, " ".join(w)))
+    docs.append((99, " ".join(source)))
+    want = near_by_hand(docs, 85)
+    assert set(want[d][1] for d in want) == {0}
+    assert {d: (n, c) for d, n, c, _ in rows(minhash.near_duplicates(frame(spark, docs), 85))} == want
 
 
 def test_minhash_recall_on_planted_pairs(spark):
