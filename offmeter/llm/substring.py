@@ -39,7 +39,7 @@ from . import common
 
 WIDTH = 13
 BATCHES, FAN = 3, 2
-CHUNK_BYTES = 8 << 20
+CHUNK_BYTES = 4 << 20
 BUCKET_BYTES = 8 << 20
 MIN_BUCKETS, MAX_BUCKETS = 16, 1 << 20
 RUN, LOCAL, HISTORY = 0, 1, 2
