@@ -5,7 +5,10 @@ have equal anchors at the same place in them, so
   1. anchors are counted over the corpus (sorted runs by bucket of the hash, as few bytes as they need); strings whose
      anchor occurs once occur once, and texts without a repeated anchor are done;
   2. of the others, each anchor's stretch of consecutive windows becomes a piece (the windows' bytes), sent to the shard
-     of its anchor; equal pieces of one task travel as one, and count for what they are;
+     of its anchor; equal pieces of one task travel as one, and count for what they are.  An anchor that very many chunks
+     hold (HOT_CHUNKS) is split: its windows go by tens of their places round the anchor, each ten to a shard of its
+     own by the bytes that all windows of the ten share, so windows that are equal still meet, and a passage among ever other neighbours
+     is spread by those;
   3. a shard sorts the suffixes of its distinct pieces by induced sorting with common prefixes carried along
      (`inducedsort`); an interval of common prefixes of at least WIDTH whose pieces occur twice or more is a repeat;
   4. repeats come back by document, and every byte under one goes.
@@ -23,6 +26,7 @@ from collections import Counter, defaultdict
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -31,6 +35,7 @@ from .inducedsort import CAP, sort_pieces
 from .substring import LOCAL, RUN, _ids, by_shard, pack_pairs, pack_run, shard_of, unpack_pairs, unpack_run
 
 WIDTH = CAP
+HOT = 2
 SPAN = WIDTH // 2  # substrings to a window
 GRAM = WIDTH - SPAN + 1
 CHUNK_BYTES = 2 << 20
@@ -52,10 +57,10 @@ def _grams(data: np.ndarray) -> np.ndarray:
     return common.mixed(found * np.cumprod(np.full(len(found), _BACK, np.uint64)))
 
 
-def anchors(data: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(hash of the anchor, first window, last window) of each stretch of windows with one anchor, in order; data below 64 MB a call."""
+def anchors(data: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(hash of the anchor, first window, last window, place of the anchor) of each stretch of windows with one anchor, in order; data below 64 MB a call."""
     if len(data) < WIDTH:
-        return np.empty(0, np.uint64), np.empty(0, np.int64), np.empty(0, np.int64)
+        return np.empty(0, np.uint64), np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0, np.int64)
     hashes = _grams(np.frombuffer(data, np.uint8))
     n = len(hashes)
     low = np.uint64((1 << _PLACE) - 1)
@@ -70,24 +75,33 @@ def anchors(data: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     place = (np.minimum(behind[:windows], ahead[SPAN - 1 : SPAN - 1 + windows]) & low).astype(np.int64)
     first = np.flatnonzero(np.diff(place, prepend=-1))
     last = np.append(first[1:], windows) - 1
-    return common.mixed(hashes[place[first]]), first, last  # least hashes lie low: mixed again, they spread over shards
+    return common.mixed(hashes[place[first]]), first, last, place[first]  # least hashes lie low: mixed again, they spread over shards
 
 
-def stretches(data: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def stretches(data: bytes, size: int = 1 << (_PLACE - 2)) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """anchors() of a text of any length: parts overlap by WIDTH - 1 bytes, and a stretch cut by a part's end is two."""
-    size = 1 << (_PLACE - 2)
     if len(data) <= size:
         return anchors(data)
     out = []
     for at in range(0, len(data) - WIDTH + 1, size - WIDTH + 1):
-        h, a, b = anchors(data[at : at + size])
-        out.append((h, a + at, b + at))
+        h, a, b, p = anchors(data[at : at + size])
+        out.append((h, a + at, b + at, p + at))
     return tuple(np.concatenate(x) for x in zip(*out))
 
 
 def _keyed(documents: DataFrame) -> DataFrame:
+    """doc_id, text and row, a 64-bit name that only rows of equal doc_id and text share: rows whose first hashes collide take a second one."""
     rows = documents.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    return rows.withColumn("row", F.xxhash64("doc_id", "text"))
+    rows = rows.withColumn("row", _first_name())
+    second = F.xxhash64(F.lit("again"), "text", "doc_id")
+    odd = common.cut(rows.select("row", second.alias("second")).groupBy("row").agg(F.min("second").alias("low"), F.max("second").alias("high")).where("low <> high").select(F.col("row").alias("odd")))
+    if odd.isEmpty():
+        return rows
+    return rows.join(common.keyed(odd), F.col("row") == F.col("odd"), "left").select("doc_id", "text", F.when(F.col("odd").isNotNull(), second).otherwise(F.col("row")).alias("row"))
+
+
+def _first_name():
+    return F.xxhash64("doc_id", "text")
 
 
 def flush(rows: DataFrame, buckets: int) -> DataFrame:
@@ -126,6 +140,28 @@ def flush(rows: DataFrame, buckets: int) -> DataFrame:
     return rows.select("row", "text").mapInArrow(runs, "bucket long, kind int, data binary")
 
 
+HOT_CHUNKS, HOT_BITS, STEP = 1000, 20, 10
+
+
+def hot_place(hashes: np.ndarray) -> np.ndarray:
+    """Where an anchor's mark lies in the table of hot ones; another anchor with the same place is split too, which does no harm."""
+    return (hashes >> np.uint64(8)) & np.uint64((1 << HOT_BITS) - 1)
+
+
+def sub_pieces(data: bytes, anchor: int, first: int, last: int, place: int):
+    """(key, first window, bytes) for each STEP places of the anchor in the windows of a stretch.
+
+    In a window the anchor has `left` bytes before it and SPAN - 1 - left after.  Of windows whose left lies in one step, the
+    bytes that all of them have before and after the anchor are the key.
+    """
+    low, high = place - last, place - first
+    for step in range(low // STEP, high // STEP + 1):
+        before, after = step * STEP, SPAN - 1 - min(SPAN - 1, step * STEP + STEP - 1)
+        a, b = place - min(high, step * STEP + STEP - 1), place - max(low, before)
+        shared = data[place - before : place + GRAM + after]
+        yield xxhash.xxh3_64_intdigest(struct.pack("<Qi", anchor, step) + shared), a, data[a : b + WIDTH]
+
+
 def _to_shards(rows: np.ndarray, values: np.ndarray, shards: int) -> tuple[list[int], list[bytes]]:
     where = shard_of(rows, shards)
     order = np.argsort(where, kind="stable")
@@ -135,7 +171,7 @@ def _to_shards(rows: np.ndarray, values: np.ndarray, shards: int) -> tuple[list[
 
 
 def repeated_anchors(flushed: DataFrame, shards: int) -> DataFrame:
-    """bucket (a shard of rows), data: pairs (row, anchor) of anchors that occur twice or more."""
+    """bucket, kind, data: pairs (row, anchor) of anchors that occur twice or more, by shard of row (LOCAL), and the hot ones' places in their table (HOT)."""
 
     def judge(group: pa.Table) -> pa.Table:
         pairs, runs = [], []
@@ -152,10 +188,30 @@ def repeated_anchors(flushed: DataFrame, shards: int) -> DataFrame:
             total = np.bincount(group_, weights=counts)
             told = (counts == 1) & (total[group_] > 1)
             known.append((owners[told], hashes[told]))
+            hot = np.unique(hot_place(hashes[fresh][np.bincount(group_) >= HOT_CHUNKS]))
+        else:
+            hot = np.empty(0, np.uint64)
         where, data = _to_shards(np.concatenate([k[0] for k in known]), np.concatenate([k[1] for k in known]), shards)
-        return pa.table({"bucket": pa.array(where, pa.int64()), "data": pa.array(data, pa.binary())})
+        kinds = [LOCAL] * len(where)
+        if len(hot):
+            where, kinds, data = [*where, 0], [*kinds, HOT], [*data, hot.astype("<i4").tobytes()]
+        return pa.table({"bucket": pa.array(where, pa.int64()), "kind": pa.array(kinds, pa.int32()), "data": pa.array(data, pa.binary())})
+
+    return flushed.groupBy("bucket").applyInArrow(judge, "bucket long, kind int, data binary")
+
+
+def hot_table(judged: DataFrame) -> np.ndarray:
+    """Which places hold a hot anchor: a table of fixed size, whatever the corpus."""
+
+    def places(batches):
+        for batch in batches:
+            for data in batch.column("data").to_pylist():
+                yield pa.RecordBatch.from_pydict({"place": pa.array(np.frombuffer(data, "<i4"))})
 
-    return flushed.groupBy("bucket").applyInArrow(judge, "bucket long, data binary")
+    found = judged.where(F.col("kind") == HOT).mapInArrow(places, "place int").distinct().toArrow()  # at most 2 ** HOT_BITS rows
+    table = np.zeros(1 << HOT_BITS, bool)
+    table[found.column("place").to_numpy()] = True
+    return table
 
 
 def _by_row(table: pa.Table) -> dict[int, np.ndarray]:
@@ -190,31 +246,36 @@ def _spans(first: int, last: int) -> int:
     return (first << 24) | (last - first)
 
 
-def pieces(rows: DataFrame, pairs: DataFrame, buckets: int, shards: int) -> DataFrame:
+def pieces(rows: DataFrame, pairs: DataFrame, buckets: int, shards: int, hot: np.ndarray) -> DataFrame:
     """bucket, kind, data: distinct pieces for the shards of anchors (RUN), and (row, stretch) pairs that repeat for certain (LOCAL)."""
     shift = np.uint64(64 - (buckets.bit_length() - 1))
+    packed = np.packbits(hot).tobytes() if hot.any() else None
 
     def cut(left: pa.Table, right: pa.Table) -> pa.Table:
+        marks = np.unpackbits(np.frombuffer(packed, np.uint8)).astype(bool) if packed else None
         wanted = _by_row(right)
-        seen: dict[bytes, list] = {}
+        seen: dict[tuple[int, bytes], list] = {}
         known: list[tuple[int, int]] = []
         for row, text in zip(left.column("row").to_pylist(), left.column("text").to_pylist()):
             if row not in wanted:
                 continue
             data = text.encode()
-            hashes, first, last = stretches(data)
+            hashes, first, last, place = stretches(data)
+            split = marks[hot_place(hashes).astype(np.int64)] if marks is not None else np.zeros(len(hashes), bool)
             for k in np.flatnonzero(np.isin(hashes, wanted[row])).tolist():
                 a, b = int(first[k]), int(last[k])
-                piece = data[a : b + WIDTH]
-                if piece not in seen:
-                    seen[piece] = [int(hashes[k]), row, a, 1]
-                else:
-                    known.append((row, _spans(a, b)))
-                    if seen[piece][3] == 1:
-                        known.append((seen[piece][1], _spans(seen[piece][2], seen[piece][2] + b - a)))
-                    seen[piece][3] = 2
+                parts = sub_pieces(data, int(hashes[k]), a, b, int(place[k])) if split[k] else ((int(hashes[k]), a, data[a : b + WIDTH]),)
+                for key, a, piece in parts:
+                    held = seen.get((key, piece))
+                    if held is None:
+                        seen[key, piece] = [row, a, 1]
+                        continue
+                    known.append((row, _spans(a, a + len(piece) - WIDTH)))
+                    if held[2] == 1:
+                        known.append((held[0], _spans(held[1], held[1] + len(piece) - WIDTH)))
+                    held[2] = 2
         by_bucket = defaultdict(list)
-        for piece, (anchor, row, a, count) in seen.items():
+        for (anchor, piece), (row, a, count) in seen.items():
             by_bucket[anchor >> int(shift)].append((piece, anchor, count, row, a))
         out_b, out_k, out_d = list(by_bucket), [RUN] * len(by_bucket), [pack_pieces(v) for v in by_bucket.values()]
         if known:
@@ -256,7 +317,7 @@ def judge_pieces(cut: DataFrame, shards: int) -> DataFrame:
     """bucket (a shard of rows), data: pairs (row, stretch of repeated windows)."""
 
     def judge(group: pa.Table) -> pa.Table:
-        distinct: dict[bytes, list] = {}
+        distinct: dict[tuple[int, bytes], list] = {}
         rows, spans = [np.empty(0, np.int64)], [np.empty(0, np.uint64)]
         for kind, data in zip(group.column("kind").to_pylist(), group.column("data").to_pylist()):
             if kind == LOCAL:
@@ -265,20 +326,20 @@ def judge_pieces(cut: DataFrame, shards: int) -> DataFrame:
                 spans.append(told[1])
                 continue
             for piece, anchor, count, row, first in unpack_pieces(data):
-                held = distinct.setdefault(piece, [0, anchor, []])
+                held = distinct.setdefault((anchor, piece), [0, []])
                 held[0] += count
                 if count == 1:  # counts of 2 were told where they were found
-                    held[2].append((row, first))
-        variants = Counter(h for _, h, _ in distinct.values())
-        names = [p for p, (_, h, _) in distinct.items() if variants[h] > 1]
-        marks = repeats_of(names, [distinct[p][0] for p in names]) if names else []
+                    held[1].append((row, first))
+        variants = Counter(h for h, _ in distinct)
+        names = [p for p in distinct if variants[p[0]] > 1]
+        marks = repeats_of([p for _, p in names], [distinct[p][0] for p in names]) if names else []
         # the only piece of its anchor meets no other: it repeats as a whole or not at all
-        alone = [p for p, (_, h, _) in distinct.items() if variants[h] == 1]
+        alone = [p for p in distinct if variants[p[0]] == 1]
         more_rows, more_spans = [], []
-        for p, mark in [*zip(names, marks), *((p, np.full(len(p) - WIDTH + 1, distinct[p][0] > 1)) for p in alone)]:
-            if distinct[p][2] and mark.any():
+        for p, mark in [*zip(names, marks), *((p, np.full(len(p[1]) - WIDTH + 1, distinct[p][0] > 1)) for p in alone)]:
+            if distinct[p][1] and mark.any():
                 edge = np.flatnonzero(np.diff(np.concatenate(([0], mark.view(np.int8), [0]))))
-                for row, first in distinct[p][2]:
+                for row, first in distinct[p][1]:
                     for a, b in zip(edge[::2].tolist(), edge[1::2].tolist()):
                         more_rows.append(row)
                         more_spans.append(_spans(first + a, first + b - 1))
@@ -316,12 +377,13 @@ def remove_repeats(documents: DataFrame, full: bool = False) -> DataFrame:
     rows = _keyed(documents)
     size = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     buckets, sorters = (min(MAX_BUCKETS, max(MIN_BUCKETS, 1 << (size // b).bit_length())) for b in (BUCKET_BYTES, PIECE_BYTES))
-    anchored = common.cut(by_shard(repeated_anchors(flush(rows, buckets), buckets)))
+    judged = common.cut(repeated_anchors(flush(rows, buckets), buckets))
+    hot, anchored = hot_table(judged), common.cut(by_shard(judged.where(F.col("kind") == LOCAL)))
     touched = common.cut(anchored.mapInArrow(_ids, "gone_id long").distinct())
     few = touched.count() <= common.BROADCAST_ROWS
     match = F.col("row") == F.col("gone_id")
     some = rows.join(F.broadcast(touched), match, "left_semi") if few else rows
-    spans = common.cut(judge_pieces(pieces(some, anchored, sorters, buckets), buckets))
+    spans = common.cut(judge_pieces(pieces(some, anchored, sorters, buckets, hot), buckets))
 
     def plain(batches):
         for batch in batches:
@@ -339,5 +401,6 @@ def remove_repeats(documents: DataFrame, full: bool = False) -> DataFrame:
 
 
 def op8_suffix_array(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document without the bytes under 200-byte strings that start elsewhere too."""
     return remove_repeats(common.table(spark, sf_dir, "documents")).select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256")
 

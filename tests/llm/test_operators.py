@@ -523,6 +523,59 @@ def test_suffix_dedup(docs):
     assert Counter(rows(got)) == bytes_by_hand(pairs)
 
 
+def passages(seed=3):
+    """A passage among ever other neighbours, cut and shifted copies of it, and texts of one letter."""
+    import random
+
+    r, base = random.Random(seed), " ".join(words(60, 31, 5000))
+    texts = [" ".join(words(r.randrange(0, 30), 500 + k, 9000)) + base[r.choice([0, 0, 0, 37, 90]) :][: r.choice([10**6, 10**6, 260, 201, 199])] + " ".join(words(r.randrange(0, 30), 900 + k, 9000)) for k in range(60)]
+    return list(enumerate([*texts, "a" * 700, "a" * 450, "ab" * 300, "b" + "ab" * 120]))
+
+
+@pytest.mark.parametrize("chunks", [1, 10**9])
+def test_suffix_dedup_with_hot_anchors(spark, monkeypatch, chunks):
+    """Split or whole, the pieces of an anchor give the same bytes."""
+    monkeypatch.setattr(suffixdedup, "HOT_CHUNKS", chunks)
+    monkeypatch.setattr(suffixdedup, "CHUNK_BYTES", 3000)
+    got = suffixdedup.remove_repeats(frame(spark, passages())).select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256")
+    assert Counter(rows(got)) == bytes_by_hand(passages())
+
+
+def test_windows_meet_in_a_step():
+    """Two stretches that share a window have it under one key, whatever their ends."""
+    import random
+
+    r = random.Random(2)
+    for _ in range(200):
+        gram, same = bytes(r.randrange(97, 123) for _ in range(suffixdedup.GRAM)), r.randrange(suffixdedup.SPAN)
+        left, right = bytes(r.randrange(97, 123) for _ in range(same)), bytes(r.randrange(97, 123) for _ in range(suffixdedup.SPAN - 1 - same))
+        keys = []
+        for side in (b"A", b"B"):
+            before, after = side * r.randrange(0, suffixdedup.SPAN - same), side * r.randrange(0, same + 1)
+            data = before + left + gram + right + after
+            place = len(before) + same
+            keys.append({(k, p[n : n + suffixdedup.WIDTH]) for k, a, p in suffixdedup.sub_pieces(data, 7, 0, len(data) - suffixdedup.WIDTH, place) for n in range(len(p) - suffixdedup.WIDTH + 1)})
+            assert {w for _, w in keys[-1]} == {data[n : n + suffixdedup.WIDTH] for n in range(len(data) - suffixdedup.WIDTH + 1)}
+        assert keys[0] & keys[1]
+
+
+def test_long_texts_in_parts():
+    """Windows of a text cut in parts are those of the whole."""
+    data = " ".join(words(3000, 12, 800)).encode()
+    covered = lambda found: {(int(h), w) for h, a, b, p in zip(*found) for w in range(a, b + 1)}
+    assert covered(suffixdedup.stretches(data, 1000)) == covered(suffixdedup.stretches(data))
+
+
+def test_rows_whose_names_collide(spark, monkeypatch):
+    """Different rows of one hashed name are told apart; equal rows keep one."""
+    monkeypatch.setattr(suffixdedup, "_first_name", lambda: F.lit(5).cast("long"))
+    docs = passages()[:12] + passages()[:2]
+    names = {(r["doc_id"], r["text"]): r["row"] for r in suffixdedup._keyed(frame(spark, docs)).collect()}
+    assert len(set(names.values())) == 12
+    got = suffixdedup.remove_repeats(frame(spark, docs)).select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256")
+    assert Counter(rows(got)) == bytes_by_hand(docs)
+
+
 def test_suffix_dedup_empty(no_docs):
     assert rows(suffixdedup.remove_repeats(no_docs)) == []
 
