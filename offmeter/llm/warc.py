@@ -220,11 +220,20 @@ def archive_pages(pages: DataFrame, path: str | None = None) -> tuple[DataFrame,
     write_monolithic(plan_records(pages), monolithic)
     normalise(spark, monolithic, path)
     common.delete(spark, monolithic)
-    index = read_index(spark, path).select("part", "offset", "length")
-    return read_archives(spark, path).join(index, ["part", "offset", "length"]), path
+    return through_index(read_archives(spark, path), read_index(spark, path)), path
+
+
+def through_index(records: DataFrame, index: DataFrame) -> DataFrame:
+    """The records that the sidecar names, by offset; a record without an entry or an entry without a record fails the job."""
+    keys = ["part", "offset", "length"]
+    both = records.withColumn("held", F.lit(True)).join(index.select(*keys).withColumn("named", F.lit(True)), keys, "full_outer")
+    odd = F.col("held").isNull() | F.col("named").isNull()
+    checked = F.when(odd, F.raise_error(F.lit("the sidecar does not match the archives")).cast("long")).otherwise(F.col("page_id"))
+    return both.withColumn("page_id", checked).drop("held", "named")
 
 
 def op1_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every page as its WARC record says, read back through the sidecar."""
     found, _ = archive_pages(common.table(spark, sf_dir, "pages"))
     return found.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 

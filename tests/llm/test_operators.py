@@ -53,6 +53,18 @@ def test_warc(spark):
                 assert zlib.decompress(bytes(r["content"][at : at + x["length"]]), 31).startswith(b"WARC/1.1\r\n")
 
 
+def test_warc_sidecar_must_match(spark):
+    from pyspark.errors import PySparkException
+
+    pages = spark.createDataFrame(PAGES, "page_id long, url string, html string")
+    _, path = warc.archive_pages(pages)
+    records, index = warc.read_archives(spark, path), warc.read_index(spark, path)
+    assert warc.through_index(records, index).count() == len(PAGES)
+    for a, b in ((records, index.where("offset > 0")), (records.where("offset > 0"), index)):
+        with pytest.raises(PySparkException, match="sidecar"):
+            warc.through_index(a, b).select("page_id").collect()
+
+
 def test_warc_empty(spark):
     assert rows(warc.archive_pages(spark.createDataFrame([], "page_id long, url string, html string"))[0]) == []
 
