@@ -302,14 +302,24 @@ def repeats_of(found: list[bytes], counts: list[int]) -> list[np.ndarray]:
     size, times = np.array([len(p) - WIDTH + 1 for p in found], np.int64), np.array(counts, np.int64)
     starts = np.concatenate(([0], np.cumsum(size)))
     flat = np.zeros(int(starts[-1]), bool)
-    for piece, offset, lcp in sort_pieces(found):
-        group = np.cumsum(lcp < WIDTH)  # an interval of the suffix array
+    def judge(piece: np.ndarray, offset: np.ndarray, group: np.ndarray) -> None:
+        """Mark the windows of whole intervals of the suffix array whose pieces occur twice or more."""
         inside = piece < len(found)
         inside[inside] = offset[inside] < size[piece[inside]]
         g, p, o = group[inside], piece[inside], offset[inside]
         if len(g):
             total = np.bincount(g, weights=times[p])
             flat[starts[p] + o] = total[g] > 1
+
+    open_ = [np.empty(0, np.int64), np.empty(0, np.int64)]  # the interval that a block's end may have cut
+    for piece, offset, lcp in sort_pieces(found):
+        low = np.concatenate((np.full(len(open_[0]), WIDTH), lcp)) < WIDTH
+        piece, offset = np.concatenate((open_[0], piece)), np.concatenate((open_[1], offset))
+        group = np.cumsum(low)
+        last = int(np.searchsorted(group, group[-1]))
+        judge(piece[:last], offset[:last], group[:last])
+        open_ = [piece[last:], offset[last:]]
+    judge(*open_, np.zeros(len(open_[0]), np.int64))
     return [flat[a:b] for a, b in zip(starts[:-1], starts[1:])]
 
 

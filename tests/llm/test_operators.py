@@ -592,12 +592,13 @@ def test_suffix_dedup_empty(no_docs):
     assert rows(suffixdedup.remove_repeats(no_docs)) == []
 
 
-@pytest.mark.parametrize("budget", [16, 1 << 20])
-def test_induced_sort(budget):
-    """Order and common prefixes of random pieces, with queues on disk and in memory."""
+@pytest.mark.parametrize("budget, block", [(16, 8), (300, 1 << 18), (1 << 20, 64), (1 << 20, 1 << 18)])
+def test_induced_sort(monkeypatch, budget, block):
+    """Order and common prefixes of random pieces, with arrays and queues on disk and in memory, in small blocks and large."""
     import random
 
-    r = random.Random(budget)
+    monkeypatch.setattr(inducedsort, "BLOCK", block)
+    r = random.Random(budget + block)
     for _ in range(40):
         alphabet = r.choice([1, 2, 26])
         pieces = [bytes(97 + r.randrange(alphabet) for _ in range(r.randint(1, r.choice([5, 60, 400])))) for _ in range(r.randint(1, 5))]
@@ -608,7 +609,7 @@ def test_induced_sort(budget):
             text += [b + 2 for b in p] + [1]
         starts.append(len(text))
         text.append(0)
-        got = [(starts[a] + b, c) for x in inducedsort.sort_pieces(pieces, budget, mapped_bytes=64) for a, b, c in zip(*(y.tolist() for y in x))]
+        got = [(starts[a] + b, c) for x in inducedsort.sort_pieces(pieces, budget) for a, b, c in zip(*(y.tolist() for y in x))]
         assert sorted(g for g, _ in got) == list(range(len(text)))
         keys = [text[g : g + 200] for g, _ in got]
         assert keys == sorted(keys, reverse=True)
@@ -616,6 +617,36 @@ def test_induced_sort(budget):
             assert common_ == next((k for k, (x, y) in enumerate(zip(a, b)) if x != y), min(len(a), len(b)))
 
 
+def test_doubling_by_hand(monkeypatch, tmp_path):
+    monkeypatch.setattr(inducedsort, "BLOCK", 16)
+    r = np.random.default_rng(3)
+    for n in (2, 30, 300):
+        names = np.append(np.unique(r.integers(0, max(2, n // 4), n - 1), return_inverse=True)[1] + 1, 0)
+        for budget in (4, 10**6):
+            order = inducedsort.doubled(names, inducedsort.Folder(str(tmp_path), budget))
+            want = sorted(range(n), key=lambda i: names[i : i + 128].tolist())
+            assert [names[i : i + 128].tolist() for i in order] == [names[i : i + 128].tolist() for i in want] and sorted(order.tolist()) == list(range(n))
+
+
+def test_sorting_far_larger_than_memory(monkeypatch):
+    """A shard is sorted in an eighth of the memory that its arrays would take."""
+    import random
+    import tracemalloc
+
+    monkeypatch.setattr(inducedsort, "BLOCK", 4096)
+    r, spilled = random.Random(5), []
+    real = inducedsort.DiskQueues._spill
+    monkeypatch.setattr(inducedsort.DiskQueues, "_spill", lambda self, char: (spilled.append(int(self.counts[char])), real(self, char)))
+    pieces = [" ".join(words(400, 40 + k, 3000)).encode() for k in range(300)]
+    total = sum(map(len, pieces))
+    tracemalloc.start()
+    count = sum(len(x[0]) for x in inducedsort.sort_pieces(pieces, 8192))
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    in_memory = total * (2 + 1 + 1 + 8 + 16 + 8)  # text, types, runs, words to compare, waiting L tuples, places and names
+    assert count == total + len(pieces) + 1 and sum(spilled) > total // 2 and peak < in_memory / 8
+
+
 # Toxicity.
 def test_toxicity_learns(spark):
     docs, labels = (common.table(spark, SMALL.replace("0.001", "0.1"), n) for n in ("documents", "labels"))
