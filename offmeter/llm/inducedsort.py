@@ -55,7 +55,7 @@ class DiskQueues:
         self.total = 0
 
     def put(self, char: int, tuples: np.ndarray) -> None:
-        self.held[char].append(tuples)
+        self.held[char].append(tuples.copy())  # a view would hold its whole block
         self.counts[char] += len(tuples)
         self.total += len(tuples)
         while self.total > self.budget:
