@@ -22,8 +22,8 @@ def label_units(units: DataFrame, least: float = 0.5, share: str = "occupied_sha
     return units.withColumn("label", (F.col(share) >= least).cast("int"))
 
 
-def split_days(rows: DataFrame, train_days: int = 13, test_days: int | None = 13, column: str = "t_to", origin: str = "2024-01-01") -> DataFrame:
-    """Adds part: 'train' for the first days, then 'test', then 'unused' (test_days=None: all the rest is test)."""
+def split_days(rows: DataFrame, train_days: int = 13, test_days: int | None = None, column: str = "t_to", origin: str = "2024-01-01") -> DataFrame:
+    """Adds part: 'train' for the first days, 'test' for the rest, or for test_days days and 'unused' beyond."""
     day = F.floor((F.unix_micros(column) - F.unix_micros(F.to_timestamp(F.lit(origin)))) / 86_400_000_000)
     rest = F.lit("test") if test_days is None else F.when(day < train_days + test_days, "test").otherwise("unused")
     return rows.withColumn("part", F.when(day < train_days, "train").otherwise(rest))

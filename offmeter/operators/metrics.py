@@ -70,3 +70,8 @@ def area_under_pr(scored: DataFrame, score: str = "likelihood", truth: str = "tr
     w = Window.partitionBy(F.lit(0)).orderBy(F.desc("bin"))
     c = h.withColumns({"tp": F.sum("p").over(w), "det": F.sum("n").over(w), "all": F.sum("p").over(Window.partitionBy(F.lit(0)))})
     return c.agg(F.sum(F.col("p") / F.col("all") * F.col("tp") / F.col("det")).alias("auc_pr"))
+
+
+def network_size(nodes: DataFrame, edges: DataFrame) -> DataFrame:
+    """Intersections, directed road segments, and their length in km."""
+    return nodes.agg(F.count("*").alias("intersections")).join(edges.agg(F.count("*").alias("segments"), F.sum("len_km").alias("km")), how="cross")  # one row each

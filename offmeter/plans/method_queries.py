@@ -8,9 +8,9 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from offmeter.functions.geo import great_circle_km
+from offmeter.functions.geo import emission, great_circle_km
 from offmeter.model import Config
-from offmeter.operators import balance, construct, features, fragment, integrate, labels, mapmatch, metering, metrics, sgd
+from offmeter.operators import balance, construct, costs, features, fragment, integrate, labels, mapmatch, metering, metrics, sgd
 from offmeter.operators.fragment import UNIT
 from offmeter.plans import experiments
 from offmeter.plans.oracle import CHORD, build, extended, out, recalls, rides
@@ -102,6 +102,7 @@ _MATCH = "taxi_id i, traj_no i, seq i, edge_id i, dist_km d, rank i"
 query("match_candidates", out(_MATCH, _CANDS))(lambda s, d: mapmatch.candidates(_traj(s, d), carriers.grid_network(s)).select("taxi_id", "traj_no", "seq", "edge_id", "dist_km", "rank"))
 query("match_nearest", out(_MATCH.removesuffix(", rank i"), _CANDS, "where rank = 1"))(lambda s, d: mapmatch.match(_traj(s, d), network.grid(s), "nearest").select("taxi_id", "traj_no", "seq", "edge_id", "dist_km"))
 query("match_snap", "select taxi_id, traj_no, seq, cast(round((lat - 30) / 0.003) as bigint) * 10 + cast(round((lon - 10) / 0.003) as bigint) as node from traj")(lambda s, d: mapmatch.match(_traj(s, d), None, "snap").select("taxi_id", "traj_no", "seq", "node"))
+query("match_emission", f"select taxi_id, traj_no, seq, edge_id, round(-0.5 * pow(dist_km / 0.02, 2) - ln(0.02 * sqrt(2 * pi())), 6) as emit from {_CANDS}")(lambda s, d: mapmatch.candidates(_traj(s, d), carriers.grid_network(s)).select("taxi_id", "traj_no", "seq", "edge_id", emission(F.col("dist_km"), 0.02).alias("emit")))
 query("bounded_paths", build("select * from edges").rsplit("\n", 1)[0].replace("with ", "with recursive ", 1) + ", w(src, dst, km) as (select node_id, node_id, 0.0::double from nodes union all select w.src, e.dst, w.km + e.len_km from w join edges e on w.dst = e.src where w.km + e.len_km <= 1.0) select src, dst, round(min(km), 6) as km from w group by src, dst")(lambda s, d: mapmatch.bounded_paths(carriers.grid_network(s), 1.0).select("src", "dst", "km"))
 query("match_hmm")(lambda s, d: mapmatch.match(_traj(s, d), network.grid(s)))
 _bent = lambda s, d: metering.unmetered_trajectories(network.bent_records(s, d), carriers.drive_meter(s, d), "keep", 1800)
@@ -180,7 +181,9 @@ query("reliability", out("taxi_id i, n_metered i, reliability d", "rel"))(lambda
 query("reliable_taxis", "select taxi_id from rel where reliability > 0.9")(lambda s, d: labels.reliable_taxis(*_c2(s, d)))
 query("unit_labels", out(f"{_KEY}, label i, truth b", "labelled"))(lambda s, d: _labelled(s, d).select(*UNIT, "label", "truth"))
 _PART = "case when (epoch_us({c}) - epoch_us(timestamp '2024-01-01')) // 86400000000 < 13 then 'train' when (epoch_us({c}) - epoch_us(timestamp '2024-01-01')) // 86400000000 < 26 then 'test' else 'unused' end"
-query("split_days", f"select {_PART.format(c='t')} as part, count(*) as records, count(distinct taxi_id) as taxis from c2_records group by 1")(lambda s, d: labels.split_days(carriers.drive_records(s, d), column="t").groupBy("part").agg(F.count("*").alias("records"), F.countDistinct("taxi_id").alias("taxis")))
+query("split_days", f"select {_PART.format(c='t')} as part, count(*) as records, count(distinct taxi_id) as taxis from c2_records group by 1")(lambda s, d: labels.split_days(carriers.drive_records(s, d), test_days=13, column="t").groupBy("part").agg(F.count("*").alias("records"), F.countDistinct("taxi_id").alias("taxis")))
+query("split_days_rest", f"select {_PART.format(c='t').replace(chr(39) + 'unused' + chr(39), chr(39) + 'test' + chr(39))} as part, count(*) as records, count(distinct taxi_id) as taxis from c2_records group by 1")(lambda s, d: labels.split_days(carriers.drive_records(s, d), column="t").groupBy("part").agg(F.count("*").alias("records"), F.countDistinct("taxi_id").alias("taxis")))
+query("split_by_label", "select case when label = 1 then 'occupied' else 'vacant' end as side, count(*) as n, count(distinct taxi_id) as taxis from labelled group by 1")(lambda s, d: (lambda o, v: o.withColumn("side", F.lit("occupied")).unionByName(v.withColumn("side", F.lit("vacant"))))(*balance.split_by_label(_labelled(s, d).select("taxi_id", "label"))).groupBy("side").agg(F.count("*").alias("n"), F.countDistinct("taxi_id").alias("taxis")))
 _MIX = "((({0} * 7919 + 104729) % 1000003 * 1009 + {1} * 7919 + 104729) % 1000003 * 1009 + {2} * 7919 + 104729) % 1000003"
 query("piles_hash", f"select taxi_id, traj_no, unit_seq, label, {_MIX.format('taxi_id', 'traj_no', 'unit_seq')} % case when label = 1 then 10 else 190 end as pile from (select taxi_id, traj_no, unit_seq, cast(label as bigint) as label from labelled)")(lambda s, d: balance.assign_piles(_labelled(s, d).select(*UNIT, "label"), UNIT, exact=False))
 _EXACT = "select {k}, label, (row_number() over (partition by label order by ({first} * 31 + {last}) % 64, {k}) - 1) % case when label = 1 then 10 else 190 end as pile"
@@ -255,6 +258,8 @@ _STATS = "select count(*) as records, count(distinct taxi_id) as taxis, count(di
 query("dataset_stats_c1", _STATS.format(m="c1_meter", l="c1_loc"))(lambda s, d: (lambda t, m: metrics.dataset_stats(metering.locate_period_asof(t, m), m))(*_c1(s, d)))
 query("dataset_stats", _STATS.format(m="c2_meter", l="c2_loc"))(lambda s, d: (lambda t, m: metrics.dataset_stats(metering.locate_period_asof(t, m), m))(*_c2(s, d)))
 query("sensor_disbelief", "select count(*) as taxis, count_if(vacant) as taxis_vacant, round(avg(vacant::int), 6) as share from (select taxi_id, bool_or(not occupied) as vacant from c2_loc where metered group by taxi_id)")(lambda s, d: metrics.sensor_disbelief(metering.locate_period_asof(*_c2(s, d))))
+query("network_size", "select (select count(*) from bent_nodes) as intersections, count(*) as segments, round(sum(len_km), 6) as km from bent_edges")(lambda s, d: metrics.network_size(network.bent_nodes(s), network.bent(s).edges))
+query("stage_costs")(lambda s, d: costs.stage_costs(s, lambda: metering.longest_offmeter_run(_traj(s, d)).write.format("noop").mode("overwrite").save()))
 query("area_under_pr", "select round(sum(p / everything * tp / det), 6) as auc_pr from (select *, sum(p) over (order by bin desc) as tp, sum(n) over (order by bin desc) as det, sum(p) over ()::double as everything from (select least(floor(likelihood * 1000), 999) as bin, count_if(truth) as p, count(*) as n from standin group by 1))")(lambda s, d: metrics.area_under_pr(_standin(s, d)))
 
 # Experiments.

@@ -89,11 +89,6 @@ def drive_records(spark: SparkSession, sf_dir: str, rush: bool = False, confuser
     )
 
 
-def drive_trace(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """C2 as a detector sees it."""
-    return drive_records(spark, sf_dir).select("taxi_id", "rec_id", "t", "lat", "lon", "occupied")
-
-
 def drive_meter(spark: SparkSession, sf_dir: str, rush: bool = False, confusers: bool = False) -> DataFrame:
     m = drive_records(spark, sf_dir, rush, confusers).where("cls = 'M'")
     return m.groupBy("taxi_id", F.col("drive").alias("meter_id")).agg(F.min("t").alias("st"), F.max("t").alias("et"))
