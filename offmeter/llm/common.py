@@ -23,10 +23,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share: the session's spark.checkpoint.dir, or one of ours where it is unset."""
+    """The folder that driver and executors share: the session's spark.checkpoint.dir; where it is unset, one of ours on a single machine, and an error on a cluster."""
     context = spark.sparkContext
     found = spark.conf.get("spark.checkpoint.dir", None) or context.getCheckpointDir()
     if not found:
+        if not context.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all machines share")
         found = tempfile.mkdtemp(prefix="offmeter-shared-")
     if not context.getCheckpointDir():
         context.setCheckpointDir(found)
