@@ -205,6 +205,20 @@ def _long(spark, sf_dir):
 
 _LONG = "(select label, slot, unnest(['speed', 'arc_chord', 'curvature']) as feature, unnest([speed, arc_chord, curvature]) as f from labelled)"
 query("sgd_one_step", f"select l.feature, l.slot, round(-1.0 * sum((0.5 - label) * f) / max(n), 6) as weight from (select * from {_LONG} where f is not null) l join (select feature, count(*) as n from {_LONG} where f is not null group by feature) c on l.feature = c.feature group by l.feature, l.slot")(lambda s, d: sgd.one_step(_long(s, d)))
+_L2 = Config().sgd.l2
+_SUMS = "select feature, slot, count(*) as n, sum(e * f) as gw, sum(e) as gb, sum(f * f / (1 + f * f)) as hw, sum(1 / (1 + f * f)) as hb from (select *, ({p} - label) / (1 + f * f) as e from {rows}) group by feature, slot"
+_STEP_W = "{w} - (gw + %r * n * {w}) / (0.5 * hw + %r * n + 1e-9)" % (_L2, _L2)
+query("sgd_two_steps")(lambda s, d: sgd.fit_aggregate(_long(s, d), Config().sgd, 48, steps=2))
+ORACLES["sgd_two_steps"] = build("select 0 as round, feature, h as slot, round(coalesce(w, 0.0), 6) as weight, round(b, 6) as bias from (select feature, b, unnest(range(48)) as h from sgd_b2) g left join sgd_w2 on feature = f2 and h = h2", {
+    "sgd_rows": "select * from (select label, slot, unnest(['speed', 'arc_chord', 'curvature']) as feature, unnest([speed, arc_chord, curvature]) as f from labelled) where f is not null",
+    "sgd_s1": _SUMS.format(p="0.5", rows="sgd_rows"),
+    "sgd_w1": f"select feature, slot, {_STEP_W.format(w='0.0')} as w from sgd_s1",
+    "sgd_b1": "select feature, -sum(gb) / (0.5 * sum(hb) + 1e-9) as b from sgd_s1 group by feature",
+    "sgd_r2": "select r.*, w, b from sgd_rows r join sgd_w1 using (feature, slot) join sgd_b1 using (feature)",
+    "sgd_s2": _SUMS.format(p="1 / (1 + exp(-(w * f + b)))", rows="sgd_r2"),
+    "sgd_w2": f"select feature as f2, slot as h2, {_STEP_W.format(w='w')} as w from sgd_s2 join sgd_w1 using (feature, slot)",
+    "sgd_b2": "select feature, max(b) - sum(gb) / (0.5 * sum(hb) + 1e-9) as b from sgd_s2 join sgd_b1 using (feature) group by feature",
+})
 query("sgd_fit")(lambda s, d: sgd.fit_aggregate(_long(s, d), Config().sgd, 48, steps=5))
 query("sgd_fit_minibatch")(lambda s, d: sgd.fit_aggregate(_long(s, d), Config().sgd, 48, steps=5, fraction=0.3))
 _FIXED = {"speed": ([0.2 + 0.001 * h for h in range(48)], -5.0), "arc_chord": ([-0.5] * 48, 0.4), "curvature": ([-0.001 * h for h in range(48)], 0.1)}
@@ -213,6 +227,13 @@ _fixed = lambda s, d: _units(s, d).select("*", *[v.alias(n) for n, v in zip(("l_
 query("likelihood_fixed", f"select taxi_id, traj_no, unit_seq, round(l_speed, 6) as l_speed, round(l_arc, 6) as l_arc, round(l_curve, 6) as l_curve from (select *, {_LIKES} from feats)")(lambda s, d: _fixed(s, d).select(*UNIT, "l_speed", "l_arc", "l_curve"))
 for _lam in (0.3, 0.5, 0.7):
     query(f"integrate_lambda_{int(_lam * 10)}", f"select count(*) as n, count_if((l_speed + l_arc + l_curve) / 3 >= {_lam}) as detected from (select *, {_LIKES} from feats)")(lambda s, d, lam=_lam: integrate.integrate(_fixed(s, d), ["l_speed", "l_arc", "l_curve"], lam).agg(F.count("*").alias("n"), F.count_if("detected").alias("detected")))
+_ROUNDS = [(0, 0, 0), (1, 3, 40), (2, 9, 189)]
+_PILED = "select *, (row_number() over (partition by label order by (taxi_id * 31 + unit_seq) % 64, taxi_id, traj_no, unit_seq) - 1) % case when label = 1 then 10 else 190 end as pile from labelled"
+_MEAN = "(coalesce(l_speed, 0) + coalesce(l_arc, 0) + coalesce(l_curve, 0)) / nullif((l_speed is not null)::int + (l_arc is not null)::int + (l_curve is not null)::int, 0)::double"
+query("cross_validate_fixed", f"""select round, count_if(hit and label = 1) as tp, count_if(hit) as detected_n, round(count_if(hit and label = 1) / nullif(count_if(hit), 0)::double, 6) as precision from (
+  select r.round, label, coalesce({_MEAN}, 0.0) >= 0.5 and (case when label = 1 then pile <> occ else pile // 19 <> vac // 19 end) as hit from (select *, {_LIKES} from ({_PILED})) cross join (select unnest([0, 1, 2]) as round, unnest([0, 3, 9]) as occ, unnest([0, 40, 189]) as vac) r) group by round""")(lambda s, d: integrate.cross_validate(balance.assign_piles(_labelled(s, d), UNIT), s.createDataFrame(_ROUNDS, "round int, occ_pile int, vac_pile int"), {k: integrate.Weights(_FIXED) for k, _, _ in _ROUNDS}, Config(match="snap"), 19))
+query("rides_fixed")(lambda s, d: construct.construct_rides(integrate.predict(_scored(s, d), [integrate.Weights(_FIXED)], Config(match="snap")).withColumn("confidence", construct.confidence())).select("taxi_id", "traj_no", "ride_id", "unit_from", "unit_to", "n_units", "mm"))
+ORACLES["rides_fixed"] = build(out("taxi_id i, traj_no i, ride_id i, unit_from i, unit_to i, n_units i, mm i", "fixed_rides"), {"fixed_scored": f"select *, likelihood >= 0.5 as detected, (1 + fr_o - fr_v) * likelihood as confidence from (select *, coalesce({_MEAN}, 0.0) as likelihood from (select *, {_LIKES} from scores))", "fixed_ext": extended(0.5).replace("from standin", "from fixed_scored"), "fixed_rides": rides("fixed_ext", 1)})
 query("cross_validate")(lambda s, d: experiments.fitted(s, d).validation)
 query("cross_validate_c4")(experiments.balanced_documents)
 query("predict")(lambda s, d: experiments.scored_test(s, d).select(*UNIT, "likelihood", "detected", "truth"))

@@ -158,3 +158,11 @@ def test_late_records_have_a_table(spark, tmp_path):
     stream = spark.readStream.schema("event_id long, t timestamp").option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in/*")
     good, late = online.with_late_table(stream, f"{tmp_path}/out", 7200)
     assert sorted(r["event_id"] for r in late.collect()) == [20] and good.count() == 8
+
+
+def test_costs_by_stage(spark):
+    from offmeter.operators import costs
+
+    got = costs.stage_costs(spark, lambda: spark.range(1000, numPartitions=3).groupBy((F.col("id") % 7).alias("k")).count().collect()).collect()
+    assert len(got) >= 2 and sum(r["shuffle_written"] for r in got) > 0 and max(r["tasks"] for r in got) >= 3 and all(r["run_ms"] >= 0 for r in got)
+    assert costs.stage_costs(spark, lambda: None).count() == 0
