@@ -13,7 +13,7 @@ from offmeter.model import Config
 from offmeter.operators import balance, construct, costs, features, fragment, integrate, labels, mapmatch, metering, metrics, sgd
 from offmeter.operators.fragment import UNIT
 from offmeter.plans import experiments
-from offmeter.plans.oracle import CHORD, build, extended, out, recalls, rides
+from offmeter.plans.oracle import CHORD, VITERBI, build, extended, out, recalls, rides
 from offmeter.sources import carriers, network
 from offmeter.sources.tables import cut
 
@@ -107,7 +107,7 @@ query("bounded_paths", build("select * from edges").rsplit("\n", 1)[0].replace("
 query("match_hmm")(lambda s, d: mapmatch.match(_traj(s, d), network.grid(s)))
 _bent = lambda s, d: metering.unmetered_trajectories(network.bent_records(s, d), carriers.drive_meter(s, d), "keep", 1800)
 query("net_edges", out("edge_id i, src i, dst i, len_km d", "bent_edges"))(lambda s, d: network.bent(s).edges.select("edge_id", "src", "dst", "len_km"))
-query("net_match_hmm")(lambda s, d: mapmatch.match(_bent(s, d), network.bent(s)))
+query("net_match_hmm", "with " + build("select * from bent_moves").rsplit("\n", 1)[0].replace("with ", "recursive ", 1) + ", " + VITERBI)(lambda s, d: mapmatch.match(_bent(s, d), network.bent(s)))
 query("net_steps_hmm")(lambda s, d: mapmatch.steps_on(_bent(s, d), network.bent(s)).select("taxi_id", "traj_no", "seq", "t0", "t1", "mm", F.transform("route", lambda x: x["edge_id"]).alias("roads")))
 query("net_steps", "select taxi_id, traj_no, seq, epoch_us(t0) as t0, epoch_us(t1) as t1, mm, array_to_string(own, ',') as roads from bent_legs")(lambda s, d: mapmatch.steps_on(_bent(s, d), network.bent(s), "nearest").select("taxi_id", "traj_no", "seq", "t0", "t1", "mm", F.concat_ws(",", F.transform("route", lambda x: x["edge_id"].cast("string"))).alias("roads")))
 _bent_steps = lambda s, d, how="nearest": fragment.fragment(mapmatch.steps_on(_bent(s, d), network.bent(s), how))
@@ -209,7 +209,7 @@ _L2 = Config().sgd.l2
 _SUMS = "select feature, slot, count(*) as n, sum(e * f) as gw, sum(e) as gb, sum(f * f / (1 + f * f)) as hw, sum(1 / (1 + f * f)) as hb from (select *, ({p} - label) / (1 + f * f) as e from {rows}) group by feature, slot"
 _STEP_W = "{w} - (gw + %r * n * {w}) / (0.5 * hw + %r * n + 1e-9)" % (_L2, _L2)
 query("sgd_two_steps")(lambda s, d: sgd.fit_aggregate(_long(s, d), Config().sgd, 48, steps=2))
-ORACLES["sgd_two_steps"] = build("select 0 as round, feature, h as slot, round(coalesce(w, 0.0), 6) as weight, round(b, 6) as bias from (select feature, b, unnest(range(48)) as h from sgd_b2) g left join sgd_w2 on feature = f2 and h = h2", {
+ORACLES["sgd_two_steps"] = build("select cast(0 as bigint) as round, feature, h as slot, round(coalesce(w, 0.0), 6) as weight, round(b, 6) as bias from (select feature, b, unnest(range(48)) as h from sgd_b2) g left join sgd_w2 on feature = f2 and h = h2", {
     "sgd_rows": "select * from (select label, slot, unnest(['speed', 'arc_chord', 'curvature']) as feature, unnest([speed, arc_chord, curvature]) as f from labelled) where f is not null",
     "sgd_s1": _SUMS.format(p="0.5", rows="sgd_rows"),
     "sgd_w1": f"select feature, slot, {_STEP_W.format(w='0.0')} as w from sgd_s1",
@@ -230,7 +230,7 @@ for _lam in (0.3, 0.5, 0.7):
 _ROUNDS = [(0, 0, 0), (1, 3, 40), (2, 9, 189)]
 _PILED = "select *, (row_number() over (partition by label order by (taxi_id * 31 + unit_seq) % 64, taxi_id, traj_no, unit_seq) - 1) % case when label = 1 then 10 else 190 end as pile from labelled"
 _MEAN = "(coalesce(l_speed, 0) + coalesce(l_arc, 0) + coalesce(l_curve, 0)) / nullif((l_speed is not null)::int + (l_arc is not null)::int + (l_curve is not null)::int, 0)::double"
-query("cross_validate_fixed", f"""select round, count_if(hit and label = 1) as tp, count_if(hit) as detected_n, round(count_if(hit and label = 1) / nullif(count_if(hit), 0)::double, 6) as precision from (
+query("cross_validate_fixed", f"""select cast(round as bigint) as round, count_if(hit and label = 1) as tp, count_if(hit) as detected_n, round(count_if(hit and label = 1) / nullif(count_if(hit), 0)::double, 6) as precision from (
   select r.round, label, coalesce({_MEAN}, 0.0) >= 0.5 and (case when label = 1 then pile <> occ else pile // 19 <> vac // 19 end) as hit from (select *, {_LIKES} from ({_PILED})) cross join (select unnest([0, 1, 2]) as round, unnest([0, 3, 9]) as occ, unnest([0, 40, 189]) as vac) r) group by round""")(lambda s, d: integrate.cross_validate(balance.assign_piles(_labelled(s, d), UNIT), s.createDataFrame(_ROUNDS, "round int, occ_pile int, vac_pile int"), {k: integrate.Weights(_FIXED) for k, _, _ in _ROUNDS}, Config(match="snap"), 19))
 query("rides_fixed")(lambda s, d: construct.construct_rides(integrate.predict(_scored(s, d), [integrate.Weights(_FIXED)], Config(match="snap")).withColumn("confidence", construct.confidence())).select("taxi_id", "traj_no", "ride_id", "unit_from", "unit_to", "n_units", "mm"))
 ORACLES["rides_fixed"] = build(out("taxi_id i, traj_no i, ride_id i, unit_from i, unit_to i, n_units i, mm i", "fixed_rides"), {"fixed_scored": f"select *, likelihood >= 0.5 as detected, (1 + fr_o - fr_v) * likelihood as confidence from (select *, coalesce({_MEAN}, 0.0) as likelihood from (select *, {_LIKES} from scores))", "fixed_ext": extended(0.5).replace("from standin", "from fixed_scored"), "fixed_rides": rides("fixed_ext", 1)})

@@ -188,7 +188,7 @@ def _path_udtf(spark, sf_dir):
     return spark.sql("select event_id, pos, edge from {d}, lateral explode_path(path)", d=nodes)
 
 
-query("udtf_explode_path", "select event_id, pos - 1 as pos, edge from (select event_id, unnest([k, via, dst]) as edge, unnest([1, 2, 3]) as pos from c2_drives)")(_path_udtf)
+query("udtf_explode_path", "select event_id, cast(pos - 1 as bigint) as pos, edge from (select event_id, unnest([k, via, dst]) as edge, unnest([1, 2, 3]) as pos from c2_drives)")(_path_udtf)
 query("dq_duplicates", "select l_orderkey, cast(l_linenumber as bigint) as l_linenumber, count(*) as n from lineitem group by all having count(*) > 1")(lambda s, d: R.duplicate_keys(lineitem(s, d), "l_orderkey", "l_linenumber"))
 query("dq_profile", " union all ".join(f"select (select count(*) from events) as rows, '{c}' as \"column\", count(*) - count({c}) as nulls, round(min({c})::double, 6) as low, round(max({c})::double, 6) as high from events" for c in ("event_id", "user_id", "value")))(lambda s, d: R.profile(events(s, d), ["event_id", "user_id", "value"]))
 

@@ -85,6 +85,9 @@ STEPS |= {
         union all select a.src, c.dst, a.len_km + b.len_km + c.len_km, cast(round(a.len_km * 1e6) + round(b.len_km * 1e6) + round(c.len_km * 1e6) as bigint), [a.edge_id, b.edge_id, c.edge_id] from bent_edges a join bent_edges b on a.dst = b.src join bent_edges c on b.dst = c.src where a.len_km + b.len_km + c.len_km <= 1.0
         union all select a.src, d.dst, a.len_km + b.len_km + c.len_km + d.len_km, cast(round(a.len_km * 1e6) + round(b.len_km * 1e6) + round(c.len_km * 1e6) + round(d.len_km * 1e6) as bigint), [a.edge_id, b.edge_id, c.edge_id, d.edge_id]
           from bent_edges a join bent_edges b on a.dst = b.src join bent_edges c on b.dst = c.src join bent_edges d on c.dst = d.src where a.len_km + b.len_km + c.len_km + d.len_km <= 1.0)) where rank = 1""",
+    "bent_cands": "",
+    "bent_moves": f"""select p.taxi_id, p.traj_no, p.n, p.rank as i, q.rank as j, -abs(case when p.edge_id = q.edge_id and (q.share - p.share) * p.len_km >= -0.02 then greatest(0.0, (q.share - p.share) * p.len_km) else (1 - p.share) * p.len_km + k.km + q.share * q.len_km end
+        - {km('p.lat', 'p.lon', 'q.lat', 'q.lon')}) / 0.05 - ln(0.05) as move from bent_cands p join bent_cands q on p.taxi_id = q.taxi_id and p.traj_no = q.traj_no and q.n = p.n + 1 left join bent_walks k on p.dst = k.src and q.src = k.dst""",
     "bent_pairs_of_records": "select taxi_id, traj_no, seq, t as t0, plat as lat0, plon as lon0, edge_id as e0, share as s0, len_km as l0, dst as d0, occupied as o0, truth as truth0, "
         + ", ".join(f"lead({c}) over w as {n}" for c, n in (("seq", "next_seq"), ("t", "t1"), ("plat", "lat1"), ("plon", "lon1"), ("edge_id", "e1"), ("share", "s1"), ("len_km", "l1"), ("src", "f1"), ("occupied", "o1"), ("truth", "truth1")))
         + " from bent_near window w as (partition by taxi_id, traj_no order by seq)",
@@ -121,6 +124,16 @@ def units(steps: str) -> str:
         count(edge_id) as n_edges, {share('o')} as occupied_share, {share('truth')} as truth_share from {steps} group by taxi_id, traj_no, unit_seq"""
 
 
+STEPS["bent_cands"] = "select *, dense_rank() over (partition by taxi_id, traj_no order by seq) as n, -0.5 * pow(dist_km / 0.02, 2) - ln(0.02 * sqrt(2 * pi())) as emit from (" + STEPS["bent_near"].removesuffix("rank = 1") + "rank <= 8)"
+#: The best hidden path: every step keeps, for each candidate, the best way to it; where none can be reached a part ends at its best candidate.
+VITERBI = """v(taxi_id, traj_no, n, rank, score, part, path) as (select taxi_id, traj_no, n, rank, emit, 0::bigint, [{'seq': seq, 'rank': rank, 'part': 0::bigint}] from bent_cands where n = 1
+  union all select taxi_id, traj_no, n, rank, case when reached then best + emit else emit end, part, path || [{'seq': seq, 'rank': rank, 'part': part}] from (
+    select c.taxi_id, c.traj_no, c.n, c.rank, c.seq, c.emit, v.path, v.part + case when max((move is not null)::int) over t = 1 then 0 else 1 end as part, max((move is not null)::int) over t = 1 as reached, round(v.score + move, 9) as best, move,
+      row_number() over (partition by c.taxi_id, c.traj_no, c.rank order by round(v.score + move, 9) desc nulls last, v.rank) as nth, row_number() over (partition by c.taxi_id, c.traj_no, c.rank order by round(v.score, 9) desc, v.rank) as last_nth
+    from v join bent_cands c on c.taxi_id = v.taxi_id and c.traj_no = v.traj_no and c.n = v.n + 1 left join bent_moves m on m.taxi_id = v.taxi_id and m.traj_no = v.traj_no and m.n = v.n and m.i = v.rank and m.j = c.rank
+    window t as (partition by c.taxi_id, c.traj_no)) where case when reached then nth = 1 and move is not null else last_nth = 1 end),
+ends as (select taxi_id, traj_no, unnest(path) as p from (select *, row_number() over (partition by taxi_id, traj_no order by n desc, round(score, 9) desc, rank) as nth from v) where nth = 1)
+select c.taxi_id, c.traj_no, c.seq, p.part as part, edge_id, round(share, 6) as share, round(plat, 6) as plat, round(plon, 6) as plon from ends e join bent_cands c on c.taxi_id = e.taxi_id and c.traj_no = e.traj_no and c.seq = p.seq and c.rank = p.rank"""
 STEPS["bent_units"] = units("bent_steps").replace("count(edge_id) as n_edges,", "0 as no_edges,")
 CHORD = km("lat0", "lon0", "lat1", "lon1")
 STEPS |= {
