@@ -375,4 +375,5 @@ def extract_text(pages: DataFrame, model: Model | None = None) -> DataFrame:
 
 
 def op10_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The main text of every page."""
     return extract_text(common.table(spark, sf_dir, "pages"))

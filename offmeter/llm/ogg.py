@@ -202,6 +202,7 @@ def read_media(media: DataFrame) -> DataFrame:
 
 
 def op6_ogg(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every text stored as an Ogg stream and read back."""
     path = common.scratch(spark, "ogg")
     to_media(common.table(spark, sf_dir, "documents")).write.parquet(path)
     return read_media(spark.read.parquet(path))

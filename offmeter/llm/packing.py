@@ -132,6 +132,7 @@ def pack(documents: DataFrame, size: int = SIZE, path: str | None = None) -> Dat
 
 
 def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document's tokens in sequences of at most 2048, one row a piece."""
     return pack(common.table(spark, sf_dir, "documents"))
 
 

@@ -87,4 +87,5 @@ def section_tokens(documents: DataFrame, rule: str = "most", path: str | None =
 
 
 def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Tokens of every section of every document."""
     return section_tokens(common.table(spark, sf_dir, "documents"))

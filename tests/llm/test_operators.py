@@ -506,6 +506,16 @@ def test_decontamination_shorter_document(spark):
     assert sorted(got) == [(1, 7, pytest.approx(45 / 46), 0), (2, 7, pytest.approx(44 / 46), 0)]
 
 
+def test_decontamination_in_parts(spark, monkeypatch):
+    """A long stretch of windows that all hold shingles of an item, in parts of four windows."""
+    monkeypatch.setattr(decontam, "PART", 4)
+    loop = words(7, 55)
+    docs = [(1, " ".join(loop * 40)), (2, " ".join(words(20, 56) + loop * 5 + words(400, 57) + (loop * 3)[:18]))]
+    items = [(5, " ".join((loop * 3)[:18])), (6, " ".join((loop * 4)[2:25]))]
+    got = {tuple(r[:2]) for r in rows(decontam.contaminated(frame(spark, docs), spark.createDataFrame(items, "item_id long, text string")))}
+    assert got == leaks_by_hand(docs, items) and got
+
+
 def test_decontamination_empty(spark, no_docs):
     items, none = spark.createDataFrame(ITEMS, "item_id long, text string"), spark.createDataFrame([], "item_id long, text string")
     assert rows(decontam.contaminated(no_docs, items)) == [] and rows(decontam.contaminated(frame(spark, leaks()), none)) == []
@@ -772,6 +782,25 @@ def test_html_learned():
     assert exact >= 76
 
 
+def article_by_hand(page):
+    """What the given tables' pages call their article, by patterns alone."""
+    import html
+
+    inner = re.search(r"<article>(.*?)(?:</article>|$)", re.sub(r"<(script|style)\b.*?</\1>|<!--.*?-->", "", page or "", flags=re.S), re.S)
+    blocks = re.split(r"</?(?:h[1-6]|p|ul|ol|li|div|blockquote|section|table|tr|td|th|pre)\b[^>]*>", inner[1]) if inner else []
+    texts = [" ".join(html.unescape(re.sub(r"</?(?:b|i|a|em|strong|span)\b[^>]*>", "", re.sub(r"<br\s*/?>", "\n", b))).split()) for b in blocks]
+    return "\n".join(t for t in texts if t)
+
+
+def test_html_on_the_given_pages(spark):
+    """Every page of the tables against an extractor that looks for the article tag."""
+    pages = common.table(spark, SMALL.replace("0.001", "0.01"), "pages")
+    html = {r["page_id"]: r["html"] for r in pages.collect()}
+    got = {r["page_id"]: (r["text"], r["n_chars"]) for r in htmltext.extract_text(pages).collect()}
+    want = {k: article_by_hand(v) for k, v in html.items()}
+    assert len(got) == len(html) and [k for k in want if got[k] != (want[k], len(want[k]))] == []
+
+
 def test_html_marginals_by_enumeration():
     """Messages on a tree against the sum over all labellings."""
     from itertools import product

@@ -19,6 +19,13 @@ def test_stages_on_awkward_rows(spark, docs):
         assert stage(spark, frame(spark, []), SMALL).count() == 0, name
 
 
+def test_packing_stage_on_awkward_rows(spark, docs):
+    name, stage = corpus_pipeline.STAGES[-1]
+    packed = stage(spark, docs, SMALL)
+    assert name == "packing" and packed.select("doc_id").distinct().count() == len({d for d, _ in corpus()})
+    assert stage(spark, frame(spark, []), SMALL).count() == 0
+
+
 def test_near_dedup_stage(spark, docs):
     want = near_by_hand(corpus(), 80)
     left = [r["doc_id"] for r in minhash.stage(spark, docs, SMALL).collect()]
