@@ -16,10 +16,11 @@ from offmeter.sources.tables import cut
 
 @dataclass
 class Pieces:
-    """Unit segments and the road pairs inside them."""
+    """Unit segments, the road pairs inside them, and the steps that they were made of."""
 
     units: DataFrame
     pairs: DataFrame
+    steps: DataFrame | None = None
 
 
 def steps_of(trajectories: DataFrame, config: Config, network: Network | None = None) -> DataFrame:
@@ -40,7 +41,7 @@ def pieces_of(trace: DataFrame, meter: DataFrame, config: Config, network: Netwo
     """Unmetered pieces with their spatial-temporal features; the steps are materialised once."""
     steps = cut(steps_of(metering.unmetered_trajectories(trace, meter, config.edges, config.max_gap_s, locate), config, network))
     units = features.spatial_temporal(steps, fragment.units(steps), config.delta_s)
-    return Pieces(units, features.follower_pairs(fragment.unit_paths(steps)))
+    return Pieces(units, features.follower_pairs(fragment.unit_paths(steps)), steps)
 
 
 @dataclass

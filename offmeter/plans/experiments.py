@@ -27,7 +27,7 @@ class Workload:
         self.detector = OffMeterDetector(config)
         pieces = pieces_of(trace, meter, config)
         units = cut(pieces.units.withColumn("truth", F.col("truth_share") >= 0.5))
-        self.pairs = cut(pieces.pairs)
+        self.pairs, self.steps = cut(pieces.pairs), pieces.steps
         self.train = cut(self.detector.training_units(Pieces(units, self.pairs), trace, meter))
         self.test = labels.label_units(labels.split_days(units).where("part = 'test'"))
 
@@ -133,6 +133,23 @@ def share_over_fitted(spark: SparkSession, sf_dir: str) -> DataFrame:
     return metrics.share_over(metrics.ride_recall(construct.construct_rides(scored, w.config.eps, w.config.gamma), metrics.truth_runs(scored)))
 
 
+def terminal_rides(spark: SparkSession, rides: DataFrame, steps: DataFrame) -> DataFrame:
+    """Rides that leave two terminal areas, by where they end, with their share of main roads."""
+    roads = carriers.grid_network(spark).select("edge_id", (F.col("road_class") == "main").cast("int").alias("main"))
+    inside = steps.join(F.broadcast(roads), "edge_id", "left").withColumnRenamed("unit_seq", "u")  # the grid's roads
+    r = rides.select("taxi_id", "traj_no", "ride_id", "unit_from", "unit_to", "n_units")
+    j = inside.join(r, ["taxi_id", "traj_no"]).where("u between unit_from and unit_to")
+    per = j.groupBy("taxi_id", "traj_no", "ride_id").agg(F.min_by("node0", "seq").alias("origin"), F.max_by("node1", "seq").alias("end"), F.first("n_units").alias("n_units"), F.avg("main").alias("main_share"))
+    area = lambda c: F.when(F.col(c).isin(0, 1, 10, 11), "station").when(F.col(c).isin(88, 89, 98, 99), "port").when((F.floor(F.col(c) / 10) >= 5) & (F.col(c) % 10 >= 5), "office").otherwise("suburb")
+    return per.withColumns({"origin": area("origin"), "end": area("end")}).where("origin in ('station', 'port')").groupBy("origin", "end").agg(F.count("*").alias("rides"), F.avg("main_share").alias("main_share"), F.max("n_units").alias("longest"))
+
+
+def terminals_fitted(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The case study on rides of the fitted predictor."""
+    w = Workload(spark, sf_dir, GRID)
+    return terminal_rides(spark, construct.construct_rides(w.score(w.fit(w.config)), w.config.eps, 2), w.steps)
+
+
 def parameter_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Precision and recall as the threshold, the number of piles and the piece length change, one at a time, with all features."""
     w = Workload(spark, sf_dir, GRID)

@@ -15,7 +15,8 @@ from offmeter.operators.fragment import UNIT
 from offmeter.plans import experiments
 from offmeter.plans.oracle import CHORD, VITERBI, build, extended, out, recalls, rides
 from offmeter.sources import carriers, network
-from offmeter.sources.tables import cut
+from offmeter.sources.tables import cut, scratch
+from offmeter.streaming import online
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -105,6 +106,7 @@ query("match_snap", "select taxi_id, traj_no, seq, cast(round((lat - 30) / 0.003
 query("match_emission", f"select taxi_id, traj_no, seq, edge_id, round(-0.5 * pow(dist_km / 0.02, 2) - ln(0.02 * sqrt(2 * pi())), 6) as emit from {_CANDS}")(lambda s, d: mapmatch.candidates(_traj(s, d), carriers.grid_network(s)).select("taxi_id", "traj_no", "seq", "edge_id", emission(F.col("dist_km"), 0.02).alias("emit")))
 query("bounded_paths", build("select * from edges").rsplit("\n", 1)[0].replace("with ", "with recursive ", 1) + ", w(src, dst, km) as (select node_id, node_id, 0.0::double from nodes union all select w.src, e.dst, w.km + e.len_km from w join edges e on w.dst = e.src where w.km + e.len_km <= 1.0) select src, dst, round(min(km), 6) as km from w group by src, dst")(lambda s, d: mapmatch.bounded_paths(carriers.grid_network(s), 1.0).select("src", "dst", "km"))
 query("match_hmm")(lambda s, d: mapmatch.match(_traj(s, d), network.grid(s)))
+query("match_path")(lambda s, d: mapmatch.steps_on(_traj(s, d), network.grid(s)).select("taxi_id", "traj_no", "seq", "t0", "t1", "mm", F.transform("route", lambda x: x["edge_id"]).alias("roads")))
 _bent = lambda s, d: metering.unmetered_trajectories(network.bent_records(s, d), carriers.drive_meter(s, d), "keep", 1800)
 query("net_edges", out("edge_id i, src i, dst i, len_km d", "bent_edges"))(lambda s, d: network.bent(s).edges.select("edge_id", "src", "dst", "len_km"))
 query("net_match_hmm", "with " + build("select * from bent_moves").rsplit("\n", 1)[0].replace("with ", "recursive ", 1) + ", " + VITERBI)(lambda s, d: mapmatch.match(_bent(s, d), network.bent(s)))
@@ -289,6 +291,7 @@ query("exp_features")(experiments.ppv_by_features)
 query("exp_parameters")(experiments.parameter_sweep)
 query("exp_ccdf_fitted")(experiments.ccdf_fitted)
 query("exp_share_over_75")(experiments.share_over_fitted)
+query("case_terminals_fitted")(experiments.terminals_fitted)
 query("exp_losses")(experiments.losses)
 query("cross_validate_all")(experiments.every_pair)
 EPS = (0.005, 0.01, 0.05, 0.1, 0.2, 0.3, 0.4, 0.5)
@@ -325,17 +328,31 @@ def _terminals(spark, sf_dir):
     """Rides leaving two terminal areas, by where they end, with their share of main roads."""
     steps = _kept(spark, sf_dir)
     scored = _standin(spark, sf_dir, steps)
-    rides_ = construct.construct_rides(scored, gamma=2)
-    roads = carriers.grid_network(spark).select("edge_id", (F.col("road_class") == "main").cast("int").alias("main"))
-    inside = steps.join(F.broadcast(roads), "edge_id", "left").withColumnRenamed("unit_seq", "u")
-    r = rides_.select("taxi_id", "traj_no", "ride_id", "unit_from", "unit_to", "n_units")
-    j = inside.join(r, ["taxi_id", "traj_no"]).where("u between unit_from and unit_to")
-    per = j.groupBy("taxi_id", "traj_no", "ride_id").agg(F.min_by("node0", "seq").alias("origin"), F.max_by("node1", "seq").alias("end"), F.first("n_units").alias("n_units"), F.avg("main").alias("main_share"))
-    area = lambda c: F.when(F.col(c).isin(0, 1, 10, 11), "station").when(F.col(c).isin(88, 89, 98, 99), "port").when((F.floor(F.col(c) / 10) >= 5) & (F.col(c) % 10 >= 5), "office").otherwise("suburb")
-    return per.withColumns({"origin": area("origin"), "end": area("end")}).where("origin in ('station', 'port')").groupBy("origin", "end").agg(F.count("*").alias("rides"), F.avg("main_share").alias("main_share"), F.max("n_units").alias("longest"))
+    return experiments.terminal_rides(spark, construct.construct_rides(scored, gamma=2), steps)
 
 
 _AREA = "case when {c} in (0, 1, 10, 11) then 'station' when {c} in (88, 89, 98, 99) then 'port' when {c} // 10 >= 5 and {c} % 10 >= 5 then 'office' else 'suburb' end"
 query("case_terminals", f"""select origin, "end", count(*) as rides, round(avg(main_share), 6) as main_share, max(n_units) as longest from (select {_AREA.format(c='o')} as origin, {_AREA.format(c='e')} as "end", n_units, main_share from (
   select taxi_id, traj_no, ride_id, arg_min(node0, seq) as o, arg_max(node1, seq) as e, max(n_units) as n_units, avg(main) as main_share from (select s.*, r.ride_id, r.n_units, (road_class = 'main')::int as main from steps s join (select * from rides2) r on s.taxi_id = r.taxi_id and s.traj_no = r.traj_no and s.unit_seq between unit_from and unit_to
   left join edges on s.edge_id = edges.edge_id) group by taxi_id, traj_no, ride_id)) where origin in ('station', 'port') group by origin, "end" """.replace("(select * from rides2)", "(" + rides("ext", 2) + ")"))(_terminals)
+
+
+def _stream_rides(spark, sf_dir):
+    """The stand-in's rides from a stream of pieces, each trajectory followed by the row that ends it."""
+    scored = _standin(spark, sf_dir).select("taxi_id", "traj_no", "unit_seq", "detected", "confidence", F.col("t_to").alias("t"))
+    over = scored.groupBy("taxi_id", "traj_no").agg(F.max("t").alias("t")).select("taxi_id", "traj_no", F.lit(None).cast("long").alias("unit_seq"), F.lit(False).alias("detected"), F.lit(None).cast("double").alias("confidence"), "t")
+    path = scratch(spark, "pieces")
+    scored.unionByName(over).write.parquet(path)
+    return online.replay(online.rides_online(spark.readStream.schema(scored.schema).parquet(path)))
+
+
+query("stream_rides", "select taxi_id, traj_no, unit_from, unit_to, n_units from rides")(_stream_rides)
+
+
+def _stream_late(spark, sf_dir):
+    """Events by whether they came in time: all of one replay are."""
+    good, late = online.with_late_table(online.event_stream(spark, sf_dir), scratch(spark, "late"))
+    return good.agg(F.count("*").alias("in_time")).join(late.agg(F.count("*").alias("late")), how="cross")  # one row each
+
+
+query("stream_late", "select count(*) as in_time, cast(0 as bigint) as late from events")(_stream_late)
