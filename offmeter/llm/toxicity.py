@@ -24,6 +24,7 @@ from __future__ import annotations
 
 import hashlib
 import math
+import pickle
 import zlib
 from collections.abc import Iterator
 from typing import NamedTuple
@@ -332,13 +333,34 @@ def _frequencies(documents: DataFrame, known: np.ndarray) -> tuple[int, np.ndarr
     return int(total[-1]), total[:-1].astype(np.float64)
 
 
+class Packed:
+    """A pickled index: it opens where a broadcast of it arrives, so the driver holds its bytes only."""
+
+    def __init__(self, data: bytes):
+        self.data = data
+
+    def __reduce__(self):
+        return pickle.loads, (self.data,)
+
+
+def _in_one_task(examples: DataFrame, make) -> bytes:
+    """make(vectors) of all examples, at most `sample`, in a task: what it takes to build stays off the driver."""
+
+    def work(batches):
+        rows = [r for b in batches for r in zip(*(b.column(c).to_pylist() for c in ("doc_id", "toxic", "terms", "counts")))]
+        vectors = sorted(((d, y, *_vector(t, c)) for d, y, t, c in rows), key=lambda v: v[:2])
+        yield pa.RecordBatch.from_pydict({"data": pa.array([make(vectors)], pa.binary())})
+
+    return bytes(examples.coalesce(1).mapInArrow(work, "data binary").first()[0])
+
+
 def train(documents: DataFrame, labels: DataFrame, learn: Column | None = None, sample: int = SAMPLE) -> Model:
     """The index of the labelled rows, sent out once; statistics from all documents."""
     examples = common.cut(_examples(documents, labels, F.lit(True) if learn is None else learn, sample))
-    vectors = sorted(((r["doc_id"], r["toxic"], *_vector(r["terms"], r["counts"])) for r in examples.collect()), key=lambda v: v[:2])  # at most `sample` rows
-    index = build(vectors, *_frequencies(documents, vocabulary(vectors)))
-    sent, slope = documents.sparkSession.sparkContext.broadcast(index), (4.0, -2.0)  # bounded by `sample`
-    if len({v[1] for v in vectors}) == 2:
+    n_docs, frequency = _frequencies(documents, np.frombuffer(_in_one_task(examples, lambda v: vocabulary(v).tobytes()), np.uint64))
+    packed = _in_one_task(examples, lambda v: pickle.dumps(build(v, n_docs, frequency), protocol=5))
+    sent, slope = documents.sparkSession.sparkContext.broadcast(Packed(packed)), (4.0, -2.0)  # bounded by `sample`
+    if examples.select("toxic").distinct().count() == 2:
 
         def left_out(batches):
             index = sent.value
