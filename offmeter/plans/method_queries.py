@@ -105,11 +105,12 @@ query("match_nearest", out(_MATCH.removesuffix(", rank i"), _CANDS, "where rank
 query("match_snap", "select taxi_id, traj_no, seq, cast(round((lat - 30) / 0.003) as bigint) * 10 + cast(round((lon - 10) / 0.003) as bigint) as node from traj")(lambda s, d: mapmatch.match(_traj(s, d), None, "snap").select("taxi_id", "traj_no", "seq", "node"))
 query("match_emission", f"select taxi_id, traj_no, seq, edge_id, round(-0.5 * pow(dist_km / 0.02, 2) - ln(0.02 * sqrt(2 * pi())), 6) as emit from {_CANDS}")(lambda s, d: mapmatch.candidates(_traj(s, d), carriers.grid_network(s)).select("taxi_id", "traj_no", "seq", "edge_id", emission(F.col("dist_km"), 0.02).alias("emit")))
 query("bounded_paths", build("select * from edges").rsplit("\n", 1)[0].replace("with ", "with recursive ", 1) + ", w(src, dst, km) as (select node_id, node_id, 0.0::double from nodes union all select w.src, e.dst, w.km + e.len_km from w join edges e on w.dst = e.src where w.km + e.len_km <= 1.0) select src, dst, round(min(km), 6) as km from w group by src, dst")(lambda s, d: mapmatch.bounded_paths(carriers.grid_network(s), 1.0).select("src", "dst", "km"))
-query("match_hmm")(lambda s, d: mapmatch.match(_traj(s, d), network.grid(s)))
+_hidden = lambda name: "with " + build(f"select * from {name}_moves").rsplit("\n", 1)[0].replace("with ", "recursive ", 1) + ", " + VITERBI.replace("bent_", f"{name}_")
+query("match_hmm", _hidden("grid"))(lambda s, d: mapmatch.match(_traj(s, d), network.grid(s)))
 query("match_path")(lambda s, d: mapmatch.steps_on(_traj(s, d), network.grid(s)).select("taxi_id", "traj_no", "seq", "t0", "t1", "mm", F.transform("route", lambda x: x["edge_id"]).alias("roads")))
 _bent = lambda s, d: metering.unmetered_trajectories(network.bent_records(s, d), carriers.drive_meter(s, d), "keep", 1800)
 query("net_edges", out("edge_id i, src i, dst i, len_km d", "bent_edges"))(lambda s, d: network.bent(s).edges.select("edge_id", "src", "dst", "len_km"))
-query("net_match_hmm", "with " + build("select * from bent_moves").rsplit("\n", 1)[0].replace("with ", "recursive ", 1) + ", " + VITERBI)(lambda s, d: mapmatch.match(_bent(s, d), network.bent(s)))
+query("net_match_hmm", _hidden("bent"))(lambda s, d: mapmatch.match(_bent(s, d), network.bent(s)))
 query("net_steps_hmm")(lambda s, d: mapmatch.steps_on(_bent(s, d), network.bent(s)).select("taxi_id", "traj_no", "seq", "t0", "t1", "mm", F.transform("route", lambda x: x["edge_id"]).alias("roads")))
 query("net_steps", "select taxi_id, traj_no, seq, epoch_us(t0) as t0, epoch_us(t1) as t1, mm, array_to_string(own, ',') as roads from bent_legs")(lambda s, d: mapmatch.steps_on(_bent(s, d), network.bent(s), "nearest").select("taxi_id", "traj_no", "seq", "t0", "t1", "mm", F.concat_ws(",", F.transform("route", lambda x: x["edge_id"].cast("string"))).alias("roads")))
 _bent_steps = lambda s, d, how="nearest": fragment.fragment(mapmatch.steps_on(_bent(s, d), network.bent(s), how))
@@ -210,17 +211,24 @@ query("sgd_one_step", f"select l.feature, l.slot, round(-1.0 * sum((0.5 - label)
 _L2 = Config().sgd.l2
 _SUMS = "select feature, slot, count(*) as n, sum(e * f) as gw, sum(e) as gb, sum(f * f / (1 + f * f)) as hw, sum(1 / (1 + f * f)) as hb from (select *, ({p} - label) / (1 + f * f) as e from {rows}) group by feature, slot"
 _STEP_W = "{w} - (gw + %r * n * {w}) / (0.5 * hw + %r * n + 1e-9)" % (_L2, _L2)
+
+
+def _descent(steps: int) -> str:
+    """The aggregate engine's steps from zero weights: rows, sums, weights and biases of each step."""
+    parts = {
+        "sgd_rows": "select * from (select label, slot, unnest(['speed', 'arc_chord', 'curvature']) as feature, unnest([speed, arc_chord, curvature]) as f from labelled) where f is not null",
+        "sgd_s1": _SUMS.format(p="0.5", rows="sgd_rows"), "sgd_w1": f"select feature, slot, {_STEP_W.format(w='0.0')} as w from sgd_s1", "sgd_b1": "select feature, -sum(gb) / (0.5 * sum(hb) + 1e-9) as b from sgd_s1 group by feature",
+    }
+    for k in range(2, steps + 1):
+        parts |= {
+            f"sgd_r{k}": f"select r.*, w, b from sgd_rows r join sgd_w{k - 1} using (feature, slot) join sgd_b{k - 1} using (feature)", f"sgd_s{k}": _SUMS.format(p="1 / (1 + exp(-(w * f + b)))", rows=f"sgd_r{k}"),
+            f"sgd_w{k}": f"select feature, slot, {_STEP_W.format(w='w')} as w from sgd_s{k} join sgd_w{k - 1} using (feature, slot)", f"sgd_b{k}": f"select feature, max(b) - sum(gb) / (0.5 * sum(hb) + 1e-9) as b from sgd_s{k} join sgd_b{k - 1} using (feature) group by feature",
+        }
+    return build(f"select cast(0 as bigint) as round, g.feature, g.slot, round(coalesce(w, 0.0), 6) as weight, round(b, 6) as bias from (select feature, b, unnest(range(48)) as slot from sgd_b{steps}) g left join sgd_w{steps} x on g.feature = x.feature and g.slot = x.slot", parts)
+
+
 query("sgd_two_steps")(lambda s, d: sgd.fit_aggregate(_long(s, d), Config().sgd, 48, steps=2))
-ORACLES["sgd_two_steps"] = build("select cast(0 as bigint) as round, feature, h as slot, round(coalesce(w, 0.0), 6) as weight, round(b, 6) as bias from (select feature, b, unnest(range(48)) as h from sgd_b2) g left join sgd_w2 on feature = f2 and h = h2", {
-    "sgd_rows": "select * from (select label, slot, unnest(['speed', 'arc_chord', 'curvature']) as feature, unnest([speed, arc_chord, curvature]) as f from labelled) where f is not null",
-    "sgd_s1": _SUMS.format(p="0.5", rows="sgd_rows"),
-    "sgd_w1": f"select feature, slot, {_STEP_W.format(w='0.0')} as w from sgd_s1",
-    "sgd_b1": "select feature, -sum(gb) / (0.5 * sum(hb) + 1e-9) as b from sgd_s1 group by feature",
-    "sgd_r2": "select r.*, w, b from sgd_rows r join sgd_w1 using (feature, slot) join sgd_b1 using (feature)",
-    "sgd_s2": _SUMS.format(p="1 / (1 + exp(-(w * f + b)))", rows="sgd_r2"),
-    "sgd_w2": f"select feature as f2, slot as h2, {_STEP_W.format(w='w')} as w from sgd_s2 join sgd_w1 using (feature, slot)",
-    "sgd_b2": "select feature, max(b) - sum(gb) / (0.5 * sum(hb) + 1e-9) as b from sgd_s2 join sgd_b1 using (feature) group by feature",
-})
+ORACLES["sgd_two_steps"], ORACLES["sgd_fit"] = _descent(2), _descent(5)
 query("sgd_fit")(lambda s, d: sgd.fit_aggregate(_long(s, d), Config().sgd, 48, steps=5))
 query("sgd_fit_minibatch")(lambda s, d: sgd.fit_aggregate(_long(s, d), Config().sgd, 48, steps=5, fraction=0.3))
 _FIXED = {"speed": ([0.2 + 0.001 * h for h in range(48)], -5.0), "arc_chord": ([-0.5] * 48, 0.4), "curvature": ([-0.001 * h for h in range(48)], 0.1)}

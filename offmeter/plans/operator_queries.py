@@ -25,7 +25,7 @@ ev_cols = ("event_id", "ts", "user_id", "event_type", "value")
 query("scan_parquet", out(EV, "events", "where value > 50"))(lambda s, d: events(s, d).where("value > 50").select(*ev_cols))
 for _fmt in ("parquet", "orc", "csv", "json", "text"):
     query(f"scan_{_fmt}_round_trip", out(EV, "events"))(lambda s, d, f=_fmt: round_trip(events(s, d).select(*ev_cols), f))
-query("sink_partitioned")(lambda s, d: write_trace(carriers.interval_trace(s, d), scratch(s, "trace")).groupBy("day", "bucket").agg(F.count("*").alias("n")))
+query("sink_partitioned", "select strftime(t, '%Y-%m-%d') as day, cast(taxi_id % 16 as bigint) as bucket, count(*) as n from c1_trace group by 1, 2")(lambda s, d: write_trace(carriers.interval_trace(s, d), scratch(s, "trace")).groupBy("day", "bucket").agg(F.count("*").alias("n")))
 
 # Selection.
 query("select_prune", "select event_id, user_id from events")(lambda s, d: R.project(events(s, d), "event_id", "user_id"))
