@@ -13,7 +13,7 @@ from offmeter.model import Config
 from offmeter.operators import balance, construct, costs, features, fragment, integrate, labels, mapmatch, metering, metrics, sgd
 from offmeter.operators.fragment import UNIT
 from offmeter.plans import experiments
-from offmeter.plans.oracle import CHORD, VITERBI, build, extended, out, recalls, rides
+from offmeter.plans.oracle import CHORD, VITERBI, build, extended, hidden_steps, out, recalls, rides
 from offmeter.sources import carriers, network
 from offmeter.sources.tables import cut, scratch
 from offmeter.streaming import online
@@ -107,12 +107,14 @@ query("match_emission", f"select taxi_id, traj_no, seq, edge_id, round(-0.5 * po
 query("bounded_paths", build("select * from edges").rsplit("\n", 1)[0].replace("with ", "with recursive ", 1) + ", w(src, dst, km) as (select node_id, node_id, 0.0::double from nodes union all select w.src, e.dst, w.km + e.len_km from w join edges e on w.dst = e.src where w.km + e.len_km <= 1.0) select src, dst, round(min(km), 6) as km from w group by src, dst")(lambda s, d: mapmatch.bounded_paths(carriers.grid_network(s), 1.0).select("src", "dst", "km"))
 _hidden = lambda name: "with " + build(f"select * from {name}_moves").rsplit("\n", 1)[0].replace("with ", "recursive ", 1) + ", " + VITERBI.replace("bent_", f"{name}_")
 query("match_hmm", _hidden("grid"))(lambda s, d: mapmatch.match(_traj(s, d), network.grid(s)))
-query("match_path")(lambda s, d: mapmatch.steps_on(_traj(s, d), network.grid(s)).select("taxi_id", "traj_no", "seq", "t0", "t1", "mm", F.transform("route", lambda x: x["edge_id"]).alias("roads")))
+_hidden_steps = lambda name: "with " + build(f"select * from {name}_moves").rsplit("\n", 1)[0].replace("with ", "recursive ", 1) + ", " + hidden_steps().replace("bent_", f"{name}_") + " select taxi_id, traj_no, seq, epoch_us(t0) as t0, epoch_us(t1) as t1, mm, array_to_string(own, ',') as roads from hm_legs"
+_driven = lambda steps: steps.select("taxi_id", "traj_no", "seq", "t0", "t1", "mm", F.concat_ws(",", F.transform("route", lambda x: x["edge_id"].cast("string"))).alias("roads"))
+query("match_path", _hidden_steps("grid"))(lambda s, d: _driven(mapmatch.steps_on(_traj(s, d), network.grid(s))))
 _bent = lambda s, d: metering.unmetered_trajectories(network.bent_records(s, d), carriers.drive_meter(s, d), "keep", 1800)
 query("net_edges", out("edge_id i, src i, dst i, len_km d", "bent_edges"))(lambda s, d: network.bent(s).edges.select("edge_id", "src", "dst", "len_km"))
 query("net_match_hmm", _hidden("bent"))(lambda s, d: mapmatch.match(_bent(s, d), network.bent(s)))
-query("net_steps_hmm")(lambda s, d: mapmatch.steps_on(_bent(s, d), network.bent(s)).select("taxi_id", "traj_no", "seq", "t0", "t1", "mm", F.transform("route", lambda x: x["edge_id"]).alias("roads")))
-query("net_steps", "select taxi_id, traj_no, seq, epoch_us(t0) as t0, epoch_us(t1) as t1, mm, array_to_string(own, ',') as roads from bent_legs")(lambda s, d: mapmatch.steps_on(_bent(s, d), network.bent(s), "nearest").select("taxi_id", "traj_no", "seq", "t0", "t1", "mm", F.concat_ws(",", F.transform("route", lambda x: x["edge_id"].cast("string"))).alias("roads")))
+query("net_steps_hmm", _hidden_steps("bent"))(lambda s, d: _driven(mapmatch.steps_on(_bent(s, d), network.bent(s))))
+query("net_steps", "select taxi_id, traj_no, seq, epoch_us(t0) as t0, epoch_us(t1) as t1, mm, array_to_string(own, ',') as roads from bent_legs")(lambda s, d: _driven(mapmatch.steps_on(_bent(s, d), network.bent(s), "nearest")))
 _bent_steps = lambda s, d, how="nearest": fragment.fragment(mapmatch.steps_on(_bent(s, d), network.bent(s), how))
 query("net_unit_paths", "select taxi_id, traj_no, unit_seq, pos, edge_id from bent_roads")(lambda s, d: fragment.unit_paths(_bent_steps(s, d)).drop("seq"))
 query("net_units", f"""select taxi_id, traj_no, unit_seq, epoch_us(t_from) as t_from, epoch_us(t_to) as t_to, n_rec, mm, coalesce(n, 0) as n_edges, round(case when t_to > t_from then mm / 1e6 / ((epoch_us(t_to) - epoch_us(t_from)) / 1e6 / 3600) end, 6) as speed, round(case when {CHORD} > 1e-9 then greatest(1.0, mm / 1e6 / {CHORD}) end, 6) as arc_chord

@@ -134,6 +134,15 @@ VITERBI = """v(taxi_id, traj_no, n, rank, score, part, path) as (select taxi_id,
     window t as (partition by c.taxi_id, c.traj_no)) where case when reached then nth = 1 and move is not null else last_nth = 1 end),
 ends as (select taxi_id, traj_no, unnest(path) as p from (select *, row_number() over (partition by taxi_id, traj_no order by n desc, round(score, 9) desc, rank) as nth from v) where nth = 1)
 select c.taxi_id, c.traj_no, c.seq, p.part as part, edge_id, round(share, 6) as share, round(plat, 6) as plat, round(plon, 6) as plon from ends e join bent_cands c on c.taxi_id = e.taxi_id and c.traj_no = e.traj_no and c.seq = p.seq and c.rank = p.rank"""
+def hidden_steps() -> str:
+    """VITERBI without its last select, then the steps between the chosen candidates, part by part, up to hm_legs."""
+    chosen = "select c.*, p.part as part from ends e join bent_cands c on c.taxi_id = e.taxi_id and c.traj_no = e.traj_no and c.seq = p.seq and c.rank = p.rank"
+    pairs = STEPS["bent_pairs_of_records"].replace("select taxi_id, traj_no, seq,", "select taxi_id, traj_no, part, seq,").replace("from bent_near window w as (partition by taxi_id, traj_no order", "from hm window w as (partition by taxi_id, traj_no, part order")
+    legs_ = STEPS["bent_legs"].replace("bent_driven", "hm_driven").replace("order by traj_no, seq", "order by traj_no, part, seq").replace("lag(traj_no) over w = traj_no and", "lag(traj_no) over w = traj_no and lag(part) over w = part and")
+    named = {"hm": chosen, "hm_pairs": pairs, "hm_joined": STEPS["bent_joined"].replace("bent_pairs_of_records", "hm_pairs"), "hm_driven": STEPS["bent_driven"].replace("bent_joined", "hm_joined"), "hm_legs": legs_}
+    return VITERBI[: VITERBI.index("\nselect c.taxi_id")] + ",\n" + ",\n".join(f"{k} as ({v})" for k, v in named.items())
+
+
 #: The same on the grid.
 STEPS |= {name.replace("bent_", "grid_"): STEPS[name].replace("bent_traj", "traj").replace("bent_edges", "edges").replace("bent_nodes", "nodes").replace("bent_", "grid_") for name in ("bent_cands", "bent_moves", "bent_walks")}
 STEPS["bent_units"] = units("bent_steps").replace("count(edge_id) as n_edges,", "0 as no_edges,")
