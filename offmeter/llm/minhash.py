@@ -36,7 +36,6 @@ CHUNKS, SLOTS, ERRORS = 8, 6, 1
 #: Slots that may differ in pairs that are sure to meet.
 RADIUS = CHUNKS * (ERRORS + 1) - 1
 TILE, SALT_ROWS = 250, 400
-KEYED = 50_000
 CHUNK_BYTES = 8 << 20
 
 _rng = np.random.default_rng(20240101)
@@ -119,11 +118,6 @@ def indexed(classes: DataFrame) -> DataFrame:
     return classes.select("id", "slots").mapInArrow(expand, "key long, id long")
 
 
-def _keyed(small: DataFrame) -> DataFrame:
-    """The materialised table, broadcast up to KEYED rows: a stage has many of these, and each passes through the driver."""
-    return common.keyed(small, KEYED)
-
-
 def with_sides(pairs: DataFrame, table: DataFrame, value: str) -> DataFrame:
     """pairs (a, b) with the value of table (id, value) for each end: a_value, b_value.  An end that many pairs name is salted."""
     often = {end: common.cut(pairs.groupBy(end).agg(F.count("*").alias("n")).where(F.col("n") > SALT_ROWS).select(F.col(end).alias("hot"), F.ceil(F.col("n") / SALT_ROWS).cast("int").alias("salts"))) for end in "ab"}
@@ -133,8 +127,8 @@ def with_sides(pairs: DataFrame, table: DataFrame, value: str) -> DataFrame:
         if many.isEmpty():
             pairs = pairs.join(side, F.col(end) == F.col(f"{end}_id")).drop(f"{end}_id")
             continue
-        salted = pairs.join(_keyed(many), F.col(end) == F.col("hot"), "left").withColumn("salt", F.pmod(F.xxhash64(other), F.coalesce("salts", F.lit(1))).cast("int")).drop("hot", "salts")
-        spread = side.join(_keyed(many), F.col(f"{end}_id") == F.col("hot"), "left").withColumn("of", F.explode(F.sequence(F.lit(0), F.coalesce("salts", F.lit(1)) - 1))).drop("hot", "salts")
+        salted = pairs.join(common.keyed(many), F.col(end) == F.col("hot"), "left").withColumn("salt", F.pmod(F.xxhash64(other), F.coalesce("salts", F.lit(1))).cast("int")).drop("hot", "salts")
+        spread = side.join(common.keyed(many), F.col(f"{end}_id") == F.col("hot"), "left").withColumn("of", F.explode(F.sequence(F.lit(0), F.coalesce("salts", F.lit(1)) - 1))).drop("hot", "salts")
         pairs = salted.join(spread, (F.col(end) == F.col(f"{end}_id")) & (F.col("salt") == F.col("of"))).drop(f"{end}_id", "salt", "of")
     return pairs
 
@@ -160,7 +154,7 @@ def within(pairs: DataFrame, classes: DataFrame, most: int) -> DataFrame:
 def sets_of(documents: DataFrame, ids: DataFrame) -> DataFrame:
     """id, hashes: the full sets of the documents of these ids."""
     ids = common.cut(ids.select("id").distinct())
-    rows = documents.select(F.col("doc_id").cast("long").alias("doc"), F.col("text").cast("string").alias("text")).join(_keyed(ids), F.col("doc") == F.col("id"))
+    rows = documents.select(F.col("doc_id").cast("long").alias("doc"), F.col("text").cast("string").alias("text")).join(common.keyed(ids), F.col("doc") == F.col("id"))  # texts do not travel
 
     def sets(batches):
         for batch in batches:
@@ -230,7 +224,7 @@ def across(documents: DataFrame, members: DataFrame, classes: DataFrame, percent
     sized = common.cut(sized.groupBy("n", "s1", "s2").agg(F.min("key").alias("k")).select("k", F.ceil(F.col("n") / TILE).cast("int").alias("blocks")))
     if sized.isEmpty():
         return documents.sparkSession.createDataFrame([], "a long, b long")
-    rows = common.cut(members.join(_keyed(sized), F.col("key") == F.col("k")).withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")).drop("k"))
+    rows = common.cut(members.join(sized, F.col("key") == F.col("k")).withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")).drop("k"))
     known = classes.select(F.col("id").alias("c_id"), "slots").join(sets_of(documents, rows).select(F.col("id").alias("s_id"), "hashes"), F.col("c_id") == F.col("s_id"))
     other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other")
     tiles = rows.join(known, F.col("id") == F.col("c_id")).select("key", "id", "component", "slots", "hashes", "block", other)
@@ -254,22 +248,22 @@ def near_duplicates(documents: DataFrame, percent: int = 80) -> DataFrame:
     )
     keys = indexed(classes)
     met = common.cut(keys.groupBy("key").agg(F.count("*").alias("n"), F.min("id").alias("low"), F.max("id").alias("high")).where("low <> high").select(F.col("key").alias("k"), "n"))
-    members = common.cut(keys.join(_keyed(met), F.col("key") == F.col("k")).select("key", "id", "n"))
+    members = common.cut(keys.join(met, F.col("key") == F.col("k")).select("key", "id", "n"))
     crowd = members.groupBy("id").agg(F.sum("n").alias("crowd")).withColumnRenamed("id", "c_id")
     ranked = members.join(crowd, F.col("id") == F.col("c_id")).groupBy("key").agg(F.max(F.struct("crowd", (-F.col("id")).alias("first"))).alias("top"))
     pivots = common.cut(ranked.select(F.col("key").alias("k"), (-F.col("top.first")).alias("pivot")))
-    pairs = members.join(_keyed(pivots), F.col("key") == F.col("k")).where("id <> pivot").select(F.col("id").alias("a"), F.col("pivot").alias("b")).distinct()
+    pairs = members.join(pivots, F.col("key") == F.col("k")).where("id <> pivot").select(F.col("id").alias("a"), F.col("pivot").alias("b")).distinct()
     links = common.cut(confirmed(documents, common.cut(within(common.cut(pairs), classes, far(percent))), percent))
     linked = common.cut(components(links))
-    tagged = common.cut(members.select("key", "id").join(_keyed(linked.withColumnRenamed("id", "l_id")), F.col("id") == F.col("l_id"), "left").select("key", "id", F.coalesce("component", "id").alias("component")))
+    tagged = common.cut(members.select("key", "id").join(linked.withColumnRenamed("id", "l_id"), F.col("id") == F.col("l_id"), "left").select("key", "id", F.coalesce("component", "id").alias("component")))
     more = common.cut(across(documents, tagged, classes, percent))
     if not more.isEmpty():
         linked = common.cut(components(links.unionByName(more)))
     repeated = common.cut(classes.where("copies > 1").select(F.col("p1").alias("q1"), F.col("p2").alias("q2"), F.col("n_shingles").alias("qn"), F.col("id").alias("first_id")))
-    own = rows.join(_keyed(repeated), (F.col("p1") == F.col("q1")) & (F.col("p2") == F.col("q2")) & (F.col("n_shingles") == F.col("qn")), "left")
+    own = rows.drop("slots").join(repeated, (F.col("p1") == F.col("q1")) & (F.col("p2") == F.col("q2")) & (F.col("n_shingles") == F.col("qn")), "left")
     own = own.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce("first_id", "doc_id")).alias("first_id"))
     linked = linked.select(F.col("id").alias("member"), "component")
-    found = own.join(_keyed(linked), F.col("first_id") == F.col("member"), "left")
+    found = own.join(linked, F.col("first_id") == F.col("member"), "left")
     component = F.coalesce("component", "first_id")
     return found.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
 
@@ -285,9 +279,9 @@ def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     gone_id, again_id = common.unused(docs, "gone_id"), common.unused(docs, "again_id")
     doc = next(c for c in docs.columns if c.lower() == "doc_id")
     gone = common.cut(found.where("not kept and doc_id is not null").select(F.col("doc_id").alias(gone_id)).distinct())
-    docs = docs.join(_keyed(gone), F.col(doc) == F.col(gone_id), "left_anti")
+    docs = docs.join(common.keyed(gone), F.col(doc) == F.col(gone_id), "left_anti")
     again = common.cut(found.where("kept and doc_id is not null").groupBy(F.col("doc_id").alias(again_id)).agg(F.count("*").alias("n")).where("n > 1").select(again_id))
     if again.isEmpty():
         return docs
     match = F.col(doc) == F.col(again_id)
-    return docs.join(_keyed(again), match, "left_anti").unionByName(docs.join(_keyed(again), match, "left_semi").dropDuplicates([doc]))
+    return docs.join(common.keyed(again), match, "left_anti").unionByName(docs.join(common.keyed(again), match, "left_semi").dropDuplicates([doc]))
