@@ -120,13 +120,15 @@ def indexed(classes: DataFrame) -> DataFrame:
 
 def with_sides(pairs: DataFrame, table: DataFrame, value: str) -> DataFrame:
     """pairs (a, b) with the value of table (id, value) for each end: a_value, b_value.  An end that many pairs name is salted."""
-    often = {end: common.cut(pairs.groupBy(end).agg(F.count("*").alias("n")).where(F.col("n") > SALT_ROWS).select(F.col(end).alias("hot"), F.ceil(F.col("n") / SALT_ROWS).cast("int").alias("salts"))) for end in "ab"}
-    for end, other in (("a", "b"), ("b", "a")):
-        many = often[end]
+    named = pairs
+    top = pairs.groupBy("a").count().agg(F.max("count").alias("n")).unionByName(pairs.groupBy("b").count().agg(F.max("count").alias("n"))).collect()  # two rows
+    for (end, other), most in zip((("a", "b"), ("b", "a")), top):
         side = table.select(F.col("id").alias(f"{end}_id"), F.col(value).alias(f"{end}_value"))
-        if many.isEmpty():
+        if (most["n"] or 0) <= SALT_ROWS:
             pairs = pairs.join(side, F.col(end) == F.col(f"{end}_id")).drop(f"{end}_id")
             continue
+        many = named.groupBy(end).agg(F.count("*").alias("n")).where(F.col("n") > SALT_ROWS)
+        many = common.cut(many.select(F.col(end).alias("hot"), F.ceil(F.col("n") / SALT_ROWS).cast("int").alias("salts")))
         salted = pairs.join(common.keyed(many), F.col(end) == F.col("hot"), "left").withColumn("salt", F.pmod(F.xxhash64(other), F.coalesce("salts", F.lit(1))).cast("int")).drop("hot", "salts")
         spread = side.join(common.keyed(many), F.col(f"{end}_id") == F.col("hot"), "left").withColumn("of", F.explode(F.sequence(F.lit(0), F.coalesce("salts", F.lit(1)) - 1))).drop("hot", "salts")
         pairs = salted.join(spread, (F.col(end) == F.col(f"{end}_id")) & (F.col("salt") == F.col("of"))).drop(f"{end}_id", "salt", "of")
@@ -247,19 +249,19 @@ def near_duplicates(documents: DataFrame, percent: int = 80) -> DataFrame:
         rows.where("n_shingles > 0 and doc_id is not null").groupBy("p1", "p2", "n_shingles").agg(F.min("doc_id").alias("id"), F.count("*").alias("copies"), F.first("slots").alias("slots"))
     )
     keys = indexed(classes)
-    met = common.cut(keys.groupBy("key").agg(F.count("*").alias("n"), F.min("id").alias("low"), F.max("id").alias("high")).where("low <> high").select(F.col("key").alias("k"), "n"))
+    met = keys.groupBy("key").agg(F.count("*").alias("n"), F.min("id").alias("low"), F.max("id").alias("high")).where("low <> high").select(F.col("key").alias("k"), "n")
     members = common.cut(keys.join(met, F.col("key") == F.col("k")).select("key", "id", "n"))
     crowd = members.groupBy("id").agg(F.sum("n").alias("crowd")).withColumnRenamed("id", "c_id")
     ranked = members.join(crowd, F.col("id") == F.col("c_id")).groupBy("key").agg(F.max(F.struct("crowd", (-F.col("id")).alias("first"))).alias("top"))
-    pivots = common.cut(ranked.select(F.col("key").alias("k"), (-F.col("top.first")).alias("pivot")))
+    pivots = ranked.select(F.col("key").alias("k"), (-F.col("top.first")).alias("pivot"))
     pairs = members.join(pivots, F.col("key") == F.col("k")).where("id <> pivot").select(F.col("id").alias("a"), F.col("pivot").alias("b")).distinct()
     links = common.cut(confirmed(documents, common.cut(within(common.cut(pairs), classes, far(percent))), percent))
-    linked = common.cut(components(links))
-    tagged = common.cut(members.select("key", "id").join(linked.withColumnRenamed("id", "l_id"), F.col("id") == F.col("l_id"), "left").select("key", "id", F.coalesce("component", "id").alias("component")))
+    linked = components(links)
+    tagged = members.select("key", "id").join(linked.withColumnRenamed("id", "l_id"), F.col("id") == F.col("l_id"), "left").select("key", "id", F.coalesce("component", "id").alias("component"))
     more = common.cut(across(documents, tagged, classes, percent))
     if not more.isEmpty():
-        linked = common.cut(components(links.unionByName(more)))
-    repeated = common.cut(classes.where("copies > 1").select(F.col("p1").alias("q1"), F.col("p2").alias("q2"), F.col("n_shingles").alias("qn"), F.col("id").alias("first_id")))
+        linked = components(links.unionByName(more))
+    repeated = classes.where("copies > 1").select(F.col("p1").alias("q1"), F.col("p2").alias("q2"), F.col("n_shingles").alias("qn"), F.col("id").alias("first_id"))
     own = rows.drop("slots").join(repeated, (F.col("p1") == F.col("q1")) & (F.col("p2") == F.col("q2")) & (F.col("n_shingles") == F.col("qn")), "left")
     own = own.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce("first_id", "doc_id")).alias("first_id"))
     linked = linked.select(F.col("id").alias("member"), "component")
