@@ -30,7 +30,6 @@ from collections.abc import Iterator
 from typing import NamedTuple
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark import Broadcast, TaskContext
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -141,7 +140,7 @@ class Index:
         self.postings = np.append(fresh, len(term)).astype(np.int64)  # each entry's first posting, and the end
 
     def __reduce__(self):
-        return Index, (*self.whole, self.empty_rate)
+        return _opened, (*self.whole, self.empty_rate)
 
     def query(self, terms: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(positions in the vocabulary, unit weights) of a document's terms that examples hold."""
@@ -204,6 +203,13 @@ class Index:
         return 1 / (1 + math.exp(-max(-30.0, min(30.0, a * self.vote(near, cosines) + b)))), self.ids[near].tolist(), cosines.astype(float).tolist()
 
 
+def _opened(*parts) -> Index:
+    """An index that has arrived; it need not be sent on."""
+    index = Index(*parts)
+    index.whole = None
+    return index
+
+
 def fit_logistic(x: np.ndarray, y: np.ndarray, steps: int = 60, ridge: float = 1e-2) -> tuple[float, float]:
     """Slope and intercept by Newton's method, lightly ridged."""
     w, z = np.zeros(2), np.stack((x, np.ones_like(x)), axis=1)
@@ -259,6 +265,12 @@ def build(vectors: list[tuple[int, int, np.ndarray, np.ndarray]], n_docs: int, f
     return index
 
 
+def _some_texts(column: pa.Array):
+    """The texts of a batch, BATCH at a time: a whole batch of them as Python strings takes twice its bytes."""
+    for at in range(0, len(column), BATCH):
+        yield [t or "" for t in column.slice(at, BATCH).to_pylist()]
+
+
 def _text(documents: DataFrame) -> DataFrame:
     return documents.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
 
@@ -310,13 +322,13 @@ def _frequencies(documents: DataFrame, known: np.ndarray) -> tuple[int, np.ndarr
     def tally(batches):
         total = np.zeros(len(known) + 1, np.int64)
         for batch in batches:
-            texts = batch.column("text").to_pylist()
-            total[-1] += len(texts)
-            for text in texts if len(known) else ():
-                own = terms_and_counts(text)[0]
-                at = np.searchsorted(known, own)
-                at[at == len(known)] = 0
-                total[at[known[at] == own]] += 1
+            total[-1] += batch.num_rows
+            for texts in _some_texts(batch.column("text")) if len(known) else ():
+                for text in texts:
+                    own = terms_and_counts(text)[0]
+                    at = np.searchsorted(known, own)
+                    at[at == len(known)] = 0
+                    total[at[known[at] == own]] += 1
         for row in rows(TaskContext.get().partitionId() % SALTS, total):
             yield pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, (pa.int32(), pa.int32(), pa.binary()))], names=["salt", "stretch", "data"])
 
@@ -388,12 +400,11 @@ class Scorer:
     def __init__(self, model: Model):
         self.index, self.slope, self.known = model.index.value, model.slope, {}
 
-    def __call__(self, texts: list[str]) -> list[tuple[float, list[int], list[float]]]:
+    def __call__(self, column: pa.Array) -> list[tuple[float, list[int], list[float]]]:
         out = []
-        for at in range(0, len(texts), BATCH):
-            some = texts[at : at + BATCH]
+        for some in _some_texts(column):
             keys = [hashlib.blake2b(t.encode(), digest_size=16).digest() for t in some]
-            if len(self.known) >= 20_000:
+            if len(self.known) >= 5000:
                 self.known.clear()
             fresh = {k: t for k, t in zip(keys, some) if k not in self.known}
             queries = [self.index.query(*terms_and_counts(t)) for t in fresh.values()]
@@ -409,7 +420,7 @@ def score(documents: DataFrame, model: Model) -> DataFrame:
     def scores(batches):
         scorer = Scorer(model)
         for batch in batches:
-            out = scorer(batch.column("text").to_pylist())
+            out = scorer(batch.column("text"))
             yield pa.RecordBatch.from_pydict({"doc_id": batch.column("doc_id"), "score": pa.array([x[0] for x in out], pa.float64()), "evidence": pa.array([x[1] for x in out], pa.list_(pa.int64())), "cosines": pa.array([x[2] for x in out], pa.list_(pa.float64()))})
 
     return _text(documents).mapInArrow(scores, "doc_id long, score double, evidence array<long>, cosines array<double>")
@@ -430,10 +441,10 @@ def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline: documents that score at or above the threshold go."""
     model = train(docs, common.table(spark, sf_dir, "labels"), ~held_out())
 
-    def clean(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
+    def clean(parts: Iterator[pa.Array]) -> Iterator[pa.Array]:
         scorer = Scorer(model)
         for texts in parts:
-            yield pd.Series([x[0] < THRESHOLD for x in scorer([t or "" for t in texts])], dtype=bool)
+            yield pa.array([x[0] < THRESHOLD for x in scorer(texts)], pa.bool_())
 
     # only texts travel to Python, only answers come back
-    return docs.where(F.pandas_udf(clean, "boolean")(F.col(next(c for c in docs.columns if c.lower() == "text")).cast("string")))
+    return docs.where(F.arrow_udf(clean, "boolean")(F.col(next(c for c in docs.columns if c.lower() == "text")).cast("string")))
