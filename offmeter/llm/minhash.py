@@ -35,7 +35,7 @@ SHINGLE = 5
 CHUNKS, SLOTS, ERRORS = 8, 6, 1
 #: Slots that may differ in pairs that are sure to meet.
 RADIUS = CHUNKS * (ERRORS + 1) - 1
-TILE, SALT_ROWS = 600, 400
+TILE, SALT_ROWS = 1400, 400
 CHUNK_BYTES = 8 << 20
 
 _rng = np.random.default_rng(20240101)
