@@ -69,9 +69,16 @@ def mark(spark: SparkSession, path: str) -> None:
 
 
 def cut(df: DataFrame) -> DataFrame:
-    """Materialise small rows in the shared folder, so that a lost executor costs no recomputation of what came before."""
-    shared_folder(df.sparkSession)
-    return df.checkpoint()
+    """Materialise small rows in the shared folder, so that a lost executor costs no recomputation of what came before.
+
+    A checkpoint keeps the size that Spark estimated for its plan, and a join's estimate is the product of its sides'.  In
+    a loop of joins and checkpoints that number gets as long as some megabytes, and each plan on the driver computes with
+    it.  So the rows come back as a table of unknown size.
+    """
+    session = df.sparkSession
+    shared_folder(session)
+    done = df.checkpoint()._jdf
+    return DataFrame(session._jsparkSession.internalCreateDataFrame(done.queryExecution().analyzed().rdd(), done.schema(), False), session)
 
 
 def keyed(small: DataFrame, most: int = BROADCAST_ROWS) -> DataFrame:
