@@ -260,7 +260,7 @@ def near_duplicates(documents: DataFrame, percent: int = 80) -> DataFrame:
     tagged = members.select("key", "id").join(linked.withColumnRenamed("id", "l_id"), F.col("id") == F.col("l_id"), "left").select("key", "id", F.coalesce("component", "id").alias("component"))
     more = common.cut(across(documents, tagged, classes, percent))
     if not more.isEmpty():
-        linked = components(links.unionByName(more))
+        linked = components(linked.select(F.col("id").alias("a"), F.col("component").alias("b")).unionByName(more))
     repeated = classes.where("copies > 1").select(F.col("p1").alias("q1"), F.col("p2").alias("q2"), F.col("n_shingles").alias("qn"), F.col("id").alias("first_id"))
     own = rows.drop("slots").join(repeated, (F.col("p1") == F.col("q1")) & (F.col("p2") == F.col("q2")) & (F.col("n_shingles") == F.col("qn")), "left")
     own = own.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce("first_id", "doc_id")).alias("first_id"))
