@@ -22,7 +22,7 @@ def compared(df):
     return sorted(map(tuple, df.collect()), key=repr)
 
 
-@pytest.mark.parametrize("name", ["reliable_taxis", "metered_asof_c2", "reliability"])
+@pytest.mark.parametrize("name", ["reliable_taxis", "metered_asof_c2", "reliability", "sensor_disbelief"])
 def test_tasks_follow_the_counted_events(spark, monkeypatch, name):
     """A thousand events at fifty a task, though the session asks for four partitions; the result is the same."""
     query = __spark_entry__.queries()[name]
