@@ -4,7 +4,10 @@ import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__
-from offmeter.sources import carriers
+from offmeter.operators import hidden, mapmatch
+from offmeter.plans import method_queries
+from offmeter.sources import carriers, network
+from offmeter.sources.tables import cut
 
 from .conftest import SMALL
 
@@ -45,3 +48,28 @@ def test_events_of_the_same_time(spark, tmp_path):
     e.withColumn("ts", F.timestamp_seconds(F.col("s") + 1_704_067_200).cast("timestamp_ntz")).drop("s").write.parquet(f"{tmp_path}/events.parquet")
     found = carriers.drive_records(spark, str(tmp_path)).groupBy("drive").agg(F.min("rec_id").alias("a"), F.count("*").alias("n")).orderBy("drive").collect()
     assert [(r["a"], r["n"]) for r in found] == [(0, 3), (1000, 1), (2000, 3)]
+
+
+def bent_points(spark):
+    """Trajectories on the network that is no grid, some records far from any road, one of unknown place."""
+    points = method_queries._bent(spark, SMALL)
+    away = F.col("rec_id") % 41 == 0
+    return points.withColumn("lat", F.when(F.col("rec_id") % 97 == 0, F.lit(None)).when(away, F.col("lat") + 1).otherwise(F.col("lat")))
+
+
+def plan_of(df):
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_paths_of_many_trajectories_at_once(spark, monkeypatch):
+    """Batched matching is the joined one, row for row, where batches end inside taxis; no process by trajectory, one exchange."""
+    points = cut(bent_points(spark))
+    roads, seen = network.bent(spark), {}
+    for rows in (hidden.ROWS, 50):
+        real = hidden.match
+        monkeypatch.setattr(mapmatch.hidden, "match", lambda b, r, c, n=rows, f=real: f(b, r, c, n))
+        seen[rows] = compared(method_queries.plain(mapmatch.match_hmm(points, roads)))
+        monkeypatch.undo()
+    assert seen[50] == seen[hidden.ROWS] == compared(method_queries.plain(mapmatch.match_hmm_joined(points, roads)))
+    plan = plan_of(__spark_entry__.queries()["net_match_hmm"](spark, SMALL))
+    assert "MapInArrow" in plan and "CoGroups" not in plan and "hashpartitioning(taxi_id" not in plan
