@@ -4,7 +4,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__
-from offmeter.operators import hidden, mapmatch
+from offmeter.operators import construct, hidden, mapmatch
 from offmeter.plans import method_queries
 from offmeter.sources import carriers, network
 from offmeter.sources.tables import cut
@@ -73,3 +73,13 @@ def test_paths_of_many_trajectories_at_once(spark, monkeypatch):
     assert seen[50] == seen[hidden.ROWS] == compared(method_queries.plain(mapmatch.match_hmm_joined(points, roads)))
     plan = plan_of(__spark_entry__.queries()["net_match_hmm"](spark, SMALL))
     assert "MapInArrow" in plan and "CoGroups" not in plan and "hashpartitioning(taxi_id" not in plan
+
+
+def test_rides_by_search_read_batches(spark):
+    """Batches of ten pieces, and no process by trajectory."""
+    scored = cut(method_queries._standin(spark, SMALL))
+    flat = lambda df: compared(df.select("taxi_id", "traj_no", "ride_id", "unit_from", "unit_to", "n_units", "mm"))
+    for gamma in (1, 3):
+        found = construct.construct_rides_loop(scored, 0.5, gamma, rows=10)
+        assert flat(found) == flat(construct.construct_rides(scored, 0.5, gamma)) != []
+    assert "MapInArrow" in plan_of(found) and "FlatMapGroups" not in plan_of(found)
