@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import json
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -143,23 +145,24 @@ def fragments_online(stream: DataFrame, every: int = 4, late: str = "2 hours") -
 def rides_online(stream: DataFrame, eps: float = 0.5, late: str = "2 hours") -> DataFrame:
     """Rides as pieces come: taxi_id, traj_no, unit_from, unit_to, n_units.  The stream has scored pieces in order of unit_seq.
 
-    State is the open run and the pieces after it that may still join: pieces from the last detected one on are taken while
-    they pass, and the passing pieces just before a detected one are taken back to it.  What is open goes out with the piece of
-    unit_seq null that ends a trajectory.
+    State is by taxi: of each trajectory with anything open, the open run and the pieces after it that may still join.  Pieces
+    from the last detected one on are taken while they pass, and the passing pieces just before a detected one are taken back to
+    it.  What is open goes out with the piece of unit_seq null that ends a trajectory; a taxi with nothing open has no state.
     """
     out = "taxi_id long, traj_no long, unit_from long, unit_to long, n_units long"
-    # run: from, to, n; tail: passing pieces in a row at the end of a broken gap
-    state = "run_from long, run_to long, n long, reaching boolean, tail_from long, tail_to long, tail_n long"
 
     def step(key: tuple, batches: Iterator[pd.DataFrame], held: GroupState) -> Iterator[pd.DataFrame]:
-        run, reaching, tail = (None, False, None) if not held.exists else _opened(held.get)
+        # traj_no -> run: from, to, n; whether it reaches the last piece; tail: passing pieces in a row at the end of a broken gap
+        states = {int(k): v for k, v in json.loads(held.get[0]).items()} if held.exists else {}
         rows = []
-        pdf = pd.concat(list(batches)).sort_values("unit_seq", na_position="last")
-        for u, detected, confidence in zip(pdf["unit_seq"], pdf["detected"], pdf["confidence"]):
-            if pd.isna(u):  # the trajectory is over
+        columns = [np.concatenate(x) for x in zip(*[[b[c].to_numpy() for c in ("traj_no", "unit_seq", "detected", "confidence")] for b in batches])]
+        order = np.lexsort((columns[1].astype(float), columns[0]))  # a piece of unit_seq null (NaN) comes last
+        for traj, u, detected, confidence in zip(*[c[order].tolist() for c in columns]):
+            run, reaching, tail = states.get(traj, (None, False, None))
+            if u is None or u != u:  # the trajectory is over
                 if run:
-                    rows.append((*key, *run))
-                run, reaching, tail = None, False, None
+                    rows.append((key[0], traj, *run))
+                states.pop(traj, None)
                 continue
             u, passes = int(u), confidence is not None and confidence == confidence and confidence >= eps
             if detected:
@@ -171,7 +174,7 @@ def rides_online(stream: DataFrame, eps: float = 0.5, late: str = "2 hours") ->
                         run = (run[0], u, run[2] + tail[2] + 1)
                     else:
                         if run:
-                            rows.append((*key, *run))
+                            rows.append((key[0], traj, *run))
                         run = (first[0], u, first[2] + 1)
                 reaching, tail = True, None
             elif passes and run and reaching:
@@ -180,16 +183,14 @@ def rides_online(stream: DataFrame, eps: float = 0.5, late: str = "2 hours") ->
                 tail = (tail[0], u, tail[2] + 1) if tail else (u, u, 1)
             else:
                 reaching, tail = False, None
-        held.update(_packed(run, reaching, tail))
+            if run or tail:
+                states[traj] = (run, reaching, tail)
+            else:
+                states.pop(traj, None)
+        if states:
+            held.update((json.dumps(states),))
+        elif held.exists:
+            held.remove()
         yield pd.DataFrame(rows, columns=["taxi_id", "traj_no", "unit_from", "unit_to", "n_units"])
 
-    return stream.withWatermark("t", late).groupBy("taxi_id", "traj_no").applyInPandasWithState(step, out, state, "append", GroupStateTimeout.NoTimeout)
-
-
-def _packed(run, reaching: bool, tail) -> tuple:
-    return (*(run or (-1, -1, 0)), reaching, *(tail or (-1, -1, 0)))
-
-
-def _opened(state: tuple) -> tuple:
-    a, b, n, reaching, c, d, m = state
-    return ((a, b, n) if n else None), reaching, ((c, d, m) if m else None)
+    return stream.withWatermark("t", late).groupBy("taxi_id").applyInPandasWithState(step, out, "states string", "append", GroupStateTimeout.NoTimeout)

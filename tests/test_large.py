@@ -8,6 +8,7 @@ from offmeter.operators import construct, hidden, mapmatch
 from offmeter.plans import method_queries
 from offmeter.sources import carriers, network
 from offmeter.sources.tables import cut
+from offmeter.streaming import online
 
 from .conftest import SMALL
 
@@ -83,3 +84,19 @@ def test_rides_by_search_read_batches(spark):
         found = construct.construct_rides_loop(scored, 0.5, gamma, rows=10)
         assert flat(found) == flat(construct.construct_rides(scored, 0.5, gamma)) != []
     assert "MapInArrow" in plan_of(found) and "FlatMapGroups" not in plan_of(found)
+
+
+def test_stream_of_rides_lets_go_of_its_state(spark, tmp_path):
+    """One state a taxi while anything is open there, none once every trajectory was ended."""
+    schema = "taxi_id long, traj_no long, unit_seq long, detected boolean, confidence double, t timestamp"
+    one = [(x, j, u, u == 1, 0.9, 60.0 * u) for x in (1, 2) for j in range(5) for u in range(3)]
+    over = [(x, j, None, False, None, 300.0) for x in (1, 2) for j in range(5)]
+    query, counts = None, []
+    for n, rows in enumerate((one, over)):
+        frame = spark.createDataFrame(rows, schema.replace("t timestamp", "s double"))
+        frame.select("taxi_id", "traj_no", "unit_seq", "detected", "confidence", F.timestamp_seconds(F.col("s") + 1_704_067_200).alias("t")).coalesce(1).write.mode("append").parquet(f"{tmp_path}/in")
+        query = online.rides_online(spark.readStream.schema(schema).parquet(f"{tmp_path}/in")).writeStream.format("parquet").option("path", f"{tmp_path}/out").option("checkpointLocation", f"{tmp_path}/state").trigger(availableNow=True).start()
+        query.awaitTermination()
+        counts.append(query.lastProgress["stateOperators"][0]["numRowsTotal"])
+    found = spark.read.parquet(f"{tmp_path}/out").select("taxi_id", "traj_no", "unit_from", "unit_to", "n_units")
+    assert counts == [2, 0] and compared(found) == [(x, j, 0, 2, 3) for x in (1, 2) for j in range(5)]
