@@ -76,6 +76,20 @@ def test_paths_of_many_trajectories_at_once(spark, monkeypatch):
     assert "MapInArrow" in plan and "CoGroups" not in plan and "hashpartitioning(taxi_id" not in plan
 
 
+def test_steps_of_many_trajectories_at_once(spark, monkeypatch):
+    """Steps and their numbers are those of matching, connecting and numbering by joins, where batches end inside taxis."""
+    points = cut(bent_points(spark))
+    roads = network.bent(spark)
+    flat = lambda df: compared(df.withColumn("route", F.col("route").cast("string")))
+    real = hidden.steps
+    seen = {}
+    for rows in (hidden.ROWS, 50):
+        monkeypatch.setattr(mapmatch.hidden, "steps", lambda b, r, c, k, n=rows: real(b, r, c, k, n))
+        seen[rows] = flat(mapmatch.steps_on(points, roads))
+    monkeypatch.setattr(mapmatch.Network, "tables", lambda self, radius: None)
+    assert len(seen[50]) > 1000 and seen[50] == seen[hidden.ROWS] == flat(mapmatch.steps_on(points, roads))
+
+
 def test_rides_by_search_read_batches(spark):
     """Batches of ten pieces, and no process by trajectory."""
     scored = cut(method_queries._standin(spark, SMALL))
