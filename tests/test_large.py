@@ -1,5 +1,7 @@
 """What keeps the work of one task bounded as tables grow, and that results do not change by it."""
 
+import re
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -114,3 +116,10 @@ def test_stream_of_rides_lets_go_of_its_state(spark, tmp_path):
         counts.append(query.lastProgress["stateOperators"][0]["numRowsTotal"])
     found = spark.read.parquet(f"{tmp_path}/out").select("taxi_id", "traj_no", "unit_from", "unit_to", "n_units")
     assert counts == [2, 0] and compared(found) == [(x, j, 0, 2, 3) for x in (1, 2) for j in range(5)]
+
+
+@pytest.mark.parametrize("name", ["net_steps_hmm"])
+def test_records_stay_where_their_taxi_is(spark, name):
+    """Matching and joining along roads need no exchange but that of the events."""
+    plan = plan_of(__spark_entry__.queries()[name](spark, SMALL))
+    assert "MapInArrow" in plan and "CoGroups" not in plan and set(re.findall(r"hashpartitioning\((\w+)#", plan)) == {"user_id"}
