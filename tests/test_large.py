@@ -118,7 +118,7 @@ def test_stream_of_rides_lets_go_of_its_state(spark, tmp_path):
     assert counts == [2, 0] and compared(found) == [(x, j, 0, 2, 3) for x in (1, 2) for j in range(5)]
 
 
-@pytest.mark.parametrize("name", ["net_steps_hmm", "match_hmm"])
+@pytest.mark.parametrize("name", ["net_steps_hmm", "match_hmm", "match_path"])
 def test_records_stay_where_their_taxi_is(spark, name):
     """Matching and joining along roads need no exchange but that of the events."""
     plan = plan_of(__spark_entry__.queries()[name](spark, SMALL))
