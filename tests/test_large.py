@@ -16,12 +16,8 @@ from .conftest import SMALL
 
 
 def tasks_of(df):
-    """Partitions of the last stage before Spark puts small ones together."""
-    df.sparkSession.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
-    try:
-        return df.rdd.getNumPartitions()
-    finally:
-        df.sparkSession.conf.unset("spark.sql.adaptive.coalescePartitions.enabled")
+    """The fewest partitions that the plan deals events out to by taxi."""
+    return min(map(int, re.findall(r"hashpartitioning\(user_id#\d+L?, (\d+)\)", df._jdf.queryExecution().executedPlan().toString())))
 
 
 def compared(df):
