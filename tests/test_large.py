@@ -6,8 +6,10 @@ import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__
-from offmeter.operators import construct, hidden, mapmatch
-from offmeter.plans import method_queries
+from offmeter.model import Config, SgdConfig
+from offmeter.operators import construct, hidden, integrate, mapmatch, metering
+from offmeter.operators.fragment import UNIT
+from offmeter.plans import detector, method_queries
 from offmeter.sources import carriers, network
 from offmeter.sources.tables import cut
 from offmeter.streaming import online
@@ -119,3 +121,43 @@ def test_records_stay_where_their_taxi_is(spark, name):
     """Matching and joining along roads need no exchange but that of the events."""
     plan = plan_of(__spark_entry__.queries()[name](spark, SMALL))
     assert "MapInArrow" in plan and "CoGroups" not in plan and set(re.findall(r"hashpartitioning\((\w+)#", plan)) == {"user_id"}
+
+
+def test_pieces_are_made_where_their_taxi_is(spark, monkeypatch):
+    """Pieces and pairs are those of steps, fragments and windows by joins, where batches end inside taxis; records travel once, steps never."""
+    points = cut(bent_points(spark).withColumn("occupied", F.when(F.col("rec_id") % 7 > 0, F.col("occupied"))))
+    monkeypatch.setattr(metering, "unmetered_trajectories", lambda trace, *_: trace)
+    roads, config, seen = network.bent(spark), Config(w=0.7), {}
+    real = hidden.pieces
+    for rows in (hidden.ROWS, 50):
+        monkeypatch.setattr(mapmatch.hidden, "pieces", lambda b, r, p, c, w, k, n=rows: real(b, r, p, c, w, k, n))
+        seen[rows] = detector.pieces_of(points, None, config, roads)
+        assert seen[rows].steps is None
+    monkeypatch.setattr(mapmatch.Network, "driven", lambda self, radius: None)
+    joined = detector.pieces_of(points, None, config, roads)
+    names = joined.units.columns
+    want = joined.units.orderBy(*UNIT).collect()
+    for made in seen.values():
+        assert set(made.units.columns) == {*names, "path"}
+        got = made.units.select(*names).orderBy(*UNIT).collect()
+        assert len(got) == len(want) > 300
+        for a, b in zip(got, want):
+            assert [x if not isinstance(x, float) else pytest.approx(x, rel=1e-9, abs=1e-9) for x in b] == list(a)
+        assert compared(made.pairs.select(*joined.pairs.columns)) == compared(joined.pairs)
+    monkeypatch.undo()
+    plan = plan_of(mapmatch.pieces_on(method_queries._bent(spark, SMALL), roads))
+    assert "MapInArrow" in plan and set(re.findall(r"hashpartitioning\((\w+)#", plan)) == {"user_id"}
+
+
+def test_models_are_trained_once(spark):
+    """Collecting them needs no order by Spark, which would run the training for its sample too."""
+    runs = spark.sparkContext.accumulator(0)
+
+    def solve(pdf):
+        runs.add(1)
+        return pdf
+
+    rows = [(r, f, s, 0.1 * s, 0.5) for r in (1, 0) for f in ("speed", "curvature") for s in (1, 0, 2)]
+    model = spark.createDataFrame(rows, "round int, feature string, slot int, weight double, bias double")
+    found = integrate.Weights.collect(model.groupBy("round", "feature").applyInPandas(solve, model.schema), SgdConfig())
+    assert runs.value == 4 and found[1].by_feature == {f: ([0.0, 0.1, 0.2], 0.5) for f in ("speed", "curvature")} and list(found) == [0, 1]
