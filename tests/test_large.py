@@ -149,6 +149,24 @@ def test_pieces_are_made_where_their_taxi_is(spark, monkeypatch):
     assert "MapInArrow" in plan and set(re.findall(r"hashpartitioning\((\w+)#", plan)) == {"user_id"}
 
 
+def test_roads_driven_are_listed_where_their_taxi_is(spark, monkeypatch):
+    """Length and roads of each step are those of matching, connecting and numbering by joins, where batches end inside taxis; the query joins no routes."""
+    points = cut(bent_points(spark))
+    roads, seen = network.bent(spark), {}
+    real = hidden.paths
+    for rows in (hidden.ROWS, 50):
+        monkeypatch.setattr(mapmatch.hidden, "paths", lambda b, r, p, c, k, n=rows: real(b, r, p, c, k, n))
+        seen[rows] = compared(mapmatch.paths_on(points, roads))
+    nowhere = points.withColumn("lat", F.col("lat") + 1)
+    assert mapmatch.paths_on(nowhere, roads).isEmpty()
+    monkeypatch.setattr(mapmatch.Network, "tables", lambda self, radius: None)
+    joined = mapmatch.paths_on(points, roads)
+    assert "CoGroups" in plan_of(joined) and len(seen[50]) > 1000 and seen[50] == seen[hidden.ROWS] == compared(joined)
+    monkeypatch.undo()
+    plan = plan_of(__spark_entry__.queries()["net_steps_hmm"](spark, SMALL))
+    assert "MapInArrow" in plan and "p_roads" not in plan and "lambdafunction" not in plan
+
+
 def test_models_are_trained_once(spark):
     """Collecting them needs no order by Spark, which would run the training for its sample too."""
     runs = spark.sparkContext.accumulator(0)
