@@ -2,11 +2,12 @@
 
 import re
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__
-from offmeter.model import Config, SgdConfig
+from offmeter.model import Config, MatchConfig, SgdConfig
 from offmeter.operators import construct, hidden, integrate, mapmatch, metering
 from offmeter.operators.fragment import UNIT
 from offmeter.plans import detector, method_queries
@@ -90,6 +91,44 @@ def test_steps_of_many_trajectories_at_once(spark, monkeypatch):
     assert len(seen[50]) > 1000 and seen[50] == seen[hidden.ROWS] == flat(mapmatch.steps_on(points, roads))
 
 
+@pytest.mark.parametrize("base", [0.0, -60.0, 89.9, -89.999])
+def test_candidates_are_those_of_all_roads(base):
+    """Also near the poles, where longitudes are narrow: nothing within the radius is ruled out, and equal distances are in the order of edge_id."""
+    rng, n, config = np.random.default_rng(5), 40, MatchConfig(max_candidates=5)
+    width = min(180.0, 0.003 / np.cos(np.radians(base)))
+    place = lambda k: (base + rng.uniform(-0.001, 0.001, k), rng.uniform(0, width, k))
+    (a_lat, a_lon), (b_lat, b_lon), (lat, lon) = place(n), place(n), place(200)
+    ends = [tuple(map(float, x)) for x in zip(a_lat, a_lon, b_lat, b_lon)]
+    ends[7] = ends[3]
+    keys = {(int(np.floor(y / carriers.STEP)), int(np.floor(x / carriers.STEP))) for y, x in zip(lat, lon)}
+    roads = hidden.Roads.of([(k, 2 * k, 2 * k + 1, 1.0, *ends[k]) for k in range(n)], [(k, *key) for k in range(n) for key in keys], [])
+    road, share, plat, plon, dist = hidden.candidates(lat, lon, roads, config)
+    some = 0
+    for i, (y, x) in enumerate(zip(lat, lon)):
+        found = []
+        for k, (y0, x0, y1, x1) in enumerate(ends):
+            scale = np.cos(np.radians(y0))
+            dx, dy = (x1 - x0) * scale, y1 - y0
+            s = np.clip(((x - x0) * scale * dx + (y - y0) * dy) / (dx * dx + dy * dy), 0.0, 1.0)
+            km = float(hidden.great_circle_km(y, x, y0 + s * dy, x0 + s * (x1 - x0)))
+            if km <= config.radius:
+                found.append((round(km, 9), k))
+        want = [k for _, k in sorted(found)[:5]]
+        some += len(want)
+        assert road[i].tolist() == want + [-1] * (5 - len(want)) and np.isfinite(dist[i]).sum() == len(want)
+    assert some > 200
+
+
+def test_few_distances_are_computed(spark, monkeypatch):
+    """Roads whose box is beyond the radius are left out before their distance is computed: at most a dozen remain for a record."""
+    lat, lon = (np.array(x) for x in zip(*[(r["lat"], r["lon"]) for r in method_queries._bent(spark, SMALL).select("lat", "lon").collect()]))
+    roads, sizes = network.bent(spark).tables(MatchConfig().radius), []
+    real = hidden.great_circle_km
+    monkeypatch.setattr(hidden, "great_circle_km", lambda *x: sizes.append(np.broadcast(*x).size) or real(*x))
+    found = hidden.candidates(lat, lon, roads, MatchConfig())
+    assert (found[0] >= 0).sum() > 5 * len(lat) and sum(sizes) <= 12 * len(lat)
+
+
 def test_rides_by_search_read_batches(spark):
     """Batches of ten pieces, and no process by trajectory."""
     scored = cut(method_queries._standin(spark, SMALL))
